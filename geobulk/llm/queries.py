@@ -2,10 +2,18 @@
 
 from __future__ import annotations
 
-from . import quality
+from . import exact_dedup, licenses, mixing, quality
 from .common import table
 
 QUERIES = {
     "op1_quality_lines": lambda spark, d: quality.measure(table(spark, d, "documents")),
+    "op3_license_signatures": lambda spark, d: licenses.report(table(spark, d, "documents")),
+    "op4_mix_water_filling": lambda spark, d: mixing.report(table(spark, d, "documents")),
+    "op10_exact_dedup_stream": lambda spark, d: exact_dedup.report(table(spark, d, "documents")),
+}
+ORACLES = {
+    "op1_quality_lines": quality.ORACLE,
+    "op3_license_signatures": licenses.ORACLE,
+    "op4_mix_water_filling": mixing.ORACLE,
+    "op10_exact_dedup_stream": exact_dedup.ORACLE,
 }
-ORACLES = {"op1_quality_lines": quality.ORACLE}
