@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, licenses, mixing, quality
+from . import exact_dedup, licenses, mixing, quality, toxicity
 from .common import table
 
 QUERIES = {
     "op1_quality_lines": lambda spark, d: quality.measure(table(spark, d, "documents")),
     "op3_license_signatures": lambda spark, d: licenses.report(table(spark, d, "documents")),
     "op4_mix_water_filling": lambda spark, d: mixing.report(table(spark, d, "documents")),
+    "op5_toxicity_kneser_ney": lambda spark, d: toxicity.report(spark, d),
     "op10_exact_dedup_stream": lambda spark, d: exact_dedup.report(table(spark, d, "documents")),
 }
 ORACLES = {
