@@ -23,61 +23,71 @@ BOILERPLATE = (
     "accept cookies", "enable javascript", "lorem ipsum", "click here", "read more", "sign in", "log in", "sign up",
     "subscribe to our newsletter", "powered by", "skip to content", "back to top", "share this",
 )
-#: A line ends a sentence with one of these, quotes and brackets aside.
-SENTENCE_END = "[.!?:;…。！？][\"'”’»)\\]]*$"
-#: A line with this many separators between short items is a menu or a table row.
+#: What ends a sentence, and the quotes and brackets that may follow.
+SENTENCE_END, CLOSERS = ".!?:;…。！？", "\"'”’»)]"
+#: A line with three of these between short items is a menu or a table row.
 SEPARATORS = "|»•·›"
+MENU_START = "(?i)^(home|menu|next|previous|login|search|contact)\\b.{0,12}$"
 
 
 def count_of(text: Column, characters: str) -> Column:
     return F.length(text) - F.length(F.translate(text, characters, ""))
 
 
-def line_is_good(line: Column) -> Column:
-    """True for a line that passes the punctuation, navigation and boilerplate rules."""
-    bare = F.btrim(line, F.lit(SPACE))
-    n_words = F.regexp_count(bare, F.lit("[^ \\t-\\r]+"))
-    ends = bare.rlike(SENTENCE_END) & (10 * count_of(bare, SYMBOLS + "{}~^=_") <= 3 * n_words) & (4 * count_of(bare, "!") <= 1 + n_words)
-    menu = (count_of(bare, SEPARATORS) >= 3) | bare.rlike("(?i)^(home|menu|next|previous|login|search|contact)\\b.{0,12}$")
-    furniture = F.lower(bare).rlike("|".join(BOILERPLATE)) & (n_words <= 40)
-    return ends & ~menu & ~furniture
+def _judged(docs: DataFrame, text: Column) -> DataFrame:
+    """``docs`` with __lines (lines that have a word) and __good (those that pass every rule)."""
+    marks = "[^" + SYMBOLS.replace("|", "") + "{}~^=_!" + SEPARATORS + "]+"
+    a = docs.withColumn("__lines", F.filter(F.split(text, "\n"), lambda x: F.btrim(x, F.lit(SPACE)) != ""))
+    # The marks of a line, all that the counting rules look at, are cut out once; most lines have none.
+    b = a.withColumn("__bare", F.transform("__lines", lambda x: F.btrim(x, F.lit(SPACE))))
+    c = b.withColumn("__marks", F.transform("__bare", lambda x: F.regexp_replace(x, marks, ""))).withColumn("__low", F.transform("__bare", F.lower))
+
+    def good(line: Column, i: Column) -> Column:
+        bare, mark = F.get(F.col("__bare"), i), F.get(F.col("__marks"), i)
+        n_words = F.regexp_count(bare, F.lit("[^ \\t-\\r]+"))
+        ends = F.right(F.rtrim(bare, F.lit(CLOSERS)), F.lit(1)).isin(list(SENTENCE_END))
+        plain = (mark == "") | ((10 * count_of(mark, SYMBOLS + "{}~^=_") <= 3 * n_words) & (4 * count_of(mark, "!") <= 1 + n_words) & (count_of(mark, SEPARATORS) < 3))
+        low = F.get(F.col("__low"), i)
+        furniture = F.lit(False)
+        for phrase in BOILERPLATE:
+            furniture |= F.contains(low, F.lit(phrase))
+        # Words are counted only where a phrase was found.
+        return ends & plain & ~bare.rlike(MENU_START) & ~(furniture & (n_words <= 40))
+
+    return c.withColumn("__good", F.filter("__lines", good))
 
 
 def clean(docs: DataFrame, text: str = "text", least_kept_percent: int = 60, suffix: str = "") -> DataFrame:
     """``docs`` with cleaned_text, n_lines, n_good_lines and line_kept added (names take ``suffix``)."""
-    own = {"lines": f"__lines{suffix}", "good": f"__good{suffix}"}
-    lines = F.filter(F.split(whole_text(text), "\n"), lambda x: F.btrim(x, F.lit(SPACE)) != "")
-    weight = lambda c: F.aggregate(c, F.lit(0), lambda a, x: a + F.length(x))
-    lined = docs.withColumn(own["lines"], lines).withColumn(own["good"], F.filter(own["lines"], line_is_good))
-    enough = 100 * weight(own["good"]) >= least_kept_percent * weight(own["lines"])
-    return lined.select(
-        *[docs[c] for c in docs.columns],
-        F.array_join(own["good"], "\n").alias(f"cleaned_text{suffix}"),
-        F.size(own["lines"]).cast("long").alias(f"n_lines{suffix}"),
-        F.size(own["good"]).cast("long").alias(f"n_good_lines{suffix}"),
-        (enough & (F.size(own["good"]) > 0)).alias(f"line_kept{suffix}"),
-    )
+    return _judged(docs, whole_text(text)).select(*[docs[c] for c in docs.columns], *_verdict(least_kept_percent, suffix))
+
+
+def _verdict(least_kept_percent: int, suffix: str) -> list[Column]:
+    weight = lambda c: F.length(F.array_join(c, ""))
+    enough = 100 * weight("__good").cast("long") >= least_kept_percent * weight("__lines").cast("long")
+    return [
+        F.array_join("__good", "\n").alias(f"cleaned_text{suffix}"),
+        F.size("__lines").cast("long").alias(f"n_lines{suffix}"),
+        F.size("__good").cast("long").alias(f"n_good_lines{suffix}"),
+        (enough & (F.size("__good") > 0)).alias(f"line_kept{suffix}"),
+    ]
 
 
 def measure(docs: DataFrame) -> DataFrame:
     """doc_id with the counted base measures, line verdicts and ``kept``."""
-    text = whole_text()
-    a = clean(docs.select("doc_id", text.alias("text"))).withColumn("w", words(F.col("text")))
+    a = _judged(docs.select("doc_id", whole_text().alias("text")), F.col("text")).withColumn("w", words(F.col("text")))
     # Windows of three words as 64-bit digests; sorting them with their places brings repeats together.
     b = a.withColumn("h", F.expr("CASE WHEN size(w) >= 3 THEN transform(sequence(0, size(w) - 3), i -> xxhash64(w[i], w[i + 1], w[i + 2])) ELSE array() END"))
     c = b.withColumn("s", F.expr("CASE WHEN size(array_distinct(h)) < size(h) THEN array_sort(transform(h, (x, i) -> struct(x AS h, i AS i))) ELSE array() END"))
     d = c.withColumn("r", F.expr("filter(transform(s, (x, j) -> CASE WHEN (j > 0 AND s[greatest(j - 1, 0)].h = x.h) OR (j < size(s) - 1 AND s[least(j + 1, size(s) - 1)].h = x.h) THEN x.i END), x -> x IS NOT NULL)"))
-    full = F.expr("filter(split(text, '\n'), x -> btrim(x, ' \t\n\x0b\x0c\r') <> '')")
     e = d.select(
         "doc_id",
         F.size("w").cast("long").alias("n_words"),
-        F.length(F.translate(F.col("text"), SPACE, "")).cast("long").alias("word_chars"),
-        count_of(F.col("text"), SYMBOLS).cast("long").alias("n_symbols"),
-        (F.col("n_lines") - F.size(F.array_distinct(full))).cast("long").alias("n_dup_lines"),
+        F.length(F.array_join("w", "")).cast("long").alias("word_chars"),
+        F.length(F.regexp_replace("text", f"[^{SYMBOLS}]+", "")).cast("long").alias("n_symbols"),
+        (F.size("__lines") - F.size(F.array_distinct("__lines"))).cast("long").alias("n_dup_lines"),
         F.expr("size(array_distinct(flatten(transform(r, i -> array(i, i + 1, i + 2)))))").cast("long").alias("n_repeat_words"),
-        "n_lines",
-        "n_good_lines",
-        "line_kept",
+        *_verdict(60, "")[1:],
     )
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     return e.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), (~failed & F.col("line_kept")).alias("kept"), "n_lines", "n_good_lines")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, hmm, licenses, mixing, quality, toxicity
+from . import exact_dedup, hmm, licenses, mixing, quality, sketch_dedup, toxicity
 from .common import table
 
 QUERIES = {
@@ -11,6 +11,7 @@ QUERIES = {
     "op4_mix_water_filling": lambda spark, d: mixing.report(table(spark, d, "documents")),
     "op5_toxicity_kneser_ney": lambda spark, d: toxicity.report(spark, d),
     "op7_hmm_language_model": lambda spark, d: hmm.score(table(spark, d, "documents")),
+    "op9_setsketch_near_dedup": lambda spark, d: sketch_dedup.report(table(spark, d, "documents")),
     "op10_exact_dedup_stream": lambda spark, d: exact_dedup.report(table(spark, d, "documents")),
 }
 ORACLES = {
