@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, hmm, html_extract, licenses, mixing, quality, sketch_dedup, toxicity
+from . import exact_dedup, hmm, html_extract, licenses, mixing, pieces, quality, sketch_dedup, toxicity
 from .common import table
 
 QUERIES = {
@@ -12,6 +12,7 @@ QUERIES = {
     "op5_toxicity_kneser_ney": lambda spark, d: toxicity.report(spark, d),
     "op6_html_minimum_cut": lambda spark, d: html_extract.report(spark, d),
     "op7_hmm_language_model": lambda spark, d: hmm.score(table(spark, d, "documents")),
+    "op8_sentencepiece_lattice": lambda spark, d: pieces.report(table(spark, d, "documents")),
     "op9_setsketch_near_dedup": lambda spark, d: sketch_dedup.report(table(spark, d, "documents")),
     "op10_exact_dedup_stream": lambda spark, d: exact_dedup.report(table(spark, d, "documents")),
 }
