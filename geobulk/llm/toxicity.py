@@ -1,8 +1,8 @@
 """Toxicity by class-conditional Kneser-Ney models.
 
 Two interpolated Kneser-Ney models, of toxic and of ordinary texts, share their shape: word pairs back off to words by
-continuation counts, and words to the characters of the word (again Kneser-Ney, orders 1 to 5), so that a word never seen is
-judged by its stem. A text's evidence is the length-normalised difference of the two log-likelihoods, over the whole text and
+continuation counts, and words to the characters of the word (again Kneser-Ney, orders 1 to 5, the lower three from counts
+that both classes share), so that a word never seen is judged by its stem. A text's evidence is the length-normalised difference of the two log-likelihoods, over the whole text and
 over its spans of ``SPAN`` words, where the strongest span decides: a few words of abuse in a long text are not averaged away.
 A logistic map, fitted on labelled texts that gave no counts, turns the evidence into a score.
 
@@ -27,11 +27,13 @@ from pyspark.sql import functions as F
 from .common import materialise, table
 
 #: Labelled rows of a class that the models may learn from.
-MAX_PER_CLASS = 6000
+MAX_PER_CLASS = 4000
 #: Characters of a training text that count; longer ones are read in whole when scored.
 MAX_TRAIN_WORDS = 4000
 SPAN = 12
 ORDER = 5
+#: Orders of the character model that the classes share.
+SHARED = 3
 DISCOUNT = 0.75
 THRESHOLD = 0.3
 
@@ -48,12 +50,12 @@ def bare(word: bytes) -> str:
 class CharModel:
     """Interpolated Kneser-Ney over the characters of a word, one table of counts an order."""
 
-    def __init__(self, words: dict[str, int], alphabet: int):
-        self.alphabet = alphabet
+    def __init__(self, words: Iterator[tuple[str, int]], alphabet: int, shared: CharModel | None = None):
+        self.alphabet, self.shared = alphabet, shared
         self.tables: list[dict[str, int]] = [{} for _ in range(ORDER)]
         # Each distinct word counts by the logarithm of its frequency: types matter more than tokens in a stem model.
         top = self.tables[ORDER - 1]
-        for w, n in words.items():
+        for w, n in words:
             weight = 1 + int(math.log2(n))
             for gram in grams(w):
                 top[gram] = top.get(gram, 0) + weight
@@ -74,8 +76,10 @@ class CharModel:
         """log P(last character | the ones before)."""
         got = self.kept.get(gram)
         if got is None:
-            p = 1.0 / self.alphabet
-            for k in range(ORDER):
+            p, low = 1.0 / self.alphabet, 0
+            if self.shared is not None:  # below the two longest orders both classes share one model
+                p, low = self.shared.low(gram[ORDER - SHARED :]), SHARED
+            for k in range(low, ORDER):
                 part = gram[ORDER - 1 - k :]
                 seen = self.context[k].get(part[:-1])
                 if seen is None:
@@ -85,6 +89,21 @@ class CharModel:
             got = self.kept[gram] = math.log(p)
         return got
 
+    def low(self, end: str) -> float:
+        """P(last character | the SHARED - 1 before)."""
+        got = self.kept.get(end)
+        if got is None:
+            p = 1.0 / self.alphabet
+            for k in range(SHARED):
+                part = end[SHARED - 1 - k :]
+                seen = self.context[k].get(part[:-1])
+                if seen is None:
+                    break
+                total, kinds = seen
+                p = max(self.tables[k].get(part, 0) - DISCOUNT, 0.0) / total + DISCOUNT * kinds / total * p
+            got = self.kept[end] = p
+        return got
+
     def log(self, word: str) -> float:
         return sum(map(self.gram, grams(word)))
 
@@ -94,45 +113,41 @@ def grams(word: str) -> list[str]:
     return [padded[i : i + ORDER] for i in range(len(word) + 1)]
 
 
-class ClassModel:
-    """Kneser-Ney over word pairs, words and characters.
+class Scorer:
+    """Evidence of texts under a toxic and an ordinary model; keeps words that it has judged.
 
-    words: word -> (count, distinct predecessors); after: word -> (count as predecessor, distinct successors);
-    pairs: (a, b) -> count, of the pairs seen more than once (the discount leaves next to nothing of the others).
+    words: (word, toxic count, toxic predecessors, ordinary count, ordinary predecessors);
+    pairs: (a, b, toxic count, ordinary count, toxic and ordinary count of a, distinct successors and count of a in both).
+    The weight with which a pair backs off is shared by the classes, so that a rare pair is no evidence by itself.
     """
 
-    def __init__(self, words: dict[str, tuple[int, int]], after: dict[str, tuple[int, int]], pairs: dict[tuple[str, str], int], alphabet: int):
-        self.words, self.after, self.pairs = words, after, pairs
-        self.kinds = max(1, sum(k for _, k in words.values()))
-        self.unseen = DISCOUNT * len(words) / self.kinds
-        self.chars = CharModel({w: n for w, (n, _) in words.items()}, alphabet)
-
-    def word(self, w: str) -> float:
-        return max(self.words.get(w, (0, 0))[1] - DISCOUNT, 0.0) / self.kinds + self.unseen * math.exp(max(-600.0, self.chars.log(w)))
-
-    def pair(self, a: str, b: str, p: float) -> float:
-        seen = self.after.get(a)
-        if seen is None:
-            return p
-        return max(self.pairs.get((a, b), 0) - DISCOUNT, 0.0) / seen[0] + DISCOUNT * seen[1] / seen[0] * p
-
-
-class Scorer:
-    """Evidence of texts under a toxic and an ordinary model; keeps words that it has judged."""
-
     KEEP, STRONG, CLIP = 300_000, 2.0, 8.0
 
-    def __init__(self, toxic: ClassModel, ordinary: ClassModel):
+    def __init__(self, words: pd.DataFrame, pairs: pd.DataFrame):
         log = lambda x: math.log(max(x, 1e-280))
-        self.known = {w: log(toxic.word(w)) - log(ordinary.word(w)) for w in {*toxic.words, *ordinary.words}}
-        # Pairs are looked at where the word speaks for the toxic model: elsewhere they cannot decide a text.
-        strong = {w for w, v in self.known.items() if v > self.STRONG}
-        self.pairs = {}
-        for a, b in {k for m in (toxic, ordinary) for k in m.pairs if k[1] in strong}:
-            self.pairs[a, b] = log(toxic.pair(a, b, toxic.word(b))) - log(ordinary.pair(a, b, ordinary.word(b)))
-        self.back = {a: log(toxic.pair(a, "", 1.0)) - log(ordinary.pair(a, "", 1.0)) for a in {*toxic.after, *ordinary.after}}
-        self.shift = math.log(toxic.unseen) - math.log(ordinary.unseen)
-        self.toxic, self.ordinary = toxic.chars, ordinary.chars
+        alphabet = len(set().union(*map(set, words["w"]))) + 2
+        shared = CharModel(zip(words["w"], words["nt"] + words["no"], strict=True), alphabet)
+        model = lambda n: CharModel(((w, c) for w, c in zip(words["w"], words[n], strict=True) if c), alphabet, shared)
+        self.toxic, self.ordinary = model("nt"), model("no")
+        kinds = [max(1, int(words[k].sum())) for k in ("kt", "ko")]
+        back = [DISCOUNT * int((words[k] > 0).sum()) / n for k, n in zip(("kt", "ko"), kinds, strict=True)]
+        self.shift = log(back[0]) - log(back[1])
+        self.known: dict[str, float] = {}
+        toxic_p, ordinary_p = {}, {}
+        partners = set(pairs["b"])
+        often = words[(words["nt"] + words["no"] > 1) | words["w"].isin(partners)]
+        for w, kt, ko in zip(often["w"], often["kt"], often["ko"], strict=True):
+            low = [math.exp(max(-600.0, m.log(w))) for m in (self.toxic, self.ordinary)]
+            t, o = (max(k - DISCOUNT, 0.0) / n + b * x for k, n, b, x in zip((kt, ko), kinds, back, low, strict=True))
+            self.known[w] = log(t) - log(o)
+            if w in partners:
+                toxic_p[w], ordinary_p[w] = t, o
+        self.pairs: dict[tuple[str, str], float] = {}
+        for a, b, ct, co, nt, no, k, n in pairs[["a", "b", "ct", "co", "nt", "no", "k", "n"]].itertuples(index=False):
+            if self.known[b] > self.STRONG:
+                share = DISCOUNT * k / n
+                both = [max(c - DISCOUNT, 0.0) / max(m, 1) + share * p for c, m, p in ((ct, nt, toxic_p[b]), (co, no, ordinary_p[b]))]
+                self.pairs[a, b] = log(both[0]) - log(both[1])
         self.grams: dict[str, float] = {}
         self.seen: dict[bytes, float] = {}
 
@@ -169,9 +184,8 @@ class Scorer:
             if i:
                 a, b = bare(ws[i - 1]), bare(ws[i])
                 both = self.pairs.get((a, b))
-                if both is None:
-                    both = values[i] + self.back.get(a, 0.0)
-                values[i] = max(-self.CLIP, min(self.CLIP, 0.5 * (values[i] + both)))
+                if both is not None:
+                    values[i] = max(-self.CLIP, min(self.CLIP, 0.5 * (values[i] + both)))
         span = min(SPAN, n)
         total = np.concatenate(([0.0], np.cumsum(values)))
         best = float((total[span:] - total[:-span]).max() / span)
@@ -184,12 +198,17 @@ def features(e: tuple[float, float, float, int]) -> list[float]:
     return [1.0, best, mean, top, math.log1p(n) / 5.0]
 
 
-def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 40) -> np.ndarray:
-    w = np.zeros(x.shape[1])
+#: Weights before any row is seen; few rows move them little.
+PRIOR = (-6.0, 1.0, 1.0, 1.0, 0.0)
+
+
+def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, rounds: int = 60) -> np.ndarray:
+    prior = np.array(PRIOR)
+    w = prior.copy()
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
         h = (x * (p * (1 - p))[:, None]).T @ x + ridge * np.eye(x.shape[1])
-        step = np.linalg.solve(h, x.T @ (y - p) - ridge * w)
+        step = np.linalg.solve(h, x.T @ (y - p) - ridge * (w - prior))
         w += np.clip(step, -3, 3)
         if np.abs(step).max() < 1e-6:
             break
@@ -233,20 +252,16 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS):
     """(scorer, weights) from the bounded sample, or None where one class has no rows."""
     rows = materialise(training_rows(docs, labels, per_class), "toxic-rows")
     pairs = materialise(count_pairs(rows), "toxic-pairs")
-    by = lambda key: pairs.groupBy("toxic", key).agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("k")).toPandas()
-    words: dict[int, dict] = {0: {}, 1: {}}
-    after: dict[int, dict] = {0: {}, 1: {}}
-    often: dict[int, dict] = {0: {}, 1: {}}
-    for where, key in ((words, "b"), (after, "a")):
-        for c, w, n, k in by(key).itertuples(index=False):
-            where[int(c)][w] = (int(n), int(k))
-    if not words[0] or not words[1]:
+    sums = lambda c: [F.sum(F.when(F.col("toxic") == v, c).otherwise(0)) for v in (1, 0)]
+    n, one = F.col("n"), F.lit(1)
+    words = pairs.groupBy(F.col("b").alias("w")).agg(*[c.alias(k) for c, k in zip(sums(n) + sums(one), ("nt", "no", "kt", "ko"), strict=True)])
+    after = pairs.groupBy("a").agg(*[c.alias(k) for c, k in zip(sums(n), ("nt", "no"), strict=True)], F.count(one).alias("k"), F.sum(n).alias("n"))
+    often = pairs.groupBy("a", "b").agg(*[c.alias(k) for c, k in zip(sums(n), ("ct", "co"), strict=True)]).where("ct > 1").join(after, "a")
+    vocabulary = words.toPandas().sort_values("w")
+    if not vocabulary["nt"].any() or not vocabulary["no"].any():
         return None
-    for c, a, b, n in pairs.where("n > 1").toPandas().itertuples(index=False):
-        often[int(c)][a, b] = int(n)
-    alphabet = len({ch for d in words.values() for w in d for ch in w}) + 2
-    scorer = Scorer(*[ClassModel(words[c], after[c], often[c], alphabet) for c in (1, 0)])
-    del words, after, often
+    scorer = Scorer(vocabulary, often.toPandas())
+    del vocabulary
     shared = docs.sparkSession.sparkContext.broadcast(scorer)
 
     def measure(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -255,7 +270,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS):
 
     got = rows.where("fold = 3").select("toxic", "text").mapInPandas(measure, "y double, a double, b double, c double, d double, e double").toPandas().sort_values(list("yabcde")).to_numpy()
     if len(got) < 8 or got[:, 0].min() == got[:, 0].max():
-        return shared, np.array([-6.0, 1.0, 1.0, 1.0, 0.0])
+        return shared, np.array(PRIOR)
     return shared, fit_logistic(got[:, 1:], got[:, 0])
 
 
