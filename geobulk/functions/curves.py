@@ -1,7 +1,7 @@
 """Space-filling curves as column expressions: points on an integer grid to one code, and back.
 
-All expressions are built-in functions. The spreading form of the Z-order stays inside generated code; the Hilbert curve is a
-fold over the bits, which the engine interprets, so it has a numpy twin for large inputs.
+All expressions are built-in functions. The Z-order looks bytes up in a literal and stays inside generated code; the Hilbert
+curve is a fold over the bits, which the engine interprets, so it has a numpy twin for large inputs.
 """
 
 from __future__ import annotations
@@ -14,22 +14,29 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType
 
-#: Shift and mask of each spreading step, widest first.
+#: Shift and mask of each gathering step, widest first.
 SPREAD = ((16, 0x0000FFFF0000FFFF), (8, 0x00FF00FF00FF00FF), (4, 0x0F0F0F0F0F0F0F0F), (2, 0x3333333333333333), (1, 0x5555555555555555))
 
 
-def _spread(v: Column) -> Column:
-    v = v.cast("long")
-    for shift, mask in SPREAD:
-        v = v.bitwiseOR(F.shiftleft(v, shift)).bitwiseAND(F.lit(mask))
-    return v
+#: Spread bits of every byte value, by rule: bit k goes to place 2k.
+SPREAD_BYTE = [sum((v >> k & 1) << 2 * k for k in range(8)) for v in range(256)]
+
+
+def _spread(v: Column, bits: int) -> Column:
+    """Bits of v on the even places: one look-up a byte, so that predicates on codes stay small when they are pushed down."""
+    table, code = F.array(*[F.lit(x).cast("long") for x in SPREAD_BYTE]), None
+    for k in range(0, bits, 8):
+        byte = F.shiftright(v.cast("long"), k).bitwiseAND(F.lit(255)).cast("int")
+        part = F.shiftleft(F.get(table, byte), 2 * k)
+        code = part if code is None else code.bitwiseOR(part)
+    return code
 
 
 def z_order(x: Column, y: Column, bits: int = 16) -> Column:
     """Interleaved bits of x (lower) and y; at most 31 bits an axis."""
     if not 1 <= bits <= 31:
         raise ValueError("1 to 31 bits an axis")
-    return _spread(x).bitwiseOR(F.shiftleft(_spread(y), 1))
+    return _spread(x, bits).bitwiseOR(F.shiftleft(_spread(y, bits), 1))
 
 
 def z_order_nd(axes: list[Column], bits: int) -> Column:

@@ -68,14 +68,14 @@ def subtree_roots(nodes: DataFrame) -> DataFrame:
 
 
 def consolidate(nodes: DataFrame, capacity: int, partitions: int) -> DataFrame:
-    """``nodes`` with the added levels (part 0) over the partitions' roots, in the order of the partitions.
+    """``nodes`` (of small trees only) with the added levels (part 0) over the partitions' roots, in the order of the partitions.
 
     With at most ``capacity`` roots that is a single root; otherwise levels are added until one node is left. Their number
     follows from ``partitions``, and each level is a fraction of the one below. Roots get their place among the non-empty
     partitions as parent.
     """
-    roots = subtree_roots(nodes).withColumn("rank", F.row_number().over(Window.orderBy("part")) - 1)  # one row a partition
-    base = nodes.where("part > 0").agg(F.max("level").alias("base"))
+    roots = nodes.where(F.col("parent_id").isNull()).withColumn("rank", F.row_number().over(Window.orderBy("part")) - 1)  # one row a partition
+    base = nodes.agg(F.max("level").alias("base"))
     out, boxes = None, roots.select(F.col("rank").alias("node_id"), "xmin", "ymin", "xmax", "ymax", "n_objects")
     for step in range(1, levels_of(partitions, capacity) + 1):
         grouped = boxes.groupBy(F.floor(F.col("node_id") / capacity).cast("long").alias("node_id")).agg(*_mbr(), F.count(F.lit(1)).alias("n_children"), F.sum("n_objects").alias("n_objects"))
@@ -85,7 +85,7 @@ def consolidate(nodes: DataFrame, capacity: int, partitions: int) -> DataFrame:
         out = level if out is None else out.unionByName(level)
         boxes = grouped
     places = roots.select("part", F.floor(F.col("rank") / capacity).cast("long").alias("up"))
-    linked = nodes.where("part > 0").join(F.broadcast(places), "part", "left").withColumn("parent_id", F.coalesce("parent_id", "up")).select(*NODE)
+    linked = nodes.join(F.broadcast(places), "part", "left").withColumn("parent_id", F.coalesce("parent_id", "up")).select(*NODE)
     return linked.unionByName(out.select(*NODE))
 
 
