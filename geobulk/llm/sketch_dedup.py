@@ -24,11 +24,12 @@ from hashlib import md5
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, slices
 from .components import components
 
 WIDTH = 5
@@ -58,7 +59,7 @@ def _mixed(x: np.ndarray) -> np.ndarray:
 class Shingler:
     """Sets of shingle digests, with the digests of words kept."""
 
-    KEEP = 300_000
+    KEEP = 120_000
 
     def __init__(self):
         self.kept: dict[bytes, bytes] = {}
@@ -75,9 +76,13 @@ class Shingler:
         kept = self.kept
         if len(kept) > self.KEEP:
             kept.clear()
-        for w in {*words} - kept.keys():
-            kept[w] = xxhash.xxh3_64_digest(w)
-        h = np.frombuffer(b"".join([kept[w] for w in words]), dtype="<u8")
+        get, made = kept.get, []
+        for w in words:
+            d = get(w)
+            if d is None:
+                d = kept[w] = xxhash.xxh3_64_digest(w)
+            made.append(d)
+        h = np.frombuffer(b"".join(made), dtype="<u8")
         n = len(h) - WIDTH + 1
         total = h[:n] * _PLACES[0]
         for k in range(1, WIDTH):
@@ -117,31 +122,26 @@ def joint_estimate(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray)
 def sketches(docs: DataFrame) -> DataFrame:
     """doc_id, n, digest of the words (null for an empty set) and registers of every document."""
 
-    def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, made = Shingler(), {}
-        for part in parts:
-            rows = []
-            for text in part["text"]:
+        for part in slices(batches):
+            sizes, digests, regs = [], [], []
+            for text in part.column("text").to_pylist():
                 ws = own.words(text)
-                if not ws:
-                    rows.append((0, None, None))
-                    continue
-                digest = md5(b" ".join(ws)).digest()
+                digest = md5(b" ".join(ws)).digest() if ws else None
                 got = made.get(digest)
-                if got is None:
+                if ws and got is None:
                     s = own.shingles(ws)
-                    got = len(s), digest, registers(s).tobytes()
-                    if len(made) > 20_000:
+                    if len(made) > 5_000:
                         made.clear()
-                    made[digest] = got
-                rows.append(got)
-            out = pd.DataFrame(rows, columns=["n", "digest", "regs"])
-            out.insert(0, "doc_id", part["doc_id"].to_numpy())
-            yield out
+                    got = made[digest] = len(s), registers(s).tobytes()
+                n, r = got or (0, None)
+                sizes.append(n)
+                digests.append(digest)
+                regs.append(r)
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(regs, pa.binary())], ["doc_id", "n", "digest", "regs"])
 
-    # Ids travel as text so that a null stays one.
-    ids = docs.select(F.col("doc_id").cast("string").alias("doc_id"), "text")
-    return ids.mapInPandas(run, "doc_id string, n long, digest binary, regs binary").withColumn("doc_id", F.col("doc_id").cast("long"))
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, digest binary, regs binary")
 
 
 def band_keys(classes: DataFrame) -> DataFrame:
@@ -181,7 +181,7 @@ def confirmed(pairs: DataFrame, docs: DataFrame) -> DataFrame:
     left = pairs.select("a", "b", key("da").alias("id"), key("db").alias("other")).join(texts.withColumnRenamed("text", "ta"), "id")
     both = left.select("a", "b", "ta", F.col("other").alias("id")).join(texts.withColumnRenamed("text", "tb"), "id")
 
-    def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Shingler()
         made: dict[bytes, np.ndarray] = {}
 
@@ -191,22 +191,23 @@ def confirmed(pairs: DataFrame, docs: DataFrame) -> DataFrame:
                 ws = own.words(text)
                 if md5(b" ".join(ws)).digest() != digest:
                     return None  # another row with the same id
-                if len(made) > 500:
+                if len(made) > 200:
                     made.clear()
                 got = made[digest] = own.shingles(ws)
             return got
 
-        for part in parts:
-            keep = []
-            for a, b, ta, tb in part[["a", "b", "ta", "tb"]].itertuples(index=False):
-                x, y = set_of(bytes(a), ta), set_of(bytes(b), tb)
+        for part in slices(batches):
+            keep_a, keep_b = [], []
+            for a, b, ta, tb in zip(*[part.column(c).to_pylist() for c in ("a", "b", "ta", "tb")], strict=True):
+                x, y = set_of(a, ta), set_of(b, tb)
                 if x is not None and y is not None:
                     common = len(np.intersect1d(x, y, assume_unique=True))
                     if 100 * common >= PERCENT * (len(x) + len(y) - common):
-                        keep.append((a, b))
-            yield pd.DataFrame(keep, columns=["a", "b"])
+                        keep_a.append(a)
+                        keep_b.append(b)
+            yield pa.RecordBatch.from_arrays([pa.array(keep_a, pa.binary()), pa.array(keep_b, pa.binary())], ["a", "b"])
 
-    return both.select("a", "b", "ta", "tb").mapInPandas(run, "a binary, b binary")
+    return both.select("a", "b", "ta", "tb").mapInArrow(run, "a binary, b binary")
 
 
 def resolve(docs: DataFrame) -> DataFrame:
