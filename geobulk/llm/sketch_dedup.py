@@ -7,8 +7,10 @@ buckets; the similarity of a candidate pair is estimated by maximum likelihood f
 and equal and from the known set sizes; pairs that may reach the threshold are confirmed on the full sets.
 
 Documents with the same words are one class from the start, so exact copies cost one row. Candidates are linear in the size of
-a bucket: every member meets one centre, which differs from band to band. Only where members of one bucket are still in
-different components after that are the pairs across those components looked at, all of them.
+a bucket: every member meets one centre, which differs from band to band. Where members of one bucket are still in different
+components after that, the bucket is crowded by documents that are not alike as a whole, such as those that share a passage:
+it is split by each of the ``FINER`` bands that follow, and the members of every part meet a centre again. Alike documents
+meet in some 23 such parts, others hardly ever, so parts are small and the work stays linear.
 
 At similarity 0.75 a pair shares no band with probability 1.3e-6; the estimate's cut is four standard deviations lower.
 
@@ -28,6 +30,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, LongType
 
 from .common import materialise, slices
 from .components import components
@@ -35,6 +38,8 @@ from .components import components
 WIDTH = 5
 BANDS, ROWS = 50, 5
 REGISTERS = BANDS * ROWS
+#: Bands by which a crowded bucket is split.
+FINER = 8
 BASE = 1.001
 SHIFT = 4000
 PERCENT = 75
@@ -144,18 +149,25 @@ def sketches(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, digest binary, regs binary")
 
 
-def band_keys(classes: DataFrame) -> DataFrame:
-    """(key, node) for every band of every class; node is a 64-bit digest of the class."""
+@F.pandas_udf(ArrayType(LongType()))
+def band_keys(regs: pd.Series) -> pd.Series:
+    """The keys of all bands of every class."""
+    r = np.frombuffer(b"".join(regs), dtype=np.uint16).reshape(len(regs), BANDS, ROWS).astype(np.uint64)
+    total = np.broadcast_to(np.arange(1, BANDS + 1, dtype=np.uint64), (len(regs), BANDS))
+    for k in range(ROWS):
+        total = _mixed(total) + (r[:, :, k] + np.uint64(1)) * _BAND_PLACES[k]
+    return pd.Series(list(_mixed(total).view(np.int64)))
 
-    @F.pandas_udf("array<long>")
-    def keys(regs: pd.Series) -> pd.Series:
-        r = np.frombuffer(b"".join(regs), dtype=np.uint16).reshape(len(regs), BANDS, ROWS).astype(np.uint64)
-        total = np.broadcast_to(np.arange(1, BANDS + 1, dtype=np.uint64), (len(regs), BANDS))
-        for k in range(ROWS):
-            total = _mixed(total) + (r[:, :, k] + np.uint64(1)) * _BAND_PLACES[k]
-        return pd.Series(list(_mixed(total).view(np.int64)))
 
-    return classes.select(F.explode(keys("regs")).alias("key"), "node")
+def stars(members: DataFrame) -> DataFrame:
+    """members(key, node, label) -> pairs (x, y) of a bucket's centre and its members with other labels.
+
+    Nodes are digests already: the exclusive or with the bucket's key picks another centre in every bucket.
+    """
+    turned = F.col("node").bitwiseXOR(F.col("key"))
+    centres = members.groupBy("key").agg(F.min(turned).alias("c"), F.min_by("label", turned).alias("centre_label"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi")
+    met = members.join(centres.select("key", F.col("c").bitwiseXOR(F.col("key")).alias("centre"), "centre_label"), "key").where("label <> centre_label")
+    return met.select(F.least("node", "centre").alias("x"), F.greatest("node", "centre").alias("y")).distinct()
 
 
 def estimated(pairs: DataFrame, classes: DataFrame) -> DataFrame:
@@ -216,24 +228,27 @@ def resolve(docs: DataFrame) -> DataFrame:
     rows = materialise(sketches(docs), "sketches")
     grouped = rows.where("n > 0").groupBy("digest", "n", "regs").agg(F.min("doc_id").alias("first_id"))
     classes = materialise(grouped.withColumn("node", F.xxhash64("digest")), "classes")
-    bands = band_keys(classes.where("n > 1"))  # sets of one shingle have no near copies but equal ones
-    # Nodes are digests already: the exclusive or with the bucket's key picks another centre in every bucket.
-    shared = bands.groupBy("key").agg(F.min(F.col("node").bitwiseXOR(F.col("key"))).alias("c"), F.count(F.lit(1)).alias("k")).where("k > 1")
-    members = materialise(bands.join(shared.select("key", F.col("c").bitwiseXOR(F.col("key")).alias("centre")), "key"), "members")
-    stars = members.where("node <> centre").select(F.least("node", "centre").alias("x"), F.greatest("node", "centre").alias("y")).distinct()
-    likely = materialise(estimated(stars, classes), "likely")
+    # Sets of one shingle have no near copies but equal ones.
+    bands = classes.where("n > 1").select("node", F.explode(band_keys("regs")).alias("key"))
+    often = bands.groupBy("key").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("key")
+    members = materialise(bands.join(often, "key", "left_semi").select("key", "node"), "members")
+    pairs = stars(members.withColumn("label", F.col("node")))
+    likely = materialise(estimated(pairs, classes), "likely")
     ends = likely.select(F.col("b").alias("m"), "a", "da", "b", "db", "est").unionByName(likely.select(F.col("a").alias("m"), "a", "da", "b", "db", "est"))
     best = ends.groupBy("m").agg(F.max(F.struct("est", "a", "da", "b", "db")).alias("e")).select("e.a", "e.da", "e.b", "e.db").distinct()
     tried = materialise(best, "tried")
     links = materialise(confirmed(tried, docs), "confirmed")
     first = materialise(components(links), "first")
-    # What is left: buckets whose members are in different components. All pairs across components are looked at.
+    # What is left: buckets whose members are in different components.
     labels = first.select(F.xxhash64("node").alias("node"), F.xxhash64("root").alias("label"))
     labelled = materialise(members.join(labels, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label")), "labelled")
-    open_keys = labelled.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
-    rest = labelled.join(open_keys, "key", "left_semi")
-    across = rest.alias("p").join(rest.alias("q"), (F.col("p.key") == F.col("q.key")) & (F.col("p.label") < F.col("q.label")))
-    pairs = across.select(F.least("p.node", "q.node").alias("x"), F.greatest("p.node", "q.node").alias("y")).distinct()
+    crowded = labelled.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
+    keys = classes.where("n > 1").select("node", band_keys("regs").alias("keys"))
+    rest = labelled.join(crowded, "key", "left_semi").join(keys, "node")
+    at = F.array_position("keys", F.col("key")).cast("int")
+    following = F.transform(F.sequence(F.lit(1), F.lit(FINER)), lambda j: F.xxhash64("key", F.element_at("keys", (at - 1 + j.cast("int")) % BANDS + 1)))
+    parts = rest.select("node", "label", F.explode(following).alias("key"))
+    pairs = stars(materialise(parts, "parts"))
     done = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     ordered = estimated(pairs, classes).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.when(F.col("a") < F.col("b"), F.col("da")).otherwise(F.col("db")).alias("da"), F.when(F.col("a") < F.col("b"), F.col("db")).otherwise(F.col("da")).alias("db"))
     more = materialise(confirmed(materialise(ordered.join(done, ["a", "b"], "left_anti"), "untried"), docs), "more")
