@@ -1,8 +1,8 @@
 """SentencePiece encoding and decoding on a relational lattice.
 
 The vocabulary comes from a model file (a parameter; nothing is trained and nothing copied). A text gets the dummy prefix and
-its spaces become U+2581; it is cut into units (a word with the space before it, at most ``LONGEST`` characters; spaces before
-spaces by themselves), which no piece crosses. Every distinct unit of the corpus is encoded once: its substrings of bounded
+its spaces become U+2581; it is cut into units (a run of letters, a run of other marks or one digit, each with the space before
+it and of at most ``LONGEST`` characters; spaces before spaces by themselves), which no piece of the vocabulary crosses. Every distinct unit of the corpus is encoded once: its substrings of bounded
 length are exploded and equi-joined to the piece table, whose size is that of the vocabulary file; the matches, edges of the
 unit's lattice, are grouped by unit; and a higher-order fold finds the best path. Units are shuffled once, when they are made
 distinct, and stay where they are for the explosion, the join and the grouping.
@@ -22,23 +22,31 @@ from __future__ import annotations
 
 import math
 import os
-import re
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType, LongType, StructField, StructType
 
-from .common import materialise, whole_text
+from .common import materialise, release, slices, whole_text
 
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE_MARK = "▁"
 LONGEST = 32
 #: Units that travel with the code, at most.
-FREQUENT = 250_000
-UNIT = f"{SPACE_MARK}{{1,{LONGEST}}}(?={SPACE_MARK})|{SPACE_MARK}?[^{SPACE_MARK}]{{1,{LONGEST}}}|{SPACE_MARK}"
+FREQUENT = 150_000
+_LETTER, _OTHER = "[\\p{L}\\p{M}]", f"[^\\p{{L}}\\p{{M}}\\p{{N}}{SPACE_MARK}]"
+UNIT = f"{SPACE_MARK}?{_LETTER}{{1,{LONGEST}}}|{SPACE_MARK}?{_OTHER}{{1,{LONGEST}}}|{SPACE_MARK}{{1,{LONGEST}}}(?={SPACE_MARK})|{SPACE_MARK}?\\p{{N}}|{SPACE_MARK}"
+#: Bits of a packed edge or state: ids and costs get 20 each, places 6.
+ID_BITS, PLACE_BITS = 20, 6
 BYTE_COST = 20_000
+#: Units whose edges a task gathers in memory at once, at most.
+GROUPS_HELD = 60_000
 
 
 def piece_table(model: str = DEFAULT_MODEL) -> list[tuple[str, int, int]]:
@@ -58,14 +66,59 @@ def byte_ids(model: str = DEFAULT_MODEL) -> list[int]:
     return [sp.piece_to_id(f"<0x{b:02X}>") for b in range(256)]
 
 
-def marked(text):
-    """The text with the dummy prefix and marked spaces; empty stays empty."""
-    return F.when(text == "", F.lit("")).otherwise(F.concat(F.lit(SPACE_MARK), F.translate(text, " ", SPACE_MARK)))
+class Splitter:
+    """Units of texts; those of words between single spaces are kept, as most words come again."""
+
+    KEEP = 100_000
+
+    def __init__(self):
+        self.find, self.kept = regex.compile(UNIT).findall, {}
+
+    def chunks(self, text: str | None) -> list[str]:
+        """Parts of a text that are cut into units one by one: its words, or the whole where spaces meet or marks occur."""
+        if not text:
+            return []
+        if "  " in text or SPACE_MARK in text:
+            return [SPACE_MARK + text.replace(" ", SPACE_MARK)]
+        return text.split(" ")
+
+    def units(self, chunk: str) -> tuple[str, ...]:
+        got = self.kept.get(chunk)
+        if got is None:
+            if len(chunk) <= LONGEST and chunk.isalpha():
+                return (SPACE_MARK + chunk,)
+            if 1 < len(chunk) <= LONGEST and chunk[-1] in ".,;:!?" and chunk[:-1].isalpha():
+                return SPACE_MARK + chunk[:-1], chunk[-1]
+            got = tuple(self.find(chunk if chunk.startswith(SPACE_MARK) else SPACE_MARK + chunk))
+            if len(chunk) <= 2 * LONGEST:
+                if len(self.kept) >= self.KEEP:
+                    self.kept.clear()
+                self.kept[chunk] = got
+        return got
 
 
 def unit_counts(docs: DataFrame, text: str = "text") -> DataFrame:
-    units = docs.select(F.explode(F.regexp_extract_all(marked(whole_text(text)), F.lit(f"({UNIT})"), F.lit(1))).alias("unit"))
-    return units.groupBy("unit").agg(F.count(F.lit(1)).alias("c"))
+    """(unit, c): the distinct units of all texts; each task sums before the shuffle."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, seen = Splitter(), Counter()
+
+        def flush() -> pa.RecordBatch:
+            units: Counter = Counter()
+            for chunk, n in seen.items():
+                for u in own.units(chunk):
+                    units[u] += n
+            return pa.RecordBatch.from_arrays([pa.array(list(units), pa.string()), pa.array(list(units.values()), pa.int64())], ["unit", "n"])
+
+        for part in slices(batches):
+            for t in part.column(0).to_pylist():
+                seen.update(own.chunks(t))
+            if len(seen) > 250_000:
+                yield flush()
+                seen = Counter()
+        yield flush()
+
+    return docs.select(text).mapInArrow(count, "unit string, n long").groupBy("unit").agg(F.sum("n").alias("c"))
 
 
 def encode_units(units: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
@@ -75,70 +128,106 @@ def encode_units(units: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
     longest = max(len(p) for p, _, _ in pieces)
     table = F.broadcast(spark.createDataFrame(pieces, "piece string, id int, cost int"))  # as large as the vocabulary file
     own = byte_ids(model)
-    # One row a start and length; ends count from 1.
-    spans = units.withColumn("n", F.length("unit")).select("unit", "c", "n", F.explode(F.expr(f"flatten(transform(sequence(1, n), s -> transform(sequence(s, least(n, s + {longest - 1})), e -> struct(s - 1 AS s, e AS e))))")).alias("x"))
-    edges = spans.select("unit", "c", "n", "x.s", "x.e", F.expr("substring(unit, x.s + 1, x.e - x.s)").alias("piece")).join(table, "piece", "left").where("id IS NOT NULL OR e = s + 1")
-    lattice = edges.groupBy("unit", "c", "n").agg(F.sort_array(F.collect_list(F.struct("e", "s", F.coalesce("cost", F.lit(BYTE_COST)).alias("cost"), F.coalesce("id", F.lit(-1)).alias("id")))).alias("edges"))
-    # Edges come by end, then by start: the state holds the best cost and edge of every end so far.
-    folded = lattice.withColumn(
-        "best",
-        F.expr("""aggregate(edges, array(named_struct('cost', 0, 's', 0, 'id', -2)), (a, x) ->
-            CASE WHEN size(a) = x.e THEN concat(a, array(named_struct('cost', a[x.s].cost + x.cost, 's', x.s, 'id', x.id)))
-                 WHEN a[x.s].cost + x.cost < a[x.e].cost THEN concat(slice(a, 1, x.e), array(named_struct('cost', a[x.s].cost + x.cost, 's', x.s, 'id', x.id)))
-                 ELSE a END)"""),
-    )
-    path = folded.withColumn(
-        "path",
-        F.expr("""aggregate(sequence(1, n), named_struct('at', n, 'out', CAST(array() AS array<struct<s:int,id:int>>)), (a, i) ->
-            CASE WHEN a.at > 0 THEN named_struct('at', best[a.at].s, 'out', concat(array(named_struct('s', best[a.at].s, 'id', best[a.at].id)), a.out)) ELSE a END, a -> a.out)"""),
-    )
+    # One row a start and an end, both made by generators that run in compiled code.
+    starts = units.withColumn("n", F.length("unit")).select("unit", "c", "n", F.explode(F.expr("sequence(0, n - 1)")).alias("s"))
+    spans = starts.select("unit", "c", "n", "s", F.explode(F.expr(f"sequence(s + 1, least(n, s + {longest}))")).alias("e"))
+    edges = spans.withColumn("piece", F.expr("substring(unit, s + 1, e - s)")).join(table, "piece", "left").where("id IS NOT NULL OR e = s + 1")
+    # An edge is one number: end, start, cost and id from high to low bits. A character without a piece has the id of all ones.
+    none = (1 << ID_BITS) - 1
+    up = lambda x, n: f"shiftleft({x}, {n})"
+    at = lambda x, n, bits: f"(shiftright({x}, {n}) & {(1 << bits) - 1}L)"
+    edge = f"({up('CAST(e AS BIGINT)', 2 * ID_BITS + PLACE_BITS)} | {up('CAST(s AS BIGINT)', 2 * ID_BITS)} | {up(f'CAST(coalesce(cost, {BYTE_COST}) AS BIGINT)', ID_BITS)} | coalesce(id, {none}))"
+    lattice = edges.groupBy("unit", "c", "n").agg(F.collect_list(F.expr(edge)).alias("edges"))
+    # The state of an end is one number as well: total cost, start and id, so that the least one is the best path's last edge.
+    start, cost, low = at("x", 2 * ID_BITS, PLACE_BITS), at("x", ID_BITS, ID_BITS), f"(x & {none}L)"
+    state = f"({up(f'(shiftright(a[CAST({start} AS INT)], {ID_BITS + PLACE_BITS}) + {cost})', ID_BITS + PLACE_BITS)} | {up(start, ID_BITS)} | {low})"
+    best = f"aggregate(sequence(1, n), array(0L), (a, e) -> concat(a, array(array_min(transform(filter(edges, x -> shiftright(x, {2 * ID_BITS + PLACE_BITS}) = e), x -> {state})))))"
+    folded = lattice.select("unit", "c", "n", F.expr(best).alias("best"))
+    # Back along the starts of the best edges; the path is gathered from its end.
+    back = f"""aggregate(sequence(1, n), named_struct('at', n, 'out', CAST(array() AS array<int>)), (a, i) -> CASE WHEN a.at > 0 THEN named_struct(
+        'at', CAST({at("best[a.at]", ID_BITS, PLACE_BITS)} AS INT),
+        'out', concat(array(IF((best[a.at] & {none}L) = {none}, -a.at, CAST(best[a.at] & {none}L AS INT))), a.out)) ELSE a END, a -> a.out)"""
+    path = folded.select("unit", "c", F.expr(back).alias("path"))
     literal = F.array(*[F.lit(i) for i in own])
     as_bytes = lambda c: F.transform(F.sequence(F.lit(0), F.octet_length(c) - 1), lambda k: F.get(literal, F.conv(F.substr(F.hex(c.cast("binary")), 2 * k + 1, F.lit(2)), 16, 10).cast("int")))
-    ids = F.flatten(F.transform("path", lambda p: F.when(p["id"] >= 0, F.array(p["id"])).otherwise(as_bytes(F.substr("unit", p["s"] + 1, F.lit(1))))))
-    return path.select("unit", "c", ids.alias("ids"))
+    spelt = F.flatten(F.transform("path", lambda p: F.when(p >= 0, F.array(p)).otherwise(as_bytes(F.substr("unit", -p, F.lit(1))))))
+    return path.select("unit", "c", F.when(F.exists("path", lambda p: p < 0), spelt).otherwise(F.col("path")).alias("ids"))
 
 
 def encode(docs: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
     """``docs`` with n_units and ids added."""
     spark = docs.sparkSession
     rid = F.xxhash64(F.col("doc_id").cast("string"), "text")
-    table = materialise(encode_units(unit_counts(docs), model), "units")
+    # More groups than the default are held before the grouping turns to sorting: the edges of a unit come one after the other.
+    setting = "spark.sql.objectHashAggregate.sortBased.fallbackThreshold"
+    before = spark.conf.get(setting)
+    spark.conf.set(setting, str(GROUPS_HELD))
+    try:
+        table = materialise(encode_units(unit_counts(docs), model), "units")
+        release(spark)
+    finally:
+        spark.conf.set(setting, before)
     histogram = table.groupBy("c").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("c")).toPandas()  # a row for each distinct count
     fits = histogram[histogram["n"].cumsum() <= FREQUENT]
     least = int(fits["c"].iloc[-1]) if len(fits) else 1 << 62
     top = table.where(F.col("c") >= least).select("unit", "ids").toPandas()
     shared = spark.sparkContext.broadcast({u: np.asarray(i, dtype="<i4").tobytes() for u, i in top.itertuples(index=False)})
-    splitter = UNIT
-
-    @F.pandas_udf("array<string>")
-    def others(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        known, find = shared.value, re.compile(splitter).findall
-        for part in parts:
-            yield pd.Series([[u for u in set(find(_mark(t))) if u not in known] for t in part])
 
-    rare = docs.select(rid.alias("rid"), "text").where(F.col("text").isNotNull()).select("rid", F.explode(others("text")).alias("unit"))
+    def others(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known, own = shared.value, Splitter()
+        missing: dict[str, tuple[str, ...]] = {}  # of chunks: their units that do not travel with the code
+        for part in slices(batches):
+            lists = []
+            for t in part.column("text").to_pylist():
+                found: list[str] = []
+                for c in set(own.chunks(t)):
+                    got = missing.get(c)
+                    if got is None:
+                        got = tuple(u for u in own.units(c) if u not in known)
+                        if len(missing) >= Splitter.KEEP:
+                            missing.clear()
+                        missing[c] = got
+                    found += got
+                lists.append(list(set(found)))
+            rids = np.repeat(part.column("rid").to_numpy(), [len(x) for x in lists])
+            yield pa.RecordBatch.from_arrays([pa.array(rids, pa.int64()), pa.array([u for x in lists for u in x], pa.string())], ["rid", "unit"])
+
+    rare = docs.select(rid.alias("rid"), "text").where(F.col("text").isNotNull()).mapInArrow(others, "rid long, unit string")
     found = rare.join(table.select("unit", "ids"), "unit").groupBy("rid").agg(F.collect_set(F.struct("unit", "ids")).alias("__own"))
-    names = [c for c in docs.columns if c not in ("text",)]
-    joined = docs.withColumn("__rid", rid).join(found, F.col("__rid") == F.col("rid"), "left")
-
-    @F.pandas_udf("n_units long, ids array<int>")
-    def assemble(parts: Iterator[tuple[pd.Series, pd.Series]]) -> Iterator[pd.DataFrame]:
-        known, find = shared.value, re.compile(splitter).findall
-        for texts, own in parts:
-            counts, out = [], []
-            for t, more in zip(texts, own, strict=True):
-                extra = {} if more is None else {x["unit"]: np.asarray(x["ids"], dtype="<i4").tobytes() for x in more}
-                units = find(_mark(t))
-                counts.append(len(units))
-                out.append(np.frombuffer(b"".join([known[u] if u in known else extra[u] for u in units]), dtype="<i4"))
-            yield pd.DataFrame({"n_units": counts, "ids": out})
-
-    made = joined.withColumn("__made", assemble("text", "__own"))
-    return made.select(*[docs[c] for c in names], docs["text"], F.col("__made.n_units").alias("n_units"), F.col("__made.ids").alias("ids"))
-
-
-def _mark(text: str | None) -> str:
-    return SPACE_MARK + text.replace(" ", SPACE_MARK) if text else ""
+    joined = docs.withColumn("__rid", rid).join(found, F.col("__rid") == F.col("rid"), "left").select(*docs.columns, "__own")
+    names = docs.columns
+
+    def assemble(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known, own = shared.value, Splitter()
+        coded: dict[str, tuple[int, bytes]] = {}  # chunks of frequent units, with how many those are
+        for part in slices(batches):
+            counts, sizes, out = [], [0], []
+            for t, more in zip(part.column("text").to_pylist(), part.column("__own").to_pylist(), strict=True):
+                extra, n, codes = None, 0, []
+                for c in own.chunks(t):
+                    got = coded.get(c)
+                    if got is None:
+                        units = own.units(c)
+                        if all(u in known for u in units):
+                            got = len(units), b"".join([known[u] for u in units])
+                            if len(coded) >= Splitter.KEEP:
+                                coded.clear()
+                            coded[c] = got
+                        else:
+                            if extra is None:
+                                extra = {x["unit"]: np.asarray(x["ids"], dtype="<i4").tobytes() for x in more}
+                            got = len(units), b"".join([known[u] if u in known else extra[u] for u in units])
+                    n += got[0]
+                    codes.append(got[1])
+                code = b"".join(codes)
+                counts.append(n)
+                out.append(code)
+                sizes.append(sizes[-1] + len(code) // 4)
+            ids = pa.ListArray.from_arrays(pa.array(sizes, pa.int32()), pa.array(np.frombuffer(b"".join(out), dtype="<i4"), pa.int32()))
+            yield pa.RecordBatch.from_arrays([*[part.column(c) for c in names], pa.array(counts, pa.int64()), ids], [*names, "n_units", "ids"])
+
+    schema = StructType([*docs.schema.fields, StructField("n_units", LongType()), StructField("ids", ArrayType(IntegerType()))])
+    return joined.mapInArrow(assemble, schema)
 
 
 def decoder(model: str = DEFAULT_MODEL):

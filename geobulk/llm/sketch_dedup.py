@@ -10,7 +10,9 @@ Documents with the same words are one class from the start, so exact copies cost
 a bucket: every member meets one centre, which differs from band to band. Where members of one bucket are still in different
 components after that, the bucket is crowded by documents that are not alike as a whole, such as those that share a passage:
 it is split by each of the ``FINER`` bands that follow, and the members of every part meet a centre again. Alike documents
-meet in some 23 such parts, others hardly ever, so parts are small and the work stays linear.
+meet in some 23 such parts, others hardly ever, so parts are small and the work stays linear. Or the bucket holds copies of one
+original that are alike to it and not to each other: then the member with the most links so far is a centre too. That is
+repeated while it finds new links.
 
 At similarity 0.75 a pair shares no band with probability 1.3e-6; the estimate's cut is four standard deviations lower.
 
@@ -32,14 +34,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType
 
-from .common import materialise, slices
+from .common import materialise, release, slices
 from .components import components
 
 WIDTH = 5
 BANDS, ROWS = 50, 5
 REGISTERS = BANDS * ROWS
-#: Bands by which a crowded bucket is split.
-FINER = 8
+#: Bands by which a crowded bucket is split, and how often what is left is looked at again, at most.
+FINER, ROUNDS = 8, 4
 BASE = 1.001
 SHIFT = 4000
 PERCENT = 75
@@ -160,13 +162,15 @@ def band_keys(regs: pd.Series) -> pd.Series:
 
 
 def stars(members: DataFrame) -> DataFrame:
-    """members(key, node, label) -> pairs (x, y) of a bucket's centre and its members with other labels.
+    """members(key, node, label, degree) -> pairs (x, y) of a bucket's centre and its members with other labels.
 
-    Nodes are digests already: the exclusive or with the bucket's key picks another centre in every bucket.
+    The centre is the node with the most links so far, of equals the one with the least exclusive or with the bucket's key,
+    which is another one in every bucket (nodes are digests already).
     """
-    turned = F.col("node").bitwiseXOR(F.col("key"))
-    centres = members.groupBy("key").agg(F.min(turned).alias("c"), F.min_by("label", turned).alias("centre_label"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi")
-    met = members.join(centres.select("key", F.col("c").bitwiseXOR(F.col("key")).alias("centre"), "centre_label"), "key").where("label <> centre_label")
+    turned = F.shiftrightunsigned(F.col("node").bitwiseXOR(F.col("key")), 24)
+    rank = F.shiftleft(F.least(F.col("degree"), F.lit(1 << 20)), 40) - turned
+    centres = members.groupBy("key").agg(F.max_by("node", rank).alias("centre"), F.max_by("label", rank).alias("centre_label"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi")
+    met = members.join(centres.select("key", "centre", "centre_label"), "key").where("label <> centre_label")
     return met.select(F.least("node", "centre").alias("x"), F.greatest("node", "centre").alias("y")).distinct()
 
 
@@ -232,30 +236,40 @@ def resolve(docs: DataFrame) -> DataFrame:
     bands = classes.where("n > 1").select("node", F.explode(band_keys("regs")).alias("key"))
     often = bands.groupBy("key").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("key")
     members = materialise(bands.join(often, "key", "left_semi").select("key", "node"), "members")
-    pairs = stars(members.withColumn("label", F.col("node")))
+    none = F.lit(0).cast("long")
+    pairs = stars(members.withColumns({"label": F.col("node"), "degree": none}))
     likely = materialise(estimated(pairs, classes), "likely")
     ends = likely.select(F.col("b").alias("m"), "a", "da", "b", "db", "est").unionByName(likely.select(F.col("a").alias("m"), "a", "da", "b", "db", "est"))
     best = ends.groupBy("m").agg(F.max(F.struct("est", "a", "da", "b", "db")).alias("e")).select("e.a", "e.da", "e.b", "e.db").distinct()
     tried = materialise(best, "tried")
     links = materialise(confirmed(tried, docs), "confirmed")
-    first = materialise(components(links), "first")
-    # What is left: buckets whose members are in different components.
-    labels = first.select(F.xxhash64("node").alias("node"), F.xxhash64("root").alias("label"))
-    labelled = materialise(members.join(labels, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label")), "labelled")
-    crowded = labelled.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
+    roots = materialise(components(links), "roots")
     keys = classes.where("n > 1").select("node", band_keys("regs").alias("keys"))
-    rest = labelled.join(crowded, "key", "left_semi").join(keys, "node")
     at = F.array_position("keys", F.col("key")).cast("int")
     following = F.transform(F.sequence(F.lit(1), F.lit(FINER)), lambda j: F.xxhash64("key", F.element_at("keys", (at - 1 + j.cast("int")) % BANDS + 1)))
-    parts = rest.select("node", "label", F.explode(following).alias("key"))
-    pairs = stars(materialise(parts, "parts"))
-    done = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    ordered = estimated(pairs, classes).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.when(F.col("a") < F.col("b"), F.col("da")).otherwise(F.col("db")).alias("da"), F.when(F.col("a") < F.col("b"), F.col("db")).otherwise(F.col("da")).alias("db"))
-    more = materialise(confirmed(materialise(ordered.join(done, ["a", "b"], "left_anti"), "untried"), docs), "more")
-    if more.isEmpty():
-        roots = first
-    else:
-        roots = materialise(components(links.unionByName(more)), "roots")
+    for _ in range(ROUNDS):
+        # What is left: buckets whose members are in different components.
+        labels = roots.select(F.xxhash64("node").alias("node"), F.xxhash64("root").alias("label"))
+        ends = links.select(F.col("a").alias("e")).unionByName(links.select(F.col("b").alias("e")))
+        degrees = ends.groupBy("e").agg(F.count(F.lit(1)).alias("degree")).select(F.xxhash64("e").alias("node"), "degree")
+        known = labels.join(degrees, "node", "left")
+        labelled = members.join(known, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label"), F.coalesce("degree", none).alias("degree"))
+        crowded = labelled.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
+        rest = materialise(labelled.join(crowded, "key", "left_semi"), "crowded")
+        parts = rest.join(keys, "node").select("node", "label", "degree", F.explode(following).alias("key"))
+        # Centres are the nodes with most links in whole buckets, and any nodes as well as those in their parts.
+        pairs = stars(rest).unionByName(stars(parts)).unionByName(stars(parts.withColumn("degree", none))).distinct()
+        done = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+        swap = F.col("a") > F.col("b")
+        ordered = estimated(pairs, classes).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.when(swap, F.col("db")).otherwise(F.col("da")).alias("da"), F.when(swap, F.col("da")).otherwise(F.col("db")).alias("db"))
+        fresh = materialise(ordered.join(done, ["a", "b"], "left_anti"), "untried")
+        more = materialise(confirmed(fresh, docs), "more")
+        release(docs.sparkSession)
+        if more.isEmpty():
+            break
+        tried = tried.unionByName(fresh.select(*tried.columns))
+        links = links.unionByName(more)
+        roots = materialise(components(links), "roots")
     of_class = classes.join(roots, classes["digest"] == roots["node"], "left").select("digest", "first_id", F.coalesce("root", "digest").alias("root"))
     of_root = of_class.groupBy("root").agg(F.min("first_id").alias("component_id"))
     named = materialise(of_class.join(of_root, "root").select("digest", "component_id"), "named")
