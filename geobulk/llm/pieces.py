@@ -26,12 +26,11 @@ from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, IntegerType, LongType, StructField, StructType
+from pyspark.sql.types import ArrayType, IntegerType, LongType, StringType, StructField, StructType
 
 from .common import materialise, release, slices, whole_text
 
@@ -69,7 +68,7 @@ def byte_ids(model: str = DEFAULT_MODEL) -> list[int]:
 class Splitter:
     """Units of texts; those of words between single spaces are kept, as most words come again."""
 
-    KEEP = 100_000
+    KEEP = 50_000
 
     def __init__(self):
         self.find, self.kept = regex.compile(UNIT).findall, {}
@@ -113,7 +112,7 @@ def unit_counts(docs: DataFrame, text: str = "text") -> DataFrame:
         for part in slices(batches):
             for t in part.column(0).to_pylist():
                 seen.update(own.chunks(t))
-            if len(seen) > 250_000:
+            if len(seen) > 60_000:
                 yield flush()
                 seen = Counter()
         yield flush()
@@ -230,23 +229,23 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
     return joined.mapInArrow(assemble, schema)
 
 
-def decoder(model: str = DEFAULT_MODEL):
-    """A pandas UDF from ids to the text."""
+def decode(coded: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
+    """``coded`` with the text that its ids spell as column decoded."""
     pieces = {i: p.encode() for p, i, _ in piece_table(model)} | {i: bytes([b]) for b, i in enumerate(byte_ids(model))}
-    mark = SPACE_MARK.encode()
+    mark, names = SPACE_MARK.encode(), coded.columns
 
-    @F.pandas_udf("string")
-    def decode(ids: pd.Series) -> pd.Series:
-        return ids.map(lambda x: b"".join([pieces[i] for i in x]).replace(mark, b" ")[1:].decode("utf-8", "replace"))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches):
+            texts = [b"".join([pieces[i] for i in ids]).replace(mark, b" ")[1:].decode("utf-8", "replace") if ids is not None else None for ids in part.column("ids").to_pylist()]
+            yield pa.RecordBatch.from_arrays([*[part.column(c) for c in names], pa.array(texts, pa.string())], [*names, "decoded"])
 
-    return decode
+    return coded.mapInArrow(run, StructType([*coded.schema.fields, StructField("decoded", StringType())]))
 
 
 def report(docs: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
     """doc_id, n_units, n_pieces, ids (comma-joined) and whether decoding gives the text back."""
-    coded = encode(docs.select("doc_id", "text"), model)
-    same = decoder(model)("ids") == whole_text()
-    return coded.select("doc_id", "n_units", F.size("ids").cast("long").alias("n_pieces"), same.alias("round_trip"), F.array_join("ids", ",").alias("ids"))
+    spelt = decode(encode(docs.select("doc_id", "text"), model), model)
+    return spelt.select("doc_id", "n_units", F.size("ids").cast("long").alias("n_pieces"), (F.col("decoded") == whole_text()).alias("round_trip"), F.array_join("ids", ",").alias("ids"))
 
 
 def exists(model: str = DEFAULT_MODEL) -> bool:
