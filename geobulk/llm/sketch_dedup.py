@@ -7,7 +7,7 @@ buckets; the similarity of a candidate pair is estimated by maximum likelihood f
 and equal and from the known set sizes; pairs that may reach the threshold are confirmed on the full sets.
 
 Documents with the same words are one class from the start, so exact copies cost one row. Candidates are linear in the size of
-a bucket: every member meets one centre, which differs from band to band. Where members of one bucket are still in different
+a bucket: every member meets one centre. Where members of one bucket are still in different
 components after that, the bucket is crowded by documents that are not alike as a whole, such as those that share a passage:
 it is split by each of the ``FINER`` bands that follow, and the members of every part meet a centre again. Alike documents
 meet in some 23 such parts, others hardly ever, so parts are small and the work stays linear. Or the bucket holds copies of one
@@ -41,7 +41,7 @@ WIDTH = 5
 BANDS, ROWS = 50, 5
 REGISTERS = BANDS * ROWS
 #: Bands by which a crowded bucket is split, and how often what is left is looked at again, at most.
-FINER, ROUNDS = 8, 4
+FINER, ROUNDS = 8, 5
 BASE = 1.001
 SHIFT = 4000
 PERCENT = 75
@@ -161,13 +161,14 @@ def band_keys(regs: pd.Series) -> pd.Series:
     return pd.Series(list(_mixed(total).view(np.int64)))
 
 
-def stars(members: DataFrame) -> DataFrame:
+def stars(members: DataFrame, vary: bool = False) -> DataFrame:
     """members(key, node, label, degree) -> pairs (x, y) of a bucket's centre and its members with other labels.
 
-    The centre is the node with the most links so far, of equals the one with the least exclusive or with the bucket's key,
-    which is another one in every bucket (nodes are digests already).
+    The centre is the node with the most links so far, of equals the least one, so that the buckets of a group tend to agree on
+    it and a member meets few; with ``vary``, equals are told apart by the exclusive or with the bucket's key, which gives
+    another centre in every bucket (nodes are digests already).
     """
-    turned = F.shiftrightunsigned(F.col("node").bitwiseXOR(F.col("key")), 24)
+    turned = F.shiftrightunsigned(F.col("node").bitwiseXOR(F.col("key")) if vary else F.col("node"), 24)
     rank = F.shiftleft(F.least(F.col("degree"), F.lit(1 << 20)), 40) - turned
     centres = members.groupBy("key").agg(F.max_by("node", rank).alias("centre"), F.max_by("label", rank).alias("centre_label"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi")
     met = members.join(centres.select("key", "centre", "centre_label"), "key").where("label <> centre_label")
@@ -247,7 +248,7 @@ def resolve(docs: DataFrame) -> DataFrame:
     keys = classes.where("n > 1").select("node", band_keys("regs").alias("keys"))
     at = F.array_position("keys", F.col("key")).cast("int")
     following = F.transform(F.sequence(F.lit(1), F.lit(FINER)), lambda j: F.xxhash64("key", F.element_at("keys", (at - 1 + j.cast("int")) % BANDS + 1)))
-    for _ in range(ROUNDS):
+    for round_ in range(ROUNDS):
         # What is left: buckets whose members are in different components.
         labels = roots.select(F.xxhash64("node").alias("node"), F.xxhash64("root").alias("label"))
         ends = links.select(F.col("a").alias("e")).unionByName(links.select(F.col("b").alias("e")))
@@ -256,9 +257,11 @@ def resolve(docs: DataFrame) -> DataFrame:
         labelled = members.join(known, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label"), F.coalesce("degree", none).alias("degree"))
         crowded = labelled.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
         rest = materialise(labelled.join(crowded, "key", "left_semi"), "crowded")
-        parts = rest.join(keys, "node").select("node", "label", "degree", F.explode(following).alias("key"))
-        # Centres are the nodes with most links in whole buckets, and any nodes as well as those in their parts.
-        pairs = stars(rest).unionByName(stars(parts)).unionByName(stars(parts.withColumn("degree", none))).distinct()
+        # First the nodes with most links are centres of whole buckets, which leaves few; then of parts too, and any nodes.
+        pairs = stars(rest)
+        if round_:
+            parts = rest.join(keys, "node").select("node", "label", "degree", F.explode(following).alias("key"))
+            pairs = pairs.unionByName(stars(parts)).unionByName(stars(parts.withColumn("degree", none), vary=True)).distinct()
         done = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
         swap = F.col("a") > F.col("b")
         ordered = estimated(pairs, classes).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.when(swap, F.col("db")).otherwise(F.col("da")).alias("da"), F.when(swap, F.col("da")).otherwise(F.col("db")).alias("db"))
@@ -266,7 +269,9 @@ def resolve(docs: DataFrame) -> DataFrame:
         more = materialise(confirmed(fresh, docs), "more")
         release(docs.sparkSession)
         if more.isEmpty():
-            break
+            if round_:
+                break
+            continue
         tried = tried.unionByName(fresh.select(*tried.columns))
         links = links.unionByName(more)
         roots = materialise(components(links), "roots")
