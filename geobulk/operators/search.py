@@ -126,20 +126,23 @@ def eps_join(a: DataFrame, b: DataFrame, eps: int) -> DataFrame:
 
 def z_cover(box: Box, bits: int = 16, max_ranges: int = 16) -> list[tuple[int, int]]:
     """Closed code ranges that cover a box, at most ``max_ranges``: quadrants are opened while the budget lasts, then gaps close."""
+    code = lambda x, y: sum(((x >> k & 1) << 2 * k) | ((y >> k & 1) << 2 * k + 1) for k in range(bits))
     out: list[tuple[int, int]] = []
-    todo = [(0, 0, bits)]
-    while todo:
-        x, y, b = todo.pop()
-        side = 1 << b
-        if x > box[2] or y > box[3] or x + side - 1 < box[0] or y + side - 1 < box[1]:
-            continue
-        code = sum(((x >> k & 1) << 2 * k) | ((y >> k & 1) << 2 * k + 1) for k in range(bits))
-        inside = x >= box[0] and y >= box[1] and x + side - 1 <= box[2] and y + side - 1 <= box[3]
-        if inside or b == 0 or len(out) + len(todo) >= 8 * max_ranges:
-            out.append((code, code + side * side - 1))
-        else:
-            half = side // 2
-            todo += [(x + half, y + half, b - 1), (x, y + half, b - 1), (x + half, y, b - 1), (x, y, b - 1)]
+    level = [(0, 0)]
+    for b in range(bits, -1, -1):  # quadrants on the border of the box are opened level by level, while there are few
+        side, border = 1 << b, []
+        for x, y in level:
+            if x > box[2] or y > box[3] or x + side - 1 < box[0] or y + side - 1 < box[1]:
+                continue
+            if b == 0 or (x >= box[0] and y >= box[1] and x + side - 1 <= box[2] and y + side - 1 <= box[3]):
+                out.append((code(x, y), code(x, y) + side * side - 1))
+            else:
+                border.append((x, y))
+        if len(out) + len(border) > 8 * max_ranges:
+            out += [(code(x, y), code(x, y) + side * side - 1) for x, y in border]
+            break
+        half = side // 2
+        level = [(x + i * half, y + j * half) for x, y in border for i in (0, 1) for j in (0, 1)]
     out.sort()
     merged: list[list[int]] = []
     for lo, hi in out:
