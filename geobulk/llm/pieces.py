@@ -38,7 +38,7 @@ DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE_MARK = "▁"
 LONGEST = 32
 #: Units that travel with the code, at most.
-FREQUENT = 150_000
+FREQUENT = 400_000
 _LETTER, _OTHER = "[\\p{L}\\p{M}]", f"[^\\p{{L}}\\p{{M}}\\p{{N}}{SPACE_MARK}]"
 UNIT = f"{SPACE_MARK}?{_LETTER}{{1,{LONGEST}}}|{SPACE_MARK}?{_OTHER}{{1,{LONGEST}}}|{SPACE_MARK}{{1,{LONGEST}}}(?={SPACE_MARK})|{SPACE_MARK}?\\p{{N}}|{SPACE_MARK}"
 #: Bits of a packed edge or state: ids and costs get 20 each, places 6.
