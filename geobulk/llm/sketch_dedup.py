@@ -41,7 +41,7 @@ WIDTH = 5
 BANDS, ROWS = 50, 5
 REGISTERS = BANDS * ROWS
 #: Bands by which a crowded bucket is split, and how often what is left is looked at again, at most.
-FINER, ROUNDS = 8, 5
+FINER, LEAST_ROUNDS, ROUNDS = 8, 2, 6
 BASE = 1.001
 SHIFT = 4000
 PERCENT = 75
@@ -161,14 +161,14 @@ def band_keys(regs: pd.Series) -> pd.Series:
     return pd.Series(list(_mixed(total).view(np.int64)))
 
 
-def stars(members: DataFrame, vary: bool = False) -> DataFrame:
+def stars(members: DataFrame, twist: int | None = None) -> DataFrame:
     """members(key, node, label, degree) -> pairs (x, y) of a bucket's centre and its members with other labels.
 
     The centre is the node with the most links so far, of equals the least one, so that the buckets of a group tend to agree on
-    it and a member meets few; with ``vary``, equals are told apart by the exclusive or with the bucket's key, which gives
-    another centre in every bucket (nodes are digests already).
+    it and a member meets few; with a ``twist``, equals are told apart by a digest with it and the bucket's key, which gives
+    another centre in every bucket and for every twist (nodes are digests already).
     """
-    turned = F.shiftrightunsigned(F.col("node").bitwiseXOR(F.col("key")) if vary else F.col("node"), 24)
+    turned = F.shiftrightunsigned(F.col("node") if twist is None else F.xxhash64("node", "key", F.lit(twist)), 24)
     rank = F.shiftleft(F.least(F.col("degree"), F.lit(1 << 20)), 40) - turned
     centres = members.groupBy("key").agg(F.max_by("node", rank).alias("centre"), F.max_by("label", rank).alias("centre_label"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi")
     met = members.join(centres.select("key", "centre", "centre_label"), "key").where("label <> centre_label")
@@ -261,7 +261,7 @@ def resolve(docs: DataFrame) -> DataFrame:
         pairs = stars(rest)
         if round_:
             parts = rest.join(keys, "node").select("node", "label", "degree", F.explode(following).alias("key"))
-            pairs = pairs.unionByName(stars(parts)).unionByName(stars(parts.withColumn("degree", none), vary=True)).distinct()
+            pairs = pairs.unionByName(stars(parts)).unionByName(stars(parts.withColumn("degree", none), twist=round_)).distinct()
         done = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
         swap = F.col("a") > F.col("b")
         ordered = estimated(pairs, classes).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.when(swap, F.col("db")).otherwise(F.col("da")).alias("da"), F.when(swap, F.col("da")).otherwise(F.col("db")).alias("db"))
@@ -269,7 +269,7 @@ def resolve(docs: DataFrame) -> DataFrame:
         more = materialise(confirmed(fresh, docs), "more")
         release(docs.sparkSession)
         if more.isEmpty():
-            if round_:
+            if round_ >= LEAST_ROUNDS:
                 break
             continue
         tried = tried.unionByName(fresh.select(*tried.columns))
