@@ -43,6 +43,9 @@ def fold_stream(spark: SparkSession, path: str, schema, checkpoint: str) -> Data
     own.conf.set("spark.sql.streaming.stateStore.providerClass", STATE_STORE)
     # Without this each store preallocates 4 MB of manifest, whatever it holds.
     own.conf.set("spark.sql.streaming.stateStore.rocksdb.allowFAllocate", "false")
+    # The stores of an executor share one bound of native memory.
+    own.conf.set("spark.sql.streaming.stateStore.rocksdb.boundedMemoryUsage", "true")
+    own.conf.set("spark.sql.streaming.stateStore.rocksdb.maxMemoryUsageMB", "128")
     own.conf.set("spark.sql.shuffle.partitions", spark.conf.get("spark.sql.shuffle.partitions"))
     arriving = own.readStream.schema(schema).parquet(path)
     state = arriving.groupBy("digest").agg(F.max(F.struct("doc_id", "file", "row")).alias("keeper"), F.count(F.lit(1)).alias("n"))

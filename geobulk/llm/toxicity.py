@@ -121,7 +121,7 @@ class Scorer:
     The weight with which a pair backs off is shared by the classes, so that a rare pair is no evidence by itself.
     """
 
-    KEEP, STRONG, CLIP = 300_000, 2.0, 8.0
+    KEEP, STRONG, CLIP = 120_000, 2.0, 8.0
 
     def __init__(self, words: pd.DataFrame, pairs: pd.DataFrame):
         log = lambda x: math.log(max(x, 1e-280))
@@ -148,6 +148,14 @@ class Scorer:
                 share = DISCOUNT * k / n
                 both = [max(c - DISCOUNT, 0.0) / max(m, 1) + share * p for c, m, p in ((ct, nt, toxic_p[b]), (co, no, ordinary_p[b]))]
                 self.pairs[a, b] = log(both[0]) - log(both[1])
+        # Scoring needs the long orders of the classes and the short ones of the shared model.
+        for m in (self.toxic, self.ordinary):
+            m.kept.clear()
+            for k in range(SHARED):
+                m.tables[k], m.context[k] = {}, {}
+        shared.kept.clear()
+        for k in range(SHARED, ORDER):
+            shared.tables[k], shared.context[k] = {}, {}
         self.grams: dict[str, float] = {}
         self.seen: dict[bytes, float] = {}
 
@@ -156,6 +164,8 @@ class Scorer:
         if got is None:
             if len(self.grams) >= 2 * self.KEEP:
                 self.grams.clear()
+                for m in (self.toxic, self.ordinary):
+                    m.kept.clear()
             got = self.grams[gram] = self.toxic.gram(gram) - self.ordinary.gram(gram)
         return got
 
