@@ -53,6 +53,11 @@ def built(spark: SparkSession, d: str, view: str, r: int, capacity: int = 64, ti
     return packed.build_packed(f.assign(points), capacity, f, tiles)
 
 
+def kept(index: packed.RTreeIndex) -> packed.RTreeIndex:
+    """The index with its node table held in the executors' storage: joining the trees reads it several times."""
+    return packed.RTreeIndex(index.nodes.persist(), index.entries, index.f, index.capacity)
+
+
 def _union(frames: list[DataFrame]) -> DataFrame:
     out = frames[0]
     for f in frames[1:]:
@@ -62,7 +67,7 @@ def _union(frames: list[DataFrame]) -> DataFrame:
 
 def flagship(spark: SparkSession, d: str) -> DataFrame:
     """Learn f, bulk-load eight packed trees, join them, and summarise shape and quality."""
-    index = built(spark, d, "lineitem", 8)
+    index = kept(built(spark, d, "lineitem", 8))
     whole = packed.consolidate(index.nodes, 64, 8)
     roots = packed.subtree_roots(index.nodes).withColumnRenamed("part", "f")
     return metrics.shape(whole).crossJoin(metrics.area_overlap(roots))
@@ -236,22 +241,22 @@ QUERIES["area_overlap_all_levels"] = lambda s, d: metrics.level_measures(built(s
 
 @query("consolidated_single_root")
 def _(s, d):
-    return packed.consolidate(built(s, d, "lineitem", 8).nodes, 64, 8).where("part = 0 OR level = 3").select(*NODE)
+    return packed.consolidate(kept(built(s, d, "lineitem", 8)).nodes, 64, 8).where("part = 0 OR level = 3").select(*NODE)
 
 
 @query("consolidated_extra_level")
 def _(s, d):
-    return packed.consolidate(built(s, d, "lineitem", 64, 8).nodes, 8, 64).where("part = 0").select(*NODE)
+    return packed.consolidate(kept(built(s, d, "lineitem", 64, 8)).nodes, 8, 64).where("part = 0").select(*NODE)
 
 
 @query("node_height_counts")
 def _(s, d):
-    return _union([metrics.shape(packed.consolidate(built(s, d, "lineitem", r).nodes, 64, r)).withColumn("r", F.lit(r)) for r in (2, 8, 64)])
+    return _union([metrics.shape(packed.consolidate(kept(built(s, d, "lineitem", r)).nodes, 64, r)).withColumn("r", F.lit(r)) for r in (2, 8, 64)])
 
 
 @query("mbr_wkt_lineitem_r8")
 def _(s, d):
-    return metrics.mbr_wkt(packed.consolidate(built(s, d, "lineitem", 8).nodes, 64, 8)).where("level = 3")
+    return metrics.mbr_wkt(packed.consolidate(kept(built(s, d, "lineitem", 8)).nodes, 64, 8)).where("level = 3")
 
 
 def _insertion(s, d, view, r, split, order="input"):
@@ -296,7 +301,7 @@ QUERIES["z_cover_scan"] = lambda s, d: search.z_scan(coded(s, d, "lineitem"), SM
 
 @query("search_descend_frontier")
 def _(s, d):
-    index = built(s, d, "lineitem", 8)
+    index = kept(built(s, d, "lineitem", 8))
     return search.descend(index, SMALL_BOX, int(index.nodes.agg(F.max("level")).first()[0]))
 
 
