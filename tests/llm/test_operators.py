@@ -245,11 +245,12 @@ def test_near_duplicates_equal_brute_force(spark, edge, none):
     assert sketch_dedup.report(edge).count() == edge.count() and sketch_dedup.report(none).count() == 0
 
 
-def test_components_of_chains_and_stars(spark):
+@pytest.mark.parametrize("one_task", [0, 1000])
+def test_components_of_chains_and_stars(spark, one_task):
     links = [(k, k + 1) for k in range(60)] + [(100, k) for k in range(200, 260)] + [(500, 400)]
-    got = {r["node"]: r["root"] for r in components.components(spark.createDataFrame(links, "a long, b long")).collect()}
+    got = {r["node"]: r["root"] for r in components.components(spark.createDataFrame(links, "a long, b long"), one_task).collect()}
     assert all(got[k] == 0 for k in range(61)) and all(got[k] == 100 for k in (100, *range(200, 260))) and got[500] == got[400] == 400
-    assert components.components(spark.createDataFrame([], "a long, b long")).count() == 0
+    assert components.components(spark.createDataFrame([], "a long, b long"), one_task).count() == 0
 
 
 def test_exact_dedup_edges(edge, none):
