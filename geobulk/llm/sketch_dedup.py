@@ -127,12 +127,12 @@ def joint_estimate(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray)
 
 
 def sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, n, digest of the words (null for an empty set) and registers of every document."""
+    """doc_id, n, digest of the words (null for an empty set), registers and, of sets of one shingle, its digest (single)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, made = Shingler(), {}
         for part in slices(batches):
-            sizes, digests, regs = [], [], []
+            sizes, digests, regs, singles = [], [], [], []
             for text in part.column("text").to_pylist():
                 ws = own.words(text)
                 digest = md5(b" ".join(ws)).digest() if ws else None
@@ -141,14 +141,15 @@ def sketches(docs: DataFrame) -> DataFrame:
                     s = own.shingles(ws)
                     if len(made) > 5_000:
                         made.clear()
-                    got = made[digest] = len(s), registers(s).tobytes()
-                n, r = got or (0, None)
+                    got = made[digest] = len(s), registers(s).tobytes(), int(s.view(np.int64)[0]) if len(s) == 1 else None
+                n, r, one = got or (0, None, None)
                 sizes.append(n)
                 digests.append(digest)
                 regs.append(r)
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(regs, pa.binary())], ["doc_id", "n", "digest", "regs"])
+                singles.append(one)
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(regs, pa.binary()), pa.array(singles, pa.int64())], ["doc_id", "n", "digest", "regs", "single"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, digest binary, regs binary")
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, digest binary, regs binary, single long")
 
 
 @F.pandas_udf(ArrayType(LongType()))
@@ -231,9 +232,12 @@ def resolve(docs: DataFrame) -> DataFrame:
     """doc_id, n, digest and component_id of every row."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     rows = materialise(sketches(docs), "sketches")
-    grouped = rows.where("n > 0").groupBy("digest", "n", "regs").agg(F.min("doc_id").alias("first_id"))
+    grouped = rows.where("n > 0").groupBy("digest", "n", "regs", "single").agg(F.min("doc_id").alias("first_id"))
     classes = materialise(grouped.withColumn("node", F.xxhash64("digest")), "classes")
-    # Sets of one shingle have no near copies but equal ones.
+    # Sets of one shingle have no near copies but equal ones, which other words can have too (a word said six or seven times).
+    single = classes.where("n = 1").select("single", "digest")
+    least = single.groupBy("single").agg(F.min("digest").alias("a"))
+    equal = single.join(least, "single").where("a <> digest").select("a", F.col("digest").alias("b"))
     bands = classes.where("n > 1").select("node", F.explode(band_keys("regs")).alias("key"))
     often = bands.groupBy("key").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("key")
     members = materialise(bands.join(often, "key", "left_semi").select("key", "node"), "members")
@@ -243,7 +247,7 @@ def resolve(docs: DataFrame) -> DataFrame:
     ends = likely.select(F.col("b").alias("m"), "a", "da", "b", "db", "est").unionByName(likely.select(F.col("a").alias("m"), "a", "da", "b", "db", "est"))
     best = ends.groupBy("m").agg(F.max(F.struct("est", "a", "da", "b", "db")).alias("e")).select("e.a", "e.da", "e.b", "e.db").distinct()
     tried = materialise(best, "tried")
-    links = materialise(confirmed(tried, docs), "confirmed")
+    links = materialise(confirmed(tried, docs).unionByName(equal), "confirmed")
     roots = materialise(components(links), "roots")
     keys = classes.where("n > 1").select("node", band_keys("regs").alias("keys"))
     at = F.array_position("keys", F.col("key")).cast("int")

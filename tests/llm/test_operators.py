@@ -245,6 +245,13 @@ def test_near_duplicates_equal_brute_force(spark, edge, none):
     assert sketch_dedup.report(edge).count() == edge.count() and sketch_dedup.report(none).count() == 0
 
 
+def test_near_duplicates_of_one_shingle(spark):
+    texts = ["spam " * 6, "spam " * 7, "Spam " * 500, "spam " * 5, "spam " * 4, "eggs " * 9, "eggs " * 5, "spam " * 5 + "eggs"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: (r["component_id"], r["n_shingles"], r["kept"]) for r in sketch_dedup.report(df).collect()}
+    assert got == {0: (0, 1, True), 1: (0, 1, False), 2: (0, 1, False), 3: (0, 1, False), 4: (4, 1, True), 5: (5, 1, True), 6: (5, 1, False), 7: (7, 2, True)}
+
+
 @pytest.mark.parametrize("one_task", [0, 1000])
 def test_components_of_chains_and_stars(spark, one_task):
     links = [(k, k + 1) for k in range(60)] + [(100, k) for k in range(200, 260)] + [(500, 400)]
