@@ -6,13 +6,12 @@ registers, and two sets agree in a register about as often as their similarity.
 buckets; the similarity of a candidate pair is estimated by maximum likelihood from how many registers are larger, smaller
 and equal and from the known set sizes; pairs that may reach the threshold are confirmed on the full sets.
 
-Documents with the same words are one class from the start, so exact copies cost one row. Candidates are linear in the size of
-a bucket: every member meets one centre. Where members of one bucket are still in different
-components after that, the bucket is crowded by documents that are not alike as a whole, such as those that share a passage:
-it is split by each of the ``FINER`` bands that follow, and the members of every part meet a centre again. Alike documents
-meet in some 23 such parts, others hardly ever, so parts are small and the work stays linear. Or the bucket holds copies of one
-original that are alike to it and not to each other: then the member with the most links so far is a centre too. That is
-repeated while it finds new links.
+Documents with the same words are one class from the start, so exact copies cost one row. First every member of a bucket meets
+one centre, which unites most groups at a cost linear in the bucket. What is left are buckets whose members are still in different
+components: documents that share a passage, or copies of one original that are alike to each other and not to the centre. Their
+members are compared without any limit. Two sets that reach the threshold share one of the first quarter of their shingles in
+whatever order all sets are sorted, so members that share such a shingle, and may reach the threshold by their sizes and places,
+are confirmed on their full sets. Rare shingles come first, so a passage that many share brings few of them together.
 
 At similarity 0.75 a pair shares no band with probability 1.3e-6; the estimate's cut is four standard deviations lower.
 
@@ -40,8 +39,11 @@ from .components import components
 WIDTH = 5
 BANDS, ROWS = 50, 5
 REGISTERS = BANDS * ROWS
-#: Bands by which a crowded bucket is split, and how often what is left is looked at again, at most.
-FINER, LEAST_ROUNDS, ROUNDS = 8, 2, 6
+#: Rounds in which members meet centres; they only save work, the pairs that they leave are compared exactly.
+STAR_ROUNDS = 2
+#: Slots of the table of shingle counts, documents that it is counted on, and the count that noise hardly reaches.
+#: The table sets the order of shingles, which costs or saves candidates and never loses a pair.
+SLOT_BITS, COUNTED, NOISE = 20, 20_000, 8
 BASE = 1.001
 SHIFT = 4000
 PERCENT = 75
@@ -162,15 +164,13 @@ def band_keys(regs: pd.Series) -> pd.Series:
     return pd.Series(list(_mixed(total).view(np.int64)))
 
 
-def stars(members: DataFrame, twist: int | None = None) -> DataFrame:
+def stars(members: DataFrame) -> DataFrame:
     """members(key, node, label, degree) -> pairs (x, y) of a bucket's centre and its members with other labels.
 
     The centre is the node with the most links so far, of equals the least one, so that the buckets of a group tend to agree on
-    it and a member meets few; with a ``twist``, equals are told apart by a digest with it and the bucket's key, which gives
-    another centre in every bucket and for every twist (nodes are digests already).
+    it and a member meets few.
     """
-    turned = F.shiftrightunsigned(F.col("node") if twist is None else F.xxhash64("node", "key", F.lit(twist)), 24)
-    rank = F.shiftleft(F.least(F.col("degree"), F.lit(1 << 20)), 40) - turned
+    rank = F.shiftleft(F.least(F.col("degree"), F.lit(1 << 20)), 40) - F.shiftrightunsigned("node", 24)
     centres = members.groupBy("key").agg(F.max_by("node", rank).alias("centre"), F.max_by("label", rank).alias("centre_label"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi")
     met = members.join(centres.select("key", "centre", "centre_label"), "key").where("label <> centre_label")
     return met.select(F.least("node", "centre").alias("x"), F.greatest("node", "centre").alias("y")).distinct()
@@ -228,6 +228,193 @@ def confirmed(pairs: DataFrame, docs: DataFrame) -> DataFrame:
     return both.select("a", "b", "ta", "tb").mapInArrow(run, "a binary, b binary")
 
 
+def shingled(nodes: DataFrame, docs: DataFrame, make, schema: str) -> DataFrame:
+    """``make(node, label, shingles)`` -> rows, for every node(node, digest, first_id, label) and the full set of its text."""
+    key = lambda c: F.coalesce(F.col(c), F.lit(-1).cast("long"))
+    wanted = nodes.select("node", "digest", "label", key("first_id").alias("id"))
+    wanted = F.broadcast(wanted) if nodes.count() <= BROADCAST_IDS // 8 else wanted
+    both = docs.select(key("doc_id").alias("id"), "text").join(wanted, "id").select("node", "digest", "label", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = Shingler()
+        for part in slices(batches):
+            found = []
+            for node, digest, label, text in zip(*[part.column(c).to_pylist() for c in ("node", "digest", "label", "text")], strict=True):
+                ws = own.words(text)
+                if md5(b" ".join(ws)).digest() == digest:  # else another row with the same id
+                    found.append((node, label, own.shingles(ws)))
+            yield from make(found)
+
+    return both.mapInArrow(run, schema)
+
+
+def shingle_counts(nodes: DataFrame, docs: DataFrame) -> np.ndarray:
+    """How often the shingles of a slot occur in a bounded sample of the nodes; what noise can reach counts as nothing."""
+    part = min(1.0, COUNTED / max(1, nodes.count()))
+    some = nodes.where(F.pmod(F.xxhash64("node"), F.lit(1 << 20)) < int(part * (1 << 20)))
+
+    def count(found):
+        if found:
+            slot, n = np.unique(np.concatenate([s for *_, s in found]) >> np.uint64(64 - SLOT_BITS), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(slot.astype(np.int32)), pa.array(n.astype(np.int64))], ["slot", "c"])
+
+    got = shingled(some, docs, count, "slot int, c long").groupBy("slot").agg(F.sum("c").alias("c")).where(F.col("c") > NOISE).toPandas()
+    counts = np.zeros(1 << SLOT_BITS, dtype=np.int32)
+    counts[got["slot"].to_numpy(dtype=np.int64)] = got["c"].to_numpy(dtype=np.int64).clip(0, 2**31 - 1)
+    return counts
+
+
+def prefix(shingles: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """The first shingles, rarest first: two sets that reach the threshold have one of them in common."""
+    n = len(shingles)
+    order = np.lexsort((shingles, counts[shingles >> np.uint64(64 - SLOT_BITS)]))
+    return shingles[order[: n - (PERCENT * n + 99) // 100 + 1]]
+
+
+def crossing(nodes: DataFrame, docs: DataFrame) -> DataFrame:
+    """nodes(node, digest, first_id, label) -> all pairs (x, y) of nodes with different labels that may reach the threshold."""
+    counts = shingle_counts(nodes, docs)
+
+    def cut(found):
+        firsts = [prefix(s, counts) for *_, s in found]
+        sizes = [len(p) for p in firsts]
+        column = lambda values: np.repeat(np.array(values, dtype=np.int64), sizes)
+        if found:
+            tokens = np.concatenate(firsts).view(np.int64)
+            at = np.concatenate([np.arange(k) for k in sizes])
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in (tokens, column([f[0] for f in found]), column([f[1] for f in found]), at.astype(np.int32), column([len(f[2]) for f in found]).astype(np.int32))], ["token", "node", "label", "at", "n"])
+
+    tokens = materialise(shingled(nodes, docs, cut, "token long, node long, label long, at int, n int"), "prefixes")
+    # Of a pair, the smaller set (of equals the lesser node) has the first common shingle even earlier, in about the first seventh.
+    early = lambda n, at: (100 + PERCENT) * (n - at) >= 2 * PERCENT * n
+    mixed = tokens.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.max(early(F.col("n"), F.col("at"))).alias("early")).where("early AND lo <> hi").select("token")
+    tokens = materialise(tokens.join(mixed, "token", "left_semi").distinct(), "shared")
+    other = tokens.select("token", *[F.col(c).alias(f"{c}2") for c in ("node", "label", "at", "n")])
+    # Both are sorted alike: after the first shingle in common no more are left than in the shorter rest.
+    most = F.least(F.col("n") - F.col("at"), F.col("n2") - F.col("at2"))
+    first = (F.col("n") < F.col("n2")) | ((F.col("n") == F.col("n2")) & (F.col("node") < F.col("node2")))
+    met = tokens.where(early(F.col("n"), F.col("at"))).join(other, "token").where(first & (F.col("label") != F.col("label2")) & ((100 + PERCENT) * most >= PERCENT * (F.col("n") + F.col("n2"))))
+    return met.select(F.least("node", "centre").alias("x"), F.greatest("node", "centre").alias("y")).distinct()
+
+
+def estimated(pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """pairs(x, y) of nodes -> (a, da, b, db, est): digests and ids of the two classes, of pairs that may reach the threshold."""
+
+    @F.pandas_udf("double")
+    def estimate(ra: pd.Series, rb: pd.Series, na: pd.Series, nb: pd.Series) -> pd.Series:
+        rows = lambda r: np.frombuffer(b"".join(r), dtype=np.uint16).reshape(len(r), REGISTERS)
+        return pd.Series(joint_estimate(rows(ra), rows(rb), na.to_numpy(float), nb.to_numpy(float)))
+
+    side = lambda s, x: classes.select(F.col("node").alias(x), F.col("digest").alias(s), F.col("first_id").alias(f"d{s}"), F.col("n").alias(f"n{s}"), F.col("regs").alias(f"r{s}"))
+    both = pairs.join(side("a", "x"), "x").join(side("b", "y"), "y")
+    near = both.where((100 * F.least("na", "nb") >= PERCENT * F.greatest("na", "nb")) & (F.col("a") != F.col("b")))
+    return near.select("a", "da", "b", "db", estimate("ra", "rb", "na", "nb").alias("est")).where(F.col("est") >= CUT)
+
+
+def confirmed(pairs: DataFrame, docs: DataFrame) -> DataFrame:
+    """The (a, b) of pairs(a, da, b, db) whose full sets reach the threshold; texts are fetched by id and told by digest."""
+    key = lambda c: F.coalesce(F.col(c), F.lit(-1).cast("long"))
+    ids = materialise(pairs.select(key("da").alias("id")).unionByName(pairs.select(key("db").alias("id"))).distinct(), "ids")
+    wanted = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
+    texts = materialise(docs.select(key("doc_id").alias("id"), "text").join(wanted, "id", "left_semi"), "texts")
+    left = pairs.select("a", "b", key("da").alias("id"), key("db").alias("other")).join(texts.withColumnRenamed("text", "ta"), "id")
+    both = left.select("a", "b", "ta", F.col("other").alias("id")).join(texts.withColumnRenamed("text", "tb"), "id")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = Shingler()
+        made: dict[bytes, np.ndarray] = {}
+
+        def set_of(digest: bytes, text: str) -> np.ndarray | None:
+            got = made.get(digest)
+            if got is None:
+                ws = own.words(text)
+                if md5(b" ".join(ws)).digest() != digest:
+                    return None  # another row with the same id
+                if len(made) > 200:
+                    made.clear()
+                got = made[digest] = own.shingles(ws)
+            return got
+
+        for part in slices(batches):
+            keep_a, keep_b = [], []
+            for a, b, ta, tb in zip(*[part.column(c).to_pylist() for c in ("a", "b", "ta", "tb")], strict=True):
+                x, y = set_of(a, ta), set_of(b, tb)
+                if x is not None and y is not None:
+                    common = len(np.intersect1d(x, y, assume_unique=True))
+                    if 100 * common >= PERCENT * (len(x) + len(y) - common):
+                        keep_a.append(a)
+                        keep_b.append(b)
+            yield pa.RecordBatch.from_arrays([pa.array(keep_a, pa.binary()), pa.array(keep_b, pa.binary())], ["a", "b"])
+
+    return both.select("a", "b", "ta", "tb").mapInArrow(run, "a binary, b binary")
+
+
+def shingled(nodes: DataFrame, docs: DataFrame, make, schema: str) -> DataFrame:
+    """``make(node, label, shingles)`` -> rows, for every node(node, digest, first_id, label) and the full set of its text."""
+    key = lambda c: F.coalesce(F.col(c), F.lit(-1).cast("long"))
+    wanted = nodes.select("node", "digest", "label", key("first_id").alias("id"))
+    wanted = F.broadcast(wanted) if nodes.count() <= BROADCAST_IDS // 8 else wanted
+    both = docs.select(key("doc_id").alias("id"), "text").join(wanted, "id").select("node", "digest", "label", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = Shingler()
+        for part in slices(batches):
+            found = []
+            for node, digest, label, text in zip(*[part.column(c).to_pylist() for c in ("node", "digest", "label", "text")], strict=True):
+                ws = own.words(text)
+                if md5(b" ".join(ws)).digest() == digest:  # else another row with the same id
+                    found.append((node, label, own.shingles(ws)))
+            yield from make(found)
+
+    return both.mapInArrow(run, schema)
+
+
+def shingle_counts(nodes: DataFrame, docs: DataFrame) -> np.ndarray:
+    """How often the shingles of a slot occur in a bounded sample of the nodes; what noise can reach counts as nothing."""
+    part = min(1.0, COUNTED / max(1, nodes.count()))
+    some = nodes.where(F.pmod(F.xxhash64("node"), F.lit(1 << 20)) < int(part * (1 << 20)))
+
+    def count(found):
+        if found:
+            slot, n = np.unique(np.concatenate([s for *_, s in found]) >> np.uint64(64 - SLOT_BITS), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(slot.astype(np.int32)), pa.array(n.astype(np.int64))], ["slot", "c"])
+
+    got = shingled(some, docs, count, "slot int, c long").groupBy("slot").agg(F.sum("c").alias("c")).where(F.col("c") > NOISE).toPandas()
+    counts = np.zeros(1 << SLOT_BITS, dtype=np.int32)
+    counts[got["slot"].to_numpy(dtype=np.int64)] = got["c"].to_numpy(dtype=np.int64).clip(0, 2**31 - 1)
+    return counts
+
+
+def prefix(shingles: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """The first shingles, rarest first: two sets that reach the threshold have one of them in common."""
+    n = len(shingles)
+    order = np.lexsort((shingles, counts[shingles >> np.uint64(64 - SLOT_BITS)]))
+    return shingles[order[: n - (PERCENT * n + 99) // 100 + 1]]
+
+
+def crossing(nodes: DataFrame, docs: DataFrame) -> DataFrame:
+    """nodes(node, digest, first_id, label) -> all pairs (x, y) of nodes with different labels that may reach the threshold."""
+    counts = shingle_counts(nodes, docs)
+
+    def cut(found):
+        firsts = [prefix(s, counts) for *_, s in found]
+        sizes = [len(p) for p in firsts]
+        column = lambda values: np.repeat(np.array(values, dtype=np.int64), sizes)
+        if found:
+            tokens = np.concatenate(firsts).view(np.int64)
+            at = np.concatenate([np.arange(k) for k in sizes])
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in (tokens, column([f[0] for f in found]), column([f[1] for f in found]), at.astype(np.int32), column([len(f[2]) for f in found]).astype(np.int32))], ["token", "node", "label", "at", "n"])
+
+    tokens = materialise(shingled(nodes, docs, cut, "token long, node long, label long, at int, n int"), "prefixes")
+    mixed = tokens.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("token")
+    tokens = materialise(tokens.join(mixed, "token", "left_semi").distinct(), "shared")
+    other = tokens.select("token", *[F.col(c).alias(f"{c}2") for c in ("node", "label", "at", "n")])
+    # Both are sorted alike: after the first shingle in common no more are left than in the shorter rest.
+    most = F.least(F.col("n") - F.col("at"), F.col("n2") - F.col("at2"))
+    met = tokens.join(other, "token").where((F.col("node") < F.col("node2")) & (F.col("label") != F.col("label2")) & ((100 + PERCENT) * most >= PERCENT * (F.col("n") + F.col("n2"))))
+    return met.select(F.least("node", "node2").alias("x"), F.greatest("node", "node2").alias("y")).distinct()
+
+
 def resolve(docs: DataFrame) -> DataFrame:
     """doc_id, n, digest and component_id of every row."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
@@ -249,36 +436,40 @@ def resolve(docs: DataFrame) -> DataFrame:
     tried = materialise(best, "tried")
     links = materialise(confirmed(tried, docs).unionByName(equal), "confirmed")
     roots = materialise(components(links), "roots")
-    keys = classes.where("n > 1").select("node", band_keys("regs").alias("keys"))
-    at = F.array_position("keys", F.col("key")).cast("int")
-    following = F.transform(F.sequence(F.lit(1), F.lit(FINER)), lambda j: F.xxhash64("key", F.element_at("keys", (at - 1 + j.cast("int")) % BANDS + 1)))
-    for round_ in range(ROUNDS):
-        # What is left: buckets whose members are in different components.
+    in_order = lambda p: p.select(
+        F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.when(F.col("a") > F.col("b"), F.col("db")).otherwise(F.col("da")).alias("da"), F.when(F.col("a") > F.col("b"), F.col("da")).otherwise(F.col("db")).alias("db")
+    )
+
+    def left() -> DataFrame:
+        """Members of the buckets that hold different components."""
         labels = roots.select(F.xxhash64("node").alias("node"), F.xxhash64("root").alias("label"))
         ends = links.select(F.col("a").alias("e")).unionByName(links.select(F.col("b").alias("e")))
         degrees = ends.groupBy("e").agg(F.count(F.lit(1)).alias("degree")).select(F.xxhash64("e").alias("node"), "degree")
         known = labels.join(degrees, "node", "left")
         labelled = members.join(known, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label"), F.coalesce("degree", none).alias("degree"))
-        crowded = labelled.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
-        rest = materialise(labelled.join(crowded, "key", "left_semi"), "crowded")
-        # First the nodes with most links are centres of whole buckets, which leaves few; then of parts too, and any nodes.
-        pairs = stars(rest)
-        if round_:
-            parts = rest.join(keys, "node").select("node", "label", "degree", F.explode(following).alias("key"))
-            pairs = pairs.unionByName(stars(parts)).unionByName(stars(parts.withColumn("degree", none), twist=round_)).distinct()
+        mixed = labelled.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("k")).where("lo <> hi").select("key", "k")
+        return materialise(labelled.join(mixed, "key"), "crowded")
+
+    for _ in range(STAR_ROUNDS):
         done = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-        swap = F.col("a") > F.col("b")
-        ordered = estimated(pairs, classes).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.when(swap, F.col("db")).otherwise(F.col("da")).alias("da"), F.when(swap, F.col("da")).otherwise(F.col("db")).alias("db"))
-        fresh = materialise(ordered.join(done, ["a", "b"], "left_anti"), "untried")
+        fresh = materialise(in_order(estimated(stars(left()), classes)).join(done, ["a", "b"], "left_anti"), "untried")
         more = materialise(confirmed(fresh, docs), "more")
         release(docs.sparkSession)
         if more.isEmpty():
-            if round_ >= LEAST_ROUNDS:
-                break
-            continue
+            break
         tried = tried.unionByName(fresh.select(*tried.columns))
         links = links.unionByName(more)
         roots = materialise(components(links), "roots")
+    # The members of a bucket of two have met each other; all others that are still apart are compared without a limit.
+    apart = left().where("k > 2").select("node", "label").distinct()
+    nodes = materialise(apart.join(classes, "node").select("node", "digest", "first_id", "label"), "apart")
+    side = lambda s, x: classes.select(F.col("node").alias(x), F.col("digest").alias(s), F.col("first_id").alias(f"d{s}"))
+    pairs = crossing(nodes, docs).join(side("a", "x"), "x").join(side("b", "y"), "y").select("a", "da", "b", "db")
+    done = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    fresh = materialise(in_order(pairs).join(done, ["a", "b"], "left_anti"), "crossing")
+    links = links.unionByName(materialise(confirmed(fresh, docs), "rest"))
+    release(docs.sparkSession)
+    roots = materialise(components(links), "roots")
     of_class = classes.join(roots, classes["digest"] == roots["node"], "left").select("digest", "first_id", F.coalesce("root", "digest").alias("root"))
     of_root = of_class.groupBy("root").agg(F.min("first_id").alias("component_id"))
     named = materialise(of_class.join(of_root, "root").select("digest", "component_id"), "named")

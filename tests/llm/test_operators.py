@@ -245,6 +245,16 @@ def test_near_duplicates_equal_brute_force(spark, edge, none):
     assert sketch_dedup.report(edge).count() == edge.count() and sketch_dedup.report(none).count() == 0
 
 
+def test_near_duplicates_in_a_crowd(spark):
+    """4000 texts share a passage (similarity 98/142); pairs of them (104/136) are linked with each other and with nothing else."""
+    passage = [f"p{k}" for k in range(102)]
+    own = lambda k, n: [f"w{k}x{j}" for j in range(n)]
+    texts = [" ".join(passage + own(k, 22)) for k in range(3800)] + [" ".join(passage + own(4000 + k // 2, 6) + own(k, 16)) for k in range(3800, 4000)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in sketch_dedup.report(df).collect()}
+    assert got == {k: k if k < 3800 else k - k % 2 for k in range(4000)}
+
+
 def test_near_duplicates_of_one_shingle(spark):
     texts = ["spam " * 6, "spam " * 7, "Spam " * 500, "spam " * 5, "spam " * 4, "eggs " * 9, "eggs " * 5, "spam " * 5 + "eggs"]
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
