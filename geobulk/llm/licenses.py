@@ -19,25 +19,32 @@ WORD = "[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
 BETWEEN = "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
 #: Phrases that the base counts, and their labels.
 BASE = (("gnu general public license", "gpl"), ("apache license", "apache"), ("cc by", "cc-by"), ("mit license", "mit"))
-#: Families of signatures: label | words of the name | keyword that any of its signatures needs.
+#: Families of signatures: label | words of the name | keyword that every match contains. Names without a word in common have
+#: a line each.
 FAMILIES = """
-gpl-1.0|(?:gnu )?(?:gpl|general public licen[sc]e)(?: version)? v?1(?: 0)?|general public
-gpl-2.0|(?:gnu )?(?:gpl|general public licen[sc]e)(?: version)? v?2(?: 0)?|general public
-gpl-3.0|(?:gnu )?(?:gpl|general public licen[sc]e)(?: version)? v?3(?: 0)?|general public
+gpl-1.0|(?:gnu )?gpl(?: version)? v?1(?: 0)?|gpl
+gpl-1.0|(?:gnu )?general public licen[sc]e(?: version)? v?1(?: 0)?|general public
+gpl-2.0|(?:gnu )?gpl(?: version)? v?2(?: 0)?|gpl
+gpl-2.0|(?:gnu )?general public licen[sc]e(?: version)? v?2(?: 0)?|general public
+gpl-3.0|(?:gnu )?gpl(?: version)? v?3(?: 0)?|gpl
+gpl-3.0|(?:gnu )?general public licen[sc]e(?: version)? v?3(?: 0)?|general public
 gpl-any|gnu (?:gpl|general public licen[sc]e)|gnu
 gplv2|gpl ?v?2(?: 0)?|gpl
 gplv3|gpl ?v?3(?: 0)?|gpl
-lgpl-2.1|(?:gnu )?(?:lgpl|lesser general public licen[sc]e)(?: version)? v?2 1|lesser
-lgpl-3.0|(?:gnu )?(?:lgpl|lesser general public licen[sc]e)(?: version)? v?3(?: 0)?|lesser
+lgpl-2.1|(?:gnu )?lgpl(?: version)? v?2 1|lgpl
+lgpl-2.1|(?:gnu )?lesser general public licen[sc]e(?: version)? v?2 1|lesser
+lgpl-3.0|(?:gnu )?lgpl(?: version)? v?3(?: 0)?|lgpl
+lgpl-3.0|(?:gnu )?lesser general public licen[sc]e(?: version)? v?3(?: 0)?|lesser
 lgpl-any|(?:gnu )?lesser general public licen[sc]e|lesser
-agpl-3.0|(?:gnu )?(?:agpl|affero general public licen[sc]e)(?: version)? v?3(?: 0)?|affero
+agpl-3.0|(?:gnu )?agpl(?: version)? v?3(?: 0)?|agpl
+agpl-3.0|(?:gnu )?affero general public licen[sc]e(?: version)? v?3(?: 0)?|affero
 agpl-any|(?:gnu )?affero general public licen[sc]e|affero
 gfdl-1.3|(?:gnu )?free documentation licen[sc]e(?: version)? 1 3|free documentation
 gfdl-any|(?:gnu )?free documentation licen[sc]e|free documentation
 apache-1.1|apache (?:software )?licen[sc]e(?: version)? 1 1|apache
 apache-2.0|apache (?:software )?licen[sc]e(?: version)? v?2(?: 0)?|apache
 apache-any|apache (?:software )?licen[sc]e|apache
-mit-expat|(?:the )?(?:expat|mit) licen[sc]e|mit
+mit-expat|(?:the )?(?:expat|mit) licen[sc]e|t licen
 mit-0|mit no attribution|no attribution
 x11|x11 licen[sc]e|x11
 bsd-2-clause|(?:2 clause bsd|bsd 2 clause|simplified bsd)(?: licen[sc]e)?|bsd
@@ -73,7 +80,8 @@ afl-3.0|academic free licen[sc]e(?: version)? 3(?: 0)?|academic
 sspl-1.0|server side public licen[sc]e|server side
 busl-1.1|business source licen[sc]e(?: version)?(?: 1 1)?|business
 elastic-2.0|elastic licen[sc]e(?: version)?(?: 2 0)?|elastic
-cc0-1.0|(?:cc ?0|creative commons zero)(?: 1 0)?|cc
+cc0-1.0|cc ?0(?: 1 0)?|cc
+cc0-1.0|creative commons zero(?: 1 0)?|commons zero
 cc-by-4.0|(?:cc|creative commons) (?:by|attribution)(?: international)? 4 0|4 0
 cc-by-3.0|(?:cc|creative commons) (?:by|attribution)(?: unported)? 3 0|3 0
 cc-by-sa-4.0|(?:cc|creative commons) (?:by sa|attribution share ?alike)(?: international)? 4 0|4 0
@@ -83,8 +91,10 @@ cc-by-nc-3.0|(?:cc|creative commons) (?:by nc|attribution non ?commercial)(?: un
 cc-by-nd-4.0|(?:cc|creative commons) (?:by nd|attribution no ?derivatives)(?: international)? 4 0|4 0
 cc-by-nc-sa-4.0|(?:cc|creative commons) (?:by nc sa|attribution non ?commercial share ?alike)(?: international)? 4 0|4 0
 cc-by-nc-nd-4.0|(?:cc|creative commons) (?:by nc nd|attribution non ?commercial no ?derivatives)(?: international)? 4 0|4 0
-cc-by-sa|(?:cc|creative commons) (?:by sa|attribution share ?alike)|share
-cc-by-nc|(?:cc|creative commons) (?:by nc|attribution non ?commercial)|commercial
+cc-by-sa|(?:cc|creative commons) by sa|by sa
+cc-by-sa|(?:cc|creative commons) attribution share ?alike|share
+cc-by-nc|(?:cc|creative commons) by nc|by nc
+cc-by-nc|(?:cc|creative commons) attribution non ?commercial|commercial
 public-domain|public domain|public domain
 """.strip().splitlines()
 #: How a family is named in a text: form, what goes before and after the name, priority, confidence in hundredths.
@@ -94,7 +104,9 @@ FORMS = (
     ("terms", " (?:terms|conditions|provisions|copy) of (?:the )?", "", 70, 90),
     ("name", " ", "", 50, 75),
 )
-GATE = "licen[sc]|spdx|gnu | gpl|creative ?commons|public domain| cc ?0? | bsd|mozilla|no attribution"
+#: What every match contains, in the reduced text and in the text as it is.
+GATE = "licen[sc]|spdx|gnu | [al]?gpl|creative ?commons|public domain| cc ?0| cc | bsd|mozilla|no attribution"
+RAW_GATE = f"licen[sc]|spdx|gnu|gpl|commons|public{BETWEEN}domain|cc|bsd|mozilla|no{BETWEEN}attribution"
 
 
 def rules() -> list[tuple[int, str, int, int, str, str]]:
@@ -117,7 +129,7 @@ def scan(docs: DataFrame, text: str = "text") -> DataFrame:
     others = [c for c in docs.columns if c != text]
     a = docs.withColumn("__low", ascii_lower(whole_text(text)))
     phrase = lambda p: " AND ".join(f"get(__w, i + {k}) = '{w}'" for k, w in enumerate(p.split()))
-    b = a.withColumn("__norm", F.when(F.col("__low").rlike("licen[sc]|spdx|gnu|gpl|commons|public domain|cc|bsd|mozilla|no attribution"), F.concat(F.lit(" "), F.btrim(F.regexp_replace("__low", BETWEEN, " ")), F.lit(" "))).otherwise(""))
+    b = a.withColumn("__norm", F.when(F.col("__low").rlike(RAW_GATE), F.concat(F.lit(" "), F.btrim(F.regexp_replace("__low", BETWEEN, " ")), F.lit(" "))).otherwise(""))
     b = b.withColumn("__n", F.regexp_count("__low", F.lit(WORD)).cast("long"))
     c = b.withColumn("__w", F.when(F.col("__norm").rlike(" (gnu general public license|apache license|cc by|mit license) "), F.split(F.btrim("__norm"), " ")).otherwise(F.array().cast("array<string>")))
     c = c.withColumn("__at", F.expr("CASE WHEN size(__w) > 0 THEN filter(sequence(0, size(__w) - 1), i -> " + " OR ".join(f"({phrase(p)})" for p, _ in BASE) + ") ELSE array() END"))

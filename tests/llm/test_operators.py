@@ -1,5 +1,6 @@
 """Edge cases, brute-force versions and round trips of the training-data operators."""
 
+import re
 import zlib
 from collections import Counter
 from hashlib import md5, sha256
@@ -85,6 +86,68 @@ def test_license_edges_and_suppression(spark, edge, none):
     assert len(licenses.rules()) > 200
 
 
+LICENSED = {
+    "This photo is CC BY-SA.": "cc-by-sa",
+    "Released under CC BY-NC.": "cc-by-nc",
+    "Licensed under the LGPL v2.1 license": "lgpl-2.1",
+    "SPDX-License-Identifier: LGPL-2.1": "lgpl-2.1",
+    "released under LGPL version 3": "lgpl-3.0",
+    "SPDX-License-Identifier: AGPL-3.0-only": "agpl-3.0",
+    "Creative Commons Zero 1.0": "cc0-1.0",
+    "GPL version 2": "gpl-2.0",
+    "GNU GPL version 3": "gpl-3.0",
+    "the Expat licence": "mit-expat",
+    "in the public\ndomain": "public-domain",
+    "MIT No-Attribution": "mit-0",
+    "a cc0-dedication": "cc0-1.0",
+}
+
+
+def test_license_prefilter_loses_nothing(spark, sf_dir, monkeypatch):
+    docs = spark.createDataFrame(list(enumerate(LICENSED)), "doc_id long, text string")
+    docs = docs.unionByName(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+    scanned = lambda: sorted(map(repr, licenses.report(docs).collect()))
+    labels = {r["doc_id"]: r["labels"].split(",") for r in licenses.report(docs.limit(len(LICENSED))).collect()}
+    assert all(label in labels[k] for k, label in enumerate(LICENSED.values()))
+    filtered, made = scanned(), licenses.rules()
+    monkeypatch.setattr(licenses, "GATE", "")
+    monkeypatch.setattr(licenses, "RAW_GATE", "")
+    monkeypatch.setattr(licenses, "rules", lambda: [(*r[:4], "", r[5]) for r in made])
+    assert filtered == scanned()
+
+
+def spelled(name):
+    """All texts that a name of a family matches: optional parts, alternatives and sets of letters written out."""
+    parsed = re._parser.parse(name)
+
+    def texts(items):
+        found = [""]
+        for op, arg in items:
+            kind = str(op)
+            if kind == "LITERAL":
+                more = [chr(arg)]
+            elif kind == "IN":
+                more = [chr(c) for _, c in arg]
+            elif kind == "BRANCH":
+                more = [t for part in arg[1] for t in texts(part)]
+            elif kind == "SUBPATTERN":
+                more = texts(arg[3])
+            else:
+                assert kind == "MAX_REPEAT" and arg[:2] == (0, 1)
+                more = ["", *texts(arg[2])]
+            found = [a + b for a in found for b in more]
+        return found
+
+    return texts(parsed)
+
+
+def test_license_keywords_are_in_every_match():
+    for line in licenses.FAMILIES:
+        name, keyword = line[line.index("|") + 1 : line.rindex("|")], line.rsplit("|", 1)[1]
+        for text in spelled(name):
+            assert keyword in text and re.search(licenses.GATE, f" {text}x") and re.search(licenses.RAW_GATE, text), (line, text)
+
+
 def water(sizes, weights, share, epochs):
     """Redistribute by weight until none is above its cap."""
     total, open_, fixed = share * sum(sizes), set(range(len(sizes))), {}
