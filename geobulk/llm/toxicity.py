@@ -6,8 +6,8 @@ that both classes share), so that a word never seen is judged by its stem. A tex
 over its spans of ``SPAN`` words, where the strongest span decides: a few words of abuse in a long text are not averaged away.
 A logistic map, fitted on labelled texts that gave no counts, turns the evidence into a score.
 
-The models are fitted on a bounded sample of labelled rows (``MAX_PER_CLASS`` a class, chosen by a digest of the id), so what
-every task gets has a fixed bound. Scoring is one pass over all texts without a shuffle.
+The models are fitted on a bounded sample of labelled rows (``MAX_PER_CLASS`` a class, chosen by a digest of the id) and on all
+words of each, so what every task gets is bounded by the words of so many rows. Scoring is one pass over all texts without a shuffle.
 
 Defined results: null and empty texts have no evidence and get the score of evidence zero; rows without a label are scored
 and never learnt from; an id labelled more than once is toxic if one label says so; without labelled rows of both classes
@@ -27,9 +27,9 @@ from pyspark.sql import functions as F
 from .common import materialise, table
 
 #: Labelled rows of a class that the models may learn from.
-MAX_PER_CLASS = 4000
-#: Characters of a training text that count; longer ones are read in whole when scored.
-MAX_TRAIN_WORDS = 4000
+MAX_PER_CLASS = 6000
+#: Pairs that a task holds before it hands their counts on; Spark sums them.
+PAIRS_AT_ONCE = 200_000
 SPAN = 12
 ORDER = 5
 #: Orders of the character model that the classes share.
@@ -245,15 +245,19 @@ def count_pairs(rows: DataFrame) -> DataFrame:
     """(toxic, a, b, n): pairs of a word and its predecessor in the rows that give counts, summed before and after the shuffle."""
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        made = lambda seen: pd.DataFrame([(*k, n) for k, n in seen.items()], columns=["toxic", "a", "b", "n"])
         for batch in batches:
             seen: dict[tuple[int, str, str], int] = {}
             for c, text in zip(batch["toxic"], batch["text"], strict=True):
                 last = "^"
-                for raw in tokens_of(text)[:MAX_TRAIN_WORDS]:
+                for raw in tokens_of(text):
                     w = bare(raw)
                     seen[c, last, w] = seen.get((c, last, w), 0) + 1
                     last = w
-            yield pd.DataFrame([(*k, n) for k, n in seen.items()], columns=["toxic", "a", "b", "n"])
+                    if len(seen) >= PAIRS_AT_ONCE:
+                        yield made(seen)
+                        seen = {}
+            yield made(seen)
 
     return rows.where("fold < 3").select("toxic", "text").mapInPandas(count, "toxic int, a string, b string, n long").groupBy("toxic", "a", "b").agg(F.sum("n").alias("n"))
 

@@ -202,6 +202,15 @@ def test_toxicity_learns_and_leaves_edges(spark, edge, none):
     assert toxicity.score(none, marks).count() == 0
 
 
+def test_toxicity_counts_whole_texts(spark, monkeypatch):
+    rows = spark.createDataFrame([(1, "calm water " * 3000 + "idiot moron", 0), (1, "calm water", 1), (1, "not counted", 3), (0, None, 2)], "toxic int, text string, fold int")
+    want = {(1, "^", "calm"): 2, (1, "calm", "water"): 3001, (1, "water", "calm"): 2999, (1, "water", "idiot"): 1, (1, "idiot", "moron"): 1}
+    counted = lambda: {(r["toxic"], r["a"], r["b"]): r["n"] for r in toxicity.count_pairs(rows).collect()}
+    assert counted() == want
+    monkeypatch.setattr(toxicity, "PAIRS_AT_ONCE", 2)
+    assert counted() == want
+
+
 def test_html_cut_is_minimal():
     rng = np.random.default_rng(5)
     for _ in range(200):
