@@ -1,13 +1,16 @@
-"""Shared column builders and the scratch-table helper of the training-data operators.
+"""Shared column builders and the scratch-table helpers of the training-data operators.
 
 Words are maximal runs of characters outside space and U+0009..U+000D; lower-casing touches A-Z only.
+
+Names: columns that an operator works with are chosen so that they differ from the caller's (``fresh``); a column that it adds
+takes the first free one of name, name_2, name_3 and so on, so that what the caller brought is always carried along.
 """
 
 from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -34,6 +37,28 @@ def words(text: Column) -> Column:
     return F.when(bare == "", F.array().cast("array<string>")).otherwise(F.split(bare, "[ \\t-\\r]+"))
 
 
+def fresh(taken: Iterable[str], *names: str) -> list[str]:
+    """The first free one of name, name_2, name_3, ... for each name; upper and lower case count as equal, as in Spark."""
+    used, out = {c.lower() for c in taken}, []
+    for name in names:
+        k, free = 1, name
+        while free.lower() in used:
+            k += 1
+            free = f"{name}_{k}"
+        used.add(free.lower())
+        out.append(free)
+    return out
+
+
+def quoted(name: str) -> str:
+    return "`" + name.replace("`", "``") + "`"
+
+
+def columns_of(df: DataFrame) -> list[Column]:
+    """All columns by their names, whatever characters those hold."""
+    return [F.col(quoted(c)) for c in df.columns]
+
+
 def scratch_root(spark: SparkSession) -> str:
     """The shared folder of ``spark.checkpoint.dir``; a local temporary one only in local mode."""
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir")
@@ -48,20 +73,35 @@ def scratch_path(spark: SparkSession, label: str) -> str:
     return f"{scratch_root(spark)}/geobulk/{label}-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame, label: str) -> DataFrame:
+def materialise(df: DataFrame, label: str, session: SparkSession | None = None) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: lineage is cut and a lost executor loses nothing."""
-    spark = df.sparkSession
-    path = scratch_path(spark, label)
+    path = scratch_path(df.sparkSession, label)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    back = (session or df.sparkSession).read.schema(df.schema).parquet(path)
+    back.scratch = path
+    return back
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete scratch tables that nothing reads any more."""
+    for df in tables:
+        jvm = df.sparkSession.sparkContext._jvm
+        path = jvm.org.apache.hadoop.fs.Path(df.scratch)
+        path.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
-def release(spark: SparkSession) -> None:
-    """Let go of shuffle files that nothing refers to any more: the driver's cleaner removes them when garbage is collected."""
-    import gc
+def with_locator(docs: DataFrame) -> tuple[DataFrame, str, str]:
+    """(``docs`` with the place of each row's content, the names of its file and row columns).
 
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    Rows that come from no file, or bring a column _metadata of their own, are written to one first.
+    """
+    file, row = fresh(docs.columns, "__file", "__row")
+    place = [F.col("_metadata.file_path").alias(file), F.col("_metadata.row_index").alias(row)]
+    hidden = docs._jdf.queryExecution().analyzed().metadataOutput().mkString(" ")
+    if "_metadata" in hidden and "_metadata" not in [c.lower() for c in docs.columns]:
+        return docs.select(*columns_of(docs), *place), file, row
+    bare = materialise(docs.toDF(*[f"c{i}" for i in range(len(docs.columns))]), "located")
+    return bare.select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(docs.columns)], *place), file, row
 
 
 def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
@@ -71,5 +111,18 @@ def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.Re
             yield batch.slice(i, rows)
 
 
+def gathered(batches: Iterator[pa.RecordBatch], size: int = 16 << 20, rows: int = 512) -> Iterator[pa.RecordBatch]:
+    """Rows in groups of about ``size`` bytes."""
+    held, total = [], 0
+    for part in slices(batches, rows):
+        held.append(part)
+        total += part.nbytes
+        if total >= size:
+            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            held, total = [], 0
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")

@@ -1,276 +1,384 @@
 """SentencePiece encoding and decoding on a relational lattice.
 
-The vocabulary comes from a model file (a parameter; nothing is trained and nothing copied). A text gets the dummy prefix and
-its spaces become U+2581; it is cut into units (a run of letters, a run of other marks or one digit, each with the space before
-it and of at most ``LONGEST`` characters; spaces before spaces by themselves), which no piece of the vocabulary crosses. Every distinct unit of the corpus is encoded once: its substrings of bounded
-length are exploded and equi-joined to the piece table, whose size is that of the vocabulary file; the matches, edges of the
-unit's lattice, are grouped by unit; and a higher-order fold finds the best path. Units are shuffled once, when they are made
-distinct, and stay where they are for the explosion, the join and the grouping.
-
-A piece costs the logarithm of its rank, in thousandths, so that sums are exact; a path of least cost wins, of equal paths
-the one whose pieces end longest. A character without a piece becomes its UTF-8 bytes.
-
-Texts are encoded from the table of units: frequent units, bounded in number, travel with the code; the others are joined to
-the documents that hold them.
+The vocabulary comes from a model file (a parameter; nothing is trained and nothing copied). A text gets the dummy prefix, its
+spaces become U+2581, and it is cut into words where no piece of the vocabulary can span: the finest of a few ways to cut is
+taken under which every piece of the loaded file is one word, so the best path of a text is the chain of the best paths
+of its words, however long those are.
+
+A word's lattice is relational: its substrings of bounded length are exploded and equi-joined to the piece table, whose size is
+that of the vocabulary file; the matches, edges of the lattice, are grouped by word; and a higher-order fold over the edges in
+the order of their ends finds the best path. A piece costs the logarithm of its rank, in thousandths, so that sums are exact;
+a path of least cost wins, of equal paths the one whose last pieces are longest. A character without a piece becomes its
+UTF-8 bytes.
+
+Words that come again and again are encoded once: those that are most frequent, up to ``KNOWN_BYTES`` of them, travel with the
+code as flat arrays. Which ones those are changes costs and no result. The rest is encoded in slices of ``SLICE`` rows of a
+file: (slice, word) is shuffled by slice, explosion, join, grouping and fold stay where they are, and the results meet their
+documents, which move once, compressed, by the same key. No task holds more than a few slices.
 
 Defined results: null and empty texts have no pieces; rows with the same id and text are encoded alike; U+2581 in a text
-decodes to a space, as in the library; an empty table gives an empty table; extra columns are carried by ``encode`` (new
-names: n_units, ids).
+decodes to a space, as in the library; an empty table gives an empty table; extra columns are carried (new names: n_units and
+ids, by ``decode`` decoded; where the caller has such a column ours is n_units_2 and so on).
 """
 
 from __future__ import annotations
 
 import math
-import os
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, LongType, StringType, StructField, StructType
 
-from .common import materialise, release, slices, whole_text
+from .common import columns_of, discard, fresh, gathered, materialise, with_locator
 
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE_MARK = "▁"
-LONGEST = 32
-#: Units that travel with the code, at most.
-FREQUENT = 400_000
-_LETTER, _OTHER = "[\\p{L}\\p{M}]", f"[^\\p{{L}}\\p{{M}}\\p{{N}}{SPACE_MARK}]"
-UNIT = f"{SPACE_MARK}?{_LETTER}{{1,{LONGEST}}}|{SPACE_MARK}?{_OTHER}{{1,{LONGEST}}}|{SPACE_MARK}{{1,{LONGEST}}}(?={SPACE_MARK})|{SPACE_MARK}?\\p{{N}}|{SPACE_MARK}"
-#: Bits of a packed edge or state: ids and costs get 20 each, places 6.
-ID_BITS, PLACE_BITS = 20, 6
+#: Bytes of words that travel with the code, counting what an entry takes besides its word.
+KNOWN_BYTES, ENTRY = 24 << 20, 24
+#: Rows of a file that are a slice.
+SLICE = 64
+#: Bits of a packed edge below its end: length, cost and id of the piece.
+LENGTH_BITS, COST_BITS, ID_BITS = 5, 15, 16
 BYTE_COST = 20_000
-#: Units whose edges a task gathers in memory at once, at most.
-GROUPS_HELD = 60_000
-
-
-def piece_table(model: str = DEFAULT_MODEL) -> list[tuple[str, int, int]]:
-    """(piece, id, cost) of the ordinary pieces, in the order of their ids."""
-    import sentencepiece
-
-    sp = sentencepiece.SentencePieceProcessor(model_file=model)
-    found = [(sp.id_to_piece(i), i) for i in range(sp.get_piece_size()) if not (sp.is_control(i) or sp.is_unknown(i) or sp.is_byte(i) or sp.is_unused(i))]
-    return [(p, i, round(1000 * math.log(rank + 2))) for rank, (p, i) in enumerate(found)]
-
-
-def byte_ids(model: str = DEFAULT_MODEL) -> list[int]:
-    """The ids of the 256 byte pieces."""
-    import sentencepiece
-
-    sp = sentencepiece.SentencePieceProcessor(model_file=model)
-    return [sp.piece_to_id(f"<0x{b:02X}>") for b in range(256)]
-
-
-class Splitter:
-    """Units of texts; those of words between single spaces are kept, as most words come again."""
-
-    KEEP = 50_000
-
-    def __init__(self):
-        self.find, self.kept = regex.compile(UNIT).findall, {}
+NO_PIECE = (1 << ID_BITS) - 1
+#: Words whose edges a task gathers in memory at once, and how many it gets to do.
+GROUPS_HELD, WORDS_A_TASK = 50_000, 40_000
+#: Positions that the fold keeps at hand, and how many it puts away at once.
+HELD, AWAY = 127, 96
+
+
+class Vocabulary:
+    """Pieces with ids and costs, the ids of the 256 bytes, and the finest way to cut that no piece spans."""
+
+    def __init__(self, model: str = DEFAULT_MODEL):
+        import sentencepiece
+
+        sp = sentencepiece.SentencePieceProcessor(model_file=model)
+        found = [(sp.id_to_piece(i), i) for i in range(sp.get_piece_size()) if not (sp.is_control(i) or sp.is_unknown(i) or sp.is_byte(i) or sp.is_unused(i))]
+        self.pieces = [(p, i, round(1000 * math.log(rank + 2))) for rank, (p, i) in enumerate(found)]
+        self.bytes = [sp.piece_to_id(f"<0x{b:02X}>") for b in range(256)]
+        self.longest = max(len(p) for p, _, _ in self.pieces)
+        if self.longest >= 1 << LENGTH_BITS or max(i for _, i, _ in self.pieces) >= NO_PIECE or max(c for _, _, c in self.pieces) >= 1 << COST_BITS:
+            raise ValueError("the vocabulary is too large for packed edges")
+        self.pattern, self.by_space = self._cuts()
+
+    def _cuts(self) -> tuple[str, bool]:
+        """(pattern of a word, whether single spaces cut)."""
+        inside = sorted({c for p, _, _ in self.pieces if len(p) > 1 for c in p if regex.match(r"\p{N}", c)})
+        digit = f"[\\p{{N}}--[{''.join(map(regex.escape, inside))}]]" if inside else "\\p{N}"
+        ways = (
+            (f"(?V1){SPACE_MARK}*[\\p{{L}}\\p{{M}}]+|{SPACE_MARK}*[^\\p{{L}}\\p{{M}}{SPACE_MARK}{digit}]+|{SPACE_MARK}+|{digit}", True),
+            (f"{SPACE_MARK}*[^{SPACE_MARK}]+|{SPACE_MARK}+", True),
+            ("(?s).+", False),
+        )
+        for pattern, by_space in ways:
+            find = regex.compile(pattern).findall
+            if all(len(find(p)) == 1 for p, _, _ in self.pieces):
+                return pattern, by_space
+        raise AssertionError("one word a text always fits")
+
+
+class Cutter:
+    """Texts as codes of distinct tokens, and the words of a token. A token is what stands between single spaces."""
+
+    RAW = "\0"  # before a token that is a word as it stands, mark and all
+
+    def __init__(self, pattern: str, by_space: bool):
+        self.find, self.by_space = regex.compile(pattern).findall, by_space
+
+    def tokens(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, list[str]]:
+        """(code of each token, offsets of the texts among them, distinct tokens)."""
+        texts = texts.cast(pa.string())
+        texts = pc.if_else(pc.equal(texts, ""), pa.scalar(None, pa.string()), texts)
+        if self.by_space:
+            odd = pc.starts_with(texts, " ")
+            for mark in ("  ", SPACE_MARK, self.RAW):
+                odd = pc.or_(odd, pc.match_substring(texts, mark))
+        else:
+            odd = pc.is_valid(texts)
+        if pc.any(odd).as_py():  # their words as tokens of their own
+            rows, which = texts.to_pylist(), np.flatnonzero(odd.fill_null(False).to_numpy(zero_copy_only=False))
+            for i in which:
+                rows[i] = " ".join(self.RAW + w for w in self.find(SPACE_MARK + rows[i].replace(" ", SPACE_MARK)))
+            texts = pa.array(rows, pa.string())
+        lists = pc.split_pattern(texts, " ")
+        sizes = pc.fill_null(pc.list_value_length(lists), 0).to_numpy()
+        codes = lists.flatten().dictionary_encode()
+        return codes.indices.to_numpy(), np.concatenate(([0], np.cumsum(sizes, dtype=np.int64))), codes.dictionary.to_pylist()
+
+    def words(self, tokens: list[str]) -> tuple[np.ndarray, np.ndarray, pa.Array]:
+        """(how many words each token has, their codes, distinct words)."""
+        flat: list[str] = []
+        counts = np.ones(len(tokens), dtype=np.int64)
+        for k, t in enumerate(tokens):
+            if t.isalpha():  # most tokens: letters alone
+                flat.append(SPACE_MARK + t)
+            elif t[:1] == self.RAW:
+                flat.append(t[1:])
+            else:
+                found = self.find(SPACE_MARK + t)
+                flat += found
+                counts[k] = len(found)
+        codes = pa.array(flat, pa.string()).dictionary_encode()
+        return counts, codes.indices.to_numpy(), codes.dictionary
+
+
+class Known:
+    """Encoded words in flat arrays, found by digest and told by the word itself."""
+
+    def __init__(self, words: pa.Array, ids: pa.Array):
+        digests = self.digest(words)
+        order = np.argsort(digests, kind="stable")
+        self.digests, self.words, ids = digests[order], words.take(pa.array(order)), ids.take(pa.array(order))
+        sizes = pc.list_value_length(ids).to_numpy()
+        self.start, self.size = np.cumsum(sizes, dtype=np.int64) - sizes, sizes.astype(np.int64)
+        self.ids = ids.flatten().to_numpy().astype(np.int32)
+
+    @staticmethod
+    def digest(words: pa.Array) -> np.ndarray:
+        return np.fromiter(map(xxhash.xxh3_64_intdigest, words.to_pylist()), dtype=np.uint64, count=len(words))
+
+    def find(self, words: pa.Array) -> np.ndarray:
+        """The place of every word, or -1."""
+        if not len(self.digests) or not len(words):
+            return np.full(len(words), -1, dtype=np.int64)
+        at = np.minimum(np.searchsorted(self.digests, self.digest(words)), len(self.digests) - 1)
+        return np.where(pc.equal(self.words.take(pa.array(at)), words).to_numpy(zero_copy_only=False), at, -1)
+
+
+def runs(values: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The runs of ``values`` that begin at ``starts``, one after the other."""
+    before = np.cumsum(sizes) - sizes
+    return values[np.repeat(starts - before, sizes) + np.arange(int(sizes.sum()))]
+
+
+def scratch_session(spark: SparkSession) -> SparkSession:
+    """A session of the same application whose grouping holds more words at once before it turns to sorting."""
+    own = spark.newSession()
+    own.conf.set("spark.sql.objectHashAggregate.sortBased.fallbackThreshold", str(GROUPS_HELD))
+    return own
+
+
+def lattices(words: DataFrame, vocabulary: Vocabulary, *keys: str) -> DataFrame:
+    """words(*keys, unit) -> (*keys, unit, ids): the relational lattice of every word and its best path."""
+    spark, by = words.sparkSession, [*keys, "unit"]
+    table = F.broadcast(spark.createDataFrame(vocabulary.pieces, "piece string, id int, cost int"))  # as large as the vocabulary file
+    low, cost_at, length_at = (1 << ID_BITS) - 1, ID_BITS, ID_BITS + COST_BITS
+    end_at, most = length_at + LENGTH_BITS, (1 << LENGTH_BITS) - 1
+    ends = words.select(*by, F.explode(F.expr("sequence(1, length(unit))")).alias("e"))
+    spans = ends.select(*by, "e", F.explode(F.expr(f"sequence(greatest(0, e - {vocabulary.longest}), e - 1)")).alias("s"))
+    edges = spans.withColumn("piece", F.expr("substring(unit, s + 1, e - s)")).join(table, "piece", "left").where("id IS NOT NULL OR s = e - 1")
+    # An edge is one number: end, shortness, cost and id from high to low bits, so that the least of equal cost is the longest.
+    edge = f"shiftleft(CAST(e AS BIGINT), {end_at}) | shiftleft(CAST({most} - (e - s) AS BIGINT), {length_at}) | shiftleft(CAST(coalesce(cost, {BYTE_COST}) AS BIGINT), {cost_at}) | coalesce(id, {NO_PIECE})"
+    lattice = edges.groupBy(*by).agg(F.array_sort(F.collect_list(F.expr(edge))).alias("edges"))
+    # The state of a position is one number too: total cost, shortness and id of its best last edge. The fold goes over the edges
+    # by end, holds the states of the last positions and puts older ones away in blocks, so that long words cost no more an edge.
+    short, cost, end = f"(shiftright(x, {length_at}) & {most})", f"(shiftright(x, {cost_at}) & {(1 << COST_BITS) - 1})", f"CAST(shiftright(x, {end_at}) AS INT)"
+    total_at = ID_BITS + LENGTH_BITS
+    made = lambda total: f"(shiftleft(shiftright({total}, {total_at}) + {cost}, {total_at}) | shiftleft({short}, {ID_BITS}) | (x & {low}))"
+    start = f"({end} - {most} + CAST({short} AS INT))"
+    full = f"size(a.held) >= {HELD}"
+    best = f"""aggregate(edges, named_struct('at', 0, 'now', 0L, 'held', CAST(array() AS array<bigint>), 'base', 0, 'away', CAST(array() AS array<array<bigint>>)),
+        (a, x) -> CASE WHEN {end} = a.at THEN named_struct('at', a.at, 'now', least(a.now, {made(f"a.held[{start} - a.base]")}), 'held', a.held, 'base', a.base, 'away', a.away)
+        ELSE named_struct('at', {end}, 'now', {made(f"IF({start} = a.at, a.now, a.held[{start} - a.base])")},
+            'held', concat(IF({full}, slice(a.held, {AWAY + 1}, {HELD - AWAY}), a.held), array(a.now)),
+            'base', a.base + IF({full}, {AWAY}, 0), 'away', IF({full}, concat(a.away, array(slice(a.held, 1, {AWAY}))), a.away)) END,
+        a -> concat(flatten(a.away), a.held, array(a.now)))"""
+    folded = lattice.select(*by, F.expr(best).alias("best"))
+    # Back along the best edges from the last position; a character without a piece is its place, negative.
+    back = f"""aggregate(best, named_struct('at', size(best) - 1, 'out', CAST(array() AS array<int>)), (a, _) -> CASE WHEN a.at > 0 THEN named_struct(
+        'at', a.at - {most} + CAST(shiftright(best[a.at], {ID_BITS}) & {most} AS INT),
+        'out', concat(array(IF((best[a.at] & {low}) = {NO_PIECE}, -a.at, CAST(best[a.at] & {low} AS INT))), a.out)) ELSE a END, a -> a.out)"""
+    path = folded.select(*by, F.expr(back).alias("path"))
+    literal = F.array(*[F.lit(i) for i in vocabulary.bytes])
+    as_bytes = lambda c: F.transform(F.sequence(F.lit(0), F.octet_length(c) - 1), lambda k: F.get(literal, F.conv(F.substr(F.hex(c.cast("binary")), 2 * k + 1, F.lit(2)), 16, 10).cast("int")))
+    spelt = F.flatten(F.transform("path", lambda p: F.when(p >= 0, F.array(p)).otherwise(as_bytes(F.substr("unit", -p, F.lit(1))))))
+    return path.select(*by, F.when(F.exists("path", lambda p: p < 0), spelt).otherwise(F.col("path")).alias("ids"))
 
-    def chunks(self, text: str | None) -> list[str]:
-        """Parts of a text that are cut into units one by one: its words, or the whole where spaces meet or marks occur."""
-        if not text:
-            return []
-        if "  " in text or SPACE_MARK in text:
-            return [SPACE_MARK + text.replace(" ", SPACE_MARK)]
-        return text.split(" ")
 
-    def units(self, chunk: str) -> tuple[str, ...]:
-        got = self.kept.get(chunk)
-        if got is None:
-            if len(chunk) <= LONGEST and chunk.isalpha():
-                return (SPACE_MARK + chunk,)
-            if 1 < len(chunk) <= LONGEST and chunk[-1] in ".,;:!?" and chunk[:-1].isalpha():
-                return SPACE_MARK + chunk[:-1], chunk[-1]
-            got = tuple(self.find(chunk if chunk.startswith(SPACE_MARK) else SPACE_MARK + chunk))
-            if len(chunk) <= 2 * LONGEST:
-                if len(self.kept) >= self.KEEP:
-                    self.kept.clear()
-                self.kept[chunk] = got
-        return got
+def tasks_for(n: int) -> int:
+    return max(1, -(-n // WORDS_A_TASK))
 
 
-def unit_counts(docs: DataFrame, text: str = "text") -> DataFrame:
-    """(unit, c): the distinct units of all texts; each task sums before the shuffle."""
+def frequent_words(docs: DataFrame, vocabulary: Vocabulary, text: str, most: int) -> DataFrame:
+    """(unit): the words counted most often, as many as fit ``most`` bytes. A word seen once in some megabytes isn't counted there."""
+    pattern, by_space = vocabulary.pattern, vocabulary.by_space
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, seen = Splitter(), Counter()
-
-        def flush() -> pa.RecordBatch:
-            units: Counter = Counter()
-            for chunk, n in seen.items():
-                for u in own.units(chunk):
-                    units[u] += n
-            return pa.RecordBatch.from_arrays([pa.array(list(units), pa.string()), pa.array(list(units.values()), pa.int64())], ["unit", "n"])
-
-        for part in slices(batches):
-            for t in part.column(0).to_pylist():
-                seen.update(own.chunks(t))
-            if len(seen) > 60_000:
-                yield flush()
-                seen = Counter()
-        yield flush()
-
-    return docs.select(text).mapInArrow(count, "unit string, n long").groupBy("unit").agg(F.sum("n").alias("c"))
-
-
-def encode_units(units: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
-    """units(unit, c) -> (unit, c, ids): the relational lattice and its best paths."""
-    spark = units.sparkSession
-    pieces = piece_table(model)
-    longest = max(len(p) for p, _, _ in pieces)
-    table = F.broadcast(spark.createDataFrame(pieces, "piece string, id int, cost int"))  # as large as the vocabulary file
-    own = byte_ids(model)
-    # One row a start and an end, both made by generators that run in compiled code.
-    starts = units.withColumn("n", F.length("unit")).select("unit", "c", "n", F.explode(F.expr("sequence(0, n - 1)")).alias("s"))
-    spans = starts.select("unit", "c", "n", "s", F.explode(F.expr(f"sequence(s + 1, least(n, s + {longest}))")).alias("e"))
-    edges = spans.withColumn("piece", F.expr("substring(unit, s + 1, e - s)")).join(table, "piece", "left").where("id IS NOT NULL OR e = s + 1")
-    # An edge is one number: end, start, cost and id from high to low bits. A character without a piece has the id of all ones.
-    none = (1 << ID_BITS) - 1
-    up = lambda x, n: f"shiftleft({x}, {n})"
-    at = lambda x, n, bits: f"(shiftright({x}, {n}) & {(1 << bits) - 1}L)"
-    edge = f"({up('CAST(e AS BIGINT)', 2 * ID_BITS + PLACE_BITS)} | {up('CAST(s AS BIGINT)', 2 * ID_BITS)} | {up(f'CAST(coalesce(cost, {BYTE_COST}) AS BIGINT)', ID_BITS)} | coalesce(id, {none}))"
-    lattice = edges.groupBy("unit", "c", "n").agg(F.collect_list(F.expr(edge)).alias("edges"))
-    # The state of an end is one number as well: total cost, start and id, so that the least one is the best path's last edge.
-    start, cost, low = at("x", 2 * ID_BITS, PLACE_BITS), at("x", ID_BITS, ID_BITS), f"(x & {none}L)"
-    state = f"({up(f'(shiftright(a[CAST({start} AS INT)], {ID_BITS + PLACE_BITS}) + {cost})', ID_BITS + PLACE_BITS)} | {up(start, ID_BITS)} | {low})"
-    best = f"aggregate(sequence(1, n), array(0L), (a, e) -> concat(a, array(array_min(transform(filter(edges, x -> shiftright(x, {2 * ID_BITS + PLACE_BITS}) = e), x -> {state})))))"
-    folded = lattice.select("unit", "c", "n", F.expr(best).alias("best"))
-    # Back along the starts of the best edges; the path is gathered from its end.
-    back = f"""aggregate(sequence(1, n), named_struct('at', n, 'out', CAST(array() AS array<int>)), (a, i) -> CASE WHEN a.at > 0 THEN named_struct(
-        'at', CAST({at("best[a.at]", ID_BITS, PLACE_BITS)} AS INT),
-        'out', concat(array(IF((best[a.at] & {none}L) = {none}, -a.at, CAST(best[a.at] & {none}L AS INT))), a.out)) ELSE a END, a -> a.out)"""
-    path = folded.select("unit", "c", F.expr(back).alias("path"))
-    literal = F.array(*[F.lit(i) for i in own])
-    as_bytes = lambda c: F.transform(F.sequence(F.lit(0), F.octet_length(c) - 1), lambda k: F.get(literal, F.conv(F.substr(F.hex(c.cast("binary")), 2 * k + 1, F.lit(2)), 16, 10).cast("int")))
-    spelt = F.flatten(F.transform("path", lambda p: F.when(p >= 0, F.array(p)).otherwise(as_bytes(F.substr("unit", -p, F.lit(1))))))
-    return path.select("unit", "c", F.when(F.exists("path", lambda p: p < 0), spelt).otherwise(F.col("path")).alias("ids"))
-
-
-def encode(docs: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
-    """``docs`` with n_units and ids added."""
+        own = Cutter(pattern, by_space)
+        for part in gathered(batches):
+            codes, _, tokens = own.tokens(part.column(0))
+            if not tokens:
+                continue
+            sizes, word, distinct = own.words(tokens)
+            n = np.bincount(word, weights=np.repeat(np.bincount(codes, minlength=len(tokens)), sizes), minlength=len(distinct)).astype(np.int64)
+            again = np.flatnonzero(n > 1)
+            yield pa.RecordBatch.from_arrays([distinct.take(pa.array(again)), pa.array(n[again])], ["unit", "n"])
+
+    counts = materialise(docs.select(text).mapInArrow(count, "unit string, n long").groupBy("unit").agg(F.sum("n").alias("c")), "piece-counts")
+    # Counts in steps of an eighth of a doubling: some hundred rows at most, whatever the corpus.
+    step = F.floor(F.log2("c") * 8).cast("int")
+    steps = sorted(counts.groupBy(step.alias("k")).agg(F.sum(F.octet_length("unit") + ENTRY).alias("size")).collect(), key=lambda r: -r["k"])
+    least, held = 1 << 30, 0
+    for r in steps:
+        held += r["size"]
+        if held > most:
+            break
+        least = r["k"]
+    return counts.where(step >= least)
+
+
+def known_words(docs: DataFrame, vocabulary: Vocabulary, text: str, most: int) -> Known:
     spark = docs.sparkSession
-    rid = F.xxhash64(F.col("doc_id").cast("string"), "text")
-    # More groups than the default are held before the grouping turns to sorting: the edges of a unit come one after the other.
-    setting = "spark.sql.objectHashAggregate.sortBased.fallbackThreshold"
-    before = spark.conf.get(setting)
-    spark.conf.set(setting, str(GROUPS_HELD))
-    try:
-        table = materialise(encode_units(unit_counts(docs), model), "units")
-        release(spark)
-    finally:
-        spark.conf.set(setting, before)
-    histogram = table.groupBy("c").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("c")).toPandas()  # a row for each distinct count
-    fits = histogram[histogram["n"].cumsum() <= FREQUENT]
-    least = int(fits["c"].iloc[-1]) if len(fits) else 1 << 62
-    top = table.where(F.col("c") >= least).select("unit", "ids").toPandas()
-    shared = spark.sparkContext.broadcast({u: np.asarray(i, dtype="<i4").tobytes() for u, i in top.itertuples(index=False)})
-
-    def others(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, own = shared.value, Splitter()
-        missing: dict[str, tuple[str, ...]] = {}  # of chunks: their units that do not travel with the code
-        for part in slices(batches):
-            lists = []
-            for t in part.column("text").to_pylist():
-                found: list[str] = []
-                for c in set(own.chunks(t)):
-                    got = missing.get(c)
-                    if got is None:
-                        got = tuple(u for u in own.units(c) if u not in known)
-                        if len(missing) >= Splitter.KEEP:
-                            missing.clear()
-                        missing[c] = got
-                    found += got
-                lists.append(list(set(found)))
-            rids = np.repeat(part.column("rid").to_numpy(), [len(x) for x in lists])
-            yield pa.RecordBatch.from_arrays([pa.array(rids, pa.int64()), pa.array([u for x in lists for u in x], pa.string())], ["rid", "unit"])
-
-    rare = docs.select(rid.alias("rid"), "text").where(F.col("text").isNotNull()).mapInArrow(others, "rid long, unit string")
-    found = rare.join(table.select("unit", "ids"), "unit").groupBy("rid").agg(F.collect_set(F.struct("unit", "ids")).alias("__own"))
-    joined = docs.withColumn("__rid", rid).join(found, F.col("__rid") == F.col("rid"), "left").select(*docs.columns, "__own")
-    names = docs.columns
+    own = scratch_session(spark)
+    chosen = materialise(frequent_words(docs, vocabulary, text, most).select("unit"), "frequent", own)
+    coded = materialise(lattices(chosen.repartition(tasks_for(chosen.count()), "unit"), vocabulary), "known")
+    got = coded.toArrow()  # at most KNOWN_BYTES
+    made = Known(got.column("unit").combine_chunks().cast(pa.string()), got.column("ids").combine_chunks())
+    discard(chosen, coded)
+    return made
+
+
+def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", known_bytes: int = KNOWN_BYTES) -> DataFrame:
+    """``docs`` with n_units (words) and ids (pieces) added."""
+    spark, vocabulary, names = docs.sparkSession, Vocabulary(model), docs.columns
+    shared = spark.sparkContext.broadcast(known_words(docs, vocabulary, text, known_bytes))
+    pattern, by_space = vocabulary.pattern, vocabulary.by_space
+    placed, file, row = with_locator(docs)
+    own_slice = F.xxhash64(file, F.floor(F.col(row) / SLICE))  # two slices with one digest would share their words, no more
+
+    def unknown(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, known = Cutter(pattern, by_space), shared.value
+        for part in gathered(batches):
+            codes, offsets, tokens = own.tokens(part.column(1))
+            if not tokens:
+                continue
+            sizes, word, distinct = own.words(tokens)
+            new = known.find(distinct) < 0
+            of_token = np.concatenate(([0], np.cumsum(new[word])))
+            first = np.cumsum(sizes) - sizes
+            some = of_token[first + sizes] > of_token[first]  # tokens with a word that isn't known
+            slice_of, which = np.unique(part.column(0).to_numpy(), return_inverse=True)
+            at = np.flatnonzero(some[codes])
+            pairs = np.unique(np.repeat(which, np.diff(offsets))[at].astype(np.int64) * len(tokens) + codes[at])
+            of_slice, token = pairs // len(tokens), pairs % len(tokens)
+            held, counts = runs(word, first[token], sizes[token]), sizes[token]
+            of_slice = np.repeat(of_slice, counts)[new[held]]
+            once = np.unique(of_slice * len(distinct) + held[new[held]])
+            of_slice, held = once // len(distinct), once % len(distinct)
+            there, n = np.unique(of_slice, return_counts=True)
+            lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(n))), pa.int32()), distinct.take(pa.array(held)))
+            yield pa.RecordBatch.from_arrays([pa.array(slice_of[there]), lists, pa.array(n, pa.int64())], ["slice", "units", "n"])
+
+    rare = materialise(placed.select(own_slice.alias("slice"), F.col(text)).mapInArrow(unknown, "slice long, units array<string>, n long"), "rare", scratch_session(spark))
+    n = rare.agg(F.sum("n")).first()[0] or 0
+    apart = rare.repartition(tasks_for(n), "slice").select("slice", F.explode("units").alias("unit"))
+    found = lattices(apart, vocabulary, "slice").groupBy("slice").agg(F.collect_list(F.struct("unit", "ids")).alias("own"))
+    found = materialise(found, "found", spark)
+    discard(rare)
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        options = pa.ipc.IpcWriteOptions(compression="zstd")
+        for batch in batches:
+            key = batch.column(0).to_numpy()
+            cuts = np.concatenate(([0], np.flatnonzero(np.diff(key)) + 1, [len(key)])) if len(key) else np.zeros(1, dtype=np.int64)
+            rows, blobs = batch.select(range(1, batch.num_columns)), []
+            for a, b in zip(cuts, cuts[1:], strict=False):
+                sink = pa.BufferOutputStream()
+                with pa.ipc.new_stream(sink, rows.schema, options=options) as out:
+                    out.write_batch(rows.slice(a, b - a))
+                blobs.append(sink.getvalue().to_pybytes())
+            yield pa.RecordBatch.from_arrays([pa.array(key[cuts[:-1]], pa.int64()), pa.array(blobs, pa.binary())], ["slice", "rows"])
+
+    packed = placed.select(own_slice.alias("slice"), *[c.alias(f"c{i}") for i, c in enumerate(columns_of(docs))]).mapInArrow(pack, "slice long, rows binary")
+    joined = packed.join(found.hint("shuffle_hash"), "slice", "left").select("rows", "own")
+    n_units, ids_name = fresh(names, "n_units", "ids")
+    place = names.index(text)
 
     def assemble(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, own = shared.value, Splitter()
-        coded: dict[str, tuple[int, bytes]] = {}  # chunks of frequent units, with how many those are
-        for part in slices(batches):
-            counts, sizes, out = [], [0], []
-            for t, more in zip(part.column("text").to_pylist(), part.column("__own").to_pylist(), strict=True):
-                extra, n, codes = None, 0, []
-                for c in own.chunks(t):
-                    got = coded.get(c)
-                    if got is None:
-                        units = own.units(c)
-                        if all(u in known for u in units):
-                            got = len(units), b"".join([known[u] for u in units])
-                            if len(coded) >= Splitter.KEEP:
-                                coded.clear()
-                            coded[c] = got
-                        else:
-                            if extra is None:
-                                extra = {x["unit"]: np.asarray(x["ids"], dtype="<i4").tobytes() for x in more}
-                            got = len(units), b"".join([known[u] if u in known else extra[u] for u in units])
-                    n += got[0]
-                    codes.append(got[1])
-                code = b"".join(codes)
-                counts.append(n)
-                out.append(code)
-                sizes.append(sizes[-1] + len(code) // 4)
-            ids = pa.ListArray.from_arrays(pa.array(sizes, pa.int32()), pa.array(np.frombuffer(b"".join(out), dtype="<i4"), pa.int32()))
-            yield pa.RecordBatch.from_arrays([*[part.column(c) for c in names], pa.array(counts, pa.int64()), ids], [*names, "n_units", "ids"])
-
-    schema = StructType([*docs.schema.fields, StructField("n_units", LongType()), StructField("ids", ArrayType(IntegerType()))])
-    return joined.mapInArrow(assemble, schema)
-
-
-def decode(coded: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
-    """``coded`` with the text that its ids spell as column decoded."""
-    pieces = {i: p.encode() for p, i, _ in piece_table(model)} | {i: bytes([b]) for b, i in enumerate(byte_ids(model))}
-    mark, names = SPACE_MARK.encode(), coded.columns
+        own, known = Cutter(pattern, by_space), shared.value
+
+        def coded(held: list[pa.RecordBatch], more: list[pa.Array]) -> pa.RecordBatch:
+            part = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            codes, offsets, tokens = own.tokens(part.column(place))
+            sizes, word, distinct = own.words(tokens)
+            at = known.find(distinct)
+            new = np.flatnonzero(at < 0)
+            start, size, values = known.start[at], known.size[at], known.ids
+            if len(new):
+                extra = pa.concat_arrays(more)
+                spelt = extra.field("ids")
+                where = {u: k for k, u in enumerate(extra.field("unit").to_pylist())}
+                got = np.fromiter((where[u] for u in distinct.take(pa.array(new)).to_pylist()), dtype=np.int64, count=len(new))
+                length = pc.list_value_length(spelt).to_numpy().astype(np.int64)
+                start[new], size[new] = (np.cumsum(length) - length + len(values))[got], length[got]
+                values = np.concatenate((values, spelt.flatten().to_numpy().astype(np.int32)))
+            # Pieces of the distinct tokens first, then of the texts.
+            length = size[word]
+            pieces, until = runs(values, start[word], length), np.concatenate(([0], np.cumsum(length)))
+            first = np.cumsum(sizes) - sizes
+            begin, of_token = until[first], until[first + sizes] - until[first]
+            total = np.concatenate(([0], np.cumsum(of_token[codes])))[offsets]
+            units = np.concatenate(([0], np.cumsum(sizes[codes])))[offsets]
+            ids = pa.ListArray.from_arrays(pa.array(total, pa.int32()), pa.array(runs(pieces, begin[codes], of_token[codes]), pa.int32()))
+            return pa.RecordBatch.from_arrays([*part.columns, pa.array(np.diff(units), pa.int64()), ids], [*part.schema.names, "n_units", "ids"])
+
+        held, more, bytes_ = [], [], 0
+        for batch in batches:
+            for blob, found in zip(batch.column("rows"), batch.column("own"), strict=True):
+                rows = pa.ipc.open_stream(blob.as_buffer()).read_all().combine_chunks().to_batches()
+                held += rows
+                bytes_ += sum(r.nbytes for r in rows)
+                if found.is_valid:
+                    more.append(found.values)
+                if bytes_ >= 16 << 20:
+                    yield coded(held, more)
+                    held, more, bytes_ = [], [], 0
+        if held:
+            yield coded(held, more)
+
+    own_fields = [StructField(f"c{i}", f.dataType) for i, f in enumerate(docs.schema.fields)]
+    schema = StructType([*own_fields, StructField("n_units", LongType()), StructField("ids", ArrayType(IntegerType()))])
+    return joined.mapInArrow(assemble, schema).toDF(*names, n_units, ids_name)
+
+
+def decode(coded: DataFrame, model: str = DEFAULT_MODEL, ids: str = "ids") -> DataFrame:
+    """``coded`` with the text that its ids spell as column decoded; null where there are no ids."""
+    vocabulary = Vocabulary(model)
+    spelt = [b""] * (1 + max([*vocabulary.bytes, *[i for _, i, _ in vocabulary.pieces]]))
+    for p, i, _ in vocabulary.pieces:
+        spelt[i] = p.replace(SPACE_MARK, " ").encode()
+    for b, i in enumerate(vocabulary.bytes):
+        spelt[i] = bytes([b])
+    names, place = coded.columns, coded.columns.index(ids)
+    (decoded,) = fresh(names, "decoded")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in slices(batches):
-            texts = [b"".join([pieces[i] for i in ids]).replace(mark, b" ")[1:].decode("utf-8", "replace") if ids is not None else None for ids in part.column("ids").to_pylist()]
-            yield pa.RecordBatch.from_arrays([*[part.column(c) for c in names], pa.array(texts, pa.string())], [*names, "decoded"])
-
-    return coded.mapInArrow(run, StructType([*coded.schema.fields, StructField("decoded", StringType())]))
+        table = pa.array(spelt, pa.binary())
+        for part in gathered(batches):
+            column = part.column(place)
+            sizes = pc.fill_null(pc.list_value_length(column), 0).to_numpy()
+            offsets = pa.array(np.concatenate(([0], np.cumsum(sizes))), pa.int32())
+            joined = pc.binary_join(pa.ListArray.from_arrays(offsets, table.take(column.flatten())), pa.scalar(b"", pa.binary()))
+            try:
+                texts = joined.cast(pa.string())
+            except pa.ArrowInvalid:  # bytes that are no text
+                texts = pa.array([x.decode("utf-8", "replace") for x in joined.to_pylist()], pa.string())
+            texts = pc.if_else(pc.is_valid(column), pc.utf8_slice_codeunits(texts, 1), pa.scalar(None, pa.string()))
+            yield pa.RecordBatch.from_arrays([*part.columns, texts], [*part.schema.names, "decoded"])
+
+    fields = [StructField(f"c{i}", f.dataType) for i, f in enumerate(coded.schema.fields)]
+    return coded.toDF(*[f.name for f in fields]).mapInArrow(run, StructType([*fields, StructField("decoded", StringType())])).toDF(*names, decoded)
 
 
 def report(docs: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
-    """doc_id, n_units, n_pieces, ids (comma-joined) and whether decoding gives the text back."""
+    """doc_id, n_units, n_pieces, whether decoding gives the text back, and the ids."""
     spelt = decode(encode(docs.select("doc_id", "text"), model), model)
-    return spelt.select("doc_id", "n_units", F.size("ids").cast("long").alias("n_pieces"), (F.col("decoded") == whole_text()).alias("round_trip"), F.array_join("ids", ",").alias("ids"))
-
-
-def exists(model: str = DEFAULT_MODEL) -> bool:
-    return os.path.exists(model)
-
-
-def unit_path(unit: str, pieces: dict[str, tuple[int, int]], own: list[int]) -> list[int]:
-    """The same best path by brute force over positions, for tests."""
-    best: list[tuple[int, int, int]] = [(0, 0, -2)]
-    for e in range(1, len(unit) + 1):
-        found = []
-        for s in range(e):
-            got = pieces.get(unit[s:e])
-            if got is not None:
-                found.append((best[s][0] + got[1], s, got[0]))
-            elif e == s + 1:
-                found.append((best[s][0] + BYTE_COST, s, -1))
-        best.append(min(found))
-    out, at = [], len(unit)
-    while at:
-        _, s, i = best[at]
-        out = ([i] if i >= 0 else [own[b] for b in unit[s:at].encode()]) + out
-        at = s
-    return out
-
-
-def spark_units(spark: SparkSession, units: list[str]) -> DataFrame:
-    return spark.createDataFrame([(u, 1) for u in units], "unit string, c long")
+    same = F.col("decoded") == F.coalesce("text", F.lit(""))
+    return spelt.select("doc_id", "n_units", F.size("ids").cast("long").alias("n_pieces"), same.alias("round_trip"), "ids")
