@@ -7,9 +7,9 @@ buckets; the similarity of a candidate pair is estimated by maximum likelihood f
 and equal and from the known set sizes; pairs that may reach the threshold are confirmed on the full sets.
 
 Documents with the same words are one class from the start, so exact copies cost one row. First every member of a bucket meets
-one centre, which unites most groups at a cost linear in the bucket. What is left are buckets whose members are still in different
-components: documents that share a passage, or copies of one original that are alike to each other and not to the centre. Their
-members are compared without any limit. Two sets that reach the threshold share one of the first quarter of their shingles in
+one centre, the one of all its buckets' centres that it shares most buckets with: as many estimates as members, which unite most
+groups. What is left are buckets whose members are still in different components: documents that share a passage, or copies of
+one original that are alike to each other and not to the centre. Their members are compared without any limit. Two sets that reach the threshold share one of the first quarter of their shingles in
 whatever order all sets are sorted, so members that share such a shingle, and may reach the threshold by their sizes and places,
 are confirmed on their full sets. Rare shingles come first, so a passage that many share brings few of them together.
 
@@ -17,7 +17,8 @@ At similarity 0.75 a pair shares no band with probability 1.3e-6; the estimate's
 
 Defined results: null, empty and wordless texts have an empty set and are linked with nothing; fewer than five words are one
 shingle; rows repeated with the same words are one class, and of those with the same least id all are kept; null ids come
-last; an empty table gives an empty table; extra columns are ignored by ``report`` and carried by ``deduplicate``.
+last, and of a group without any id one row is kept; rows with one id and different texts are told apart by their place; an
+empty table gives an empty table; extra columns are ignored by ``report`` and carried by ``deduplicate``.
 """
 
 from __future__ import annotations
@@ -33,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType
 
-from .common import materialise, slices
+from .common import discard, fresh, materialise, slices, with_locator
 from .components import components
 
 WIDTH = 5
@@ -49,8 +50,8 @@ SHIFT = 4000
 PERCENT = 75
 #: Pairs with an estimate below this are not confirmed: 0.75 less about four standard deviations of 250 registers.
 CUT = 0.64
-#: Ids that may be broadcast to fetch texts: 16 MB at 8 bytes each. Beyond it the texts are joined by a shuffle.
-BROADCAST_IDS = 2_000_000
+#: Keys of 8 bytes that may be broadcast, 16 MB. Beyond it the rows are joined by a shuffle.
+BROADCAST_KEYS = 2_000_000
 
 _rng = np.random.default_rng(20240229)
 _FACTORS = (_rng.integers(0, 2**31, REGISTERS, dtype=np.int64) * 2 + 1).astype(np.uint32)
@@ -129,7 +130,7 @@ def joint_estimate(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray)
 
 
 def sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, n, digest of the words (null for an empty set), registers and, of sets of one shingle, its digest (single)."""
+    """docs(doc_id, rid, text) -> doc_id, rid, n, digest of the words (null for an empty set), registers and, of sets of one shingle, its digest (single)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, made = Shingler(), {}
@@ -149,9 +150,11 @@ def sketches(docs: DataFrame) -> DataFrame:
                 digests.append(digest)
                 regs.append(r)
                 singles.append(one)
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(regs, pa.binary()), pa.array(singles, pa.int64())], ["doc_id", "n", "digest", "regs", "single"])
+            yield pa.RecordBatch.from_arrays(
+                [part.column("doc_id"), part.column("rid"), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(regs, pa.binary()), pa.array(singles, pa.int64())], ["doc_id", "rid", "n", "digest", "regs", "single"]
+            )
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, digest binary, regs binary, single long")
+    return docs.mapInArrow(run, "doc_id long, rid long, n long, digest binary, regs binary, single long")
 
 
 @F.pandas_udf(ArrayType(LongType()))
@@ -164,91 +167,97 @@ def band_keys(regs: pd.Series) -> pd.Series:
     return pd.Series(list(_mixed(total).view(np.int64)))
 
 
+def few(keys: DataFrame) -> DataFrame:
+    """Scratch rows of some bytes each, broadcast where their number allows it."""
+    return F.broadcast(keys) if keys.count() <= BROADCAST_KEYS else keys
+
+
 def stars(members: DataFrame) -> DataFrame:
-    """members(key, node, label, degree) -> pairs (x, y) of a bucket's centre and its members with other labels.
+    """members(key, node, label, degree) -> (x, y): every node with one centre of another label, if its buckets have any.
 
-    The centre is the node with the most links so far, of equals the least one, so that the buckets of a group tend to agree on
-    it and a member meets few.
+    A bucket's centre is the node with the most links so far, of equals the least one, so that the buckets of a group tend to
+    agree on it. Of the centres of its buckets a node meets the one that it shares most of them with.
     """
     rank = F.shiftleft(F.least(F.col("degree"), F.lit(1 << 20)), 40) - F.shiftrightunsigned("node", 24)
     centres = members.groupBy("key").agg(F.max_by("node", rank).alias("centre"), F.max_by("label", rank).alias("centre_label"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi")
     met = members.join(centres.select("key", "centre", "centre_label"), "key").where("label <> centre_label")
-    return met.select(F.least("node", "centre").alias("x"), F.greatest("node", "centre").alias("y")).distinct()
+    shared = met.groupBy("node", "centre").agg(F.count(F.lit(1)).alias("k"))
+    best = shared.groupBy("node").agg(F.min(F.struct((-F.col("k")).alias("k"), "centre")).alias("b"))
+    return best.select(F.least("node", "b.centre").alias("x"), F.greatest("node", "b.centre").alias("y")).distinct()
 
 
-def estimated(pairs: DataFrame, classes: DataFrame) -> DataFrame:
-    """pairs(x, y) of nodes -> (a, da, b, db, est): digests and ids of the two classes, of pairs that may reach the threshold."""
+def estimated(pairs: DataFrame, active: DataFrame) -> DataFrame:
+    """The pairs(x, y) of nodes that may reach the threshold."""
 
     @F.pandas_udf("double")
     def estimate(ra: pd.Series, rb: pd.Series, na: pd.Series, nb: pd.Series) -> pd.Series:
         rows = lambda r: np.frombuffer(b"".join(r), dtype=np.uint16).reshape(len(r), REGISTERS)
         return pd.Series(joint_estimate(rows(ra), rows(rb), na.to_numpy(float), nb.to_numpy(float)))
 
-    side = lambda s, x: classes.select(F.col("node").alias(x), F.col("digest").alias(s), F.col("first_id").alias(f"d{s}"), F.col("n").alias(f"n{s}"), F.col("regs").alias(f"r{s}"))
+    side = lambda s, x: active.select(F.col("node").alias(x), F.col("n").alias(f"n{s}"), F.col("regs").alias(f"r{s}"))
     both = pairs.join(side("a", "x"), "x").join(side("b", "y"), "y")
-    near = both.where((100 * F.least("na", "nb") >= PERCENT * F.greatest("na", "nb")) & (F.col("a") != F.col("b")))
-    return near.select("a", "da", "b", "db", estimate("ra", "rb", "na", "nb").alias("est")).where(F.col("est") >= CUT)
+    near = both.where(100 * F.least("na", "nb") >= PERCENT * F.greatest("na", "nb"))
+    return near.select("x", "y", estimate("ra", "rb", "na", "nb").alias("est")).where(F.col("est") >= CUT).select("x", "y")
 
 
-def confirmed(pairs: DataFrame, docs: DataFrame) -> DataFrame:
-    """The (a, b) of pairs(a, da, b, db) whose full sets reach the threshold; texts are fetched by id and told by digest."""
-    key = lambda c: F.coalesce(F.col(c), F.lit(-1).cast("long"))
-    ids = materialise(pairs.select(key("da").alias("id")).unionByName(pairs.select(key("db").alias("id"))).distinct(), "ids")
-    wanted = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
-    texts = materialise(docs.select(key("doc_id").alias("id"), "text").join(wanted, "id", "left_semi"), "texts")
-    left = pairs.select("a", "b", key("da").alias("id"), key("db").alias("other")).join(texts.withColumnRenamed("text", "ta"), "id")
-    both = left.select("a", "b", "ta", F.col("other").alias("id")).join(texts.withColumnRenamed("text", "tb"), "id")
+def texts_of(nodes: DataFrame, docs: DataFrame) -> DataFrame:
+    """nodes(node, digest, rid), docs(rid, text) -> (node, digest, text), a row for each class."""
+    both = docs.select("rid", "text").join(few(nodes), "rid").select("node", "digest", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = Shingler()
+        for part in slices(batches):
+            fits = [md5(b" ".join(own.words(t))).digest() == d for d, t in zip(part.column("digest").to_pylist(), part.column("text").to_pylist(), strict=True)]
+            yield part.filter(pa.array(fits, pa.bool_()))  # else another row whose place has the same digest
+
+    return both.mapInArrow(run, "node long, digest binary, text string")
+
+
+def confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The digests (a, b) of those pairs(x, y) of nodes whose full sets reach the threshold."""
+    wanted = materialise(pairs.select(F.col("x").alias("node")).unionByName(pairs.select(F.col("y").alias("node"))).distinct(), "ids")
+    some = texts.join(few(wanted), "node", "left_semi")
+    side = lambda s, x: some.select(F.col("node").alias(x), F.col("digest").alias(s), F.col("text").alias(f"t{s}"))
+    both = pairs.join(side("a", "x"), "x").join(side("b", "y"), "y").select("a", "b", "ta", "tb")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Shingler()
         made: dict[bytes, np.ndarray] = {}
 
-        def set_of(digest: bytes, text: str) -> np.ndarray | None:
+        def set_of(digest: bytes, text: str) -> np.ndarray:
             got = made.get(digest)
             if got is None:
-                ws = own.words(text)
-                if md5(b" ".join(ws)).digest() != digest:
-                    return None  # another row with the same id
                 if len(made) > 200:
                     made.clear()
-                got = made[digest] = own.shingles(ws)
+                got = made[digest] = own.shingles(own.words(text))
             return got
 
         for part in slices(batches):
             keep_a, keep_b = [], []
             for a, b, ta, tb in zip(*[part.column(c).to_pylist() for c in ("a", "b", "ta", "tb")], strict=True):
                 x, y = set_of(a, ta), set_of(b, tb)
-                if x is not None and y is not None:
-                    common = len(np.intersect1d(x, y, assume_unique=True))
-                    if 100 * common >= PERCENT * (len(x) + len(y) - common):
-                        keep_a.append(a)
-                        keep_b.append(b)
+                common = len(np.intersect1d(x, y, assume_unique=True))
+                if 100 * common >= PERCENT * (len(x) + len(y) - common):
+                    keep_a.append(a)
+                    keep_b.append(b)
             yield pa.RecordBatch.from_arrays([pa.array(keep_a, pa.binary()), pa.array(keep_b, pa.binary())], ["a", "b"])
 
-    return both.select("a", "b", "ta", "tb").mapInArrow(run, "a binary, b binary")
+    return both.mapInArrow(run, "a binary, b binary")
 
 
-def shingled(nodes: DataFrame, docs: DataFrame, make, schema: str) -> DataFrame:
-    """``make(node, label, shingles)`` -> rows, for every node(node, digest, first_id, label) and the full set of its text."""
-    key = lambda c: F.coalesce(F.col(c), F.lit(-1).cast("long"))
-    wanted = nodes.select("node", "digest", "label", key("first_id").alias("id"))
-    wanted = F.broadcast(wanted) if nodes.count() <= BROADCAST_IDS // 8 else wanted
-    both = docs.select(key("doc_id").alias("id"), "text").join(wanted, "id").select("node", "digest", "label", "text")
+def shingled(nodes: DataFrame, texts: DataFrame, make, schema: str) -> DataFrame:
+    """``make(node, label, shingles)`` -> rows, for every node(node, label) and the full set of its text."""
+    both = texts.join(few(nodes.select("node", "label")), "node").select("node", "label", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Shingler()
         for part in slices(batches):
-            found = []
-            for node, digest, label, text in zip(*[part.column(c).to_pylist() for c in ("node", "digest", "label", "text")], strict=True):
-                ws = own.words(text)
-                if md5(b" ".join(ws)).digest() == digest:  # else another row with the same id
-                    found.append((node, label, own.shingles(ws)))
-            yield from make(found)
+            yield from make([(node, label, own.shingles(own.words(text))) for node, label, text in zip(*[part.column(c).to_pylist() for c in ("node", "label", "text")], strict=True)])
 
     return both.mapInArrow(run, schema)
 
 
-def shingle_counts(nodes: DataFrame, docs: DataFrame) -> np.ndarray:
+def shingle_counts(nodes: DataFrame, texts: DataFrame) -> np.ndarray:
     """How often the shingles of a slot occur in a bounded sample of the nodes; what noise can reach counts as nothing."""
     part = min(1.0, COUNTED / max(1, nodes.count()))
     some = nodes.where(F.pmod(F.xxhash64("node"), F.lit(1 << 20)) < int(part * (1 << 20)))
@@ -258,7 +267,7 @@ def shingle_counts(nodes: DataFrame, docs: DataFrame) -> np.ndarray:
             slot, n = np.unique(np.concatenate([s for *_, s in found]) >> np.uint64(64 - SLOT_BITS), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(slot.astype(np.int32)), pa.array(n.astype(np.int64))], ["slot", "c"])
 
-    got = shingled(some, docs, count, "slot int, c long").groupBy("slot").agg(F.sum("c").alias("c")).where(F.col("c") > NOISE).toPandas()
+    got = shingled(some, texts, count, "slot int, c long").groupBy("slot").agg(F.sum("c").alias("c")).where(F.col("c") > NOISE).toPandas()
     counts = np.zeros(1 << SLOT_BITS, dtype=np.int32)
     counts[got["slot"].to_numpy(dtype=np.int64)] = got["c"].to_numpy(dtype=np.int64).clip(0, 2**31 - 1)
     return counts
@@ -271,9 +280,9 @@ def prefix(shingles: np.ndarray, counts: np.ndarray) -> np.ndarray:
     return shingles[order[: n - (PERCENT * n + 99) // 100 + 1]]
 
 
-def crossing(nodes: DataFrame, docs: DataFrame) -> DataFrame:
-    """nodes(node, digest, first_id, label) -> all pairs (x, y) of nodes with different labels that may reach the threshold."""
-    counts = shingle_counts(nodes, docs)
+def crossing(nodes: DataFrame, texts: DataFrame) -> DataFrame:
+    """nodes(node, label) -> all pairs (x, y) of nodes with different labels that may reach the threshold."""
+    counts = shingle_counts(nodes, texts)
 
     def cut(found):
         firsts = [prefix(s, counts) for *_, s in found]
@@ -284,82 +293,78 @@ def crossing(nodes: DataFrame, docs: DataFrame) -> DataFrame:
             at = np.concatenate([np.arange(k) for k in sizes])
             yield pa.RecordBatch.from_arrays([pa.array(c) for c in (tokens, column([f[0] for f in found]), column([f[1] for f in found]), at.astype(np.int32), column([len(f[2]) for f in found]).astype(np.int32))], ["token", "node", "label", "at", "n"])
 
-    tokens = materialise(shingled(nodes, docs, cut, "token long, node long, label long, at int, n int"), "prefixes")
-    mixed = tokens.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("token")
-    tokens = materialise(tokens.join(mixed, "token", "left_semi").distinct(), "shared")
+    tokens = materialise(shingled(nodes, texts, cut, "token long, node long, label long, at int, n int"), "prefixes")
+    mixed = materialise(tokens.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("token"), "mixed")
+    tokens = materialise(tokens.join(few(mixed), "token", "left_semi").distinct(), "shared")
     other = tokens.select("token", *[F.col(c).alias(f"{c}2") for c in ("node", "label", "at", "n")])
     # Both are sorted alike: after the first shingle in common no more are left than in the shorter rest.
     most = F.least(F.col("n") - F.col("at"), F.col("n2") - F.col("at2"))
     met = tokens.join(other, "token").where((F.col("node") < F.col("node2")) & (F.col("label") != F.col("label2")) & ((100 + PERCENT) * most >= PERCENT * (F.col("n") + F.col("n2"))))
-    return met.select(F.least("node", "node2").alias("x"), F.greatest("node", "node2").alias("y")).distinct()
+    return met.select(F.col("node").alias("x"), F.col("node2").alias("y")).distinct()
 
 
-def resolve(docs: DataFrame) -> DataFrame:
-    """doc_id, n, digest and component_id of every row."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+def resolve(docs: DataFrame) -> tuple[DataFrame, DataFrame, str]:
+    """(``docs`` with the digest of each row's place, doc_id, rid, n, component_id and kept of every row, the name of that column)."""
+    placed, file, row = with_locator(docs)
+    (name,) = fresh(docs.columns, "__rid")
+    placed = placed.withColumn(name, F.xxhash64(file, row)).drop(file, row)
+    docs = placed.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(name).alias("rid"), "text")
     rows = materialise(sketches(docs), "sketches")
-    grouped = rows.where("n > 0").groupBy("digest", "n", "regs", "single").agg(F.min("doc_id").alias("first_id"))
+    grouped = rows.where("n > 0").groupBy("digest", "n", "regs", "single").agg(F.min("doc_id").alias("first_id"), F.min("rid").alias("rid"))
     classes = materialise(grouped.withColumn("node", F.xxhash64("digest")), "classes")
     # Sets of one shingle have no near copies but equal ones, which other words can have too (a word said six or seven times).
     single = classes.where("n = 1").select("single", "digest")
     least = single.groupBy("single").agg(F.min("digest").alias("a"))
-    equal = single.join(least, "single").where("a <> digest").select("a", F.col("digest").alias("b"))
+    links = single.join(least, "single").where("a <> digest").select("a", F.col("digest").alias("b"))
     bands = classes.where("n > 1").select("node", F.explode(band_keys("regs")).alias("key"))
-    often = bands.groupBy("key").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("key")
-    members = materialise(bands.join(often, "key", "left_semi").select("key", "node"), "members")
+    often = materialise(bands.groupBy("key").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("key"), "often")
+    members = materialise(bands.join(few(often), "key", "left_semi").select("key", "node"), "members")
+    nodes = materialise(members.select("node").distinct(), "nodes")
+    active = materialise(classes.join(few(nodes), "node", "left_semi").select("node", "digest", "n", "regs", "rid"), "active")
+    texts = materialise(texts_of(active.select("node", "digest", "rid"), docs), "texts")
     none = F.lit(0).cast("long")
-    pairs = stars(members.withColumns({"label": F.col("node"), "degree": none}))
-    likely = materialise(estimated(pairs, classes), "likely")
-    ends = likely.select(F.col("b").alias("m"), "a", "da", "b", "db", "est").unionByName(likely.select(F.col("a").alias("m"), "a", "da", "b", "db", "est"))
-    best = ends.groupBy("m").agg(F.max(F.struct("est", "a", "da", "b", "db")).alias("e")).select("e.a", "e.da", "e.b", "e.db").distinct()
-    tried = materialise(best, "tried")
-    links = materialise(confirmed(tried, docs).unionByName(equal), "confirmed")
-    roots = materialise(components(links), "roots")
-    in_order = lambda p: p.select(
-        F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.when(F.col("a") > F.col("b"), F.col("db")).otherwise(F.col("da")).alias("da"), F.when(F.col("a") > F.col("b"), F.col("da")).otherwise(F.col("db")).alias("db")
-    )
-
-    def left() -> DataFrame:
-        """Members of the buckets that hold different components."""
-        labels = roots.select(F.xxhash64("node").alias("node"), F.xxhash64("root").alias("label"))
-        ends = links.select(F.col("a").alias("e")).unionByName(links.select(F.col("b").alias("e")))
-        degrees = ends.groupBy("e").agg(F.count(F.lit(1)).alias("degree")).select(F.xxhash64("e").alias("node"), "degree")
-        known = labels.join(degrees, "node", "left")
-        labelled = members.join(known, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label"), F.coalesce("degree", none).alias("degree"))
-        mixed = labelled.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("k")).where("lo <> hi").select("key", "k")
-        return materialise(labelled.join(mixed, "key"), "crowded")
-
-    for _ in range(STAR_ROUNDS):
-        done = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-        fresh = materialise(in_order(estimated(stars(left()), classes)).join(done, ["a", "b"], "left_anti"), "untried")
-        more = materialise(confirmed(fresh, docs), "more")
-        if more.isEmpty():
+    labelled = members.withColumns({"label": F.col("node"), "degree": none})
+    tried = roots = None
+    for k in range(STAR_ROUNDS + 1):
+        pairs = stars(labelled)
+        if tried is not None:
+            pairs = pairs.join(tried, ["x", "y"], "left_anti")
+        fresh_pairs = materialise(estimated(pairs, active), "untried")
+        more = materialise(confirmed(fresh_pairs, texts), "more")
+        if k and more.isEmpty():
             break
-        tried = tried.unionByName(fresh.select(*tried.columns))
+        tried = fresh_pairs if tried is None else tried.unionByName(fresh_pairs)
         links = links.unionByName(more)
         roots = materialise(components(links), "roots")
-    # The members of a bucket of two have met each other; all others that are still apart are compared without a limit.
-    apart = left().where("k > 2").select("node", "label").distinct()
-    nodes = materialise(apart.join(classes, "node").select("node", "digest", "first_id", "label"), "apart")
-    side = lambda s, x: classes.select(F.col("node").alias(x), F.col("digest").alias(s), F.col("first_id").alias(f"d{s}"))
-    pairs = crossing(nodes, docs).join(side("a", "x"), "x").join(side("b", "y"), "y").select("a", "da", "b", "db")
-    done = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    fresh = materialise(in_order(pairs).join(done, ["a", "b"], "left_anti"), "crossing")
-    links = links.unionByName(materialise(confirmed(fresh, docs), "rest"))
+        ends = links.select(F.col("a").alias("e")).unionByName(links.select(F.col("b").alias("e")))
+        degrees = ends.groupBy("e").agg(F.count(F.lit(1)).alias("degree"))
+        known = roots.join(degrees, roots["node"] == degrees["e"]).select(F.xxhash64("node").alias("node"), F.xxhash64("root").alias("label"), "degree")
+        marked = members.join(known, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label"), F.coalesce("degree", none).alias("degree"))
+        # The members of buckets that still hold different components.
+        mixed = marked.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("k")).where("lo <> hi").select("key", "k")
+        labelled = materialise(marked.join(mixed, "key"), "crowded")
+    # What is still apart is compared without a limit: the two members of a bucket with each other, those of larger ones by their shingles.
+    two = labelled.where("k = 2").groupBy("key").agg(F.min("node").alias("x"), F.max("node").alias("y")).select("x", "y").distinct()
+    apart = materialise(labelled.where("k > 2").select("node", "label").distinct(), "apart")
+    rest = crossing(apart, texts).join(tried, ["x", "y"], "left_anti").unionByName(estimated(two.join(tried, ["x", "y"], "left_anti"), active))
+    fresh_pairs = materialise(rest.distinct(), "crossing")
+    links = links.unionByName(materialise(confirmed(fresh_pairs, texts), "rest"))
     roots = materialise(components(links), "roots")
-    of_class = classes.join(roots, classes["digest"] == roots["node"], "left").select("digest", "first_id", F.coalesce("root", "digest").alias("root"))
-    of_root = of_class.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    named = materialise(of_class.join(of_root, "root").select("digest", "component_id"), "named")
-    return rows.select("doc_id", "n", "digest").join(named, "digest", "left").select("doc_id", "n", "digest", F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    of_class = classes.join(roots, classes["digest"] == roots["node"], "left").select("digest", "first_id", "rid", F.coalesce("root", "digest").alias("root"))
+    of_root = of_class.groupBy("root").agg(F.min("first_id").alias("component_id"), F.min("rid").alias("least"))
+    named = materialise(of_class.join(of_root, "root").select("digest", "component_id", "least"), "named")
+    both = rows.select("doc_id", "rid", "n", "digest").join(named, "digest", "left")
+    kept = F.when(F.col("n") == 0, True).when(F.col("component_id").isNull(), F.col("rid") == F.col("least")).otherwise(F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)))
+    discard(often, members, nodes, active, texts)
+    return placed, both.select("doc_id", "rid", "n", F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"), kept.alias("kept")), name
 
 
 def report(docs: DataFrame) -> DataFrame:
-    return resolve(docs).select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))
+    return resolve(docs.select("doc_id", "text"))[1].select("doc_id", F.col("n").alias("n_shingles"), "component_id", "kept")
 
 
 def deduplicate(docs: DataFrame) -> DataFrame:
     """One document of each group stays; the columns of ``docs``."""
-    gone = resolve(docs).where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
-    gone = materialise(gone, "gone")
-    wanted = F.broadcast(gone) if gone.count() <= BROADCAST_IDS else gone
-    return docs.join(wanted, docs["doc_id"].cast("long") == wanted["doc_id"], "left_anti").select(*docs.columns)
+    placed, found, name = resolve(docs)
+    gone = few(materialise(found.where("NOT kept").select(F.col("rid").alias(name)), "gone"))
+    return placed.join(gone, name, "left_anti").drop(name)
