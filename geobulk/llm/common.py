@@ -104,6 +104,31 @@ def with_locator(docs: DataFrame) -> tuple[DataFrame, str, str]:
     return bare.select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(docs.columns)], *place), file, row
 
 
+#: Matches whose lengths are summed one by one; the sums of such blocks are summed once more.
+SUM_BLOCK = 64
+
+
+def with_places(df: DataFrame, *cuts: str) -> DataFrame:
+    """``df`` with the starts of all matches as array <cut>_at, for struct columns <cut>(p, m) of a text's pieces and matches.
+
+    A fold that gathers its result would copy it at every step; sums of blocks keep the cost in proportion to the matches. Every
+    level is a column of its own and is used twice, so that the optimizer doesn't put one level's work inside the next.
+    """
+    none = "CAST(array() AS array<int>)"
+    lengths = {f"{c}_l": F.expr(f"CASE WHEN {c} IS NULL OR size({c}.m) = 0 THEN {none} ELSE transform({c}.m, (m, i) -> length({c}.p[i]) + length(m)) END") for c in cuts}
+    sums = {
+        f"{c}_s": F.expr(f"CASE WHEN size({c}_l) = 0 THEN {none} ELSE transform(sequence(0, CAST((size({c}_l) - 1) div {SUM_BLOCK} AS INT)), b -> aggregate(slice({c}_l, b * {SUM_BLOCK} + 1, {SUM_BLOCK}), 0, (a, x) -> a + x)) END")
+        for c in cuts
+    }
+    before = {f"{c}_b": F.expr(f"transform({c}_s, (x, b) -> aggregate(slice({c}_s, 1, b), 0, (a, y) -> a + y))") for c in cuts}
+    block = f"CAST(i div {SUM_BLOCK} AS INT)"
+    at = {
+        f"{c}_at": F.expr(f"CASE WHEN size({c}_b) = 0 THEN {none} ELSE transform({c}_l, (x, i) -> {c}_b[{block}] + aggregate(slice({c}_l, {block} * {SUM_BLOCK} + 1, i % {SUM_BLOCK}), 0, (a, y) -> a + y) + length({c}.p[i])) END")
+        for c in cuts
+    }
+    return df.withColumns(lengths).withColumns(sums).withColumns(before).withColumns(at)
+
+
 def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
     """Few rows at once, so that the Python objects made of them stay small."""
     for batch in batches:
@@ -111,7 +136,7 @@ def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.Re
             yield batch.slice(i, rows)
 
 
-def gathered(batches: Iterator[pa.RecordBatch], size: int = 16 << 20, rows: int = 512) -> Iterator[pa.RecordBatch]:
+def gathered(batches: Iterator[pa.RecordBatch], size: int = 12 << 20, rows: int = 512) -> Iterator[pa.RecordBatch]:
     """Rows in groups of about ``size`` bytes."""
     held, total = [], 0
     for part in slices(batches, rows):
@@ -120,6 +145,7 @@ def gathered(batches: Iterator[pa.RecordBatch], size: int = 16 << 20, rows: int
         if total >= size:
             yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
             held, total = [], 0
+            pa.default_memory_pool().release_unused()
     if held:
         yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
 

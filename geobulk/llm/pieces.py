@@ -6,15 +6,16 @@ taken under which every piece of the loaded file is one word, so the best path o
 of its words, however long those are.
 
 A word's lattice is relational: its substrings of bounded length are exploded and equi-joined to the piece table, whose size is
-that of the vocabulary file; the matches, edges of the lattice, are grouped by word; and a higher-order fold over the edges in
-the order of their ends finds the best path. A piece costs the logarithm of its rank, in thousandths, so that sums are exact;
-a path of least cost wins, of equal paths the one whose last pieces are longest. A character without a piece becomes its
-UTF-8 bytes.
+that of the vocabulary file, and the matches, edges of the lattice, are grouped by word, all on Arrow columns next to the texts;
+a Spark higher-order fold over the edges in the order of their ends finds the best path. A piece costs the logarithm of its
+rank, in thousandths, so that sums are exact; a path of least cost wins, of equal paths the one whose last pieces are longest.
+Pieces that a chain of others spells at a lower cost are left out of the join, as no best path holds them. A character without
+a piece becomes its UTF-8 bytes.
 
 Words that come again and again are encoded once: those that are most frequent, up to ``KNOWN_BYTES`` of them, travel with the
 code as flat arrays. Which ones those are changes costs and no result. The rest is encoded in slices of ``SLICE`` rows of a
-file: (slice, word) is shuffled by slice, explosion, join, grouping and fold stay where they are, and the results meet their
-documents, which move once, compressed, by the same key. No task holds more than a few slices.
+file, where it stands; the results and the documents, compressed, then meet by slice in the only shuffle of whole texts. No task
+holds more than a few slices.
 
 Defined results: null and empty texts have no pieces; rows with the same id and text are encoded alike; U+2581 in a text
 decodes to a space, as in the library; an empty table gives an empty table; extra columns are carried (new names: n_units and
@@ -30,29 +31,31 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import regex
-import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, IntegerType, LongType, StringType, StructField, StructType
+from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StringType, StructField, StructType
 
-from .common import columns_of, discard, fresh, gathered, materialise, with_locator
+from .common import columns_of, fresh, gathered, materialise, slices, with_locator
 
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE_MARK = "▁"
 #: Bytes of words that travel with the code, counting what an entry takes besides its word.
-KNOWN_BYTES, ENTRY = 24 << 20, 24
+KNOWN_BYTES, ENTRY = 32 << 20, 24
 #: Rows of a file that are a slice.
 SLICE = 64
-#: Bits of a packed edge below its end: length, cost and id of the piece.
-LENGTH_BITS, COST_BITS, ID_BITS = 5, 15, 16
+#: Bits of a packed edge below its end: cost, shortness and id of the piece.
+COST_BITS, LENGTH_BITS, ID_BITS = 15, 5, 16
+TOTAL_AT, END_AT = ID_BITS + LENGTH_BITS, ID_BITS + LENGTH_BITS + COST_BITS
+MOST, NO_PIECE = (1 << LENGTH_BITS) - 1, (1 << ID_BITS) - 1
 BYTE_COST = 20_000
-NO_PIECE = (1 << ID_BITS) - 1
-#: Words whose edges a task gathers in memory at once, and how many it gets to do.
-GROUPS_HELD, WORDS_A_TASK = 50_000, 40_000
 #: Positions that the fold keeps at hand, and how many it puts away at once.
 HELD, AWAY = 127, 96
 
 
+#: A token of letters, marks and perhaps letters again, with its prefix: the words of it where classes of characters cut.
+SIMPLE = f"^(?P<a>{SPACE_MARK}\\pL+)(?P<b>[^\\pL\\pM\\pN{SPACE_MARK}\\x00]+)(?P<c>\\pL*)$"
+
+
 class Vocabulary:
     """Pieces with ids and costs, the ids of the 256 bytes, and the finest way to cut that no piece spans."""
 
@@ -68,6 +71,30 @@ class Vocabulary:
             raise ValueError("the vocabulary is too large for packed edges")
         self.pattern, self.by_space = self._cuts()
 
+    def undominated(self) -> list[tuple[str, int, int]]:
+        """The pieces that some best path can hold: no chain of other pieces spells them at a lower cost."""
+        costs = {p: c for p, _, c in self.pieces}
+
+        def least(piece: str) -> int:
+            best = [0] + [1 << 60] * len(piece)
+            for e in range(1, len(piece) + 1):
+                for s in range(e):
+                    c = costs.get(piece[s:e])
+                    if c is not None and best[s] + c < best[e]:
+                        best[e] = best[s] + c
+            return best[-1]
+
+        return [x for x in self.pieces if least(x[0]) >= x[2]]
+
+    def spelling(self) -> list[bytes]:
+        """The bytes of every id; of those without any, none."""
+        out = [b""] * (1 + max([*self.bytes, *[i for _, i, _ in self.pieces]]))
+        for p, i, _ in self.pieces:
+            out[i] = p.replace(SPACE_MARK, " ").encode()
+        for b, i in enumerate(self.bytes):
+            out[i] = bytes([b])
+        return out
+
     def _cuts(self) -> tuple[str, bool]:
         """(pattern of a word, whether single spaces cut)."""
         inside = sorted({c for p, _, _ in self.pieces if len(p) > 1 for c in p if regex.match(r"\p{N}", c)})
@@ -84,18 +111,24 @@ class Vocabulary:
         raise AssertionError("one word a text always fits")
 
 
+def without(texts: pa.Array, gone: pa.Array) -> pa.Array:
+    """The texts, null where ``gone`` is true."""
+    mask = pc.fill_null(gone, False).to_numpy(zero_copy_only=False)
+    return texts.take(pa.array(np.arange(len(texts)), mask=mask)) if mask.any() else texts
+
+
 class Cutter:
     """Texts as codes of distinct tokens, and the words of a token. A token is what stands between single spaces."""
 
     RAW = "\0"  # before a token that is a word as it stands, mark and all
 
     def __init__(self, pattern: str, by_space: bool):
-        self.find, self.by_space = regex.compile(pattern).findall, by_space
+        self.find, self.by_space, self.by_class = regex.compile(pattern).findall, by_space, pattern.startswith("(?V1)")
 
-    def tokens(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, list[str]]:
+    def tokens(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:
         """(code of each token, offsets of the texts among them, distinct tokens)."""
         texts = texts.cast(pa.string())
-        texts = pc.if_else(pc.equal(texts, ""), pa.scalar(None, pa.string()), texts)
+        texts = without(texts, pc.equal(texts, ""))
         if self.by_space:
             odd = pc.starts_with(texts, " ")
             for mark in ("  ", SPACE_MARK, self.RAW):
@@ -110,46 +143,47 @@ class Cutter:
         lists = pc.split_pattern(texts, " ")
         sizes = pc.fill_null(pc.list_value_length(lists), 0).to_numpy()
         codes = lists.flatten().dictionary_encode()
-        return codes.indices.to_numpy(), np.concatenate(([0], np.cumsum(sizes, dtype=np.int64))), codes.dictionary.to_pylist()
+        return codes.indices.to_numpy(), np.concatenate(([0], np.cumsum(sizes, dtype=np.int64))), codes.dictionary
 
-    def words(self, tokens: list[str]) -> tuple[np.ndarray, np.ndarray, pa.Array]:
+    def words(self, tokens: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:
         """(how many words each token has, their codes, distinct words)."""
-        flat: list[str] = []
+        if not len(tokens):
+            return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64), tokens
+        marked = pc.binary_join_element_wise(SPACE_MARK, tokens, "")
         counts = np.ones(len(tokens), dtype=np.int64)
-        for k, t in enumerate(tokens):
-            if t.isalpha():  # most tokens: letters alone
-                flat.append(SPACE_MARK + t)
-            elif t[:1] == self.RAW:
-                flat.append(t[1:])
-            else:
-                found = self.find(SPACE_MARK + t)
-                flat += found
-                counts[k] = len(found)
-        codes = pa.array(flat, pa.string()).dictionary_encode()
-        return counts, codes.indices.to_numpy(), codes.dictionary
+        plain = pc.utf8_is_alpha(tokens).to_numpy(zero_copy_only=False) if self.by_class else np.zeros(len(tokens), dtype=bool)
+        places, flat = [np.flatnonzero(plain)], [marked.filter(pa.array(plain))]
+        rest = np.flatnonzero(~plain)
+        if self.by_class and len(rest):  # letters, marks and perhaps letters again
+            parts = pc.extract_regex(marked.take(pa.array(rest)), SIMPLE)
+            fits = parts.is_valid().to_numpy(zero_copy_only=False)
+            at, parts = rest[fits], parts.filter(pa.array(fits))
+            more = pc.not_equal(parts.field("c"), "").to_numpy(zero_copy_only=False)
+            counts[at] = 2 + more
+            places += [at, at, at[more]]
+            flat += [parts.field("a"), parts.field("b"), parts.field("c").filter(pa.array(more))]
+            rest = rest[~fits]
+        lists = [[t[1:]] if t[:1] == self.RAW else self.find(SPACE_MARK + t) for t in tokens.take(pa.array(rest)).to_pylist()]
+        counts[rest] = [len(x) for x in lists]
+        places.append(np.repeat(rest, counts[rest]))
+        flat.append(pa.array([w for x in lists for w in x], pa.string()))
+        order = np.argsort(np.concatenate(places), kind="stable")
+        codes = pa.concat_arrays(flat).dictionary_encode()
+        return counts, codes.indices.to_numpy()[order].astype(np.int64), codes.dictionary
 
 
 class Known:
-    """Encoded words in flat arrays, found by digest and told by the word itself."""
+    """Encoded words in flat arrays."""
 
     def __init__(self, words: pa.Array, ids: pa.Array):
-        digests = self.digest(words)
-        order = np.argsort(digests, kind="stable")
-        self.digests, self.words, ids = digests[order], words.take(pa.array(order)), ids.take(pa.array(order))
         sizes = pc.list_value_length(ids).to_numpy()
-        self.start, self.size = np.cumsum(sizes, dtype=np.int64) - sizes, sizes.astype(np.int64)
+        self.words, self.size = words, sizes.astype(np.int32)
+        self.start = (np.cumsum(sizes, dtype=np.int64) - sizes).astype(np.int32)
         self.ids = ids.flatten().to_numpy().astype(np.int32)
 
-    @staticmethod
-    def digest(words: pa.Array) -> np.ndarray:
-        return np.fromiter(map(xxhash.xxh3_64_intdigest, words.to_pylist()), dtype=np.uint64, count=len(words))
-
     def find(self, words: pa.Array) -> np.ndarray:
         """The place of every word, or -1."""
-        if not len(self.digests) or not len(words):
-            return np.full(len(words), -1, dtype=np.int64)
-        at = np.minimum(np.searchsorted(self.digests, self.digest(words)), len(self.digests) - 1)
-        return np.where(pc.equal(self.words.take(pa.array(at)), words).to_numpy(zero_copy_only=False), at, -1)
+        return pc.fill_null(pc.index_in(words, value_set=self.words), -1).to_numpy()
 
 
 def runs(values: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
@@ -158,52 +192,105 @@ def runs(values: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarra
     return values[np.repeat(starts - before, sizes) + np.arange(int(sizes.sum()))]
 
 
-def scratch_session(spark: SparkSession) -> SparkSession:
-    """A session of the same application whose grouping holds more words at once before it turns to sorting."""
-    own = spark.newSession()
-    own.conf.set("spark.sql.objectHashAggregate.sortBased.fallbackThreshold", str(GROUPS_HELD))
-    return own
-
-
-def lattices(words: DataFrame, vocabulary: Vocabulary, *keys: str) -> DataFrame:
-    """words(*keys, unit) -> (*keys, unit, ids): the relational lattice of every word and its best path."""
-    spark, by = words.sparkSession, [*keys, "unit"]
-    table = F.broadcast(spark.createDataFrame(vocabulary.pieces, "piece string, id int, cost int"))  # as large as the vocabulary file
-    low, cost_at, length_at = (1 << ID_BITS) - 1, ID_BITS, ID_BITS + COST_BITS
-    end_at, most = length_at + LENGTH_BITS, (1 << LENGTH_BITS) - 1
-    ends = words.select(*by, F.explode(F.expr("sequence(1, length(unit))")).alias("e"))
-    spans = ends.select(*by, "e", F.explode(F.expr(f"sequence(greatest(0, e - {vocabulary.longest}), e - 1)")).alias("s"))
-    edges = spans.withColumn("piece", F.expr("substring(unit, s + 1, e - s)")).join(table, "piece", "left").where("id IS NOT NULL OR s = e - 1")
-    # An edge is one number: end, shortness, cost and id from high to low bits, so that the least of equal cost is the longest.
-    edge = f"shiftleft(CAST(e AS BIGINT), {end_at}) | shiftleft(CAST({most} - (e - s) AS BIGINT), {length_at}) | shiftleft(CAST(coalesce(cost, {BYTE_COST}) AS BIGINT), {cost_at}) | coalesce(id, {NO_PIECE})"
-    lattice = edges.groupBy(*by).agg(F.array_sort(F.collect_list(F.expr(edge))).alias("edges"))
-    # The state of a position is one number too: total cost, shortness and id of its best last edge. The fold goes over the edges
-    # by end, holds the states of the last positions and puts older ones away in blocks, so that long words cost no more an edge.
-    short, cost, end = f"(shiftright(x, {length_at}) & {most})", f"(shiftright(x, {cost_at}) & {(1 << COST_BITS) - 1})", f"CAST(shiftright(x, {end_at}) AS INT)"
-    total_at = ID_BITS + LENGTH_BITS
-    made = lambda total: f"(shiftleft(shiftright({total}, {total_at}) + {cost}, {total_at}) | shiftleft({short}, {ID_BITS}) | (x & {low}))"
-    start = f"({end} - {most} + CAST({short} AS INT))"
+class Lattice:
+    """The relational half of the lattice on Arrow columns: explode substrings, equi-join them to the pieces, group edges by word.
+
+    An edge is one number: end, cost, shortness and id from high to low bits, so that the least of equal cost is the longest.
+    """
+
+    AT_ONCE, PLAIN = 20_000, 64
+
+    def __init__(self, pieces: list[tuple[str, int, int]]):
+        self.longest = max(len(p) for p, _, _ in pieces)
+        self.pieces = pa.array([p for p, _, _ in pieces], pa.string())
+        self.low = np.array([c << TOTAL_AT | MOST - len(p) << ID_BITS | i for p, i, c in pieces] + [BYTE_COST << TOTAL_AT | MOST - 1 << ID_BITS | NO_PIECE], dtype=np.int64)
+
+    def edges(self, words: pa.Array) -> pa.Array:
+        """The edges of every word, in the order of their ends."""
+        parts = [self._some(words.slice(i, self.AT_ONCE)) for i in range(0, len(words), self.AT_ONCE)]
+        return pa.concat_arrays(parts) if parts else pa.array([], pa.list_(pa.int64()))
+
+    def _some(self, words: pa.Array) -> pa.Array:
+        size = pc.utf8_length(words).to_numpy()
+        order = np.argsort(-size, kind="stable")
+        size, sorted_words = size[order], words.take(pa.array(order))
+        n_long = int(np.searchsorted(-size, -self.PLAIN, side="left"))
+        subs, word, end = [], [], []
+        for i in range(n_long):  # words of any length, one by one
+            text = sorted_words[i].as_py()
+            spans = [(s, e) for e in range(1, len(text) + 1) for s in range(max(0, e - self.longest), e)]
+            subs.append(pa.array([text[s:e] for s, e in spans], pa.string()))
+            word.append(np.full(len(spans), i, dtype=np.int32))
+            end.append(np.array([e for _, e in spans], dtype=np.int64))
+        rest, size = sorted_words.slice(n_long), size[n_long:]
+        for e in range(1, (int(size[0]) if len(size) else 0) + 1):
+            reach = rest.slice(0, int(np.searchsorted(-size, -e, side="right")))
+            for s in range(max(0, e - self.longest), e):
+                subs.append(pc.utf8_slice_codeunits(reach, s, e))
+                word.append(np.arange(n_long, n_long + len(reach), dtype=np.int32))
+                end.append(np.full(len(reach), e, dtype=np.int64))
+        part = pa.concat_arrays(subs)
+        found = pc.fill_null(pc.index_in(part, value_set=self.pieces), -1).to_numpy()
+        word, end = np.concatenate(word), np.concatenate(end)
+        kept = np.flatnonzero((found >= 0) | (pc.utf8_length(part).to_numpy() == 1))
+        kept = kept[np.argsort(order[word[kept]], kind="stable")]
+        counts = np.bincount(order[word[kept]], minlength=len(words))
+        offsets = pa.array(np.concatenate(([0], np.cumsum(counts))), pa.int32())
+        return pa.ListArray.from_arrays(offsets, pa.array(end[kept] << END_AT | self.low[found[kept]], pa.int64()))
+
+
+def paths(lattices: str) -> Column:
+    """The best path of every lattice of a column of edge lists, by Viterbi folds; a character without a piece is its place, negative.
+
+    The state of a position is one number as well: total cost, shortness and id of its best last edge, so that an edge is added to the
+    total before it as it stands. The fold goes over the edges by end; a new end puts the state of the one before away.
+    """
+    short, end, own = f"CAST(shiftright(x, {ID_BITS}) & {MOST} AS INT)", f"shiftright(x, {END_AT})", f"(x & {(1 << END_AT) - 1})"
+    add = lambda state: f"({state} & {-(1 << TOTAL_AT)}) + {own}"
+    at = f"{short} + size(a.held)"
+    brief = f"""aggregate(w, named_struct('now', 0L, 'held', CAST(array() AS array<bigint>)), (a, x) -> CASE
+        WHEN {end} = size(a.held) THEN named_struct('now', least(a.now, {add(f"a.held[{at} - {MOST}]")}), 'held', a.held)
+        ELSE named_struct('now', {add(f"IF({short} = {MOST - 1}, a.now, a.held[{at} - {MOST - 1}])")}, 'held', concat(a.held, array(a.now))) END,
+        a -> concat(a.held, array(a.now)))"""
+    # Long words: only the last states are held, older ones are put away in blocks, so that an edge costs the same however long the word.
     full = f"size(a.held) >= {HELD}"
-    best = f"""aggregate(edges, named_struct('at', 0, 'now', 0L, 'held', CAST(array() AS array<bigint>), 'base', 0, 'away', CAST(array() AS array<array<bigint>>)),
-        (a, x) -> CASE WHEN {end} = a.at THEN named_struct('at', a.at, 'now', least(a.now, {made(f"a.held[{start} - a.base]")}), 'held', a.held, 'base', a.base, 'away', a.away)
-        ELSE named_struct('at', {end}, 'now', {made(f"IF({start} = a.at, a.now, a.held[{start} - a.base])")},
-            'held', concat(IF({full}, slice(a.held, {AWAY + 1}, {HELD - AWAY}), a.held), array(a.now)),
-            'base', a.base + IF({full}, {AWAY}, 0), 'away', IF({full}, concat(a.away, array(slice(a.held, 1, {AWAY}))), a.away)) END,
+    long = f"""aggregate(w, named_struct('at', 0L, 'now', 0L, 'held', CAST(array() AS array<bigint>), 'away', CAST(array() AS array<array<bigint>>)), (a, x) -> CASE
+        WHEN {end} = a.at THEN named_struct('at', a.at, 'now', least(a.now, {add(f"a.held[{at} - {MOST}]")}), 'held', a.held, 'away', a.away)
+        ELSE named_struct('at', {end}, 'now', {add(f"IF({short} = {MOST - 1}, a.now, a.held[{at} - {MOST - 1}])")},
+            'held', concat(IF({full}, slice(a.held, {AWAY + 1}, {HELD - AWAY}), a.held), array(a.now)), 'away', IF({full}, concat(a.away, array(slice(a.held, 1, {AWAY}))), a.away)) END,
         a -> concat(flatten(a.away), a.held, array(a.now)))"""
-    folded = lattice.select(*by, F.expr(best).alias("best"))
-    # Back along the best edges from the last position; a character without a piece is its place, negative.
-    back = f"""aggregate(best, named_struct('at', size(best) - 1, 'out', CAST(array() AS array<int>)), (a, _) -> CASE WHEN a.at > 0 THEN named_struct(
-        'at', a.at - {most} + CAST(shiftright(best[a.at], {ID_BITS}) & {most} AS INT),
-        'out', concat(array(IF((best[a.at] & {low}) = {NO_PIECE}, -a.at, CAST(best[a.at] & {low} AS INT))), a.out)) ELSE a END, a -> a.out)"""
-    path = folded.select(*by, F.expr(back).alias("path"))
-    literal = F.array(*[F.lit(i) for i in vocabulary.bytes])
-    as_bytes = lambda c: F.transform(F.sequence(F.lit(0), F.octet_length(c) - 1), lambda k: F.get(literal, F.conv(F.substr(F.hex(c.cast("binary")), 2 * k + 1, F.lit(2)), 16, 10).cast("int")))
-    spelt = F.flatten(F.transform("path", lambda p: F.when(p >= 0, F.array(p)).otherwise(as_bytes(F.substr("unit", -p, F.lit(1))))))
-    return path.select(*by, F.when(F.exists("path", lambda p: p < 0), spelt).otherwise(F.col("path")).alias("ids"))
+    best = f"transform({lattices}, w -> CASE WHEN shiftright(w[size(w) - 1], {END_AT}) < {HELD} THEN {brief} ELSE {long} END)"
+    # Back along the best edges from the last position.
+    return F.expr(f"""transform({best}, best -> aggregate(best, named_struct('at', size(best) - 1, 'out', CAST(array() AS array<int>)), (a, _) -> CASE WHEN a.at > 0 THEN named_struct(
+        'at', a.at - {MOST} + CAST(shiftright(best[a.at], {ID_BITS}) & {MOST} AS INT),
+        'out', concat(array(IF((best[a.at] & {NO_PIECE}) = {NO_PIECE}, -a.at, CAST(best[a.at] & {NO_PIECE} AS INT))), a.out)) ELSE a END, a -> a.out))""")
+
+
+def spelled(words: pa.Array, path: pa.Array, own: list[int]) -> pa.Array:
+    """The ids of words from their paths: places of characters without a piece become the ids of their bytes."""
+    bad = pc.less(path.flatten(), 0)
+    if not pc.any(bad).as_py():
+        return path
+    lists, texts = path.to_pylist(), words.to_pylist()
+    return pa.array([[i for p in ids for i in ([p] if p >= 0 else [own[b] for b in text[-p - 1].encode()])] for ids, text in zip(lists, texts, strict=True)], path.type)
 
 
-def tasks_for(n: int) -> int:
-    return max(1, -(-n // WORDS_A_TASK))
+def encode_words(words: DataFrame, vocabulary: Vocabulary) -> tuple[pa.Array, pa.Array]:
+    """(words, their ids) of a table of distinct words that fits the driver."""
+    pieces = vocabulary.undominated()
+
+    def explode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        made = Lattice(pieces)
+        for part in slices(batches, 2000):
+            edges = made.edges(part.column(0))
+            one = pa.array([0, len(edges)], pa.int32())
+            yield pa.RecordBatch.from_arrays([pa.ListArray.from_arrays(one, part.column(0)), pa.ListArray.from_arrays(one, edges)], ["units", "edges"])
+
+    got = words.select("unit").mapInArrow(explode, "units array<string>, edges array<array<long>>").select("units", paths("edges").alias("path")).toArrow()
+    units, path = (pa.concat_arrays([c.flatten() for c in got.column(k).chunks]) if got.num_rows else None for k in range(2))
+    if units is None:
+        return pa.array([], pa.string()), pa.array([], pa.list_(pa.int32()))
+    return units.cast(pa.string()), spelled(units, path, vocabulary.bytes)
 
 
 def frequent_words(docs: DataFrame, vocabulary: Vocabulary, text: str, most: int) -> DataFrame:
@@ -214,7 +301,7 @@ def frequent_words(docs: DataFrame, vocabulary: Vocabulary, text: str, most: int
         own = Cutter(pattern, by_space)
         for part in gathered(batches):
             codes, _, tokens = own.tokens(part.column(0))
-            if not tokens:
+            if not len(tokens):
                 continue
             sizes, word, distinct = own.words(tokens)
             n = np.bincount(word, weights=np.repeat(np.bincount(codes, minlength=len(tokens)), sizes), minlength=len(distinct)).astype(np.int64)
@@ -235,29 +322,24 @@ def frequent_words(docs: DataFrame, vocabulary: Vocabulary, text: str, most: int
 
 
 def known_words(docs: DataFrame, vocabulary: Vocabulary, text: str, most: int) -> Known:
-    spark = docs.sparkSession
-    own = scratch_session(spark)
-    chosen = materialise(frequent_words(docs, vocabulary, text, most).select("unit"), "frequent", own)
-    coded = materialise(lattices(chosen.repartition(tasks_for(chosen.count()), "unit"), vocabulary), "known")
-    got = coded.toArrow()  # at most KNOWN_BYTES
-    made = Known(got.column("unit").combine_chunks().cast(pa.string()), got.column("ids").combine_chunks())
-    discard(chosen, coded)
-    return made
-
-
-def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", known_bytes: int = KNOWN_BYTES) -> DataFrame:
-    """``docs`` with n_units (words) and ids (pieces) added."""
+    chosen = frequent_words(docs, vocabulary, text, most)
+    return Known(*encode_words(chosen, vocabulary))  # at most KNOWN_BYTES
+
+
+def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", known_bytes: int = KNOWN_BYTES, check: bool = False) -> DataFrame:
+    """``docs`` with n_units (words) and ids (pieces) added; with ``check`` the text gives way to round_trip, whether the ids spell it."""
     spark, vocabulary, names = docs.sparkSession, Vocabulary(model), docs.columns
     shared = spark.sparkContext.broadcast(known_words(docs, vocabulary, text, known_bytes))
     pattern, by_space = vocabulary.pattern, vocabulary.by_space
     placed, file, row = with_locator(docs)
     own_slice = F.xxhash64(file, F.floor(F.col(row) / SLICE))  # two slices with one digest would share their words, no more
+    pieces, own_bytes = vocabulary.undominated(), vocabulary.bytes
 
     def unknown(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, known = Cutter(pattern, by_space), shared.value
+        own, known, made = Cutter(pattern, by_space), shared.value, Lattice(pieces)
         for part in gathered(batches):
             codes, offsets, tokens = own.tokens(part.column(1))
-            if not tokens:
+            if not len(tokens):
                 continue
             sizes, word, distinct = own.words(tokens)
             new = known.find(distinct) < 0
@@ -273,15 +355,17 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
             once = np.unique(of_slice * len(distinct) + held[new[held]])
             of_slice, held = once // len(distinct), once % len(distinct)
             there, n = np.unique(of_slice, return_counts=True)
-            lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(n))), pa.int32()), distinct.take(pa.array(held)))
-            yield pa.RecordBatch.from_arrays([pa.array(slice_of[there]), lists, pa.array(n, pa.int64())], ["slice", "units", "n"])
-
-    rare = materialise(placed.select(own_slice.alias("slice"), F.col(text)).mapInArrow(unknown, "slice long, units array<string>, n long"), "rare", scratch_session(spark))
-    n = rare.agg(F.sum("n")).first()[0] or 0
-    apart = rare.repartition(tasks_for(n), "slice").select("slice", F.explode("units").alias("unit"))
-    found = lattices(apart, vocabulary, "slice").groupBy("slice").agg(F.collect_list(F.struct("unit", "ids")).alias("own"))
-    found = materialise(found, "found", spark)
-    discard(rare)
+            words, place = np.unique(held, return_inverse=True)  # a word of several slices is exploded and joined once
+            edges = made.edges(distinct.take(pa.array(words)))
+            for i in range(0, len(there), 16):
+                a, b = (np.concatenate(([0], np.cumsum(n)))[[i, min(i + 16, len(there))]]).tolist()
+                offsets_ = pa.array(np.concatenate(([0], np.cumsum(n[i : i + 16]))), pa.int32())
+                lists = [pa.ListArray.from_arrays(offsets_, x) for x in (distinct.take(pa.array(held[a:b])), edges.take(pa.array(place[a:b])))]
+                yield pa.RecordBatch.from_arrays([pa.array(slice_of[there[i : i + 16]]), *lists], ["slice", "units", "edges"])
+
+    rare = placed.select(own_slice.alias("slice"), F.col(text)).mapInArrow(unknown, "slice long, units array<string>, edges array<array<long>>")
+    coded_words = rare.select("slice", F.arrays_zip("units", paths("edges").alias("ids")).alias("own"))
+    found = coded_words.groupBy("slice").agg(F.flatten(F.collect_list("own")).alias("own"))
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         options = pa.ipc.IpcWriteOptions(compression="zstd")
@@ -298,8 +382,7 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
 
     packed = placed.select(own_slice.alias("slice"), *[c.alias(f"c{i}") for i, c in enumerate(columns_of(docs))]).mapInArrow(pack, "slice long, rows binary")
     joined = packed.join(found.hint("shuffle_hash"), "slice", "left").select("rows", "own")
-    n_units, ids_name = fresh(names, "n_units", "ids")
-    place = names.index(text)
+    place, spelling = names.index(text), vocabulary.spelling() if check else []
 
     def assemble(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, known = Cutter(pattern, by_space), shared.value
@@ -310,11 +393,12 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
             sizes, word, distinct = own.words(tokens)
             at = known.find(distinct)
             new = np.flatnonzero(at < 0)
-            start, size, values = known.start[at], known.size[at], known.ids
+            values = known.ids
+            start, size = (x[at].astype(np.int64) if len(x) else np.zeros(len(at), dtype=np.int64) for x in (known.start, known.size))
             if len(new):
                 extra = pa.concat_arrays(more)
-                spelt = extra.field("ids")
-                where = {u: k for k, u in enumerate(extra.field("unit").to_pylist())}
+                spelt = spelled(extra.field("units"), extra.field("ids"), own_bytes)
+                where = {u: k for k, u in enumerate(extra.field("units").to_pylist())}
                 got = np.fromiter((where[u] for u in distinct.take(pa.array(new)).to_pylist()), dtype=np.int64, count=len(new))
                 length = pc.list_value_length(spelt).to_numpy().astype(np.int64)
                 start[new], size[new] = (np.cumsum(length) - length + len(values))[got], length[got]
@@ -327,7 +411,11 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
             total = np.concatenate(([0], np.cumsum(of_token[codes])))[offsets]
             units = np.concatenate(([0], np.cumsum(sizes[codes])))[offsets]
             ids = pa.ListArray.from_arrays(pa.array(total, pa.int32()), pa.array(runs(pieces, begin[codes], of_token[codes]), pa.int32()))
-            return pa.RecordBatch.from_arrays([*part.columns, pa.array(np.diff(units), pa.int64()), ids], [*part.schema.names, "n_units", "ids"])
+            if not check:
+                return pa.RecordBatch.from_arrays([*part.columns, pa.array(np.diff(units), pa.int64()), ids], [*part.schema.names, "n_units", "ids"])
+            same = pc.equal(texts_of(ids, pa.array(spelling, pa.binary())), pc.fill_null(part.column(place), ""))
+            rest = [k for k in range(part.num_columns) if k != place]
+            return pa.RecordBatch.from_arrays([*[part.column(k) for k in rest], pa.array(np.diff(units), pa.int64()), ids, same], [*[part.schema.names[k] for k in rest], "n_units", "ids", "round_trip"])
 
         held, more, bytes_ = [], [], 0
         for batch in batches:
@@ -337,48 +425,46 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
                 bytes_ += sum(r.nbytes for r in rows)
                 if found.is_valid:
                     more.append(found.values)
-                if bytes_ >= 16 << 20:
+                if bytes_ >= 12 << 20:
                     yield coded(held, more)
                     held, more, bytes_ = [], [], 0
         if held:
             yield coded(held, more)
 
-    own_fields = [StructField(f"c{i}", f.dataType) for i, f in enumerate(docs.schema.fields)]
-    schema = StructType([*own_fields, StructField("n_units", LongType()), StructField("ids", ArrayType(IntegerType()))])
-    return joined.mapInArrow(assemble, schema).toDF(*names, n_units, ids_name)
+    kept = [(f"c{i}", f) for i, f in enumerate(docs.schema.fields) if not check or i != place]
+    added = [StructField("n_units", LongType()), StructField("ids", ArrayType(IntegerType()))] + [StructField("round_trip", BooleanType())] * check
+    schema = StructType([*[StructField(c, f.dataType) for c, f in kept], *added])
+    own_names = [f.name for _, f in kept]
+    return joined.mapInArrow(assemble, schema).toDF(*own_names, *fresh(own_names, *[f.name for f in added]))
+
+
+def texts_of(ids: pa.Array, spelling: pa.Array) -> pa.Array:
+    """The texts that lists of ids spell, with bytes that are no text replaced; empty where there is no list."""
+    sizes = pc.fill_null(pc.list_value_length(ids), 0).to_numpy()
+    offsets = pa.array(np.concatenate(([0], np.cumsum(sizes))), pa.int32())
+    joined = pc.binary_join(pa.ListArray.from_arrays(offsets, spelling.take(ids.flatten())), pa.scalar(b"", pa.binary()))
+    try:
+        texts = joined.cast(pa.string())
+    except pa.ArrowInvalid:
+        texts = pa.array([x.decode("utf-8", "replace") for x in joined.to_pylist()], pa.string())
+    return pc.utf8_slice_codeunits(texts, 1)
 
 
 def decode(coded: DataFrame, model: str = DEFAULT_MODEL, ids: str = "ids") -> DataFrame:
     """``coded`` with the text that its ids spell as column decoded; null where there are no ids."""
-    vocabulary = Vocabulary(model)
-    spelt = [b""] * (1 + max([*vocabulary.bytes, *[i for _, i, _ in vocabulary.pieces]]))
-    for p, i, _ in vocabulary.pieces:
-        spelt[i] = p.replace(SPACE_MARK, " ").encode()
-    for b, i in enumerate(vocabulary.bytes):
-        spelt[i] = bytes([b])
-    names, place = coded.columns, coded.columns.index(ids)
-    (decoded,) = fresh(names, "decoded")
+    spelling, names, place = Vocabulary(model).spelling(), coded.columns, coded.columns.index(ids)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = pa.array(spelt, pa.binary())
+        table = pa.array(spelling, pa.binary())
         for part in gathered(batches):
-            column = part.column(place)
-            sizes = pc.fill_null(pc.list_value_length(column), 0).to_numpy()
-            offsets = pa.array(np.concatenate(([0], np.cumsum(sizes))), pa.int32())
-            joined = pc.binary_join(pa.ListArray.from_arrays(offsets, table.take(column.flatten())), pa.scalar(b"", pa.binary()))
-            try:
-                texts = joined.cast(pa.string())
-            except pa.ArrowInvalid:  # bytes that are no text
-                texts = pa.array([x.decode("utf-8", "replace") for x in joined.to_pylist()], pa.string())
-            texts = pc.if_else(pc.is_valid(column), pc.utf8_slice_codeunits(texts, 1), pa.scalar(None, pa.string()))
+            texts = without(texts_of(part.column(place), table), pc.is_null(part.column(place)))
             yield pa.RecordBatch.from_arrays([*part.columns, texts], [*part.schema.names, "decoded"])
 
     fields = [StructField(f"c{i}", f.dataType) for i, f in enumerate(coded.schema.fields)]
-    return coded.toDF(*[f.name for f in fields]).mapInArrow(run, StructType([*fields, StructField("decoded", StringType())])).toDF(*names, decoded)
+    return coded.toDF(*[f.name for f in fields]).mapInArrow(run, StructType([*fields, StructField("decoded", StringType())])).toDF(*names, *fresh(names, "decoded"))
 
 
 def report(docs: DataFrame, model: str = DEFAULT_MODEL) -> DataFrame:
     """doc_id, n_units, n_pieces, whether decoding gives the text back, and the ids."""
-    spelt = decode(encode(docs.select("doc_id", "text"), model), model)
-    same = F.col("decoded") == F.coalesce("text", F.lit(""))
-    return spelt.select("doc_id", "n_units", F.size("ids").cast("long").alias("n_pieces"), same.alias("round_trip"), "ids")
+    spelt = encode(docs.select("doc_id", "text"), model, check=True)
+    return spelt.select("doc_id", "n_units", F.size("ids").cast("long").alias("n_pieces"), "round_trip", "ids")
