@@ -43,13 +43,13 @@ SPACE_MARK = "▁"
 KNOWN_BYTES, ENTRY = 32 << 20, 24
 #: Rows of a file that are a slice.
 SLICE = 64
-#: Bits of a packed edge below its end: cost, shortness and id of the piece.
+#: Bits of a packed edge: shortness and id of the piece, below its cost.
 COST_BITS, LENGTH_BITS, ID_BITS = 15, 5, 16
-TOTAL_AT, END_AT = ID_BITS + LENGTH_BITS, ID_BITS + LENGTH_BITS + COST_BITS
+TOTAL_AT = ID_BITS + LENGTH_BITS
 MOST, NO_PIECE = (1 << LENGTH_BITS) - 1, (1 << ID_BITS) - 1
 BYTE_COST = 20_000
-#: Positions that the fold keeps at hand, and how many it puts away at once.
-HELD, AWAY = 127, 96
+#: Positions of a word that are folded at once.
+BLOCK = 128
 
 
 #: A token of letters, marks and perhaps letters again, with its prefix: the words of it where classes of characters cut.
@@ -121,6 +121,7 @@ class Cutter:
     """Texts as codes of distinct tokens, and the words of a token. A token is what stands between single spaces."""
 
     RAW = "\0"  # before a token that is a word as it stands, mark and all
+    ODD = f"^ |  |{SPACE_MARK}|\\x00"  # what makes the words of a text tokens of their own
 
     def __init__(self, pattern: str, by_space: bool):
         self.find, self.by_space, self.by_class = regex.compile(pattern).findall, by_space, pattern.startswith("(?V1)")
@@ -130,9 +131,7 @@ class Cutter:
         texts = texts.cast(pa.string())
         texts = without(texts, pc.equal(texts, ""))
         if self.by_space:
-            odd = pc.starts_with(texts, " ")
-            for mark in ("  ", SPACE_MARK, self.RAW):
-                odd = pc.or_(odd, pc.match_substring(texts, mark))
+            odd = pc.match_substring_regex(texts, self.ODD)
         else:
             odd = pc.is_valid(texts)
         if pc.any(odd).as_py():  # their words as tokens of their own
@@ -195,9 +194,12 @@ def runs(values: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarra
 class Lattice:
     """The relational half of the lattice on Arrow columns: explode substrings, equi-join them to the pieces, group edges by word.
 
-    An edge is one number: end, cost, shortness and id from high to low bits, so that the least of equal cost is the longest.
+    An edge is one number: cost, shortness and id from high to low bits, so that the least of equal cost is the longest. A lattice
+    is the list of its positions after the first, each with the edges that end there.
     """
 
+    KIND = pa.list_(pa.list_(pa.int64()))
+
     AT_ONCE, PLAIN = 20_000, 64
 
     def __init__(self, pieces: list[tuple[str, int, int]]):
@@ -206,9 +208,9 @@ class Lattice:
         self.low = np.array([c << TOTAL_AT | MOST - len(p) << ID_BITS | i for p, i, c in pieces] + [BYTE_COST << TOTAL_AT | MOST - 1 << ID_BITS | NO_PIECE], dtype=np.int64)
 
     def edges(self, words: pa.Array) -> pa.Array:
-        """The edges of every word, in the order of their ends."""
+        """The lattice of every word."""
         parts = [self._some(words.slice(i, self.AT_ONCE)) for i in range(0, len(words), self.AT_ONCE)]
-        return pa.concat_arrays(parts) if parts else pa.array([], pa.list_(pa.int64()))
+        return pa.concat_arrays(parts) if parts else pa.array([], self.KIND)
 
     def _some(self, words: pa.Array) -> pa.Array:
         size = pc.utf8_length(words).to_numpy()
@@ -222,7 +224,7 @@ class Lattice:
             subs.append(pa.array([text[s:e] for s, e in spans], pa.string()))
             word.append(np.full(len(spans), i, dtype=np.int32))
             end.append(np.array([e for _, e in spans], dtype=np.int64))
-        rest, size = sorted_words.slice(n_long), size[n_long:]
+        rest, sizes_long, size = sorted_words.slice(n_long), size[:n_long], size[n_long:]
         for e in range(1, (int(size[0]) if len(size) else 0) + 1):
             reach = rest.slice(0, int(np.searchsorted(-size, -e, side="right")))
             for s in range(max(0, e - self.longest), e):
@@ -233,33 +235,30 @@ class Lattice:
         found = pc.fill_null(pc.index_in(part, value_set=self.pieces), -1).to_numpy()
         word, end = np.concatenate(word), np.concatenate(end)
         kept = np.flatnonzero((found >= 0) | (pc.utf8_length(part).to_numpy() == 1))
-        kept = kept[np.argsort(order[word[kept]], kind="stable")]
-        counts = np.bincount(order[word[kept]], minlength=len(words))
-        offsets = pa.array(np.concatenate(([0], np.cumsum(counts))), pa.int32())
-        return pa.ListArray.from_arrays(offsets, pa.array(end[kept] << END_AT | self.low[found[kept]], pa.int64()))
+        # Positions are numbered through all words in their own order; every position has an edge, that of its character alone.
+        all_sizes = np.empty(len(words), dtype=np.int64)
+        all_sizes[order] = np.concatenate((sizes_long, size))
+        before = np.cumsum(all_sizes) - all_sizes
+        position = before[order[word[kept]]] + end[kept] - 1
+        kept = kept[np.argsort(position, kind="stable")]
+        counts = np.bincount(position, minlength=int(all_sizes.sum()))
+        offsets = lambda n: pa.array(np.concatenate(([0], np.cumsum(n))), pa.int32())
+        return pa.ListArray.from_arrays(offsets(all_sizes), pa.ListArray.from_arrays(offsets(counts), pa.array(self.low[found[kept]], pa.int64())))
 
 
 def paths(lattices: str) -> Column:
-    """The best path of every lattice of a column of edge lists, by Viterbi folds; a character without a piece is its place, negative.
+    """The best path of every lattice of a column of lattices, by Viterbi folds; a character without a piece is its place, negative.
 
     The state of a position is one number as well: total cost, shortness and id of its best last edge, so that an edge is added to the
-    total before it as it stands. The fold goes over the edges by end; a new end puts the state of the one before away.
+    total before it as it stands, and the least sum is the state of the next position. A fold copies its state at every step: that
+    of a long word is folded in blocks, which begin with the last states before them.
     """
-    short, end, own = f"CAST(shiftright(x, {ID_BITS}) & {MOST} AS INT)", f"shiftright(x, {END_AT})", f"(x & {(1 << END_AT) - 1})"
-    add = lambda state: f"({state} & {-(1 << TOTAL_AT)}) + {own}"
-    at = f"{short} + size(a.held)"
-    brief = f"""aggregate(w, named_struct('now', 0L, 'held', CAST(array() AS array<bigint>)), (a, x) -> CASE
-        WHEN {end} = size(a.held) THEN named_struct('now', least(a.now, {add(f"a.held[{at} - {MOST}]")}), 'held', a.held)
-        ELSE named_struct('now', {add(f"IF({short} = {MOST - 1}, a.now, a.held[{at} - {MOST - 1}])")}, 'held', concat(a.held, array(a.now))) END,
-        a -> concat(a.held, array(a.now)))"""
-    # Long words: only the last states are held, older ones are put away in blocks, so that an edge costs the same however long the word.
-    full = f"size(a.held) >= {HELD}"
-    long = f"""aggregate(w, named_struct('at', 0L, 'now', 0L, 'held', CAST(array() AS array<bigint>), 'away', CAST(array() AS array<array<bigint>>)), (a, x) -> CASE
-        WHEN {end} = a.at THEN named_struct('at', a.at, 'now', least(a.now, {add(f"a.held[{at} - {MOST}]")}), 'held', a.held, 'away', a.away)
-        ELSE named_struct('at', {end}, 'now', {add(f"IF({short} = {MOST - 1}, a.now, a.held[{at} - {MOST - 1}])")},
-            'held', concat(IF({full}, slice(a.held, {AWAY + 1}, {HELD - AWAY}), a.held), array(a.now)), 'away', IF({full}, concat(a.away, array(slice(a.held, 1, {AWAY}))), a.away)) END,
-        a -> concat(flatten(a.away), a.held, array(a.now)))"""
-    best = f"transform({lattices}, w -> CASE WHEN shiftright(w[size(w) - 1], {END_AT}) < {HELD} THEN {brief} ELSE {long} END)"
+    step = lambda h: f"concat({h}, array(array_min(transform(es, x -> ({h}[CAST(shiftright(x, {ID_BITS}) & {MOST} AS INT) + size({h}) - {MOST}] & {-(1 << TOTAL_AT)}) + x))))"
+    brief = f"aggregate(w, array(0L), (h, es) -> {step('h')})"
+    tail = f"IF(size(h) <= {MOST}, h, slice(h, size(h) - {MOST - 1}, {MOST}))"
+    block = f"aggregate(slice(w, b * {BLOCK} + 1, {BLOCK}), {tail}, (g, es) -> {step('g')})"
+    long = f"aggregate(sequence(0, CAST((size(w) - 1) div {BLOCK} AS INT)), array(0L), (h, b) -> concat(h, slice({block}, least(size(h), {MOST}) + 1, {BLOCK})))"
+    best = f"transform({lattices}, w -> CASE WHEN size(w) <= {BLOCK} THEN {brief} ELSE {long} END)"
     # Back along the best edges from the last position.
     return F.expr(f"""transform({best}, best -> aggregate(best, named_struct('at', size(best) - 1, 'out', CAST(array() AS array<int>)), (a, _) -> CASE WHEN a.at > 0 THEN named_struct(
         'at', a.at - {MOST} + CAST(shiftright(best[a.at], {ID_BITS}) & {MOST} AS INT),
@@ -286,7 +285,7 @@ def encode_words(words: DataFrame, vocabulary: Vocabulary) -> tuple[pa.Array, pa
             one = pa.array([0, len(edges)], pa.int32())
             yield pa.RecordBatch.from_arrays([pa.ListArray.from_arrays(one, part.column(0)), pa.ListArray.from_arrays(one, edges)], ["units", "edges"])
 
-    got = words.select("unit").mapInArrow(explode, "units array<string>, edges array<array<long>>").select("units", paths("edges").alias("path")).toArrow()
+    got = words.select("unit").mapInArrow(explode, "units array<string>, edges array<array<array<long>>>").select("units", paths("edges").alias("path")).toArrow()
     units, path = (pa.concat_arrays([c.flatten() for c in got.column(k).chunks]) if got.num_rows else None for k in range(2))
     if units is None:
         return pa.array([], pa.string()), pa.array([], pa.list_(pa.int32()))
@@ -363,7 +362,7 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
                 lists = [pa.ListArray.from_arrays(offsets_, x) for x in (distinct.take(pa.array(held[a:b])), edges.take(pa.array(place[a:b])))]
                 yield pa.RecordBatch.from_arrays([pa.array(slice_of[there[i : i + 16]]), *lists], ["slice", "units", "edges"])
 
-    rare = placed.select(own_slice.alias("slice"), F.col(text)).mapInArrow(unknown, "slice long, units array<string>, edges array<array<long>>")
+    rare = placed.select(own_slice.alias("slice"), F.col(text)).mapInArrow(unknown, "slice long, units array<string>, edges array<array<array<long>>>")
     coded_words = rare.select("slice", F.arrays_zip("units", paths("edges").alias("ids")).alias("own"))
     found = coded_words.groupBy("slice").agg(F.flatten(F.collect_list("own")).alias("own"))
 
