@@ -2,39 +2,38 @@
 
 Texts are equal when identical after lower-casing A-Z. One scan writes (digest, id, content locator) of every row; a
 stream with a disk-backed state store and no expiry folds them into one state row a digest: the largest id with the locator
-of its content, and the number of rows. Later deliveries can go on from the same checkpoint. Digests that were hit more than
-once are checked on their full bytes: texts are counted by (digest, text), pre-aggregated before the shuffle, and a digest
-with two different texts would leave all its rows unmerged.
+of its content, and the number of rows. Later deliveries can go on from the same checkpoint. The full bytes of the rows whose
+digest was hit more than once, and of no others, are fetched by their locators and counted by (digest, text), pre-aggregated
+before the shuffle; should a digest hold different texts, its rows are grouped by the texts themselves.
+
+What is joined to the rows are the digests with more than one row; they are broadcast where their number allows it, else the
+join can be split where one digest holds much of the rows.
 
 Defined results: a null text equals an empty one; of rows with the same text and the same largest id, the one latest by
-file and row stays; null ids lose to others; an empty table gives an empty table; extra columns are carried or ignored.
+file and row stays; null ids lose to others; an empty table gives an empty table; extra columns, whatever their names, are
+carried or ignored.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, materialise, scratch_path, whole_text
+from .common import ascii_lower, columns_of, materialise, scratch_path, whole_text, with_locator
 
 STATE_STORE = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+#: Digests, with what belongs to each, that may be broadcast: some 200 bytes each.
+BROADCAST_DIGESTS = 100_000
 
 
-def with_locator(docs: DataFrame) -> DataFrame:
-    """``docs`` with __file and __row, the place of the content; rows that come from no file are written to one first."""
-    try:
-        placed = docs.withColumns({"__file": F.col("_metadata.file_path"), "__row": F.col("_metadata.row_index")})
-        placed.schema  # noqa: B018  the analyzer says here whether the columns exist
-        return placed
-    except Exception as e:  # an analysis error: these rows come from no file
-        if "UNRESOLVED_COLUMN" not in str(e) and "_metadata" not in str(e):
-            raise
-        return with_locator(materialise(docs, "located"))
+def sha256(text: Column) -> Column:
+    return F.sha2(text, 256)
 
 
-def digests(located: DataFrame) -> DataFrame:
-    text = ascii_lower(whole_text())
-    return located.select("doc_id", F.sha2(text, 256).alias("digest"), F.col("__file").alias("file"), F.col("__row").alias("row"))
+def few(table: DataFrame) -> DataFrame:
+    return F.broadcast(table) if table.count() <= BROADCAST_DIGESTS else table
 
 
 def fold_stream(spark: SparkSession, path: str, schema, checkpoint: str) -> DataFrame:
@@ -54,40 +53,47 @@ def fold_stream(spark: SparkSession, path: str, schema, checkpoint: str) -> Data
     return spark.read.format("statestore").load(checkpoint)
 
 
-def resolve(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(located docs, one row each with doc_id, digest, file, row, keep_id, group_size, kept)."""
+def resolve(docs: DataFrame, digest: Callable[[Column], Column] = sha256) -> tuple[DataFrame, DataFrame]:
+    """(``docs`` with __file and __row, one row each with doc_id, digest, file, row, keep_id, group_size, kept)."""
     spark = docs.sparkSession
-    located = with_locator(docs)
+    located, file, row = with_locator(docs)
     path = scratch_path(spark, "digests")
-    wanted = digests(located)
+    text = ascii_lower(whole_text())
+    wanted = located.select("doc_id", digest(text).alias("digest"), F.col(file).alias("file"), F.col(row).alias("row"))
     wanted.write.parquet(path)
     rows = spark.read.schema(wanted.schema).parquet(path)
     raw = fold_stream(spark, path, wanted.schema, scratch_path(spark, "state"))
     fields = raw.schema["value"].dataType.names
     state = raw.select(F.col("key.digest").alias("digest"), F.col(f"value.{fields[0]}").alias("keeper"), F.col(f"value.{fields[1]}").alias("n"))
-    text = ascii_lower(whole_text())
-    hashed = located.select(F.sha2(text, 256).alias("digest"), text.alias("text"))
-    clash = hashed.groupBy("digest", "text").agg(F.count(F.lit(1)).alias("n")).groupBy("digest").agg(F.count(F.lit(1)).alias("texts")).where("texts > 1").select("digest", F.lit(True).alias("clash"))
-    folded = state.join(clash, "digest", "left")
-    same = F.col("clash").isNull()
-    joined = rows.join(folded, "digest")
-    return located, joined.select(
-        "doc_id", "digest", "file", "row",
-        F.when(same, F.col("keeper.doc_id")).otherwise(F.col("doc_id")).alias("keep_id"),
-        F.when(same, F.col("n")).otherwise(F.lit(1)).cast("long").alias("group_size"),
-        (~same | ((F.col("file") == F.col("keeper.file")) & (F.col("row") == F.col("keeper.row")))).alias("kept"),
-    )
+    hit = few(materialise(state.where("n > 1"), "hits"))
+    # The bytes behind the hits, by their locators.
+    places = rows.join(hit.select("digest"), "digest").select("file", "row", "digest")
+    placed = located.select(F.col(file).alias("file"), F.col(row).alias("row"), F.col("doc_id"), text.alias("text"))
+    own = placed.join(few(materialise(places, "places")), ["file", "row"])
+    texts = own.groupBy("digest", "text").agg(F.max(F.struct("doc_id", "file", "row")).alias("keeper"), F.count(F.lit(1)).alias("n"))
+    clash = materialise(texts.groupBy("digest").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("digest"), "clash")
+    keeps = [
+        F.when(F.col("n").isNull(), F.col("doc_id")).otherwise(F.col("keeper.doc_id")).alias("keep_id"),
+        F.coalesce("n", F.lit(1)).cast("long").alias("group_size"),
+        (F.col("n").isNull() | ((F.col("file") == F.col("keeper.file")) & (F.col("row") == F.col("keeper.row")))).alias("kept"),
+    ]
+    if clash.isEmpty():
+        return located, rows.join(hit, "digest", "left").select("doc_id", "digest", "file", "row", *keeps)
+    told = own.join(clash, "digest").join(texts, ["digest", "text"]).select("file", "row", "keeper", "n")
+    sure = rows.join(clash, "digest", "left_anti").join(hit, "digest", "left").select("doc_id", "digest", "file", "row", *keeps)
+    return located, sure.unionByName(rows.join(told, ["file", "row"]).select("doc_id", "digest", "file", "row", *keeps))
 
 
 def report(docs: DataFrame) -> DataFrame:
-    return resolve(docs)[1].select("doc_id", "keep_id", "group_size", "kept", F.col("digest").alias("text_sha256"))
+    return resolve(docs.select("doc_id", "text"))[1].select("doc_id", "keep_id", "group_size", "kept", F.col("digest").alias("text_sha256"))
 
 
 def deduplicate(docs: DataFrame) -> DataFrame:
     """The rows that stay, with the columns of ``docs``."""
     located, verdict = resolve(docs)
-    stay = verdict.where("kept").select(F.col("file").alias("__file"), F.col("row").alias("__row"))
-    return located.join(stay, ["__file", "__row"], "left_semi").select(*docs.columns)
+    file, row = located.columns[-2:]
+    gone = few(materialise(verdict.where("NOT kept").select(F.col("file").alias(file), F.col("row").alias(row)), "gone"))
+    return located.join(gone, [file, row], "left_anti").select(*columns_of(docs))
 
 
 ORACLE = """
