@@ -9,8 +9,8 @@ digest up to the wanted words, then up to two more that fit the gap. The cut is
 of 4096 buckets a level meet in one place and never the rows of a source; what joins the documents is one row a source.
 
 Defined results: a null text has size 0; a null source is one source, the last; rows with the same id and text share a
-digest and are taken alike; a source of size 0 has target 0; an empty table gives an empty table; columns of any other name
-are carried along.
+digest and are taken alike; a source of size 0 has target 0; an empty table gives an empty table; all columns, whatever their
+names, are carried along (new names of ``mix``: size, source_size, target, times, or size_2 and so on).
 """
 
 from __future__ import annotations
@@ -20,9 +20,16 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SPACE, materialise, whole_text
+from .common import fresh, materialise, whole_text
 
 FILLS = 2
+#: Sources whose plan may be broadcast, of some 200 bytes each.
+BROADCAST_SOURCES = 100_000
+
+
+def small(by_source: DataFrame) -> DataFrame:
+    """A row a source: broadcast where their number allows it, else joined by a shuffle that can be split."""
+    return F.broadcast(by_source) if by_source.count() <= BROADCAST_SOURCES else by_source
 
 
 def word_count(text: Column) -> Column:
@@ -79,30 +86,37 @@ def plan(light: DataFrame, weights: Sequence[float], share: float, max_epochs: f
     return materialise(joined.select(goals["source"].alias("plan_source"), "source_size", "target", "whole", "cut", "cut_in", *[f"fill{i}" for i in range(FILLS)]), "mix")
 
 
-def mix(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5, max_epochs: float = 2.0, seed: int = 17) -> DataFrame:
-    """``docs`` with __size, source_size, target and __times (how often the mix takes the document) added."""
-    size = word_count(whole_text())
-    key = F.md5(F.concat_ws("\x1f", F.lit(str(seed)), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), whole_text()))
-    keyed = docs.withColumn("__size", size).withColumn("__key", key)
-    light = materialise(keyed.select("source", F.col("__size").alias("size"), F.col("__key").alias("key")), "light")
+def _mixed(docs: DataFrame, weights: Sequence[float], share: float, max_epochs: float, seed: int) -> DataFrame:
+    """The columns of ``docs`` as c0, c1 and so on, and size, source_size, target and times."""
+    names = [f"c{i}" for i in range(len(docs.columns))]
+    of = {c: F.col(names[i]) for i, c in enumerate(docs.columns)}
+    bare, text, source = docs.toDF(*names), whole_text(of["text"]), of["source"]
+    key = F.md5(F.concat_ws("\x1f", F.lit(str(seed)), F.coalesce(of["doc_id"].cast("string"), F.lit("")), text))
+    keyed = bare.select(*names, word_count(text).alias("size"), key.alias("key"))
+    light = materialise(keyed.select(source.alias("source"), "size", "key"), "light")
     chosen = plan(light, weights, share, max_epochs)
-    extra = (F.col("__key") < F.col("cut")) | ((F.col("__key") == F.col("cut")) & F.col("cut_in"))
+    extra = (F.col("key") < F.col("cut")) | ((F.col("key") == F.col("cut")) & F.col("cut_in"))
     for i in range(FILLS):
-        extra |= F.col("__key") == F.col(f"fill{i}")
-    joined = keyed.join(chosen, keyed["source"].eqNullSafe(chosen["plan_source"]))
+        extra |= F.col("key") == F.col(f"fill{i}")
     times = F.col("whole") + F.when(F.coalesce(extra, F.lit(False)), 1).otherwise(0)
-    return joined.select(*[keyed[c] for c in docs.columns], "__size", "source_size", "target", times.cast("long").alias("__times"))
+    return keyed.join(small(chosen), source.eqNullSafe(F.col("plan_source"))).select(*names, "size", "source_size", "target", times.cast("long").alias("times"))
+
+
+def mix(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5, max_epochs: float = 2.0, seed: int = 17) -> DataFrame:
+    """``docs`` with size, source_size, target and times (how often the mix takes the document) added."""
+    return _mixed(docs, weights, share, max_epochs, seed).toDF(*docs.columns, *fresh(docs.columns, "size", "source_size", "target", "times"))
 
 
 def report(docs: DataFrame) -> DataFrame:
     mixed = mix(docs.select("doc_id", "text", "source"))
-    return mixed.select("doc_id", F.col("__size").alias("size"), "source_size", "target", (F.col("__size") * F.col("__times")).alias("taken"))
+    return mixed.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("times")).alias("taken"))
 
 
-def sample(docs: DataFrame) -> DataFrame:
+def sample(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5, max_epochs: float = 2.0, seed: int = 17) -> DataFrame:
     """The mixed corpus: every document as often as the mix takes it, with the columns of ``docs``."""
-    mixed = mix(docs)
-    return mixed.withColumn("__copy", F.explode(F.expr("CASE WHEN __times > 0 THEN sequence(1L, __times) ELSE array() END"))).select(*docs.columns)
+    mixed = _mixed(docs, weights, share, max_epochs, seed)
+    copies = mixed.withColumn("copy", F.explode(F.expr("CASE WHEN times > 0 THEN sequence(1L, times) ELSE array() END")))
+    return copies.select(*mixed.columns[: len(docs.columns)]).toDF(*docs.columns)
 
 
 ORACLE = """

@@ -11,7 +11,7 @@ words of each, so what every task gets is bounded by the words of so many rows.
 
 Defined results: null and empty texts have no evidence and get the score of evidence zero; rows without a label are scored
 and never learnt from; an id labelled more than once is toxic if one label says so; without labelled rows of both classes
-every score is 0; an empty table gives an empty table; extra columns are carried (new names: held_out, score, predicted).
+every score is 0; an empty table gives an empty table; extra columns are carried (new names: score and predicted, or score_2 and so on).
 """
 
 from __future__ import annotations
@@ -24,7 +24,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, table
+from .common import columns_of, fresh, materialise, table
 
 #: Labelled rows of a class that the models may learn from.
 MAX_PER_CLASS = 6000
@@ -291,8 +291,9 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS):
 def score(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS) -> DataFrame:
     """``docs`` with score and predicted added; one pass, no shuffle."""
     fitted = fit(docs, labels, per_class)
+    value, verdict = fresh(docs.columns, "score", "predicted")
     if fitted is None:
-        return docs.withColumns({"score": F.lit(0.0), "predicted": F.lit(0)})
+        return docs.withColumns({value: F.lit(0.0), verdict: F.lit(0)})
     shared, weights = fitted
 
     @F.pandas_udf("double")
@@ -301,8 +302,8 @@ def score(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS) ->
             x = np.array([features(shared.value.evidence(t)) for t in texts]).reshape(-1, 5)
             yield pd.Series(1 / (1 + np.exp(-np.clip(x @ weights, -30, 30))))
 
-    scored = docs.withColumn("score", judge(F.col("text")))
-    return scored.withColumn("predicted", (F.col("score") >= THRESHOLD).cast("int"))
+    scored = docs.withColumn(value, judge(F.col("text")))
+    return scored.withColumn(verdict, (F.col(value) >= THRESHOLD).cast("int"))
 
 
 def report(spark, sf_dir: str) -> DataFrame:
@@ -312,4 +313,5 @@ def report(spark, sf_dir: str) -> DataFrame:
 
 def ordinary(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The documents that are not judged toxic, with the columns of ``docs``."""
-    return score(docs, labels).where("predicted = 0").select(*docs.columns)
+    verdict = fresh(docs.columns, "score", "predicted")[1]
+    return score(docs, labels).where(F.col(verdict) == 0).select(*columns_of(docs))
