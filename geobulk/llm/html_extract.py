@@ -1,6 +1,6 @@
 """Main-text extraction from HTML by minimum cut.
 
-A page is cut into blocks of text at block-level tags. A small classifier turns each block's surroundings and wording into two
+A page is cut into blocks of text at block-level tags. A small classifier of fixed odds (there are no labelled blocks to fit one on) turns each block's surroundings and wording into two
 costs, of calling it content and of calling it boilerplate; they become capacities to two terminals. Edges between
 neighbouring blocks and between blocks of one parent element carry smoothness capacities that shrink with the distance in
 the element tree. The minimum cut is the labelling of least total cost. A block whose own preference outweighs all its edges
@@ -11,7 +11,7 @@ browsers do. Scripts, styles, templates, comments and form controls give no text
 
 Defined results: a null or empty page has the empty text and 0 characters; a page without tags is one block of content;
 repeated rows give equal rows; an empty table gives an empty table; extra columns are ignored by ``report`` and carried by
-``extract`` (new names: text, n_chars).
+``extract`` (new names: text and n_chars, or text_2 and so on).
 """
 
 from __future__ import annotations
@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import fresh, table
 
 #: Fixed values of the language: elements whose text is not shown or is not prose.
 SILENT = frozenset("script style noscript template svg math iframe object embed canvas select option button textarea input head title datalist map audio video applet frameset".split())
@@ -38,10 +38,17 @@ SCOPE = frozenset("ul ol dl table article section main div body td th tr blockqu
 PARAGRAPH_ENDS = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul".split())
 #: What an element says about the text below it: log-odds of content.
 ELEMENT = {"article": 4.0, "main": 4.0, "nav": -9.0, "footer": -9.0, "aside": -8.0, "form": -7.0, "header": -3.0, "menu": -8.0, "dialog": -8.0, "fieldset": -6.0, "address": -3.0, "figcaption": -0.5, "blockquote": 0.5, "p": 0.8, "h1": 1.5, "h2": 1.0, "h3": 0.8, "pre": 0.5, "li": -0.3, "td": -0.3}
-BAD_NAME = re.compile(r"(?:^|[\s_-])(?:ads?|advert\w*|banner|promo\w*|sponsor\w*|nav\w*|menu|breadcrumbs?|crumbs|sidebar|side|footer|header|masthead|comments?|comment-?list|disqus|respond|replies|cookie\w*|consent|gdpr|notice|alert|popup|modal|overlay|newsletter|subscribe|signup|login|social|share|sharing|related|recommend\w*|more|widget|tags?|pagination|pager|toolbar|legal|copyright|skip)(?:$|[\s_-])", re.I)
+_NAMED = lambda words: re.compile(rf"(?:^|[\s_-])(?:{words})(?:$|[\s_-])", re.I)
+#: Names of what is never part of an article, even where it holds article elements of its own.
+BAD_NAME = _NAMED(r"ads?|advert\w*|banner|promo\w*|sponsor\w*|nav\w*|menu|breadcrumbs?|crumbs|sidebar|footer|masthead|comments?|comment-?list|disqus|respond|repl(?:y|ies)|cookie\w*|consent|gdpr|popup|modal|overlay|newsletter|signup|login|social|sharing|related|recommend\w*|teasers?|pagination|pager|toolbar")
+#: Names that mostly mean furniture; an article or main element, or one inside, overrules them.
+DOUBTFUL = _NAMED(r"side|header|notice|alert|subscribe|share|more|widget|tags?|legal|copyright|skip")
+#: Names by which an article element says that it is a reader's comment or an advert.
+NOT_MAIN = _NAMED(r"ads?|advert\w*|promo\w*|sponsor\w*|comments?|repl(?:y|ies)|related|recommend\w*|teasers?")
 GOOD_NAME = re.compile(r"(?:^|[\s_-])(?:article|content|entry|post|story|body|text|main|prose)(?:$|[\s_-])", re.I)
 FURNITURE = re.compile(r"©|\ball rights reserved\b|\bcookies?\b|\bprivacy policy\b|\bterms of (?:use|service)\b|\bsubscribe\b|\bsign (?:in|up)\b|\blog in\b|\bshare (?:this|on)\b|\bread more\b|\badvertisement\b|\bsponsored\b", re.I)
-TOKEN = re.compile(r"<!--.*?(?:-->|$)|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*>|[^<]+|<", re.S)
+#: Quotes count after an equals sign only; an apostrophe elsewhere in a tag is a character like any other.
+TOKEN = re.compile(r"""<!--.*?(?:-->|$)|<(/?)([A-Za-z][^\s/>]*)((?>=\s*(?:"[^"]*"|'[^']*')|[^>])*+)>|<[!?][^>]*>|[^<]+|<""", re.S)
 NAMES = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
 HIDDEN = re.compile(r"""\bhidden\b|display\s*:\s*none|aria-hidden\s*=\s*["']?true""", re.I)
 WHITE = re.compile(r"\s+")
@@ -50,10 +57,10 @@ SMOOTH, FALL = 1.2, 0.5
 
 
 class Element:
-    __slots__ = ("tag", "odds", "silent", "parent", "depth", "strict")
+    __slots__ = ("tag", "odds", "silent", "parent", "depth", "strict", "doubt")
 
-    def __init__(self, tag: str, odds: float, silent: bool, parent: Element | None, strict: bool):
-        self.tag, self.odds, self.silent, self.parent, self.strict = tag, odds, silent, parent, strict
+    def __init__(self, tag: str, odds: float, silent: bool, parent: Element | None, strict: bool, doubt: float = 0.0):
+        self.tag, self.odds, self.silent, self.parent, self.strict, self.doubt = tag, odds, silent, parent, strict, doubt
         self.depth = parent.depth + 1 if parent else 0
 
 
@@ -130,14 +137,19 @@ def blocks_of(html: str) -> list[Block]:
         if tag in VOID:
             continue
         attrs, up = m[3], stack[-1]
-        odds, strict = up.odds + ELEMENT.get(tag, 0.0), up.strict
-        if attrs:
-            names = " ".join(x for g in NAMES.findall(attrs) for x in g if x)
-            if names and tag not in ("body", "html"):
-                if BAD_NAME.search(names):
-                    odds, strict = odds - 9.0, True
-                elif GOOD_NAME.search(names):
-                    odds += 1.5
+        odds, strict, doubt = up.odds + ELEMENT.get(tag, 0.0), up.strict, up.doubt
+        names = " ".join(x for g in NAMES.findall(attrs) for x in g if x) if attrs else ""
+        if tag in ("article", "main"):
+            doubt = 0.0  # what doubtful names around it took away is given back
+            if NOT_MAIN.search(names):
+                odds, strict = odds - 9.0, True
+        elif names and tag not in ("body", "html"):
+            if BAD_NAME.search(names):
+                odds, strict = odds - 9.0, True
+            elif DOUBTFUL.search(names):
+                doubt += 1.0 if any(e.tag in ("article", "main") for e in stack) else 9.0
+            elif GOOD_NAME.search(names):
+                odds += 1.5
         hidden = bool(attrs) and bool(HIDDEN.search(attrs))
         silent = up.silent or tag in SILENT or hidden
         if tag in ("nav", "footer", "aside", "form", "menu", "dialog"):
@@ -148,7 +160,7 @@ def blocks_of(html: str) -> list[Block]:
             continue
         if tag == "a":
             links += 1
-        stack.append(Element(tag, odds, silent, up, strict))
+        stack.append(Element(tag, odds, silent, up, strict, doubt))
     end()
     return out
 
@@ -157,7 +169,7 @@ def preference(block: Block, any_main: bool) -> float:
     """Log-odds that a block is content."""
     text, e = block.text, block.element
     words = text.count(" ") + 1
-    score = e.odds + (min(words, 60) - 6) / 15.0 - (0 if any_main else -1.0)
+    score = e.odds - e.doubt + (min(words, 60) - 6) / 15.0 - (0 if any_main else -1.0)
     score -= 5.0 * min(1.0, block.linked / len(text))
     if text[-1] in ".!?…:;\"”»":
         score += 0.8
@@ -305,7 +317,8 @@ def extract(pages: DataFrame) -> DataFrame:
         for part in parts:
             yield part.map(main_text, na_action=None)
 
-    return pages.withColumn("text", run(F.col("html"))).withColumn("n_chars", F.length("text").cast("long"))
+    text, n_chars = fresh(pages.columns, "text", "n_chars")
+    return pages.withColumn(text, run(F.col("html"))).withColumn(n_chars, F.length(text).cast("long"))
 
 
 def report(spark, sf_dir: str) -> DataFrame:
