@@ -75,6 +75,23 @@ def test_pii_patterns_discover(spark):
     assert got[100] == "secret:13:21" and got[101] == "" and got[0].startswith("secret:20:")
 
 
+def test_pii_long_text(spark):
+    """Many thousand matches of every kind in one text."""
+    n = 10_000
+    text = " ".join(f"mail a{i}@b{i}.com ip 10.0.{i % 250}.{i % 199} card 4111 1111 1111 1111, tel +1 (234) 555-1234, id x{i}y77" for i in range(n))
+    row = pii.report(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    assert (row["n_email"], row["n_ip"], row["n_card"], row["n_phone"]) == (n, n, n, n)
+    k, s, e = row["spans"].rsplit(",", 1)[1].split(":")
+    assert k == "phone" and text[int(s) : int(e)] == "+1 (234) 555-1234"
+
+
+def test_pii_spaced_identifiers_are_seeds_and_slots(spark):
+    seeds = [(k, f"ring Büro: +49 (0{k:02d}) 555-77{k:02d} now") for k in range(10, 30)]
+    docs = spark.createDataFrame(seeds + [(100, "ring Büro: (030) 555 7713 now"), (101, "ring them: (030) 555 7713 now")], "doc_id long, text string")
+    got = {r["doc_id"]: r["spans"] for r in pii.report(docs).collect()}
+    assert got[100] == "phone:11:25" and got[101] == "" and got[10] == "phone:11:29"
+
+
 def test_license_edges_and_suppression(spark, edge, none):
     assert licenses.report(none).count() == 0 and licenses.report(edge).count() == edge.count()
     text = "Licensed under the GNU General Public License, version 3. See Apache-License and CC BY-NC 4.0"
@@ -173,6 +190,22 @@ def test_mixing_targets_and_reruns(spark, edge, none):
     assert all(r[4] <= 2 * r[1] for r in a)
 
 
+CLASHING = ("target", "cut", "whole", "source_size", "cut_in", "fill0", "gap", "size", "key", "times", "copy", "plan_source", "c0", "rid", "score", "predicted", "file", "row", "digest", "__file", "__row", "__rid", "node", "_metadata", "n_units", "ids")
+
+
+def test_clashing_names_are_carried(spark, sf_dir):
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").limit(80)
+    for name in CLASHING:
+        docs = docs.withColumn(name, F.lit(name))
+    docs = spark.createDataFrame(docs.collect(), docs.schema)
+    marks = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    for made in (mixing.sample(docs), exact_dedup.deduplicate(docs), sketch_dedup.deduplicate(docs), toxicity.ordinary(docs, marks)):
+        assert made.columns == docs.columns
+        assert all(r[name] == name for r in made.collect() for name in CLASHING)
+    assert toxicity.score(docs, marks).columns[-2:] == ["score_2", "predicted_2"]
+    assert mixing.mix(docs).columns[-4:] == ["size_2", "source_size_2", "target_2", "times_2"]
+
+
 def test_mixing_hits_targets(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     got = mixing.report(docs).join(docs.select("doc_id", "source"), "doc_id").groupBy("source").agg(F.sum("taken").alias("taken"), F.first("target").alias("target"), F.max("size").alias("most")).collect()
@@ -232,6 +265,19 @@ def test_html_pages(spark, none):
     assert got[1] == ("", 0) and got[2][1] == len(got[2][0])
 
 
+def test_html_names_attributes_and_edges(spark):
+    text = "Whole real article text, with a sentence."
+    for page in (f"<article class='more'><p>{text}</article>", f"<div class=more><article><p>{text}</article></div>", f"<p title=it's>{text}</p>", f"<p data-x='a>b'>{text}</p>", f"<div id=side><main>{text}</main></div>"):
+        assert html_extract.main_text(page) == text, page
+    assert html_extract.main_text(f"<main><p>{text}</p></main><section class=comments><article><p>I do not agree with this at all.</p></article></section>") == text
+    assert html_extract.main_text(f"<main><p>{text}</p><article class='comment'><p>I do not agree with this at all.</p></article></main>") == text
+    assert html_extract.main_text("<a b=\"" * 3000) is not None
+    df = spark.createDataFrame([(1, None, "mine"), (2, f"<p>{text}", "mine"), (2, f"<p>{text}", "mine")], "page_id long, html string, text string")
+    got = html_extract.extract(df)
+    assert got.columns == ["page_id", "html", "text", "text_2", "n_chars"] and sorted((r["page_id"], r["text"], r["text_2"]) for r in got.collect()) == [(1, "mine", ""), (2, "mine", text), (2, "mine", text)]
+    assert html_extract.extract(df.limit(0)).count() == 0
+
+
 def test_forward_recursion_is_exact():
     rng = np.random.default_rng(1)
     k, v = 3, 5
@@ -267,16 +313,69 @@ def test_language_model_base_and_gain(spark, sf_dir, edge):
     assert hmm.score(edge).count() == edge.count()
 
 
-def test_pieces_equal_brute_force_and_round_trip(spark, edge, none):
-    table, own = {p: (i, c) for p, i, c in pieces.piece_table()}, pieces.byte_ids()
-    units = ["▁the", "▁", "▁understanding", ",", "▁ünïcode", "日本", "▁" * 3, "\n", "7", "▁" + "q" * 31]
-    got = {r["unit"]: r["ids"] for r in pieces.encode_units(pieces.spark_units(spark, units)).collect()}
-    assert got == {u: pieces.unit_path(u, table, own) for u in units}
-    texts = spark.createDataFrame([(1, "a  b   c "), (2, " lead"), (3, "naïve 日本語 \U0001f600\n\tx"), (4, None), (5, "x" * 5000)], "doc_id long, text string")
-    assert pieces.report(texts).where("NOT round_trip").count() == 0
-    out = pieces.encode(edge)
-    assert out.count() == edge.count() and out.where("doc_id = 1").first()["ids"] == [] and "words" in out.columns
-    assert pieces.encode(none).count() == 0
+def spelt_best(text, vocabulary, table):
+    """The best path of a whole text, by brute force over its positions; no cuts."""
+    if not text:
+        return []
+    marked = "▁" + text.replace(" ", "▁")
+    cost, last = [0], [None]
+    for e in range(1, len(marked) + 1):
+        found = []
+        for n in range(1, min(vocabulary.longest, e) + 1):
+            piece = table.get(marked[e - n : e])
+            if piece is not None or n == 1:
+                found.append((cost[e - n] + (piece[1] if piece else pieces.BYTE_COST), -n, piece[0] if piece else None))
+        best = min(found, key=lambda x: (x[0], x[1]))
+        cost.append(best[0])
+        last.append(best)
+    out, at = [], len(marked)
+    while at:
+        _, n, i = last[at]
+        out = ([i] if i is not None else [vocabulary.bytes[b] for b in marked[at + n : at].encode()]) + out
+        at += n
+    return out
+
+
+ODD_TEXTS = [
+    None, "", " ", "  ", "a  b   c ", " lead", "naïve 日本語 \U0001f600\n\tx", "▁", "a▁b", "\0 nul", "km².", "one.\nTwo, 3x4", "x" * 3000, "1" * 3000, "word " * 3000,
+    "pneumonoultramicroscopicsilicovolcanoconiosis Rindfleischetikettierungsüberwachungsaufgabenübertragungsgesetz", "e\u0301te\u0301 x",
+]
+
+
+@pytest.mark.parametrize("known_bytes", [0, pieces.KNOWN_BYTES])
+def test_pieces_equal_brute_force_and_round_trip(spark, sf_dir, none, known_bytes):
+    vocabulary = pieces.Vocabulary()
+    table = {p: (i, c) for p, i, c in vocabulary.pieces}
+    some = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text").collect() if len(r["text"]) < 3000][:60]
+    made = [(1000 + k, t) for k, t in enumerate(ODD_TEXTS)] + [(7, "again and again")] * 3 + [(None, "no id")] + some
+    docs = spark.createDataFrame(made, "doc_id long, text string")
+    for name in ("n_units", "ids", "slice", "rows", "own", "units", "edges", "_metadata", "__row", "a.b"):
+        docs = docs.withColumn(name, F.lit("mine"))
+    out = pieces.decode(pieces.encode(docs, known_bytes=known_bytes), ids="ids_2")
+    assert out.columns == [*docs.columns, "n_units_2", "ids_2", "decoded"]
+    got = out.collect()
+    assert Counter((r["doc_id"], r["text"]) for r in got) == Counter(made) and all(r["ids"] == "mine" for r in got)
+    for r in got:
+        assert r["ids_2"] == spelt_best(r["text"], vocabulary, table), r["text"]
+        assert r["decoded"] == (r["text"] or "").replace("▁", " ")
+    assert pieces.encode(none).count() == 0 and pieces.report(none).count() == 0
+
+
+def test_pieces_report_checks_the_round_trip(spark, sf_dir):
+    got = pieces.report(spark.read.parquet(f"{sf_dir}/documents.parquet")).collect()
+    assert len(got) == 200 and all(r["round_trip"] and r["n_pieces"] == len(r["ids"]) for r in got)
+
+
+def test_pieces_cut_where_none_spans():
+    vocabulary = pieces.Vocabulary()
+    cutter = pieces.Cutter(vocabulary.pattern, vocabulary.by_space)
+    assert vocabulary.by_space and all(len(cutter.find(p)) == 1 for p, _, _ in vocabulary.pieces)
+    tokens = ["the", "a,", "de.\nÉéé", "x--y", "été", "12", "a1", "", "a,b,c", "…»", "don't", "\0▁raw", "²a", "a².", "\u0663x", "e\u0301.", "."]
+    counts, word, distinct = cutter.words(pieces.pa.array(tokens))
+    flat, at = [distinct[k].as_py() for k in word], 0
+    for t, n in zip(tokens, counts, strict=True):
+        assert flat[at : at + n] == ([t[1:]] if t[:1] == "\0" else cutter.find("▁" + t))
+        at += n
 
 
 def test_registers_are_mergeable_and_estimate(spark):
@@ -352,6 +451,21 @@ def test_exact_dedup_edges(edge, none):
     assert by[1]["text_sha256"] == sha256(b"").hexdigest()
 
 
+def test_exact_dedup_tells_texts_of_one_digest_apart(spark):
+    texts = ["aa", "AA", "ab", "ba", "ba", None, "", "b"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    found = exact_dedup.resolve(df, lambda t: F.substring(t, 1, 1))[1]
+    got = {r["doc_id"]: (r["keep_id"], r["group_size"], r["kept"]) for r in found.collect()}
+    assert got == {0: (1, 2, False), 1: (1, 2, True), 2: (2, 1, True), 3: (4, 2, False), 4: (4, 2, True), 5: (6, 2, False), 6: (6, 2, True), 7: (7, 1, True)}
+
+
+def test_near_duplicates_of_repeated_ids(spark):
+    """Rows with one id and different texts are told apart; of a group without ids one row stays."""
+    a, b = " ".join(f"a{k}" for k in range(60)), " ".join(f"b{k}" for k in range(60))
+    df = spark.createDataFrame([(3, a), (5, a), (5, b), (None, "x y z u v w"), (None, "x  y z u v w"), (7, b)], "doc_id long, text string")
+    assert sorted(map(repr, sketch_dedup.deduplicate(df).select("doc_id", F.substring("text", 1, 2)).collect())) == sorted(map(repr, spark.createDataFrame([(3, "a0"), (5, "b0"), (None, "x ")], df.schema).select("doc_id", F.col("text").alias("substring(text, 1, 2)")).collect()))
+
+
 def test_pipeline(spark, sf_dir):
     import corpus_pipeline
 
