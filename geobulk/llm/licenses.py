@@ -1,7 +1,7 @@
 """License scan with ordered signature rules.
 
 Texts are lower-cased (A-Z) and reduced to words with one space between them. A cheap gate and each rule's keyword decide
-which of some hundreds of signatures run at all; every match is an interval, and an interval that lies inside another of
+which of some hundreds of signatures (names of licenses in several forms, and wording of the licenses themselves) run at all; every match is an interval, and an interval that lies inside another of
 higher priority (or of the same priority and longer, or the same and listed earlier) is suppressed. Work stays inside one row.
 
 Defined results: a null or empty text has no words, no labels and score 0; repeated rows score alike; ties between equal
@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, whole_text
+from .common import SUM_BLOCK, ascii_lower, fresh, whole_text
 
 WORD = "[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
 BETWEEN = "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
@@ -97,6 +97,33 @@ cc-by-nc|(?:cc|creative commons) by nc|by nc
 cc-by-nc|(?:cc|creative commons) attribution non ?commercial|commercial
 public-domain|public domain|public domain
 """.strip().splitlines()
+#: Wording of licenses themselves: label | words | keyword that every match contains.
+WORDING = """
+mit-expat|permission is hereby granted free of charge to any person obtaining a copy of this software|permission is hereby
+mit-expat|the software is provided as is without warranty of any kind express or implied|warranty of any kind
+bsl-1.0|permission is hereby granted free of charge to any person or organi[sz]ation obtaining a copy|permission is hereby
+bsd-any|redistribution and use in source and binary forms with or without modification|redistribution and use
+bsd-3-clause|neither the name of (?:the )?(?:copyright holder|author|company|organi[sz]ation) nor the names of (?:its )?contributors|nor the names
+bsd-4-clause|all advertising materials mentioning features or use of this software must display|advertising materials
+isc|permission to use copy modify and(?: or)? distribute this software for any purpose with or without fee|permission to use
+postgresql|permission to use copy modify and distribute this software and its documentation for any purpose without fee|permission to use
+zlib|in no event will the authors be held liable for any damages arising from the use of this software|held liable
+apache-2.0|you may not use this file except in compliance with the licen[sc]e|in compliance with the licen
+apache-2.0|unless required by applicable law or agreed to in writing software distributed under the licen[sc]e|agreed to in writing
+gpl-any|this program is free software you can redistribute it and or modify it|is free software
+lgpl-any|this library is free software you can redistribute it and or modify it|is free software
+gpl-2.0|either version 2 of the licen[sc]e or at your option any later version|at your option
+gpl-3.0|either version 3 of the licen[sc]e or at your option any later version|at your option
+mpl-2.0|this source code form is subject to the terms of the mozilla public licen[sc]e|source code form
+epl-any|accompanying materials are made available under the terms of the eclipse public licen[sc]e|accompanying materials
+unlicense|this is free and unencumbered software released into the public domain|unencumbered
+cc0-1.0|dedicated all copyright and related and neighbou?ring rights|copyright and related
+cc-by|this work is licen[sc]ed under (?:a |the )?creative commons attribution|creative commons
+ofl-1.1|this font software is licen[sc]ed under the sil open font licen[sc]e|font software
+wtfpl|you just do what the fuck you want to|you just do
+public-domain|(?:dedicated|released|placed) (?:in|into|to) the public domain|public domain
+proprietary|unauthori[sz]ed (?:copying|reproduction|distribution) of this (?:file|software|work|document)|unauthori
+""".strip().splitlines()
 #: How a family is named in a text: form, what goes before and after the name, priority, confidence in hundredths.
 FORMS = (
     ("tag", " spdx licen[sc]e identifier ", "", 90, 100),
@@ -105,8 +132,8 @@ FORMS = (
     ("name", " ", "", 50, 75),
 )
 #: What every match contains, in the reduced text and in the text as it is.
-GATE = "licen[sc]|spdx|gnu | [al]?gpl|creative ?commons|public domain| cc ?0| cc | bsd|mozilla|no attribution"
-RAW_GATE = f"licen[sc]|spdx|gnu|gpl|commons|public{BETWEEN}domain|cc|bsd|mozilla|no{BETWEEN}attribution"
+GATE = "permission (?:is hereby|to use)|warranty of any|redistribution and|nor the names|advertising materials|held liable|agreed to in writing|is free software|source code form|unencumbered|copyright and related|you just do|unauthori|licen[sc]|spdx|gnu | [al]?gpl|creative ?commons|public domain| cc ?0| cc | bsd|mozilla|no attribution"
+RAW_GATE = f"permission|warranty|redistribution|names|advertising|liable|agreed|software|source|unencumbered|copyright|fuck|unauthori|licen[sc]|spdx|gnu|gpl|commons|public{BETWEEN}domain|cc|bsd|mozilla|no{BETWEEN}attribution"
 
 
 def rules() -> list[tuple[int, str, int, int, str, str]]:
@@ -116,6 +143,9 @@ def rules() -> list[tuple[int, str, int, int, str, str]]:
         for family in FAMILIES:
             label, name, keyword = family.split("|", 1)[0], family[family.index("|") + 1 : family.rindex("|")], family.rsplit("|", 1)[1]
             made.append((len(made), label, priority, confidence, keyword, f"{before}(?:{name}){after}"))
+    for line in WORDING:
+        label, name, keyword = line.split("|", 1)[0], line[line.index("|") + 1 : line.rindex("|")], line.rsplit("|", 1)[1]
+        made.append((len(made), label, 85, 97, keyword, f" (?:{name})"))
     return made
 
 
@@ -139,18 +169,30 @@ def scan(docs: DataFrame, text: str = "text") -> DataFrame:
     )
     empty = "CAST(array() AS array<struct<ord:int,label:string,prio:int,conf:int,p:array<string>,m:array<string>>>)"
     d = c.withColumn("__hit", F.when(F.col("__norm").rlike(GATE), F.filter(found, lambda r: F.size(r["m"]) > 0)).otherwise(F.expr(empty)))
+    # Starts by sums of blocks, level by level, so that a text with very many matches costs no more a match. Every level is used
+    # twice, so that the optimizer does not put its work inside the next one.
+    block = f"CAST(i div {SUM_BLOCK} AS INT)"
+    d = d.withColumn("__l", F.expr("transform(__hit, r -> transform(r.m, (m, i) -> length(r.p[i]) + length(m)))"))
+    d = d.withColumn("__s", F.expr(f"transform(__l, l -> transform(sequence(0, CAST((size(l) - 1) div {SUM_BLOCK} AS INT)), b -> aggregate(slice(l, b * {SUM_BLOCK} + 1, {SUM_BLOCK}), 0, (a, x) -> a + x)))"))
+    d = d.withColumn("__b", F.expr("transform(__s, s -> transform(s, (x, b) -> aggregate(slice(s, 1, b), 0, (a, y) -> a + y)))"))
+    before = f"CASE WHEN size(__b) = 0 THEN 0 ELSE __b[k][{block}] + aggregate(slice(__l[k], {block} * {SUM_BLOCK} + 1, i % {SUM_BLOCK}), 0, (a, y) -> a + y) + length(r.p[i]) END"
     e = d.withColumn(
         "__det",
-        F.expr("""flatten(transform(__hit, r -> aggregate(sequence(0, size(r.m) - 1),
-            named_struct('at', 0, 'out', CAST(array() AS array<struct<ord:int,label:string,prio:int,conf:int,s:int,e:int>>)),
-            (a, i) -> named_struct('at', a.at + length(r.p[i]) + length(r.m[i]), 'out', concat(a.out, array(named_struct('ord', r.ord, 'label', r.label, 'prio', r.prio, 'conf', r.conf,
-                's', a.at + length(r.p[i]), 'e', a.at + length(r.p[i]) + length(r.m[i]))))), a -> a.out)))"""),
-    )
-    f = e.withColumn(
-        "__det",
-        F.expr("""filter(__det, d -> NOT exists(__det, o -> o.s <= d.s AND o.e >= d.e AND (o.prio > d.prio OR (o.prio = d.prio AND
-            (o.e - o.s > d.e - d.s OR (o.s = d.s AND o.e = d.e AND o.ord < d.ord))))))"""),
+        F.expr(f"""sort_array(flatten(transform(__hit, (r, k) -> transform(transform(r.m, (m, i) -> {before}),
+            (s, i) -> named_struct('s', s, 'e', s + length(r.m[i]), 'ord', r.ord, 'label', r.label, 'prio', r.prio, 'conf', r.conf)))))"""),
     )
+    # What can hold a detection begins at most the longest one's length before it: of many, only those are looked at.
+    beaten = "o.s <= d.s AND o.e >= d.e AND (o.prio > d.prio OR (o.prio = d.prio AND (o.e - o.s > d.e - d.s OR (o.s = d.s AND o.e = d.e AND o.ord < d.ord))))"
+
+    def place(bound: str) -> str:
+        """How many detections begin before ``bound``, by halving."""
+        mid = "CAST((a.lo + a.hi) div 2 AS INT)"
+        return f"""aggregate(sequence(1, 31), named_struct('lo', 0, 'hi', size(__det)), (a, _) -> CASE WHEN a.lo >= a.hi THEN a WHEN __det[{mid}].s < {bound}
+            THEN named_struct('lo', {mid} + 1, 'hi', a.hi) ELSE named_struct('lo', a.lo, 'hi', {mid}) END, a -> a.lo)"""
+
+    e = e.withColumn("__most", F.expr("array_max(transform(__det, x -> x.e - x.s))"))
+    near = f"transform(array(named_struct('from', {place('d.s - __most')}, 'to', {place('d.s + 1')})), r -> exists(slice(__det, r.from + 1, r.to - r.from), o -> {beaten}))[0]"
+    f = e.withColumn("__det", F.expr(f"CASE WHEN size(__det) <= 48 OR __most IS NULL THEN filter(__det, d -> NOT exists(__det, o -> {beaten})) ELSE filter(__det, d -> NOT {near}) END"))
     base = F.array_compact(F.array(*[F.when(F.contains(F.col("__norm"), F.lit(f" {p} ")), F.lit(label)) for p, label in BASE]))
     g = f.withColumn("__base", base)
     own = F.transform("__det", lambda d: d["label"])
