@@ -11,16 +11,20 @@ words of each, so what every task gets is bounded by the words of so many rows.
 
 Defined results: null and empty texts have no evidence and get the score of evidence zero; rows without a label are scored
 and never learnt from; an id labelled more than once is toxic if one label says so; without labelled rows of both classes
-every score is 0; an empty table gives an empty table; extra columns are carried (new names: score and predicted, or score_2 and so on).
+every score is 0; an empty table gives an empty table; extra columns are carried (new names: score, predicted, log_toxic and log_ordinary, or score_2 and so on).
 """
 
 from __future__ import annotations
 
 import math
+import pickle
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -36,6 +40,8 @@ ORDER = 5
 SHARED = 3
 DISCOUNT = 0.75
 THRESHOLD = 0.3
+#: Names of what ``score`` adds.
+ADDED = ("score", "predicted", "log_toxic", "log_ordinary")
 
 
 def tokens_of(text: str | None) -> list[bytes]:
@@ -114,14 +120,15 @@ def grams(word: str) -> list[str]:
 
 
 class Scorer:
-    """Evidence of texts under a toxic and an ordinary model; keeps words that it has judged.
+    """log P of the words of a text, each after the one before, under a toxic and an ordinary model; keeps words that it has judged.
 
     words: (word, toxic count, toxic predecessors, ordinary count, ordinary predecessors);
     pairs: (a, b, toxic count, ordinary count, toxic and ordinary count of a, distinct successors and count of a in both).
-    The weight with which a pair backs off is shared by the classes, so that a rare pair is no evidence by itself.
+    A pair that was counted has its discounted count plus the back-off share of its second word; any other pair is the second word
+    alone. The weight with which a pair backs off is shared by the classes, so that a rare pair is no evidence by itself.
     """
 
-    KEEP, STRONG, CLIP = 120_000, 2.0, 8.0
+    KEEP, CLIP = 100_000, 8.0
 
     def __init__(self, words: pd.DataFrame, pairs: pd.DataFrame):
         log = lambda x: math.log(max(x, 1e-280))
@@ -131,23 +138,26 @@ class Scorer:
         self.toxic, self.ordinary = model("nt"), model("no")
         kinds = [max(1, int(words[k].sum())) for k in ("kt", "ko")]
         back = [DISCOUNT * int((words[k] > 0).sum()) / n for k, n in zip(("kt", "ko"), kinds, strict=True)]
-        self.shift = log(back[0]) - log(back[1])
-        self.known: dict[str, float] = {}
-        toxic_p, ordinary_p = {}, {}
+        self.back = log(back[0]), log(back[1])
+        self.known: dict[str, tuple[float, float]] = {}
         partners = set(pairs["b"])
+        likely: dict[str, tuple[float, float]] = {}
         often = words[(words["nt"] + words["no"] > 1) | words["w"].isin(partners)]
         for w, kt, ko in zip(often["w"], often["kt"], often["ko"], strict=True):
             low = [math.exp(max(-600.0, m.log(w))) for m in (self.toxic, self.ordinary)]
-            t, o = (max(k - DISCOUNT, 0.0) / n + b * x for k, n, b, x in zip((kt, ko), kinds, back, low, strict=True))
-            self.known[w] = log(t) - log(o)
+            p = tuple(max(k - DISCOUNT, 0.0) / n + b * x for k, n, b, x in zip((kt, ko), kinds, back, low, strict=True))
+            self.known[w] = log(p[0]), log(p[1])
             if w in partners:
-                toxic_p[w], ordinary_p[w] = t, o
-        self.pairs: dict[tuple[str, str], float] = {}
+                likely[w] = p
+        digests = {w: xxhash.xxh3_64_intdigest(w) for w in {*pairs["a"], *partners}}
+        rows = []
         for a, b, ct, co, nt, no, k, n in pairs[["a", "b", "ct", "co", "nt", "no", "k", "n"]].itertuples(index=False):
-            if self.known[b] > self.STRONG:
-                share = DISCOUNT * k / n
-                both = [max(c - DISCOUNT, 0.0) / max(m, 1) + share * p for c, m, p in ((ct, nt, toxic_p[b]), (co, no, ordinary_p[b]))]
-                self.pairs[a, b] = log(both[0]) - log(both[1])
+            share = DISCOUNT * k / n
+            t, o = (log(max(c - DISCOUNT, 0.0) / max(m, 1) + share * p) for c, m, p in zip((ct, co), (nt, no), likely[b], strict=True))
+            rows.append((pair_key(digests[a], digests[b]), t, o))
+        rows.sort()
+        self.pairs = np.array([r[0] for r in rows], dtype=np.uint64)
+        self.pair_logs = np.array([r[1:] for r in rows], dtype=np.float32).reshape(-1, 2)
         # Scoring needs the long orders of the classes and the short ones of the shared model.
         for m in (self.toxic, self.ordinary):
             m.kept.clear()
@@ -156,55 +166,80 @@ class Scorer:
         shared.kept.clear()
         for k in range(SHARED, ORDER):
             shared.tables[k], shared.context[k] = {}, {}
-        self.grams: dict[str, float] = {}
-        self.seen: dict[bytes, float] = {}
+        self.forget()
 
-    def gram(self, gram: str) -> float:
+    def forget(self) -> None:
+        self.grams: dict[str, tuple[float, float]] = {}
+        self.seen: dict[bytes, int] = {}
+        self.logs = np.empty((1024, 2))
+        self.digests = np.empty(1024, dtype=np.uint64)
+        for m in (self.toxic, self.ordinary):
+            m.kept.clear()
+
+    def gram(self, gram: str) -> tuple[float, float]:
         got = self.grams.get(gram)
         if got is None:
-            if len(self.grams) >= 2 * self.KEEP:
-                self.grams.clear()
-                for m in (self.toxic, self.ordinary):
-                    m.kept.clear()
-            got = self.grams[gram] = self.toxic.gram(gram) - self.ordinary.gram(gram)
+            got = self.grams[gram] = self.toxic.gram(gram), self.ordinary.gram(gram)
         return got
 
-    def word_ratio(self, raw: bytes) -> float:
-        got = self.seen.get(raw)
+    def word(self, w: str) -> tuple[float, float]:
+        """log P of a word by itself in both classes; of one seen in neither its characters decide."""
+        got = self.known.get(w)
         if got is None:
-            w = bare(raw)
-            got = self.known.get(w)
-            if got is None:  # seen in neither class: its characters decide
-                got = self.shift + sum(map(self.gram, grams(w)))
-            got = max(-self.CLIP, min(self.CLIP, got))
-            if len(self.seen) >= self.KEEP:
-                self.seen.clear()
-            self.seen[raw] = got
+            each = [self.gram(g) for g in grams(w)]
+            got = self.back[0] + sum(x for x, _ in each), self.back[1] + sum(x for _, x in each)
         return got
 
-    def evidence(self, text: str | None) -> tuple[float, float, float, int]:
-        """(strongest span, mean of the text, mean of the three strongest words, words)."""
-        ws = tokens_of(text)
-        if not ws:
-            return 0.0, 0.0, 0.0, 0
-        seen, judge = self.seen.get, self.word_ratio
-        values = np.array([v if (v := seen(w)) is not None else judge(w) for w in ws])
-        n = len(values)
-        for i in np.flatnonzero(values > self.STRONG):
-            if i:
-                a, b = bare(ws[i - 1]), bare(ws[i])
-                both = self.pairs.get((a, b))
-                if both is not None:
-                    values[i] = max(-self.CLIP, min(self.CLIP, 0.5 * (values[i] + both)))
+    def learn(self, raw: bytes) -> int:
+        k, w = len(self.seen), bare(raw)
+        if k == len(self.digests):
+            self.logs, self.digests = np.resize(self.logs, (2 * k, 2)), np.resize(self.digests, 2 * k)
+        self.logs[k], self.digests[k] = self.word(w), xxhash.xxh3_64_intdigest(w)
+        self.seen[raw] = k
+        return k
+
+    def chain(self, text: str | None) -> np.ndarray:
+        """log P of every word after the one before: a row for each, toxic and ordinary."""
+        if len(self.seen) >= self.KEEP or len(self.grams) >= 2 * self.KEEP:
+            self.forget()
+        ws, get, learn = tokens_of(text), self.seen.get, self.learn
+        at = np.array([i if (i := get(w)) is not None else learn(w) for w in ws], dtype=np.int64)
+        out = self.logs[at]
+        if len(self.pairs) and len(at):
+            own = self.digests[at]
+            before = np.concatenate((np.array([xxhash.xxh3_64_intdigest("^")], dtype=np.uint64), own[:-1]))
+            keys = pair_key(before, own)
+            place = np.minimum(np.searchsorted(self.pairs, keys), len(self.pairs) - 1)
+            hit = self.pairs[place] == keys
+            out[hit] = self.pair_logs[place[hit]]
+        return out
+
+    def evidence(self, text: str | None) -> tuple[float, float, float, int, float, float]:
+        """(strongest span, mean of the text, mean of the three strongest words, words, log P a word toxic, and ordinary)."""
+        logs = self.chain(text)
+        n = len(logs)
+        if not n:
+            return 0.0, 0.0, 0.0, 0, 0.0, 0.0
+        values = np.clip(logs[:, 0] - logs[:, 1], -self.CLIP, self.CLIP)  # one word decides no text
         span = min(SPAN, n)
         total = np.concatenate(([0.0], np.cumsum(values)))
         best = float((total[span:] - total[:-span]).max() / span)
         top = np.partition(values, n - 3)[-3:] if n > 3 else values
-        return best, float(values.mean()), float(top.mean()), n
+        return best, float(values.mean()), float(top.mean()), n, float(logs[:, 0].mean()), float(logs[:, 1].mean())
+
+
+def pair_key(a, b):
+    """Digest of a pair of words from theirs; of numbers or of arrays."""
+    if isinstance(a, int):
+        return (a * _PAIR % (1 << 64)) ^ b
+    return (a * np.uint64(_PAIR)) ^ b
+
+
+_PAIR = 0x9E3779B97F4A7C15
 
 
-def features(e: tuple[float, float, float, int]) -> list[float]:
-    best, mean, top, n = e
+def features(e: tuple[float, float, float, int, float, float]) -> list[float]:
+    best, mean, top, n, *_ = e
     return [1.0, best, mean, top, math.log1p(n) / 5.0]
 
 
@@ -269,18 +304,34 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS):
     sums = lambda c: [F.sum(F.when(F.col("toxic") == v, c).otherwise(0)) for v in (1, 0)]
     n, one = F.col("n"), F.lit(1)
     words = pairs.groupBy(F.col("b").alias("w")).agg(*[c.alias(k) for c, k in zip(sums(n) + sums(one), ("nt", "no", "kt", "ko"), strict=True)])
-    after = pairs.groupBy("a").agg(*[c.alias(k) for c, k in zip(sums(n), ("nt", "no"), strict=True)], F.count(one).alias("k"), F.sum(n).alias("n"))
-    often = pairs.groupBy("a", "b").agg(*[c.alias(k) for c, k in zip(sums(n), ("ct", "co"), strict=True)]).where("ct > 1").join(after, "a")
-    vocabulary = words.toPandas().sort_values("w")
-    if not vocabulary["nt"].any() or not vocabulary["no"].any():
+    each = pairs.groupBy("a", "b").agg(*[c.alias(k) for c, k in zip(sums(n), ("ct", "co"), strict=True)])
+    after = each.groupBy("a").agg(F.sum("ct").alias("nt"), F.sum("co").alias("no"), F.count(one).alias("k"), F.sum(F.col("ct") + F.col("co")).alias("n"))
+    often = each.where("ct > 1 OR co > 1").join(after, "a")
+    if not words.where("nt > 0").limit(1).count() or not words.where("no > 0").limit(1).count():
         return None
-    scorer = Scorer(vocabulary, often.toPandas())
-    del vocabulary
-    shared = docs.sparkSession.sparkContext.broadcast(scorer)
+    # The model is made in one task, from the counts of the bounded sample; the driver only passes its bytes on.
+    one_table = words.select(F.lit(0).alias("kind"), F.col("w").alias("a"), F.lit(None).cast("string").alias("b"), F.array("nt", "no", "kt", "ko").alias("v")).unionByName(
+        often.select(F.lit(1).alias("kind"), "a", "b", F.array("ct", "co", "nt", "no", "k", "n").alias("v"))
+    )
+
+    def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        whole = pa.Table.from_batches(list(batches))  # words of both classes there are
+
+        def part(kind: int, names: list[str], counts: list[str]) -> pd.DataFrame:
+            own = whole.filter(pc.equal(whole["kind"], kind)).sort_by([("a", "ascending"), ("b", "ascending")])
+            values = own["v"].combine_chunks().flatten().to_numpy().reshape(-1, len(counts))
+            return pd.DataFrame({c: own[c].to_pylist() for c in ("a", "b")[: len(names)]} | {c: values[:, i] for i, c in enumerate(counts)}).rename(columns=dict(zip("ab", names, strict=False)))
+
+        blob = pickle.dumps(Scorer(part(0, ["w"], ["nt", "no", "kt", "ko"]), part(1, ["a", "b"], ["ct", "co", "nt", "no", "k", "n"])))
+        for i in range(0, len(blob), 4 << 20):
+            yield pa.RecordBatch.from_arrays([pa.array([i]), pa.array([blob[i : i + (4 << 20)]], pa.binary())], ["at", "blob"])
+
+    made = materialise(one_table.select("kind", "a", "b", "v").repartition(1).mapInArrow(build, "at long, blob binary"), "toxic-model")
+    shared = docs.sparkSession.sparkContext.broadcast(Packed(b"".join(bytes(r["blob"]) for r in made.orderBy("at").collect())))
 
     def measure(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            yield pd.DataFrame([[float(y), *features(shared.value.evidence(t))] for y, t in zip(batch["toxic"], batch["text"], strict=True)], columns=list("yabcde"))
+            yield pd.DataFrame([[float(y), *features(shared.value.get().evidence(t))] for y, t in zip(batch["toxic"], batch["text"], strict=True)], columns=list("yabcde"))
 
     got = rows.where("fold = 3").select("toxic", "text").mapInPandas(measure, "y double, a double, b double, c double, d double, e double").toPandas().sort_values(list("yabcde")).to_numpy()
     if len(got) < 8 or got[:, 0].min() == got[:, 0].max():
@@ -288,30 +339,47 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS):
     return shared, fit_logistic(got[:, 1:], got[:, 0])
 
 
+class Packed:
+    """A pickled model that each Python worker unpacks once."""
+
+    def __init__(self, blob: bytes):
+        self.blob, self.made = blob, None
+
+    def get(self) -> Scorer:
+        if self.made is None:
+            self.made, self.blob = pickle.loads(self.blob), b""
+        return self.made
+
+
 def score(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS) -> DataFrame:
-    """``docs`` with score and predicted added; one pass, no shuffle."""
+    """``docs`` with score, predicted, and the log-likelihoods a word of both classes added; one pass, no shuffle."""
     fitted = fit(docs, labels, per_class)
-    value, verdict = fresh(docs.columns, "score", "predicted")
+    names = fresh(docs.columns, *ADDED)
     if fitted is None:
-        return docs.withColumns({value: F.lit(0.0), verdict: F.lit(0)})
+        return docs.withColumns(dict(zip(names, (F.lit(0.0), F.lit(0), F.lit(0.0), F.lit(0.0)), strict=True)))
     shared, weights = fitted
 
-    @F.pandas_udf("double")
-    def judge(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    @F.pandas_udf("score double, toxic double, ordinary double")
+    def judge(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         for texts in batches:
-            x = np.array([features(shared.value.evidence(t)) for t in texts]).reshape(-1, 5)
-            yield pd.Series(1 / (1 + np.exp(-np.clip(x @ weights, -30, 30))))
+            found = [shared.value.get().evidence(t) for t in texts]
+            x = np.array([features(e) for e in found]).reshape(-1, 5)
+            logs = np.array([e[4:] for e in found]).reshape(-1, 2)
+            yield pd.DataFrame({"score": 1 / (1 + np.exp(-np.clip(x @ weights, -30, 30))), "toxic": logs[:, 0], "ordinary": logs[:, 1]})
 
-    scored = docs.withColumn(value, judge(F.col("text")))
-    return scored.withColumn(verdict, (F.col(value) >= THRESHOLD).cast("int"))
+    (judged,) = fresh([*docs.columns, *names], "__judged")
+    made = docs.withColumn(judged, judge(F.col("text")))
+    of = lambda field: F.col(judged)[field]
+    values = (of("score"), (of("score") >= THRESHOLD).cast("int"), of("toxic"), of("ordinary"))
+    return made.select(*columns_of(docs), *[v.alias(n) for v, n in zip(values, names, strict=True)])
 
 
 def report(spark, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return score(docs, table(spark, sf_dir, "labels")).select("doc_id", held_out().alias("held_out"), "score", "predicted")
+    return score(docs, table(spark, sf_dir, "labels")).select("doc_id", held_out().alias("held_out"), *ADDED)
 
 
 def ordinary(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The documents that are not judged toxic, with the columns of ``docs``."""
-    verdict = fresh(docs.columns, "score", "predicted")[1]
+    verdict = fresh(docs.columns, *ADDED)[1]
     return score(docs, labels).where(F.col(verdict) == 0).select(*columns_of(docs))
