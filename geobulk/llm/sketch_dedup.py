@@ -7,8 +7,7 @@ buckets; the similarity of a candidate pair is estimated by maximum likelihood f
 and equal and from the known set sizes; pairs that may reach the threshold are confirmed on the full sets.
 
 Documents with the same words are one class from the start, so exact copies cost one row. First every member of a bucket meets
-one centre, the one of all its buckets' centres that it shares most buckets with: as many estimates as members, which unite most
-groups. What is left are buckets whose members are still in different components: documents that share a passage, or copies of
+a few centres, those of its buckets' centres that it shares most buckets with: a few estimates a member, which unite most groups. What is left are buckets whose members are still in different components: documents that share a passage, or copies of
 one original that are alike to each other and not to the centre. Their members are compared without any limit. Two sets that reach the threshold share one of the first quarter of their shingles in
 whatever order all sets are sorted, so members that share such a shingle, and may reach the threshold by their sizes and places,
 are confirmed on their full sets. Rare shingles come first, so a passage that many share brings few of them together.
@@ -40,8 +39,8 @@ from .components import components
 WIDTH = 5
 BANDS, ROWS = 50, 5
 REGISTERS = BANDS * ROWS
-#: Rounds in which members meet centres; they only save work, the pairs that they leave are compared exactly.
-STAR_ROUNDS = 2
+#: Rounds in which members meet centres, and how many each meets; they only save work, the pairs that they leave are compared exactly.
+STAR_ROUNDS, CENTRES = 4, 4
 #: Slots of the table of shingle counts, documents that it is counted on, and the count that noise hardly reaches.
 #: The table sets the order of shingles, which costs or saves candidates and never loses a pair.
 SLOT_BITS, COUNTED, NOISE = 20, 20_000, 8
@@ -172,18 +171,20 @@ def few(keys: DataFrame) -> DataFrame:
     return F.broadcast(keys) if keys.count() <= BROADCAST_KEYS else keys
 
 
-def stars(members: DataFrame) -> DataFrame:
-    """members(key, node, label, degree) -> (x, y): every node with one centre of another label, if its buckets have any.
+def stars(members: DataFrame, turn: int = 0) -> DataFrame:
+    """members(key, node, label, degree) -> (x, y): every node with a few centres of other labels, if its buckets have any.
 
-    A bucket's centre is the node with the most links so far, of equals the least one, so that the buckets of a group tend to
-    agree on it. Of the centres of its buckets a node meets the one that it shares most of them with.
+    A bucket's centre is the node with the most links so far, of equals the least one, and from the third turn on the first in an
+    order that changes with the turn; so the buckets of a group tend to agree on it. Of the centres of its buckets a node meets those that it shares most of them with.
     """
-    rank = F.shiftleft(F.least(F.col("degree"), F.lit(1 << 20)), 40) - F.shiftrightunsigned("node", 24)
+    rank = F.shiftleft(F.least(F.col("degree"), F.lit(1 << 20)), 40) - F.shiftrightunsigned("node", 24) if turn < 2 else F.xxhash64("node", F.lit(turn))
     centres = members.groupBy("key").agg(F.max_by("node", rank).alias("centre"), F.max_by("label", rank).alias("centre_label"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi")
     met = members.join(centres.select("key", "centre", "centre_label"), "key").where("label <> centre_label")
     shared = met.groupBy("node", "centre").agg(F.count(F.lit(1)).alias("k"))
-    best = shared.groupBy("node").agg(F.min(F.struct((-F.col("k")).alias("k"), "centre")).alias("b"))
-    return best.select(F.least("node", "b.centre").alias("x"), F.greatest("node", "b.centre").alias("y")).distinct()
+    # A node has at most as many centres as bands.
+    best = shared.groupBy("node").agg(F.sort_array(F.collect_list(F.struct((-F.col("k")).alias("k"), "centre"))).alias("b"))
+    each = best.select("node", F.explode(F.slice("b", 1, CENTRES)).alias("b"))
+    return each.select(F.least("node", "b.centre").alias("x"), F.greatest("node", "b.centre").alias("y")).distinct()
 
 
 def estimated(pairs: DataFrame, active: DataFrame) -> DataFrame:
@@ -294,13 +295,18 @@ def crossing(nodes: DataFrame, texts: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(c) for c in (tokens, column([f[0] for f in found]), column([f[1] for f in found]), at.astype(np.int32), column([len(f[2]) for f in found]).astype(np.int32))], ["token", "node", "label", "at", "n"])
 
     tokens = materialise(shingled(nodes, texts, cut, "token long, node long, label long, at int, n int"), "prefixes")
-    mixed = materialise(tokens.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("token"), "mixed")
+    # Of a pair, the smaller set (of equals the lesser node) has the first common shingle even earlier, in its first seventh: a share
+    # of 2 * 75 / 175 of it is common. Its own rare shingles fill most of that, so that few pairs come of a passage many share.
+    early = lambda n, at: (100 + PERCENT) * (n - at) >= 2 * PERCENT * n
+    mixed = tokens.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.max(early(F.col("n"), F.col("at"))).alias("early")).where("early AND lo <> hi")
+    mixed = materialise(mixed.select("token"), "mixed")
     tokens = materialise(tokens.join(few(mixed), "token", "left_semi").distinct(), "shared")
     other = tokens.select("token", *[F.col(c).alias(f"{c}2") for c in ("node", "label", "at", "n")])
     # Both are sorted alike: after the first shingle in common no more are left than in the shorter rest.
     most = F.least(F.col("n") - F.col("at"), F.col("n2") - F.col("at2"))
-    met = tokens.join(other, "token").where((F.col("node") < F.col("node2")) & (F.col("label") != F.col("label2")) & ((100 + PERCENT) * most >= PERCENT * (F.col("n") + F.col("n2"))))
-    return met.select(F.col("node").alias("x"), F.col("node2").alias("y")).distinct()
+    first = (F.col("n") < F.col("n2")) | ((F.col("n") == F.col("n2")) & (F.col("node") < F.col("node2")))
+    met = tokens.where(early(F.col("n"), F.col("at"))).join(other, "token").where(first & (F.col("label") != F.col("label2")) & ((100 + PERCENT) * most >= PERCENT * (F.col("n") + F.col("n2"))))
+    return met.select(F.least("node", "node2").alias("x"), F.greatest("node", "node2").alias("y")).distinct()
 
 
 def resolve(docs: DataFrame) -> tuple[DataFrame, DataFrame, str]:
@@ -326,12 +332,12 @@ def resolve(docs: DataFrame) -> tuple[DataFrame, DataFrame, str]:
     labelled = members.withColumns({"label": F.col("node"), "degree": none})
     tried = roots = None
     for k in range(STAR_ROUNDS + 1):
-        pairs = stars(labelled)
+        pairs = stars(labelled, k)
         if tried is not None:
             pairs = pairs.join(tried, ["x", "y"], "left_anti")
         fresh_pairs = materialise(estimated(pairs, active), "untried")
         more = materialise(confirmed(fresh_pairs, texts), "more")
-        if k and more.isEmpty():
+        if k > 1 and more.isEmpty():
             break
         tried = fresh_pairs if tried is None else tried.unionByName(fresh_pairs)
         links = links.unionByName(more)
