@@ -202,7 +202,7 @@ def test_clashing_names_are_carried(spark, sf_dir):
     for made in (mixing.sample(docs), exact_dedup.deduplicate(docs), sketch_dedup.deduplicate(docs), toxicity.ordinary(docs, marks)):
         assert made.columns == docs.columns
         assert all(r[name] == name for r in made.collect() for name in CLASHING)
-    assert toxicity.score(docs, marks).columns[-2:] == ["score_2", "predicted_2"]
+    assert toxicity.score(docs, marks).columns[-4:] == ["score_2", "predicted_2", "log_toxic", "log_ordinary"]
     assert mixing.mix(docs).columns[-4:] == ["size_2", "source_size_2", "target_2", "times_2"]
 
 
@@ -244,6 +244,77 @@ def test_toxicity_counts_whole_texts(spark, monkeypatch):
     assert counted() == want
 
 
+def kneser_ney(pairs):
+    """Probabilities by the textbook's sums: p(b | a) of a class for pairs {(class, a, b): n}, words backing off to characters."""
+    d, order, classes = toxicity.DISCOUNT, toxicity.ORDER, (1, 0)
+    words = {w for _, _, w in pairs}
+    alphabet = len({c for w in words for c in w}) + 2
+
+    def characters(count):
+        levels = [Counter() for _ in range(order)]
+        for w, n in count.items():
+            for g in toxicity.grams(w):
+                levels[-1][g] += 1 + int(np.log2(n))
+        for k in range(order - 2, -1, -1):
+            for g in levels[k + 1]:
+                levels[k][g[1:]] += 1
+        return levels
+
+    def step(levels, gram, p, lo, hi):
+        for k in range(lo, hi):
+            part = gram[order - 1 - k :]
+            same = {g: n for g, n in levels[k].items() if g[:-1] == part[:-1]}
+            if not same:
+                return p
+            total = sum(same.values())
+            p = max(same.get(part, 0) - d, 0) / total + d * len(same) / total * p
+        return p
+
+    own = {c: Counter() for c in classes}
+    for (c, _, b), n in pairs.items():
+        own[c][b] += n
+    both, each = characters(own[1] + own[0]), {c: characters(own[c]) for c in classes}
+    kinds = {c: Counter(b for k, _, b in pairs if k == c) for c in classes}
+
+    def word(c, w):
+        spelt = 1.0
+        for g in toxicity.grams(w):
+            spelt *= step(each[c], g, step(both, g, 1 / alphabet, 0, toxicity.SHARED), toxicity.SHARED, order)
+        total = sum(kinds[c].values())
+        return max(kinds[c][w] - d, 0) / total + d * len(kinds[c]) / total * spelt
+
+    def pair(c, a, b):
+        if max(pairs.get((1, a, b), 0), pairs.get((0, a, b), 0)) < 2:
+            return word(c, b)
+        n = sum(m for (k, x, _), m in pairs.items() if k == c and x == a)
+        share = d * len({y for _, x, y in pairs if x == a}) / sum(m for (_, x, _), m in pairs.items() if x == a)
+        return max(pairs.get((c, a, b), 0) - d, 0) / max(n, 1) + share * word(c, b)
+
+    return pair
+
+
+def test_toxicity_likelihoods_equal_kneser_ney(spark):
+    toxic, plain = ["you idiot go away", "you idiot moron", "such an idiot you are"], ["you are nice", "the river is nice", "an old river runs away", "you are nice"]
+    base = toxic * 3 + plain * 3
+    docs, k = [], 0
+    for t in base * 6:  # rows that may be learnt from and give counts
+        while zlib.crc32(str(k).encode()) % 4 == 2:
+            k += 1
+        docs.append((k, t))
+        k += 1
+    d = spark.createDataFrame(docs, "doc_id long, text string")
+    marks = spark.createDataFrame([(i, 1, int(t in toxic)) for i, t in docs], "doc_id long, quality int, toxic int")
+    rows = toxicity.training_rows(d, marks)
+    pairs = {(r["toxic"], r["a"], r["b"]): r["n"] for r in toxicity.count_pairs(rows).collect()}
+    p = kneser_ney(pairs)
+    asked = spark.createDataFrame([(10_000_001, "You idiot are nice"), (10_000_002, "the idiots RIVER, you are!"), (10_000_003, "zzz"), (10_000_004, "")], "doc_id long, text string")
+    for r in toxicity.score(d.unionByName(asked), marks).where("doc_id >= 10000000").collect():
+        ws = [toxicity.bare(w) for w in toxicity.tokens_of(r["text"])]
+        for c, got in ((1, r["log_toxic"]), (0, r["log_ordinary"])):
+            want = np.mean([np.log(p(c, a, b)) for a, b in zip(["^", *ws], ws, strict=False)]) if ws else 0.0
+            assert abs(got - want) < 1e-5, (r["text"], c)
+
+
 def test_html_cut_is_minimal():
     rng = np.random.default_rng(5)
     for _ in range(200):
