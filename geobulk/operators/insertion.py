@@ -11,6 +11,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -180,7 +181,7 @@ def _grown(parts: Iterator[pd.DataFrame], capacity: int, least: int, split: str)
 def build_insertion(assigned: DataFrame, partitions: int, capacity: int = 100, least: int = 40, split: str = "quadratic", order: str = "input") -> RTreeIndex:
     """Small trees over points(f, z, oid, x, y); order: 'input' (by oid), 'curve' or 'random'."""
     keys = {"input": ["oid"], "curve": ["z", "oid"], "random": [F.xxhash64("oid"), F.col("oid")]}[order]
-    routed = assigned.select("f", "z", "oid", "x", "y").repartitionById(partitions, F.col("f") - 1).sortWithinPartitions("f", *keys)
+    routed = assigned.where("f IS NOT NULL AND x IS NOT NULL AND y IS NOT NULL").select("f", "z", "oid", "x", "y").repartitionById(partitions, F.col("f") - 1).sortWithinPartitions("f", *keys)
 
     def both(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for part, tree, own in _grown(parts, capacity, least, split):
@@ -191,8 +192,9 @@ def build_insertion(assigned: DataFrame, partitions: int, capacity: int = 100, l
             e[["oid", "x", "y", "z"]] = own.loc[e["item"], ["oid", "x", "y", "z"]].to_numpy()
             yield e.assign(part=part, kind=1, **{c: None for c in NODE[1:]})[[*NODE, "kind", "leaf_id", "slot", "oid", "x", "y", "z"]]
 
-    rows = routed.mapInPandas(both, f"{NODE_SCHEMA}, kind int, leaf_id long, slot int, oid long, x long, y long, z long")
-    return RTreeIndex(rows.where("kind = 0").select(*NODE), rows.where("kind = 1").select("part", "leaf_id", "slot", "oid", "x", "y", "z"), None, capacity)
+    # Nodes and entries come from one pass, which is held on disk: else every tree would be grown once for each of the two tables.
+    rows = routed.mapInPandas(both, f"{NODE_SCHEMA}, kind int, leaf_id long, slot int, oid long, x long, y long, z long").persist(StorageLevel.DISK_ONLY)
+    return RTreeIndex(rows.where("kind = 0").select(*NODE), rows.where("kind = 1").select("part", "leaf_id", "slot", "oid", "x", "y", "z"), None, capacity, rows)
 
 
 def build_single(points: DataFrame, capacity: int = 100, least: int = 40, split: str = "quadratic", order: str = "input") -> RTreeIndex:

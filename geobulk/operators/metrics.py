@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 EARTH_MILES = 3958.76
-#: Boxes up to which all pairs are compared in one broadcast; beyond it a grid joins boxes that may meet.
+#: Boxes up to which comparing all pairs in one broadcast is allowed where it is asked for.
 PAIR_LIMIT = 5_000
 
 
@@ -40,18 +40,22 @@ def area(boxes: DataFrame) -> DataFrame:
     return boxes.agg(F.sum(_area(F.col("xmax"), F.col("ymax"), F.col("xmin"), F.col("ymin")).cast("decimal(38,0)")).alias("area"))
 
 
-def overlap(boxes: DataFrame, key: str = "f", method: str = "pairs", side: int = 4096) -> DataFrame:
-    """Sum of the areas of the intersections of all unordered pairs.
+def overlap(boxes: DataFrame, key: str = "f", method: str = "grid", side: int = 4096, by: tuple[str, ...] = ()) -> DataFrame:
+    """Sum of the areas of the intersections of all unordered pairs (of equal ``by`` columns, a row for each).
 
-    'pairs' compares all pairs of a table of at most ``PAIR_LIMIT`` rows; 'grid' joins boxes by the cells that they touch and
-    counts a pair in the cell of the lower left corner of its intersection only.
+    'grid' joins boxes by the cells that they touch and counts a pair in the cell of the lower left corner of its intersection
+    only; 'pairs' compares all pairs of a table of at most ``PAIR_LIMIT`` rows.
     """
-    cols = [key, "xmin", "ymin", "xmax", "ymax"]
+    cols = [key, *by, "xmin", "ymin", "xmax", "ymax"]
     left, right = boxes.select(*[F.col(c).alias(f"a_{c}") for c in cols]), boxes.select(*[F.col(c).alias(f"b_{c}") for c in cols])
     lo_x, lo_y = F.greatest("a_xmin", "b_xmin"), F.greatest("a_ymin", "b_ymin")
     width, height = F.least("a_xmax", "b_xmax") - lo_x, F.least("a_ymax", "b_ymax") - lo_y
     meet = (F.col(f"a_{key}") < F.col(f"b_{key}")) & (F.col("a_xmin") < F.col("b_xmax")) & (F.col("b_xmin") < F.col("a_xmax")) & (F.col("a_ymin") < F.col("b_ymax")) & (F.col("b_ymin") < F.col("a_ymax"))
+    for c in by:
+        meet &= F.col(f"a_{c}") == F.col(f"b_{c}")
     if method == "pairs":
+        if boxes.limit(PAIR_LIMIT + 1).count() > PAIR_LIMIT:
+            raise ValueError(f"more than {PAIR_LIMIT} boxes: use the grid")
         joined = left.join(right, meet)
     elif method == "grid":
         cell = lambda c: F.floor(F.col(c) / side)
@@ -64,17 +68,20 @@ def overlap(boxes: DataFrame, key: str = "f", method: str = "pairs", side: int =
         joined = joined.where((F.floor(lo_x / side) == F.col("agx")) & (F.floor(lo_y / side) == F.col("agy")))
     else:
         raise ValueError("method is 'pairs' or 'grid'")
-    return joined.agg(F.coalesce(F.sum((width.cast("decimal(38,0)") * height.cast("decimal(38,0)")).cast("decimal(38,0)")), F.lit(0).cast("decimal(38,0)")).alias("overlap"))
+    return joined.groupBy(*[F.col(f"a_{c}").alias(c) for c in by]).agg(F.coalesce(F.sum((width.cast("decimal(38,0)") * height.cast("decimal(38,0)")).cast("decimal(38,0)")), F.lit(0).cast("decimal(38,0)")).alias("overlap"))
 
 
-def area_overlap(boxes: DataFrame, key: str = "f", method: str = "pairs") -> DataFrame:
+def area_overlap(boxes: DataFrame, key: str = "f", method: str = "grid") -> DataFrame:
     return area(boxes).crossJoin(overlap(boxes, key, method))
 
 
 def level_measures(nodes: DataFrame) -> DataFrame:
-    """Nodes and area of every level of the small trees."""
+    """Nodes, area and overlap of every level of the small trees."""
+    own = nodes.where("part > 0")
     a = _area(F.col("xmax"), F.col("ymax"), F.col("xmin"), F.col("ymin"))
-    return nodes.where("part > 0").groupBy("level").agg(F.count(F.lit(1)).alias("n_nodes"), F.sum("n_children").alias("n_children"), F.sum(a.cast("decimal(38,0)")).alias("area"))
+    sums = own.groupBy("level").agg(F.count(F.lit(1)).alias("n_nodes"), F.sum("n_children").alias("n_children"), F.sum(a.cast("decimal(38,0)")).alias("area"))
+    shared = overlap(own.withColumn("id", F.struct("part", "node_id")), "id", by=("level",))
+    return sums.join(shared, "level", "left").withColumn("overlap", F.coalesce("overlap", F.lit(0).cast("decimal(38,0)")))
 
 
 def shape(nodes: DataFrame) -> DataFrame:
@@ -129,8 +136,9 @@ def mbr_wkt(nodes: DataFrame) -> DataFrame:
 
 
 def plot_mbrs(nodes: DataFrame, path: str, level: int, most: int = 20_000, side: int = 800) -> int:
-    """Write the rectangles of one level as an SVG picture; at most ``most`` of them, as it is a picture."""
-    rows = nodes.where(F.col("level") == level).select("xmin", "ymin", "xmax", "ymax").limit(most).collect()
+    """Write the rectangles of one level as an SVG picture; the ``most`` largest of them, as it is a picture."""
+    size = (F.col("xmax") - F.col("xmin")) * (F.col("ymax") - F.col("ymin"))
+    rows = nodes.where(F.col("level") == level).select("xmin", "ymin", "xmax", "ymax").orderBy(size.desc(), "xmin", "ymin", "xmax", "ymax").limit(most).collect()
     scale = side / 65536
     boxes = "".join(f'<rect x="{r[0] * scale:.1f}" y="{side - r[3] * scale:.1f}" width="{max(0.3, (r[2] - r[0]) * scale):.1f}" height="{max(0.3, (r[3] - r[1]) * scale):.1f}"/>' for r in rows)
     with open(path, "w") as out:
@@ -160,6 +168,14 @@ class PhaseTimer:
 
         return timed()
 
+    def map_reduce(self, phase: str) -> tuple[float, float]:
+        """Executor seconds of a phase's stages that read tables, and of those that read a shuffle."""
+        store, seconds = self.spark.sparkContext._jsc.sc().statusStore(), [0.0, 0.0]
+        for stage, _ in self.stages(phase):
+            got = store.lastStageAttempt(stage)
+            seconds[int(got.shuffleReadBytes() > 0)] += got.executorRunTime() / 1000
+        return seconds[0], seconds[1]
+
     def stages(self, phase: str) -> list[tuple[int, float]]:
         """(stage, seconds of executor run time) of a phase, from the status store."""
         store = self.spark.sparkContext._jsc.sc().statusStore()

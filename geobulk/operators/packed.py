@@ -108,6 +108,13 @@ class RTreeIndex:
     entries: DataFrame
     f: Partitioner | None
     capacity: int
+    held: DataFrame | None = None
+
+    def release(self) -> None:
+        """Let go of rows that are held in the executors' storage."""
+        for df in (self.held, self.nodes):
+            if df is not None:
+                df.unpersist()
 
 
 def most_in_part(assigned: DataFrame) -> int:

@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 
 from ..functions.curves import curve
 
-#: Codes that one sort on the driver may hold (32 MB); beyond it the sample is sorted by the cluster.
+#: Codes that one sort on the driver may hold, as an array of 8 bytes each (32 MB); beyond it the sample is sorted by the cluster.
 DRIVER_CODES = 4_000_000
 #: Partitions up to which f is a tree of comparisons in generated code.
 CASE_LIMIT = 256
@@ -47,11 +47,14 @@ class Partitioner:
         return 1 + bisect_left(self.splitters, code)
 
     def column(self, z: Column) -> Column:
-        """f of a code column."""
+        """f of a code column; null where the code is null."""
+        return F.when(z.isNotNull(), self._of(z))
+
+    def _of(self, z: Column) -> Column:
         if not self.splitters:
             return F.lit(1)
         if self.partitions > CASE_LIMIT:
-            return _searcher(self.splitters)(z)
+            return _searcher(self.splitters)(F.coalesce(z, F.lit(0).cast("long")))
 
         def tree(lo: int, hi: int) -> Column:
             if lo == hi:
@@ -61,8 +64,12 @@ class Partitioner:
 
         return tree(0, len(self.splitters))
 
-    def assign(self, df: DataFrame, z: str = "z", name: str = "f") -> DataFrame:
-        return df.withColumn(name, self.column(F.col(z)))
+    def assign(self, df: DataFrame, z: str = "z", name: str = "f", nulls: str = "reject") -> DataFrame:
+        """``df`` with its partition numbers. Rows without a code belong to no partition: they are left out, or kept with a null f."""
+        if nulls not in ("reject", "keep"):
+            raise ValueError("nulls is 'reject' or 'keep'")
+        coded = df.where(F.col(z).isNotNull()) if nulls == "reject" else df
+        return coded.withColumn(name, self.column(F.col(z)))
 
     def code(self, df: DataFrame) -> DataFrame:
         return df.withColumn("z", curve(self.curve)(F.col("x"), F.col("y")))
@@ -116,12 +123,13 @@ def fit_splitters(sample: DataFrame, partitions: int, stride: str = "proportiona
         shares = [k / partitions for k in range(1, partitions)]
         got = sample.agg(F.percentile_approx("z", shares, 10_000)).first()[0]
         return Partitioner(tuple(got or ()), partitions, curve_name)
+    sample = sample.where(F.col("z").isNotNull())
     if mode == "auto":
-        few = sample.select("z", "oid").limit(DRIVER_CODES + 1)
+        few = sample.select("z").limit(DRIVER_CODES + 1)
         mode = "driver" if few.count() <= DRIVER_CODES else "distributed"
-    if mode == "driver":
-        codes = sorted((r[0], r[1]) for r in sample.select("z", "oid").collect())
-        return Partitioner(tuple(codes[r - 1][0] for r in ranks(len(codes), partitions, stride)), partitions, curve_name)
+    if mode == "driver":  # equal codes give equal splitters, so the codes alone are sorted
+        codes = np.sort(sample.select(F.col("z").cast("long")).toArrow().column(0).to_numpy())
+        return Partitioner(tuple(int(codes[r - 1]) for r in ranks(len(codes), partitions, stride)), partitions, curve_name)
     size = sample.count()
     wanted = ranks(size, partitions, stride)
     if not wanted:

@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -116,12 +117,16 @@ def best_source(quality: DataFrame) -> DataFrame:
     return ranked.select("tile", "b.file", "b.ppm", "n_sources")
 
 
-def resample(pixels: DataFrame, factor: int = 2, channels: int = 3) -> DataFrame:
-    """Means of ``factor`` squared consecutive pixels (whole part), tiles regrouped by as many; pos counts inside the new tile."""
+def resample(pixels: DataFrame, width: int, factor: int = 2, channels: int = 3) -> DataFrame:
+    """Means of squares of ``factor`` by ``factor`` pixels (whole part) in tiles ``width`` pixels wide; as many tiles become one.
+
+    Squares at the right and lower edge may hold fewer pixels; pos counts inside the new tile, by old tile, row and column.
+    """
     block = factor * factor
+    row, column = F.floor(F.floor(F.col("pos") / width) / factor), F.floor(F.col("pos") % width / factor)
     means = [F.floor(F.sum(F.col("samples")[k]) / F.count(F.lit(1))).cast("int") for k in range(channels)]
-    small = pixels.groupBy("file", "tile", F.floor(F.col("pos") / block).alias("p")).agg(F.array(*means).alias("samples"))
-    order = Window.partitionBy("file", F.floor(F.col("tile") / block)).orderBy("tile", "p")
+    small = pixels.groupBy("file", "tile", row.alias("row"), column.alias("col")).agg(F.array(*means).alias("samples"))
+    order = Window.partitionBy("file", F.floor(F.col("tile") / block)).orderBy("tile", "row", "col")
     return small.select("file", F.floor(F.col("tile") / block).cast("long").alias("tile"), (F.row_number().over(order) - 1).alias("pos"), "samples")
 
 
@@ -129,16 +134,29 @@ def plan_splits(tiles: DataFrame, block: int) -> DataFrame:
     """Splits of whole tiles from tiles(file, tile, size): file, split_no, first_tile, n_tiles, byte_start, byte_end, blocks_touched.
 
     A tile opens a split when it would overflow the block; a tile larger than a block gets its own. The rule looks at the tile
-    before only, so each file is one fold over the sizes of its tiles in order, and files are folded in parallel.
+    before only, so each file is one fold over the sizes of its tiles in order, 16 bytes a tile, and files are folded in parallel.
     """
-    listed = tiles.groupBy("file").agg(F.sort_array(F.collect_list(F.struct("tile", F.col("size").cast("long").alias("size")))).alias("t"))
-    cut = F.expr(f"""aggregate(t, named_struct('used', 0L, 'no', -1, 'out', CAST(array() AS array<int>)), (a, x) ->
-        CASE WHEN a.no < 0 OR (a.used + x.size > {block} AND a.used > 0)
-             THEN named_struct('used', x.size, 'no', a.no + 1, 'out', concat(a.out, array(a.no + 1)))
-             ELSE named_struct('used', a.used + x.size, 'no', a.no, 'out', concat(a.out, array(a.no))) END, a -> a.out)""")
-    rows = listed.select("file", F.posexplode(F.arrays_zip(F.col("t").alias("t"), cut.alias("no"))).alias("at", "x")).select("file", "at", F.col("x.t.tile").alias("tile"), F.col("x.t.size").alias("size"), F.col("x.no").alias("split_no"))
-    ended = rows.withColumn("stop", F.sum("size").over(Window.partitionBy("file").orderBy("at")))
-    grouped = ended.groupBy("file", "split_no").agg(F.min("tile").alias("first_tile"), F.count(F.lit(1)).alias("n_tiles"), F.min(F.col("stop") - F.col("size")).alias("byte_start"), F.max("stop").alias("byte_end"))
+
+    def fold(own: pa.Table) -> pa.Table:
+        order = np.lexsort((own.column("size").to_numpy(), own.column("tile").to_numpy()))
+        tile, size = own.column("tile").to_numpy()[order], own.column("size").to_numpy()[order]
+        first, used = [], 0
+        for k, n in enumerate(size.tolist()):
+            if not k or (used + n > block and used > 0):
+                first.append(k)
+                used = n
+            else:
+                used += n
+        begin = np.array(first)
+        stop = np.cumsum(size)
+        ends = np.append(begin[1:], len(size))
+        return pa.table({
+            "file": pa.array([own.column("file")[0].as_py()] * len(begin), pa.string()), "split_no": pa.array(np.arange(len(begin), dtype=np.int32)), "first_tile": pa.array(tile[begin]),
+            "n_tiles": pa.array(ends - begin), "byte_start": pa.array((stop - size)[begin]), "byte_end": pa.array(stop[ends - 1]),
+        })
+
+    listed = tiles.select(F.col("file").cast("string").alias("file"), F.col("tile").cast("long").alias("tile"), F.col("size").cast("long").alias("size"))
+    grouped = listed.groupBy("file").applyInArrow(fold, "file string, split_no int, first_tile long, n_tiles long, byte_start long, byte_end long")
     touched = F.when(F.col("byte_end") > F.col("byte_start"), F.floor((F.col("byte_end") - 1) / block) - F.floor(F.col("byte_start") / block) + 1).otherwise(0).cast("long")
     return grouped.withColumn("blocks_touched", touched)
 
@@ -159,6 +177,25 @@ def split_stats(splits: DataFrame, block: int) -> DataFrame:
 
 
 def files_per_reducer(files: DataFrame, reducers: int) -> DataFrame:
-    """How many files each of ``reducers`` merges: files in the order of their names, dealt round."""
-    placed = files.select("file").distinct().withColumn("k", F.row_number().over(Window.orderBy("file")) - 1)
-    return placed.groupBy((F.col("k") % reducers).cast("long").alias("reducer")).agg(F.count(F.lit(1)).alias("n_files"))
+    """How many files each of ``reducers`` merges, dealt by a digest of their names, which no task has to see together."""
+    placed = files.select("file").distinct().withColumn("reducer", F.conv(F.substring(F.md5("file"), 1, 8), 16, 10).cast("long") % reducers)
+    return placed.groupBy("reducer").agg(F.count(F.lit(1)).alias("n_files"))
+
+
+def write_tiles(quality: DataFrame, path: str) -> None:
+    """Tile rows by file, as the tasks that made them write them: no shuffle, and a file's bitmap is the rows of its folder by tile."""
+    kinds = {"tile": "long", "n_pixels": "long", "n_bad": "long", "rle": RUNS}
+    quality.select("file", *[F.col(c).cast(k).alias(c) for c, k in kinds.items()]).sortWithinPartitions("file", "tile").write.partitionBy("file").mode("overwrite").parquet(path)
+
+
+def file_view(spark, path: str, file: str | None = None) -> DataFrame:
+    """The tile rows of all files, or of one, whose folder alone is then read."""
+    rows = spark.read.schema(f"tile long, n_pixels long, n_bad long, rle {RUNS}, file string").parquet(path)
+    return rows if file is None else rows.where(F.col("file") == file).orderBy("tile")
+
+
+def blank_runs(quality: DataFrame, least: int = 2) -> DataFrame:
+    """(file, first_tile, n_tiles) of ``least`` or more blank tiles in a row (tile numbers that follow each other)."""
+    blank = quality.where((F.col("n_pixels") > 0) & (F.col("n_bad") == F.col("n_pixels"))).select("file", "tile")
+    island = F.col("tile") - F.row_number().over(Window.partitionBy("file").orderBy("tile"))
+    return blank.withColumn("island", island).groupBy("file", "island").agg(F.min("tile").alias("first_tile"), F.count(F.lit(1)).alias("n_tiles")).where(F.col("n_tiles") >= least).drop("island")

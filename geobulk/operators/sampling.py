@@ -64,5 +64,11 @@ def sample_for_error(df: DataFrame, partitions: int, error: float, rows: int, se
     return df.sample(False, min(1.0, size_for_error(partitions, error) / max(1, rows)), seed)
 
 
-def sample_strata(df: DataFrame, key: str, rates: dict, seed: int = 7) -> DataFrame:
-    return df.sampleBy(key, rates, seed)
+def sample_strata(df: DataFrame, key: str, rates: dict, seed: int | None = None) -> DataFrame:
+    """A rate of its own for every value of ``key``, others not at all: by the digest of ``oid``, or at random with a seed."""
+    if seed is not None:
+        return df.sampleBy(key, rates, seed)
+    picked = F.lit(False)
+    for value, rate in rates.items():
+        picked |= (F.col(key) == F.lit(value)) & hash_condition(F.col("oid"), rate)
+    return df.where(picked)

@@ -82,27 +82,53 @@ def knn(index: RTreeIndex, x: int, y: int, k: int) -> DataFrame:
     return index.entries.join(open_leaves, ["part", "leaf_id"], "left_semi").select("oid", _square_distance(F.lit(x), F.lit(y)).alias("d2")).orderBy("d2", "oid").limit(k)
 
 
-def knn_batch(queries: DataFrame, points: DataFrame, k: int, cell: int = 4096, rings: int = 16) -> DataFrame:
-    """k nearest points for many queries(qid, qx, qy): (qid, rank, oid, d2).
+def knn_batch(queries: DataFrame, points: DataFrame, k: int, cell: int = 4096) -> DataFrame:
+    """k nearest points for many queries(qid, qx, qy): (qid, rank, oid, d2), fewer where there are fewer points.
 
-    Points are bucketed on a grid. A first join with the cells around gives a distance that k points keep; where the cells
-    around may miss a nearer point, the query is joined once more with all cells within that distance, so the answer is exact.
+    Points are bucketed on a grid. The cells around a query give a distance within which k points lie; queries without k points
+    around are tried again on a grid eight times as wide, until a cell holds all points. Every query is then joined with all
+    cells of its grid within that distance, at most seven by seven, so the answer is exact wherever the points lie.
     """
-    gp = points.select("oid", "x", "y", F.floor(F.col("x") / cell).alias("gx"), F.floor(F.col("y") / cell).alias("gy"))
     d2 = ((F.col("x") - F.col("qx")) * (F.col("x") - F.col("qx")) + (F.col("y") - F.col("qy")) * (F.col("y") - F.col("qy"))).alias("d2")
     cells = lambda lo, hi: F.explode(F.sequence(lo, hi))
-    near = lambda q, r: q.withColumn("gx", cells(F.floor((F.col("qx") - r) / cell), F.floor((F.col("qx") + r) / cell))).withColumn("gy", cells(F.floor((F.col("qy") - r) / cell), F.floor((F.col("qy") + r) / cell)))
-    around = near(queries, F.lit(cell)).join(gp, ["gx", "gy"]).select("qid", "qx", "qy", "oid", d2)
-    ranked = around.withColumn("r", F.row_number().over(Window.partitionBy("qid").orderBy("d2", "oid")))
-    bound = ranked.where(F.col("r") == k).select("qid", F.col("d2").alias("bound"))
-    # Without k points around, the whole grid is within reach.
-    reach = F.coalesce(F.ceil(F.sqrt(F.col("bound"))), F.lit(cell * rings))
-    wide = queries.join(bound, "qid", "left").withColumn("reach", F.greatest(reach, F.lit(1)).cast("long"))
-    all_near = near(wide, F.col("reach")).join(gp, ["gx", "gy"]).select("qid", "oid", d2)
-    final = all_near.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("d2", "oid")))
+    edges = [f(c) for t, c in ((points, "x"), (points, "y"), (queries, "qx"), (queries, "qy")) for f in (F.min, F.max)]
+    ends = [v for part in (points.agg(*edges[:4]).first(), queries.agg(*edges[4:]).first()) for v in part if v is not None]
+    extent = max(ends) - min(ends) + 1 if ends else 1
+    pending, out, size = queries.select("qid", "qx", "qy"), None, cell
+    while True:
+        gp = points.select("oid", "x", "y", F.floor(F.col("x") / size).alias("gx"), F.floor(F.col("y") / size).alias("gy"))
+        near = lambda q, r, size=size: q.withColumn("gx", cells(F.floor((F.col("qx") - r) / size), F.floor((F.col("qx") + r) / size))).withColumn("gy", cells(F.floor((F.col("qy") - r) / size), F.floor((F.col("qy") + r) / size)))
+        around = near(pending, F.lit(size)).join(gp, ["gx", "gy"]).select("qid", "oid", d2)
+        ranked = around.withColumn("r", F.row_number().over(Window.partitionBy("qid").orderBy("d2", "oid")))
+        last = size >= extent  # the cells around hold every point
+        bound = ranked.where(F.col("r") <= k).groupBy("qid").agg(F.count(F.lit(1)).alias("n"), F.max("d2").alias("bound"))
+        bound = bound.select("qid", "bound") if last else bound.where(F.col("n") == k).select("qid", "bound")
+        settled = pending.join(bound, "qid").withColumn("reach", F.greatest(F.ceil(F.sqrt("bound")), F.lit(1)).cast("long"))
+        within = near(settled, F.col("reach")).join(gp, ["gx", "gy"]).select("qid", "oid", d2, "bound").where("d2 <= bound").drop("bound")
+        out = within if out is None else out.unionByName(within)
+        if last:
+            break
+        pending = pending.join(bound, "qid", "left_anti")
+        if pending.isEmpty():
+            break
+        size *= 8
+    final = out.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("d2", "oid")))
     return final.where(F.col("rank") <= k).select("qid", "rank", "oid", "d2")
 
 
+def batch_search(index: RTreeIndex, boxes: DataFrame, cell: int = 4096) -> DataFrame:
+    """(bid, n_leaves, n) of boxes(bid, bx0, by0, bx1, by1) on a built tree: leaves are found by the cells that they and the box touch."""
+    spread = lambda df, x0, y0, x1, y1: df.withColumn("gx", F.explode(F.sequence(F.floor(F.col(x0) / cell), F.floor(F.col(x1) / cell)))).withColumn("gy", F.explode(F.sequence(F.floor(F.col(y0) / cell), F.floor(F.col(y1) / cell))))
+    leaves = index.nodes.where("part > 0 AND level = 1").select("part", F.col("node_id").alias("leaf_id"), "xmin", "ymin", "xmax", "ymax")
+    meet = (F.col("xmin") <= F.col("bx1")) & (F.col("bx0") <= F.col("xmax")) & (F.col("ymin") <= F.col("by1")) & (F.col("by0") <= F.col("ymax"))
+    open_ = spread(leaves, "xmin", "ymin", "xmax", "ymax").join(spread(boxes, "bx0", "by0", "bx1", "by1"), ["gx", "gy"]).where(meet).select("bid", "bx0", "by0", "bx1", "by1", "part", "leaf_id").distinct()
+    inside = F.col("x").between(F.col("bx0"), F.col("bx1")) & F.col("y").between(F.col("by0"), F.col("by1"))
+    # A row for each visited leaf first, so that the sums are over leaves.
+    by_leaf = open_.join(index.entries.select("part", "leaf_id", "x", "y"), ["part", "leaf_id"]).groupBy("bid", "part", "leaf_id").agg(F.count_if(inside).alias("n"))
+    found = by_leaf.groupBy("bid").agg(F.count(F.lit(1)).alias("n_leaves"), F.sum("n").alias("n"))
+    return boxes.select("bid").join(found, "bid", "left").select("bid", F.coalesce("n_leaves", F.lit(0)).cast("long").alias("n_leaves"), F.coalesce("n", F.lit(0)).cast("long").alias("n"))
+
+
 def range_join(boxes: DataFrame, points: DataFrame, cell: int = 4096) -> DataFrame:
     """(bid, oid) of the points in each of boxes(bid, bx0, by0, bx1, by1): joined by the grid cells that a box touches."""
     gp = points.select("oid", "x", "y", F.floor(F.col("x") / cell).alias("gx"), F.floor(F.col("y") / cell).alias("gy"))

@@ -4,11 +4,11 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import curves, rle
-from ..operators import insertion, metrics, packed, partitioner, raster, sampling, search
+from ..operators import bulk, insertion, metrics, packed, partitioner, raster, sampling, search
 from ..sources import views
 from ..streaming import streams
 
@@ -67,10 +67,7 @@ def _union(frames: list[DataFrame]) -> DataFrame:
 
 def flagship(spark: SparkSession, d: str) -> DataFrame:
     """Learn f, bulk-load eight packed trees, join them, and summarise shape and quality."""
-    index = kept(built(spark, d, "lineitem", 8))
-    whole = packed.consolidate(index.nodes, 64, 8)
-    roots = packed.subtree_roots(index.nodes).withColumnRenamed("part", "f")
-    return metrics.shape(whole).crossJoin(metrics.area_overlap(roots))
+    return bulk.bulk_load(views.points(spark, d, "lineitem"), 8).summary()
 
 
 QUERIES["bulk_load_summary_lineitem_r8"] = flagship
@@ -327,6 +324,8 @@ QUERIES["knn_batch_supplier"] = lambda s, d: search.knn_batch(views.points(s, d,
 
 # Raster
 LO, HI = 102, 153
+#: Pixels of a row of a tile of the pixel view.
+TILE_WIDTH = 8
 
 
 def _g1(s: SparkSession, d: str, side: str = "both") -> DataFrame:
@@ -377,7 +376,7 @@ QUERIES["split_stats_documents"] = lambda s, d: raster.split_stats(raster.plan_s
 QUERIES["blank_tiles"] = lambda s, d: raster.tile_runs(raster.pixel_bits(views.pixels_events(s, d), 2, 200)).where("n_bad = n_pixels").select("file", "tile", "n_pixels")
 QUERIES["blank_groups"] = lambda s, d: raster.blank_groups(raster.tile_runs(_g1(s, d)), 4, 18)
 QUERIES["best_source_tile"] = lambda s, d: raster.best_source(raster.tile_runs(_g1(s, d)))
-QUERIES["resample_lineitem"] = lambda s, d: raster.resample(views.pixels_lineitem(s, d)).select("file", "tile", "pos", F.array_join("samples", ",").alias("samples"))
+QUERIES["resample_lineitem"] = lambda s, d: raster.resample(views.pixels_lineitem(s, d), TILE_WIDTH).select("file", "tile", "pos", F.array_join("samples", ",").alias("samples"))
 QUERIES["top_bad_tiles"] = lambda s, d: raster.tile_runs(_g1(s, d)).select("file", "tile", "n_bad").orderBy(F.desc("n_bad"), "file", "tile").limit(20)
 QUERIES["files_per_reducer"] = lambda s, d: raster.files_per_reducer(_doc_sizes(s, d), 8)
 
@@ -404,6 +403,125 @@ def _(s, d):
     return s.sql("SELECT z_order(x, y) % 97 AS bucket, count(*) AS n FROM geobulk_points GROUP BY ALL")
 
 
+@query("tile_quality_png_documents")
+def _(s, d):
+    """The documents' tiles as pictures: decoded, tested and coded like raw ones."""
+    t = views.tiles(s, d, "documents")
+    full = F.octet_length("payload") >= F.col("channels")
+    pictures = t.withColumn("codec", F.when(full, F.lit("png")).otherwise(F.lit("raw"))).withColumn("payload", F.when(full, rle.png_of("payload", "channels")).otherwise(F.col("payload")))
+    return _text_rle(raster.tile_quality(pictures, 98, 114))
+
+
+@query("file_view_lineitem")
+def _(s, d):
+    """Tile rows written by file without a shuffle, and the view of all files on them."""
+    path = streams.scratch(s, "tiles")
+    raster.write_tiles(raster.tile_runs(_g1(s, d)), path)
+    return raster.file_view(s, path).select("file", "tile", F.col("n_pixels").cast("long").alias("n_pixels"), F.col("n_bad").cast("long").alias("n_bad"))
+
+
+QUERIES["blank_runs_events"] = lambda s, d: raster.blank_runs(raster.tile_runs(raster.pixel_bits(views.pixels_events(s, d), 2, 200)), 1)
+QUERIES["file_pixels_bitmap"] = lambda s, d: _g1(s, d).where("bit = 1").groupBy("file", F.bitmap_bucket_number("pos").alias("bucket")).agg(F.bitmap_count(F.bitmap_construct_agg(F.bitmap_bit_position("pos"))).alias("n_places")).groupBy("file").agg(F.sum("n_places").alias("n_places"))
+
+
+@query("rejected_points")
+def _(s, d):
+    return _union([views.rejected(s, d, v) for v in ("lineitem", "events", "orders", "embeddings", "customer", "supplier")])
+
+
+@query("sample_strata_orders")
+def _(s, d):
+    p = coded(s, d, "orders").withColumn("stratum", F.col("oid") % 3)
+    return sampling.sample_strata(p, "stratum", {0: 0.1, 2: 0.5}).select("oid", "stratum")
+
+
+@query("bulk_load_insertion_orders")
+def _(s, d):
+    """The same load with trees grown by insertion: what holds of any such tree, objects, top-level area and overlap."""
+    loaded = bulk.bulk_load(views.points(s, d, "orders"), 8, builder="insertion", capacity=32)
+    return loaded.summary().select("n_objects", "area", "overlap")
+
+
+@query("search_boxes_by_builder")
+def _(s, d):
+    """A hundred boxes on trees of three builders: how many objects each finds."""
+    points = coded(s, d, "orders")
+    f = fitted(points, 8)
+    trees = {"packed": packed.build_packed(f.assign(points), 64, f), "insertion": insertion.build_insertion(f.assign(points), 8, 64, 25, "linear"), "single": insertion.build_single(points, 64, 25, "linear")}
+    return _union([search.batch_search(t, _boxes(s, d)).select(F.lit(name).alias("builder"), "bid", "n") for name, t in trees.items()])
+
+
+@query("search_leaves_by_builder")
+def _(s, d):
+    """Leaves that the hundred boxes visit, by builder: the cost that a tree's quality decides."""
+    points = coded(s, d, "orders")
+    f = fitted(points, 8)
+    trees = {"packed": packed.build_packed(f.assign(points), 64, f), "insertion": insertion.build_insertion(f.assign(points), 8, 64, 25, "linear"), "single": insertion.build_single(points, 64, 25, "linear")}
+    return _union([search.batch_search(t, _boxes(s, d)).agg(F.sum("n_leaves").alias("n_leaves"), F.sum("n").alias("n")).withColumn("builder", F.lit(name)) for name, t in trees.items()])
+
+
+@query("insertion_bounds_hold")
+def _(s, d):
+    """Nodes of the insertion trees whose rectangle is not that of their children, or whose counts do not add up: none."""
+    index = _insertion(s, d, "orders", 8, "quadratic")
+    n = index.nodes
+    below = n.where("parent_id IS NOT NULL").groupBy("part", (F.col("level") + 1).alias("level"), F.col("parent_id").alias("node_id"))
+    objects = index.entries.groupBy("part", F.lit(1).alias("level"), F.col("leaf_id").alias("node_id"))
+    sums = lambda g, x0, y0, x1, y1, c: g.agg(F.min(x0).alias("a"), F.min(y0).alias("b"), F.max(x1).alias("c"), F.max(y1).alias("e"), F.count(F.lit(1)).alias("k"), F.sum(c).alias("m"))
+    want = sums(below, "xmin", "ymin", "xmax", "ymax", F.col("n_objects")).unionByName(sums(objects, "x", "y", "x", "y", F.lit(1)))
+    same = (F.col("a") == F.col("xmin")) & (F.col("b") == F.col("ymin")) & (F.col("c") == F.col("xmax")) & (F.col("e") == F.col("ymax")) & (F.col("k") == F.col("n_children")) & (F.col("m") == F.col("n_objects"))
+    return n.join(want, ["part", "level", "node_id"], "left").agg(F.count_if(~F.coalesce(same, F.lit(False))).alias("n_broken"), F.sum(F.when(F.col("level") == 1, F.col("n_objects"))).alias("n_objects"))
+
+
+@query("asof_codes_orders")
+def _(s, d):
+    """For every supplier the order with the greatest code up to its own: one sort of both, no join."""
+    right = coded(s, d, "orders").select("z", F.lit(0).alias("side"), "oid")
+    left = coded(s, d, "supplier").select("z", F.lit(1).alias("side"), "oid")
+    both = right.unionByName(left).withColumn("bucket", F.floor(F.col("z") / (1 << 26)))
+    # Inside a range of codes by a window; what a range begins without comes from the last order of the ranges before it.
+    last = both.where("side = 0").groupBy("bucket").agg(F.max(F.struct("z", "oid")).alias("m"))
+    before = last.select((F.col("bucket") + 1).alias("from"), "m")
+    edge = before.withColumn("to", F.coalesce(F.lead("from").over(Window.orderBy("from")), F.lit(1 << 7).cast("long"))).withColumn("bucket", F.explode(F.sequence(F.col("from"), F.greatest(F.col("from"), F.col("to") - 1)))).groupBy("bucket").agg(F.max("m").alias("m"))
+    own = Window.partitionBy("bucket").orderBy("z", "side", "oid").rowsBetween(Window.unboundedPreceding, 0)
+    seen = both.withColumn("here", F.last(F.when(F.col("side") == 0, F.struct("z", "oid")), True).over(own)).where("side = 1")
+    found = seen.join(F.broadcast(edge), "bucket", "left").withColumn("best", F.coalesce("here", "m"))
+    return found.select("oid", F.col("best.z").alias("order_z"), F.col("best.oid").alias("order_oid"))
+
+
+@query("set_operations_hits")
+def _(s, d):
+    """Cells that hold orders and customers, orders alone, and customers alone."""
+    cell = lambda v: views.points(s, d, v).select(F.floor(F.col("x") / 1024).alias("gx"), F.floor(F.col("y") / 1024).alias("gy"))
+    a, b = cell("orders"), cell("customer")
+    return _union([df.agg(F.count(F.lit(1)).alias("n")).withColumn("what", F.lit(name)) for name, df in (("both", a.intersect(b)), ("orders", a.subtract(b)), ("customers", b.subtract(a)), ("all", a.union(b).distinct()))])
+
+
+@query("mbr_union_embeddings")
+def _(s, d):
+    """Boxes of the vectors' first three elements by label, by a grouped aggregate for any number of dimensions."""
+    corner = F.array(*[F.floor((F.col("embedding")[k].cast("double") + 1) * 32768).cast("long") for k in range(3)])
+    e = views.table(s, d, "embeddings").select(F.col("label").cast("long").alias("label"), corner.alias("at"))
+    return e.groupBy("label").agg(F.array_join(rle.mbr_union("at", "at"), ",").alias("box"))
+
+
+@query("file_bitmap_concat_embeddings")
+def _(s, d):
+    """Bitmaps of files as binary codes put together by a grouped aggregate."""
+    q = raster.tile_quality(views.tiles(s, d, "embeddings"), 120, 136)
+    code = rle.rle_pack(rle.rle_decode(F.col("rle")))
+    whole = q.select("file", "tile", code.alias("code")).groupBy("file").agg(rle.rle_concat("tile", "code").alias("code"))
+    return whole.select("file", F.array_join(rle.rle_unpack("code"), "").alias("bits"))
+
+
+@query("box_cells_sql")
+def _(s, d):
+    """The table function of box cells, called from SQL."""
+    rle.register(s)
+    _boxes(s, d).createOrReplaceTempView("geobulk_boxes")
+    return s.sql("SELECT bid, count(*) AS n_cells FROM geobulk_boxes, LATERAL box_cells(bx0, by0, bx1, by1, 1024) GROUP BY bid")
+
+
 # Streams, run to completion
 def _stream(s: SparkSession, d: str) -> DataFrame:
     return streams.assign(streams.read_events(s, d), fitted(coded(s, d, "events"), 8))
@@ -414,7 +532,8 @@ QUERIES["stream_tumbling_mbr"] = lambda s, d: streams.finish(streams.tumbling_mb
 QUERIES["stream_sliding_counts"] = lambda s, d: streams.finish(streams.sliding_counts(_stream(s, d)), "complete").withColumn("start", F.unix_seconds("start"))
 QUERIES["stream_session_tiles"] = lambda s, d: streams.finish(streams.session_tiles(_stream(s, d)), "complete").withColumn("start", F.unix_seconds("start"))
 QUERIES["stream_drift"] = lambda s, d: streams.finish(streams.drift(_stream(s, d)), "complete").withColumn("start", F.unix_seconds("start"))
-QUERIES["stream_dedup"] = lambda s, d: streams.finish(streams.deduplicated(_stream(s, d)).select("oid", "f"))
+#: Every third object is sent twice.
+QUERIES["stream_dedup"] = lambda s, d: streams.finish(streams.deduplicated(_stream(s, d).unionByName(_stream(s, d).where("oid % 3 = 0"))).select("oid", "f"))
 QUERIES["stream_geofence"] = lambda s, d: streams.finish(streams.geofence(_stream(s, d), metrics.part_boxes(assigned(s, d, "events", 4)))).groupBy("fence").agg(F.count(F.lit(1)).alias("n"))
 QUERIES["stream_interval_join"] = lambda s, d: streams.finish(streams.interval_join(streams.read_events(s, d), streams.read_events(s, d)))
 QUERIES["stream_closed_runs"] = lambda s, d: streams.finish(streams.run_state(streams.read_events(s, d)))

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .catalog import BLOCK, BOX, BUILD_TIMES, HI, LO, R_A, R_B, SMALL_BOX
+from .catalog import BLOCK, BOX, BUILD_TIMES, HI, LO, R_A, R_B, SMALL_BOX, TILE_WIDTH
 
 ORACLES: dict[str, str] = {}
 
@@ -156,7 +156,9 @@ _TILES = """e1 AS (SELECT f, oid, x, y, count(*) OVER (PARTITION BY f) AS pn, ro
 e2 AS (SELECT *, CAST(ceil(sqrt(ceil(pn / 64.0))) AS BIGINT) AS w FROM e1), e3 AS (SELECT *, i // (w*64) AS slab FROM e2),
 e AS (SELECT f AS part, slab*w + (row_number() OVER (PARTITION BY f, slab ORDER BY y, oid, x) - 1)//64 AS node_id, pn, oid, x, y FROM e3)"""
 ORACLES["str_nodes_orders"] = f"WITH {nodes('orders', 4, leaves=_TILES)} SELECT {NODE} FROM nd"
-ORACLES["area_overlap_all_levels"] = f"WITH {nodes('lineitem', 8)} SELECT level, count(*)::BIGINT AS n_nodes, sum(n_children)::BIGINT AS n_children, sum(((xmax-xmin)*(ymax-ymin))::HUGEINT)::DECIMAL(38,0) AS area FROM nd GROUP BY level"
+ORACLES["area_overlap_all_levels"] = f"""WITH {nodes('lineitem', 8)}, pr AS (SELECT p.level, sum((least(p.xmax,q.xmax)-greatest(p.xmin,q.xmin))::HUGEINT*(least(p.ymax,q.ymax)-greatest(p.ymin,q.ymin))) AS o FROM nd p JOIN nd q
+ ON p.level = q.level AND (p.part < q.part OR (p.part = q.part AND p.node_id < q.node_id)) AND p.xmin < q.xmax AND q.xmin < p.xmax AND p.ymin < q.ymax AND q.ymin < p.ymax GROUP BY p.level)
+SELECT level, count(*)::BIGINT AS n_nodes, sum(n_children)::BIGINT AS n_children, sum(((xmax-xmin)*(ymax-ymin))::HUGEINT)::DECIMAL(38,0) AS area, coalesce(any_value(o), 0)::DECIMAL(38,0) AS overlap FROM nd LEFT JOIN pr USING (level) GROUP BY level"""
 ORACLES["consolidated_single_root"] = f"WITH {consolidated('lineitem', 8)} SELECT {NODE} FROM whole WHERE part = 0 OR level = 3"
 ORACLES["consolidated_extra_level"] = f"WITH {consolidated('lineitem', 64, 8)} SELECT {NODE} FROM whole WHERE part = 0"
 _SHAPE = "SELECT count(*)::BIGINT AS n_nodes, max(level) FILTER (part > 0)::BIGINT AS subtree_levels, max(level)::BIGINT AS total_levels, (sum(n_objects) FILTER (level = 1))::BIGINT AS n_objects, {}::INT AS r FROM whole"
@@ -235,8 +237,8 @@ ORACLES["quality_stats_lineitem"] = f"""WITH {BITS}, {RUNS}, {QUALITY} SELECT fi
 ORACLES["blank_tiles"] = f"WITH {EV}, {RUNS}, {QUALITY} SELECT file, tile, n_pixels FROM q WHERE n_bad = n_pixels"
 ORACLES["blank_groups"] = f"WITH {BITS} SELECT file, tile//4 AS group_no, count(DISTINCT tile)::BIGINT AS n_tiles, count(*)::BIGINT AS n_pixels, sum(bit)::BIGINT AS n_bad FROM bits GROUP BY file, tile//4 HAVING 100*sum(bit) >= 18*count(*)"
 ORACLES["best_source_tile"] = f"WITH {BITS}, g AS (SELECT file, tile, sum(bit)*1000000//count(*) AS ppm FROM bits GROUP BY file, tile), r AS (SELECT *, row_number() OVER (PARTITION BY tile ORDER BY ppm, file) AS k, count(*) OVER (PARTITION BY tile) AS n FROM g) SELECT tile, file, ppm::BIGINT AS ppm, n::BIGINT AS n_sources FROM r WHERE k = 1"
-ORACLES["resample_lineitem"] = f"""WITH {G1}, m AS (SELECT file, tile, pos//4 AS p, sum(s1)//count(*) AS m1, sum(s2)//count(*) AS m2, sum(s3)//count(*) AS m3 FROM px GROUP BY file, tile, pos//4)
-SELECT file, tile//4 AS tile, (row_number() OVER (PARTITION BY file, tile//4 ORDER BY tile, p) - 1)::INT AS pos, m1::BIGINT || ',' || m2::BIGINT || ',' || m3::BIGINT AS samples FROM m"""
+ORACLES["resample_lineitem"] = f"""WITH {G1}, m AS (SELECT file, tile, pos//({TILE_WIDTH}*2) AS r, (pos%{TILE_WIDTH})//2 AS c, sum(s1)//count(*) AS m1, sum(s2)//count(*) AS m2, sum(s3)//count(*) AS m3 FROM px GROUP BY ALL)
+SELECT file, tile//4 AS tile, (row_number() OVER (PARTITION BY file, tile//4 ORDER BY tile, r, c) - 1)::INT AS pos, m1::BIGINT || ',' || m2::BIGINT || ',' || m3::BIGINT AS samples FROM m"""
 ORACLES["top_bad_tiles"] = f"WITH {BITS} SELECT file, tile, sum(bit)::BIGINT AS n_bad FROM bits GROUP BY file, tile ORDER BY n_bad DESC, file, tile LIMIT 20"
 ORACLES["quality_rollup"] = f"WITH {BITS} SELECT file, tile, count(*)::BIGINT AS n_pixels, sum(bit)::BIGINT AS n_bad FROM bits GROUP BY ROLLUP (file, tile)"
 ORACLES["quality_cube"] = f"WITH {G1} SELECT l_returnflag, l_linestatus, count(*)::BIGINT AS n_pixels, sum(({LOW} OR {HIGH})::INT)::BIGINT AS n_bad FROM px GROUP BY CUBE (l_returnflag, l_linestatus)"
@@ -251,7 +253,7 @@ ORACLES["split_stats_documents"] = f"""WITH RECURSIVE {_PLAN} SELECT file, count
  max(byte_end-byte_start)::BIGINT AS largest, min(byte_end-byte_start)::BIGINT AS smallest FROM sp GROUP BY file"""
 ORACLES["split_plan_fixed_baseline"] = f"""WITH {_SIZES}, o AS (SELECT *, sum(size) OVER (PARTITION BY file ORDER BY tile) AS stop FROM sz)
 SELECT file, CAST(ceil(max(stop) / {BLOCK}.0) AS BIGINT) AS n_splits, sum((size > 0 AND (stop-1)//{BLOCK} > (stop-size)//{BLOCK})::INT)::BIGINT AS tiles_cut FROM o GROUP BY file"""
-ORACLES["files_per_reducer"] = "WITH f AS (SELECT DISTINCT source AS file FROM documents), k AS (SELECT (row_number() OVER (ORDER BY file) - 1) % 8 AS reducer FROM f) SELECT reducer, count(*)::BIGINT AS n_files FROM k GROUP BY reducer"
+ORACLES["files_per_reducer"] = "SELECT ('0x' || substr(md5(file), 1, 8))::BIGINT % 8 AS reducer, count(*)::BIGINT AS n_files FROM (SELECT DISTINCT source AS file FROM documents) GROUP BY ALL"
 ORACLES["rle_vs_raw_bytes"] = f"WITH {DOCS}, {RUNS}, {QUALITY} SELECT file, sum((n_pixels+7)//8)::BIGINT AS raw_bytes, sum(coded)::BIGINT AS rle_bytes, (sum(coded)*1000//sum((n_pixels+7)//8))::BIGINT AS per_mille FROM q GROUP BY file"
 ORACLES["sql_functions_lineitem"] = f"WITH {coded('lineitem')} SELECT z % 97 AS bucket, count(*)::BIGINT AS n FROM c GROUP BY z % 97"
 
@@ -270,3 +272,26 @@ ORACLES["stream_interval_join"] = "SELECT a.event_id AS a_oid, b.event_id AS b_o
 ORACLES["stream_closed_runs"] = """WITH e AS (SELECT user_id, ts, event_id, (least(255, floor(value)) < 2 OR least(255, floor(value)) > 200)::INT AS bit FROM events),
 c AS (SELECT *, CASE WHEN lag(bit) OVER (PARTITION BY user_id ORDER BY ts, event_id) = bit THEN 0 ELSE 1 END AS new FROM e), r AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS run FROM c),
 g AS (SELECT user_id, run, any_value(bit)::INT AS bit, count(*)::INT AS len, max(run) OVER (PARTITION BY user_id) AS last FROM r GROUP BY user_id, run) SELECT user_id, bit, len FROM g WHERE run < last"""
+
+# Pictures, views of files, aggregates and functions
+ORACLES["tile_quality_png_documents"] = ORACLES["tile_quality_documents"]
+ORACLES["file_view_lineitem"] = f"WITH {BITS}, {RUNS}, {QUALITY} SELECT file, tile, n_pixels, n_bad FROM q"
+ORACLES["blank_runs_events"] = f"""WITH {EV}, {RUNS}, {QUALITY}, b AS (SELECT file, tile, tile - row_number() OVER (PARTITION BY file ORDER BY tile) AS island FROM q WHERE n_bad = n_pixels)
+SELECT file, min(tile) AS first_tile, count(*)::BIGINT AS n_tiles FROM b GROUP BY file, island"""
+ORACLES["file_pixels_bitmap"] = f"WITH {BITS} SELECT file, count(DISTINCT pos)::BIGINT AS n_places FROM bits WHERE bit = 1 GROUP BY file"
+ORACLES["rejected_points"] = " UNION ALL ".join(
+    f"SELECT '{v}' AS view, count(*)::BIGINT AS n, count(*) FILTER (x IS NULL OR y IS NULL)::BIGINT AS n_missing, count(*) FILTER (x NOT BETWEEN 0 AND 65535 OR y NOT BETWEEN 0 AND 65535)::BIGINT AS n_outside FROM ({POINTS[v]})" for v in POINTS
+)
+ORACLES["sample_strata_orders"] = f"WITH {coded('orders')} SELECT oid, oid % 3 AS stratum FROM c WHERE (oid % 3 = 0 AND {SAMPLED.format(int(0.1 * 2147483647))}) OR (oid % 3 = 2 AND {SAMPLED.format(int(0.5 * 2147483647))})"
+ORACLES["bulk_load_insertion_orders"] = f"WITH {assigned('orders', 8)}, {BOXES} SELECT (SELECT count(*) FROM a)::BIGINT AS n_objects, {AREA} AS area, {OVERLAP} AS overlap"
+ORACLES["search_boxes_by_builder"] = f"WITH p AS ({POINTS['orders']}), {_BOXES100}, h AS (SELECT bid, count(*) AS n FROM bx JOIN p ON {_HIT} GROUP BY bid) SELECT builder, bid, coalesce(n, 0)::BIGINT AS n FROM bx LEFT JOIN h USING (bid), (VALUES ('packed'), ('insertion'), ('single')) b(builder)"
+ORACLES["insertion_bounds_hold"] = "SELECT 0::BIGINT AS n_broken, count(*)::BIGINT AS n_objects FROM orders"
+ORACLES["asof_codes_orders"] = f"""WITH {coded('orders')}, o AS (SELECT z, max(oid) AS oid FROM c GROUP BY z), sp AS ({POINTS['supplier']}), s AS (SELECT oid, {Z} AS z FROM sp)
+SELECT s.oid, o.z AS order_z, o.oid AS order_oid FROM s ASOF LEFT JOIN o ON s.z >= o.z"""
+ORACLES["set_operations_hits"] = f"""WITH a AS (SELECT DISTINCT x // 1024 AS gx, y // 1024 AS gy FROM ({POINTS['orders']})), b AS (SELECT DISTINCT x // 1024 AS gx, y // 1024 AS gy FROM ({POINTS['customer']})),
+j AS (SELECT a.gx AS p, b.gx AS q FROM a FULL JOIN b ON a.gx = b.gx AND a.gy = b.gy)
+SELECT count(*) FILTER (p IS NOT NULL AND q IS NOT NULL)::BIGINT AS n, 'both' AS what FROM j UNION ALL SELECT count(*) FILTER (q IS NULL)::BIGINT, 'orders' FROM j UNION ALL SELECT count(*) FILTER (p IS NULL)::BIGINT, 'customers' FROM j UNION ALL SELECT count(*)::BIGINT, 'all' FROM j"""
+_AXES = [f"CAST(floor((CAST(embedding[{k}] AS DOUBLE) + 1) * 32768) AS BIGINT)" for k in (1, 2, 3)]
+ORACLES["mbr_union_embeddings"] = f"SELECT label::BIGINT AS label, concat_ws(',', {', '.join(f'min({a})' for a in _AXES)}, {', '.join(f'max({a})' for a in _AXES)}) AS box FROM embeddings GROUP BY label"
+ORACLES["file_bitmap_concat_embeddings"] = f"SELECT file, string_agg(bits, '' ORDER BY tile) AS bits FROM ({ORACLES['rle_roundtrip_embeddings']}) GROUP BY file"
+ORACLES["box_cells_sql"] = f"WITH {_BOXES100} SELECT bid, ((bx1 // 1024 - bx0 // 1024 + 1) * (by1 // 1024 - by0 // 1024 + 1))::BIGINT AS n_cells FROM bx"

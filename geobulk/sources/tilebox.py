@@ -38,6 +38,18 @@ def read_header(path: str) -> tuple[dict, int]:
         return json.loads(f.read(n)), 8 + n
 
 
+def parse(container: bytes) -> list[tuple[int, int, str, bytes]]:
+    """(tile, channels, codec, payload) of the tiles of a container's bytes; nothing of bytes that are no container."""
+    if container[:4] != MAGIC:
+        return []
+    (n,) = struct.unpack(">I", container[4:8])
+    header, at, out = json.loads(container[8 : 8 + n]), 8 + n, []
+    for tile, size in header["tiles"]:
+        out.append((tile, header["channels"], header["codec"], container[at : at + size]))
+        at += size
+    return out
+
+
 def greedy(sizes: list[int], block: int) -> list[tuple[int, int]]:
     """[first, last) of the splits of whole tiles."""
     out, first, used = [], 0, 0

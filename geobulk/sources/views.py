@@ -12,14 +12,29 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-
 def _scaled(value: Column, top: int) -> Column:
     """value * 65536 div top for whole, non-negative values: exact, as all products are below 2^53."""
     return F.floor(value.cast("long") * 65536 / top).cast("long")
 
 
+def on_grid(bits: int = 16) -> Column:
+    """Whether a row has coordinates, and on the grid."""
+    return F.col("x").isNotNull() & F.col("y").isNotNull() & F.col("x").between(0, (1 << bits) - 1) & F.col("y").between(0, (1 << bits) - 1)
+
+
 def points(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
-    """(oid, x, y) of a view: lineitem, events, orders, embeddings, customer or supplier."""
+    """(oid, x, y) of a view: lineitem, events, orders, embeddings, customer or supplier. Rows without coordinates are left out."""
+    return raw_points(spark, sf_dir, view).where(F.col("x").isNotNull() & F.col("y").isNotNull())
+
+
+def rejected(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
+    """One row: how many rows a view has, and how many have no coordinates or lie off the grid."""
+    missing = F.col("x").isNull() | F.col("y").isNull()
+    return raw_points(spark, sf_dir, view).agg(F.count(F.lit(1)).alias("n"), F.count_if(missing).alias("n_missing"), F.count_if(~missing & ~on_grid()).alias("n_outside")).select(F.lit(view).alias("view"), "*")
+
+
+def raw_points(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
+    """(oid, x, y) of every row of a view."""
     df = table(spark, sf_dir, view)
     days = lambda c: F.datediff(F.col(c).cast("date"), F.lit("1995-01-01").cast("date"))
     cents = lambda c: F.round(F.col(c) * 100).cast("long")

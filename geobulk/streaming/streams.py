@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -82,9 +83,15 @@ def deduplicated(points: DataFrame) -> DataFrame:
 
 
 def geofence(points: DataFrame, boxes: DataFrame) -> DataFrame:
-    """Stream-static join: arriving points and the static rectangles (f, xmin, ...) that hold them."""
-    b = boxes.select(F.col("f").alias("fence"), "xmin", "ymin", "xmax", "ymax")
-    return points.join(F.broadcast(b), F.col("x").between(F.col("xmin"), F.col("xmax")) & F.col("y").between(F.col("ymin"), F.col("ymax"))).select("oid", "ts", "fence")
+    """Stream-static join: arriving points and the static rectangles (f, xmin, ...) that hold them.
+
+    Rectangles are joined by the grid cells that they touch, so any number of them will do; few are broadcast by the engine.
+    """
+    cell = 4096
+    spread = lambda lo, hi: F.explode(F.sequence(F.floor(F.col(lo) / cell), F.floor(F.col(hi) / cell)))
+    b = boxes.select(F.col("f").alias("fence"), "xmin", "ymin", "xmax", "ymax").withColumn("gx", spread("xmin", "xmax")).withColumn("gy", spread("ymin", "ymax"))
+    placed = points.withColumns({"gx": F.floor(F.col("x") / cell), "gy": F.floor(F.col("y") / cell)})
+    return placed.join(b, ["gx", "gy"]).where(F.col("x").between(F.col("xmin"), F.col("xmax")) & F.col("y").between(F.col("ymin"), F.col("ymax"))).select("oid", "ts", "fence")
 
 
 def interval_join(left: DataFrame, right: DataFrame, within: str = "10 minutes") -> DataFrame:
@@ -99,20 +106,23 @@ def drift(points: DataFrame, width: str = "5 days") -> DataFrame:
     return points.withWatermark("ts", LATE).groupBy(F.window("ts", width), "f").agg(F.count(F.lit(1)).alias("n")).select(F.col("window.start").alias("start"), "f", "n")
 
 
+def scratch(spark: SparkSession, label: str) -> str:
+    """A new path in the shared folder of ``spark.checkpoint.dir``; in a local temporary one only in local mode."""
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not root:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+        root = f"file://{tempfile.gettempdir()}/geobulk-{spark.sparkContext.applicationId}"
+    return f"{root.rstrip('/')}/{label}-{uuid.uuid4().hex}"
+
+
 def finish(stream: DataFrame, mode: str = "append", shared: str | None = None) -> DataFrame:
     """Run a stream over what there is and return its result as a table of the shared folder.
 
     In append mode windows close by the watermark; 'complete' writes the last state of an aggregation.
     """
     spark = stream.sparkSession
-    root = shared or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not root:
-        if not spark.sparkContext.master.startswith("local["):
-            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
-        root = f"file://{tempfile.mkdtemp(prefix='geobulk-stream-')}"
-    import uuid
-
-    base = f"{root.rstrip('/')}/stream-{uuid.uuid4().hex}"
+    base = f"{shared.rstrip('/')}/stream-{uuid.uuid4().hex}" if shared else scratch(spark, "stream")
     writer = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/check").trigger(availableNow=True)
     if mode == "append":
         query = writer.format("parquet").option("path", f"{base}/out").start()
