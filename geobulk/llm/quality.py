@@ -22,12 +22,15 @@ BOILERPLATE = (
     "all rights reserved", "terms of use", "terms of service", "privacy policy", "cookie policy", "uses cookies",
     "accept cookies", "enable javascript", "lorem ipsum", "click here", "read more", "sign in", "log in", "sign up",
     "subscribe to our newsletter", "powered by", "skip to content", "back to top", "share this",
+    "alle rechte vorbehalten", "datenschutzerklärung", "nutzungsbedingungen", "hier klicken", "weiterlesen", "zum inhalt springen", "nach oben",
+    "tous droits réservés", "politique de confidentialité", "mentions légales", "cliquez ici", "lire la suite", "aller au contenu",
+    "todos los derechos reservados", "política de privacidad", "aviso legal", "haga clic aquí", "leer más", "ir al contenido",
 )
 #: What ends a sentence, and the quotes and brackets that may follow.
 SENTENCE_END, CLOSERS = ".!?:;…。！？", "\"'”’»)]"
 #: A line with three of these between short items is a menu or a table row.
 SEPARATORS = "|»•·›"
-MENU_START = "(?i)^(home|menu|next|previous|login|search|contact)\\b.{0,12}$"
+MENU_START = "^(home|menu|next|previous|login|search|contact|startseite|weiter|suche|kontakt|accueil|suivant|recherche|inicio|siguiente|anterior|buscar|contacto)\\b.{0,12}$"
 
 
 def count_of(text: Column, characters: str) -> Column:
@@ -52,7 +55,7 @@ def _judged(docs: DataFrame, text: Column) -> DataFrame:
         for phrase in BOILERPLATE:
             furniture |= F.contains(low, F.lit(phrase))
         # Words are counted only where a phrase was found.
-        return ends & plain & ~bare.rlike(MENU_START) & ~(furniture & (n_words <= 40))
+        return ends & plain & ~low.rlike(MENU_START) & ~(furniture & (n_words <= 40))
 
     return c.withColumn("__good", F.filter("__lines", good))
 
@@ -110,7 +113,7 @@ lg AS (SELECT rid, length(raw) AS n,
         AND 10 * len(regexp_extract_all(b, '[#*$%&|<>{{}}~^=_]')) <= 3 * nw
         AND 4 * len(regexp_extract_all(b, '!')) <= 1 + nw
         AND len(regexp_extract_all(b, '[|»•·›]')) < 3
-        AND NOT regexp_matches(b, '(?i)^(home|menu|next|previous|login|search|contact)\\b.{{0,12}}$')
+        AND NOT regexp_matches(lower(b), '{MENU_START}')
         AND NOT (regexp_matches(lower(b), '{"|".join(BOILERPLATE)}') AND nw <= 40) AS good FROM lc),
 la AS (SELECT rid, count(*) AS n_lines, count(*) FILTER (good) AS n_good, sum(n) AS total, coalesce(sum(n) FILTER (good), 0) AS kept FROM lg GROUP BY rid),
 m AS (SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(length(array_to_string(w, '')) AS BIGINT) AS word_chars,

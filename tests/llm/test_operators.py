@@ -55,6 +55,12 @@ def test_quality_rules(spark):
     assert (row["n_lines"], row["n_good_lines"], row["cleaned_text"]) == (5, 1, "This is a proper sentence of the text, and it ends.")
 
 
+def test_quality_rules_know_four_languages(spark):
+    lines = ["Alle Rechte vorbehalten.", "Cliquez ici pour voir la suite.", "Todos los derechos reservados.", "Kontakt und mehr.", "Este es un texto normal."]
+    row = quality.clean(spark.createDataFrame([(1, "\n".join(lines))], "doc_id long, text string")).first()
+    assert row["cleaned_text"] == lines[-1] and row["n_lines"] == 5
+
+
 def test_pii_edges(spark, edge, none):
     assert pii.report(none).count() == 0
     assert pii.report(edge).count() == edge.count()
