@@ -1,6 +1,6 @@
-"""The paper's experiments on the given tables: build times and quality by R, single-process builds, tile jobs by reducers and size.
+"""The experiments on the given tables: build times and quality by R, single-process builds, tile jobs by reducers and size, pictures.
 
-python experiments.py builds|tiles|quality [sf_dir]   prints one JSON row a setting.
+python experiments.py builds|packed|tiles|pictures [sf_dir] [folder]   prints one JSON row a setting.
 """
 
 from __future__ import annotations
@@ -12,66 +12,98 @@ import time
 
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from geobulk.operators import insertion, metrics, packed, partitioner, raster, sampling
 from geobulk.plans.catalog import coded
 from geobulk.sources import views
+from geobulk.streaming.streams import scratch
+
+#: Entries of a node at most and at least.
+CAPACITY, LEAST = 100, 40
 
 
 def say(**row) -> None:
     print(json.dumps(row), flush=True)
 
 
+def square_miles(boxes: DataFrame) -> float:
+    """Sum of the areas of the top-level boxes on the sphere, by the state-sized box that the grid stands for."""
+    at = lambda lat, lon: views.lat_lon(boxes.select("f", F.col(lon).alias("x"), F.col(lat).alias("y")))
+    lower, upper = at("ymin", "xmin").select("f", F.col("lat").alias("lat_lo"), F.col("lon").alias("lon_lo")), at("ymax", "xmax").select("f", F.col("lat").alias("lat_hi"), F.col("lon").alias("lon_hi"))
+    return round(metrics.square_miles(lower.join(upper, "f")).agg(F.sum("sqmi")).first()[0] or 0.0, 1)
+
+
+def top_of(nodes: DataFrame) -> DataFrame:
+    """The children of a single tree's root."""
+    level = nodes.agg(F.max("level")).first()[0]
+    return nodes.where(F.col("level") == level - 1).withColumn("f", F.col("node_id"))
+
+
 def builds(spark: SparkSession, d: str, builder: str = "insertion") -> None:
-    """Phase times and quality for R = 2..64 and the single-process build, on both point views."""
+    """Seconds of both rounds (map, reduce) and quality for R = 2..64 and the single-process build, by the same builder on both sides."""
     for view, rs in (("lineitem", (2, 4, 8, 16, 32, 64)), ("events", (4, 8, 16, 32, 64))):
         points = coded(spark, d, view)
         before = None
-        for r in rs:
+        for r in [*rs, "SP"]:
             timer = metrics.PhaseTimer(spark)
+            parts = 1 if r == "SP" else r
             with timer("p1"):
-                f = partitioner.fit_splitters(sampling.sample_hash(points).select("z", "oid"), r)
+                f = partitioner.fit_splitters(sampling.sample_hash(points).select("z", "oid"), parts)
             assigned = f.assign(points)
             with timer("p2"):
-                index = insertion.build_insertion(assigned, r, 100, 40, "linear") if builder == "insertion" else packed.build_packed(assigned, 64, f)
+                index = insertion.build_insertion(assigned, parts, CAPACITY, LEAST, "linear") if builder == "insertion" else packed.build_packed(assigned, CAPACITY, f)
                 nodes = index.nodes.persist()
                 nodes.count()
             with timer("p3"):
-                whole = packed.consolidate(nodes, 100, r)
+                whole = nodes if r == "SP" else packed.consolidate(nodes, CAPACITY, parts)
                 shape = whole.transform(metrics.shape).first()
-            quality = metrics.area_overlap(metrics.part_boxes(assigned)).first()
-            even = metrics.balance(assigned, r).first()
+            boxes = top_of(nodes) if r == "SP" else packed.subtree_roots(nodes).withColumn("f", F.col("part"))
+            quality, even = metrics.area_overlap(boxes).first(), metrics.balance(assigned, parts).first()
+            rounds = {f"round{k}_{what}": round(v, 2) for k, phase in ((1, "p1"), (2, "p2")) for what, v in zip(("map", "reduce"), timer.map_reduce(phase), strict=True)}
             total = sum(timer.seconds.values())
-            say(view=view, r=r, builder=builder, **{k: round(v, 2) for k, v in timer.seconds.items()}, total=round(total, 2), gain=None if before is None else round(100 * (1 - total / before), 1), objects_per_s=round(even["total"] / total), mean=even["total"] // r, stdev_over_mean=even["stdev_over_mean"], nodes=shape["n_nodes"], levels=shape["total_levels"], area=int(quality["area"]), overlap=int(quality["overlap"]))
+            say(
+                view=view, r=r, builder=builder, **{k: round(v, 2) for k, v in timer.seconds.items()}, **rounds, total=round(total, 2), gain=None if before is None or r == "SP" else round(100 * (1 - total / before), 1),
+                objects_per_s=round(even["total"] / total), mean=even["total"] // parts, stdev=even["stdev"], nodes=shape["n_nodes"], levels=shape["subtree_levels"], area=round(int(quality["area"] or 0) / 2**32, 3), overlap=round(int(quality["overlap"]) / 2**32, 3), sq_mi=square_miles(boxes),
+            )
             before = total
             nodes.unpersist()
-        began = time.perf_counter()
-        single = insertion.build_single(points, 100, 40, "linear").nodes.persist()
-        top = single.agg(F.max("level")).first()[0]
-        children = single.where(F.col("level") == top - 1).withColumnRenamed("node_id", "f")
-        quality = metrics.area_overlap(children).first()
-        say(view=view, r="SP", builder="insertion", total=round(time.perf_counter() - began, 2), nodes=single.count(), levels=top, area=int(quality["area"] or 0), overlap=int(quality["overlap"]))
-        single.unpersist()
+            index.release()
 
 
 def tiles(spark: SparkSession, d: str) -> None:
-    """The tile job with 4 to 512 reducers, then with growing data and 256 reducers."""
-
-    def job(where: str, reducers: int) -> float:
-        began = time.perf_counter()
-        quality = raster.tile_quality(views.tiles(spark, where, "documents"), 98, 114)
-        merged = quality.repartition(reducers, "file").sortWithinPartitions("file", "tile")
-        merged.write.format("noop").mode("overwrite").save()
-        return round(time.perf_counter() - began, 2)
+    """The tile job (decode, test, code; then merge by file, one output a file) with 4 to 512 reducers, then with growing data."""
+
+    def job(where: str, reducers: int) -> dict:
+        timer = metrics.PhaseTimer(spark)
+        with timer("map"):
+            quality = raster.tile_quality(views.tiles(spark, where, "documents"), 98, 114)
+            path = scratch(spark, "tile-map")
+            quality.write.parquet(path)
+        out = scratch(spark, "tile-out")
+        with timer("reduce"):
+            runs = spark.read.parquet(path).repartition(reducers, "file").select("file", "tile", F.posexplode("rle").alias("start", "r")).select("file", "tile", "start", "r.bit", "r.len")
+            raster.merge_files(runs).write.partitionBy("file").parquet(out)
+        return {k: round(v, 2) for k, v in timer.seconds.items()} | {"files": spark.read.parquet(out).select("file").distinct().count()}
 
     job(d, 8)
     for reducers in (4, 8, 16, 32, 64, 128, 256, 512):
-        say(experiment="reducers", reducers=reducers, seconds=job(d, reducers))
+        say(experiment="reducers", reducers=reducers, **job(d, reducers))
     base = os.path.dirname(d.rstrip("/"))
     for sf in ("sf0.001", "sf0.01", "sf0.1"):
-        say(experiment="size", sf=sf, reducers=256, seconds=job(f"{base}/{sf}", 256))
+        say(experiment="size", sf=sf, reducers=256, **job(f"{base}/{sf}", 256))
+
+
+def pictures(spark: SparkSession, d: str, folder: str) -> None:
+    """Rectangles of the single-process tree and of the trees for R = 4 and 8, one level each, as SVG files."""
+    points = coded(spark, d, "lineitem")
+    for r in (1, 4, 8):
+        f = partitioner.fit_splitters(sampling.sample_hash(points).select("z", "oid"), r)
+        index = insertion.build_insertion(f.assign(points), r, CAPACITY, LEAST, "linear")
+        name = f"mbrs-{'single' if r == 1 else f'r{r}'}.svg"
+        say(picture=name, rectangles=metrics.plot_mbrs(index.nodes, os.path.join(folder, name), 2))
+        index.release()
 
 
 def main() -> None:
@@ -82,6 +114,8 @@ def main() -> None:
         builds(spark, d)
     elif what == "packed":
         builds(spark, d, "packed")
+    elif what == "pictures":
+        pictures(spark, d, (sys.argv[3:] + ["."])[0])
     else:
         tiles(spark, d)
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -150,7 +152,7 @@ class PhaseTimer:
     """Seconds by phase from the stages that ran under each phase's job group; nothing is run again for the timing."""
 
     def __init__(self, spark: SparkSession):
-        self.spark, self.seconds = spark, {}
+        self.spark, self.seconds, self.own = spark, {}, uuid.uuid4().hex[:8]  # another timer's phases may have the same names
 
     def __call__(self, phase: str):
         import contextlib
@@ -159,7 +161,7 @@ class PhaseTimer:
         @contextlib.contextmanager
         def timed():
             context, began = self.spark.sparkContext, time.perf_counter()
-            context.setJobGroup(phase, phase)
+            context.setJobGroup(f"{phase}-{self.own}", phase)
             try:
                 yield
             finally:
@@ -180,7 +182,7 @@ class PhaseTimer:
         """(stage, seconds of executor run time) of a phase, from the status store."""
         store = self.spark.sparkContext._jsc.sc().statusStore()
         out = []
-        for job in self.spark.sparkContext.statusTracker().getJobIdsForGroup(phase):
+        for job in self.spark.sparkContext.statusTracker().getJobIdsForGroup(f"{phase}-{self.own}"):
             for stage in self.spark.sparkContext.statusTracker().getJobInfo(job).stageIds:
                 try:
                     out.append((stage, store.lastStageAttempt(stage).executorRunTime() / 1000))
