@@ -22,6 +22,7 @@ ORACLES = {
     "op2_pii_bootstrapped": pii.ORACLE,
     "op3_license_signatures": licenses.ORACLE,
     "op4_mix_water_filling": mixing.ORACLE,
+    "op9_setsketch_near_dedup": sketch_dedup.ORACLE,
     "op10_exact_dedup_stream": exact_dedup.ORACLE,
 }
 

@@ -374,3 +374,16 @@ def deduplicate(docs: DataFrame) -> DataFrame:
     placed, found, name = resolve(docs)
     gone = few(materialise(found.where("NOT kept").select(F.col("rid").alias(name)), "gone"))
     return placed.join(gone, name, "left_anti").drop(name)
+
+
+#: All pairs that share a shingle, and what links reach: an answer for tables of some thousand rows.
+ORACLE = """
+WITH RECURSIVE t AS (SELECT row_number() OVER () AS rid, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+s AS (SELECT rid, doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')] ELSE list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i+4], ' '))) END AS sh FROM t),
+g AS (SELECT rid, len(sh) AS n, unnest(sh) AS shingle FROM s),
+p AS (SELECT a.rid AS x, b.rid AS y, any_value(a.n) AS na, any_value(b.n) AS nb, count(*) AS c FROM g a JOIN g b ON a.shingle = b.shingle AND a.rid < b.rid GROUP BY a.rid, b.rid),
+l AS (SELECT x, y FROM p WHERE 100 * c >= 75 * (na + nb - c)), b AS (SELECT x, y FROM l UNION ALL SELECT y, x FROM l),
+r AS (SELECT rid AS node, rid AS reach FROM s UNION SELECT r.node, b.y FROM r JOIN b ON r.reach = b.x),
+m AS (SELECT r.node, min(s.doc_id) AS component_id FROM r JOIN s ON r.reach = s.rid GROUP BY r.node)
+SELECT s.doc_id, CAST(len(sh) AS BIGINT) AS n_shingles, component_id, s.doc_id = component_id AS kept FROM s JOIN m ON s.rid = m.node
+"""
