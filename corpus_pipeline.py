@@ -36,7 +36,8 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     coded = pieces.encode(docs)
-    return coded.select("doc_id", "source", "lang", "n_units", F.size("ids").cast("long").alias("n_pieces"), "ids")
+    n_units, ids = coded.columns[-2:]  # the names of what was added, whatever columns the documents bring
+    return coded.select("doc_id", "source", "lang", F.col(n_units).alias("n_units"), F.size(ids).cast("long").alias("n_pieces"), F.col(ids).alias("ids"))
 
 
 STAGES: list[tuple[str, Stage]] = [
@@ -47,7 +48,8 @@ STAGES: list[tuple[str, Stage]] = [
     ("sentencepiece", encode_pieces),
 ]
 
-#: Class-conditional language models have no SQL form; the stages are tested against brute force instead.
+#: Class-conditional language models and lattices have no SQL form: the test holds every stage's rows against likelihoods by brute
+#: force, the DuckDB answers of the stages' operators, and best paths over whole texts.
 ORACLE_SQL = None
 
 
