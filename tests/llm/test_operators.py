@@ -6,6 +6,7 @@ from collections import Counter
 from hashlib import md5, sha256
 from math import log10
 
+import duckdb
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -543,18 +544,49 @@ def test_near_duplicates_of_repeated_ids(spark):
     assert sorted(map(repr, sketch_dedup.deduplicate(df).select("doc_id", F.substring("text", 1, 2)).collect())) == sorted(map(repr, spark.createDataFrame([(3, "a0"), (5, "b0"), (None, "x ")], df.schema).select("doc_id", F.col("text").alias("substring(text, 1, 2)")).collect()))
 
 
-def test_pipeline(spark, sf_dir):
+def test_pipeline_equals_brute_force(spark, sf_dir, tmp_path):
+    """Every stage on all that the one before kept: likelihoods are tested by themselves, the rest is held against other engines."""
     import corpus_pipeline
 
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    marks = spark.read.parquet(f"{sf_dir}/labels.parquet")
-    calm = toxicity.ordinary(docs, marks)
-    once = exact_dedup.deduplicate(calm)
-    texts = Counter((r["text"] or "").encode().lower() for r in calm.collect())
-    assert once.count() == len(texts) and once.columns == docs.columns
-    apart = sketch_dedup.deduplicate(once)
-    assert apart.count() == sketch_dedup.report(once).where("kept").count()
-    mixed = mixing.sample(apart)
+    docs, marks = spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet")
+    left = [tuple(r) for r in toxicity.score(docs, marks).where("predicted = 0").select(*docs.columns).collect()]
+
+    def answer(rows, sql, name):
+        path = str(tmp_path / name)
+        spark.createDataFrame(rows, docs.schema).coalesce(1).write.parquet(path)
+        c = duckdb.connect()
+        c.sql(f"CREATE VIEW documents AS SELECT * FROM '{path}/*.parquet'")
+        got = c.sql(sql)
+        return [dict(zip(got.columns, r, strict=True)) for r in got.fetchall()]
+
+    for name, sql in (("exact", exact_dedup.ORACLE), ("near", sketch_dedup.ORACLE)):
+        kept = {r["doc_id"] for r in answer(left, sql, name) if r["kept"]}
+        left = [r for r in left if r[0] in kept]
+    times = {r["doc_id"]: r["taken"] // r["size"] for r in answer(left, mixing.ORACLE, "mix") if r["taken"]}
     final = corpus_pipeline.run(spark, sf_dir)
-    assert final.count() == mixed.count()
-    assert Counter(r[0] for r in final.select("doc_id").collect()) == Counter(r[0] for r in mixed.select("doc_id").collect())
+    assert final.columns == ["doc_id", "source", "lang", "n_units", "n_pieces", "ids"]
+    got = final.collect()
+    assert Counter(r["doc_id"] for r in got) == Counter(times) and len(got) > 100
+    vocabulary = pieces.Vocabulary()
+    table, texts = {p: (i, c) for p, i, c in vocabulary.pieces}, {r[0]: r[1] for r in left}
+    for r in got:
+        assert r["n_pieces"] == len(r["ids"])
+        if len(texts[r["doc_id"]]) < 2000:
+            assert r["ids"] == spelt_best(texts[r["doc_id"]], vocabulary, table)
+
+
+def test_pipeline_stages_take_extra_columns(spark, sf_dir):
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").limit(60)
+    for name in ("ids", "n_units", "score", "predicted", "target", "size", "digest", "rid", "file", "row"):
+        docs = docs.withColumn(name, F.lit("mine"))
+    docs = spark.createDataFrame(docs.collect(), docs.schema)
+    for name, stage in corpus_pipeline.STAGES:
+        made = stage(spark, docs, sf_dir)
+        assert made.columns == (docs.columns if name != "sentencepiece" else ["doc_id", "source", "lang", "n_units", "n_pieces", "ids"])
+        rows = made.collect()
+        assert rows and (name == "sentencepiece" or all(r["ids"] == "mine" for r in rows))
+        assert name != "sentencepiece" or all(r["n_pieces"] == len(r["ids"]) for r in rows)
+    empty = docs.limit(0)
+    assert all(stage(spark, empty, sf_dir).count() == 0 for _, stage in corpus_pipeline.STAGES)
