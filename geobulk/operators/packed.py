@@ -8,10 +8,11 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .partitioner import Partitioner
+from .partitioner import Partitioner, shuffle_by_f
 
 NODE = ("part", "level", "node_id", "parent_id", "xmin", "ymin", "xmax", "ymax", "n_children", "n_objects")
 
@@ -24,21 +25,21 @@ def levels_of(objects: int, capacity: int) -> int:
     return levels
 
 
-def curve_entries(points: DataFrame, capacity: int) -> DataFrame:
-    """Entries of curve-packed leaves from points(f, z, oid, x, y): one sort inside each partition."""
-    own = Window.partitionBy("f")
+def curve_entries(points: DataFrame, capacity: int, key: str = "f") -> DataFrame:
+    """Entries of curve-packed leaves from points(f, z, oid, x, y): one sort inside each partition, told apart by ``key``."""
+    own = Window.partitionBy(key)
     at = F.row_number().over(own.orderBy("z", "oid", "x", "y")) - 1
     placed = points.withColumn("__at", at).withColumn("__n", F.count(F.lit(1)).over(own))
     return placed.select(F.col("f").alias("part"), F.floor(F.col("__at") / capacity).cast("long").alias("leaf_id"), (F.col("__at") % capacity).cast("int").alias("slot"), "oid", "x", "y", "z", F.col("__n").alias("part_n"))
 
 
-def tile_entries(points: DataFrame, capacity: int) -> DataFrame:
+def tile_entries(points: DataFrame, capacity: int, key: str = "f") -> DataFrame:
     """Entries of tile-packed leaves: slabs by x, inside a slab runs by y."""
-    own = Window.partitionBy("f")
+    own = Window.partitionBy(key)
     a = points.withColumn("__n", F.count(F.lit(1)).over(own)).withColumn("__at", F.row_number().over(own.orderBy("x", "oid", "y")) - 1)
     slabs = F.ceil(F.sqrt(F.ceil(F.col("__n") / capacity)))
     b = a.withColumn("__slab", F.floor(F.col("__at") / (slabs * capacity)).cast("long")).withColumn("__width", slabs)
-    within = F.row_number().over(Window.partitionBy("f", "__slab").orderBy("y", "oid", "x")) - 1
+    within = F.row_number().over(Window.partitionBy(key, "__slab").orderBy("y", "oid", "x")) - 1
     c = b.withColumn("__in", within)
     # Every slab but the last is full, so its leaves are as many as the slabs.
     leaf = F.col("__slab") * F.col("__width") + F.floor(F.col("__in") / capacity)
@@ -49,13 +50,18 @@ def _mbr() -> list:
     return [F.min("xmin").alias("xmin"), F.min("ymin").alias("ymin"), F.max("xmax").alias("xmax"), F.max("ymax").alias("ymax")]
 
 
-def nodes_from_entries(entries: DataFrame, capacity: int, most_in_part: int) -> DataFrame:
-    """All nodes of the small trees: one grouped minimum and maximum a level."""
-    boxes = entries.select("part", F.col("leaf_id").alias("node_id"), "part_n", F.col("x").alias("xmin"), F.col("y").alias("ymin"), F.col("x").alias("xmax"), F.col("y").alias("ymax"), F.lit(1).cast("long").alias("n_objects"))
-    top = levels_of(most_in_part, capacity)
-    out = None
-    for level in range(1, top + 1):
-        grouped = boxes.groupBy("part", "node_id", "part_n").agg(*_mbr(), F.count(F.lit(1)).alias("n_children"), F.sum("n_objects").alias("n_objects"))
+def leaves_of(entries: DataFrame) -> DataFrame:
+    """The leaves of the small trees: part, node_id, part_n (objects of the part), rectangle, n_children, n_objects."""
+    boxes = entries.select("part", F.col("leaf_id").alias("node_id"), "part_n", F.col("x").alias("xmin"), F.col("y").alias("ymin"), F.col("x").alias("xmax"), F.col("y").alias("ymax"))
+    return boxes.groupBy("part", "node_id", "part_n").agg(*_mbr(), F.count(F.lit(1)).alias("n_children")).withColumn("n_objects", F.col("n_children"))
+
+
+def nodes_from_leaves(leaves: DataFrame, capacity: int, most_in_part: int) -> DataFrame:
+    """All nodes of the small trees: one grouped minimum and maximum a level, each from a table ``capacity`` times smaller."""
+    out, grouped = None, leaves
+    for level in range(1, levels_of(most_in_part, capacity) + 1):
+        if level > 1:
+            grouped = boxes.groupBy("part", "node_id", "part_n").agg(*_mbr(), F.count(F.lit(1)).alias("n_children"), F.sum("n_objects").alias("n_objects"))
         more = F.col("part_n") > capacity**level
         nodes = grouped.select("part", F.lit(level).alias("level"), "node_id", F.when(more, F.floor(F.col("node_id") / capacity)).cast("long").alias("parent_id"), "xmin", "ymin", "xmax", "ymax", "n_children", "n_objects")
         out = nodes if out is None else out.unionByName(nodes)
@@ -117,16 +123,18 @@ class RTreeIndex:
                 df.unpersist()
 
 
-def most_in_part(assigned: DataFrame) -> int:
-    got = assigned.groupBy("f").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0]
-    return int(got or 1)
-
-
 def build_packed(assigned: DataFrame, capacity: int = 64, f: Partitioner | None = None, tiles: bool = False) -> RTreeIndex:
-    """Small trees over points(f, z, oid, x, y)."""
-    entries = tile_entries(assigned, capacity) if tiles else curve_entries(assigned, capacity)
-    nodes = nodes_from_entries(entries, capacity, most_in_part(assigned))
-    return RTreeIndex(nodes, entries.drop("part_n"), f, capacity)
+    """Small trees over points(f, z, oid, x, y).
+
+    With ``f`` points are routed by their partition number, one task a partition: the one shuffle of a build, which the sorts
+    inside partitions reuse. Leaves are made once and held on the executors' disks; all other levels come from them.
+    """
+    routed, key = (shuffle_by_f(assigned.where("f IS NOT NULL"), f.partitions), "task") if f is not None else (assigned, "f")
+    entries = tile_entries(routed, capacity, key) if tiles else curve_entries(routed, capacity, key)
+    leaves = leaves_of(entries).persist(StorageLevel.DISK_ONLY)
+    most = leaves.agg(F.max("part_n")).first()[0]
+    nodes = nodes_from_leaves(leaves, capacity, int(most or 1))
+    return RTreeIndex(nodes, entries.drop("part_n"), f, capacity, leaves)
 
 
 def save(index: RTreeIndex, path: str, buckets: int = 32) -> None:

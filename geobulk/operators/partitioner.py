@@ -160,8 +160,8 @@ def assign_range(df: DataFrame, partitions: int) -> DataFrame:
 
 
 def shuffle_by_f(df: DataFrame, partitions: int) -> DataFrame:
-    """One task a partition of f: the one large shuffle of a build."""
-    return df.repartitionById(partitions, F.col("f") - 1)
+    """One task a partition of f, its number as column task: the one large shuffle of a build, reused by what works inside tasks."""
+    return df.withColumn("task", (F.col("f") - 1).cast("int")).repartitionById(partitions, "task")
 
 
 def splitter_error(full: DataFrame, f: Partitioner, rows: int) -> DataFrame:
