@@ -8,6 +8,7 @@ takes the first free one of name, name_2, name_3 and so on, so that what the cal
 
 from __future__ import annotations
 
+import pickle
 import tempfile
 import uuid
 from collections.abc import Iterable, Iterator
@@ -129,6 +130,32 @@ def with_places(df: DataFrame, *cuts: str) -> DataFrame:
     return df.withColumns(lengths).withColumns(sums).withColumns(before).withColumns(at)
 
 
+#: Rows that a pickled object travels in.
+CHUNKS, CHUNK = "at long, blob binary", 4 << 20
+
+
+def chunks(made: object) -> Iterator[pa.RecordBatch]:
+    blob = pickle.dumps(made, pickle.HIGHEST_PROTOCOL)
+    for i in range(0, len(blob), CHUNK):
+        yield pa.RecordBatch.from_arrays([pa.array([i]), pa.array([blob[i : i + CHUNK]], pa.binary())], ["at", "blob"])
+
+
+class Packed:
+    """An object of bounded size that a task has made: the driver only passes its bytes on, each Python worker unpacks them once."""
+
+    def __init__(self, blob: bytes):
+        self.blob, self.made = blob, None
+
+    @staticmethod
+    def collect(rows: DataFrame) -> Packed:
+        return Packed(b"".join(bytes(r["blob"]) for r in rows.orderBy("at").toLocalIterator()))
+
+    def get(self):
+        if self.made is None:
+            self.made, self.blob = pickle.loads(self.blob), b""
+        return self.made
+
+
 def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
     """Few rows at once, so that the Python objects made of them stay small."""
     for batch in batches:

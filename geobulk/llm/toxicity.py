@@ -17,7 +17,6 @@ every score is 0; an empty table gives an empty table; extra columns are carried
 from __future__ import annotations
 
 import math
-import pickle
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,7 +27,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import columns_of, fresh, materialise, table
+from .common import CHUNKS, Packed, chunks, columns_of, fresh, materialise, table
 
 #: Labelled rows of a class that the models may learn from.
 MAX_PER_CLASS = 6000
@@ -80,20 +79,17 @@ class CharModel:
 
     def gram(self, gram: str) -> float:
         """log P(last character | the ones before)."""
-        got = self.kept.get(gram)
-        if got is None:
-            p, low = 1.0 / self.alphabet, 0
-            if self.shared is not None:  # below the two longest orders both classes share one model
-                p, low = self.shared.low(gram[ORDER - SHARED :]), SHARED
-            for k in range(low, ORDER):
-                part = gram[ORDER - 1 - k :]
-                seen = self.context[k].get(part[:-1])
-                if seen is None:
-                    break
-                total, kinds = seen
-                p = max(self.tables[k].get(part, 0) - DISCOUNT, 0.0) / total + DISCOUNT * kinds / total * p
-            got = self.kept[gram] = math.log(p)
-        return got
+        p, low = 1.0 / self.alphabet, 0
+        if self.shared is not None:  # below the two longest orders both classes share one model
+            p, low = self.shared.low(gram[ORDER - SHARED :]), SHARED
+        for k in range(low, ORDER):
+            part = gram[ORDER - 1 - k :]
+            seen = self.context[k].get(part[:-1])
+            if seen is None:
+                break
+            total, kinds = seen
+            p = max(self.tables[k].get(part, 0) - DISCOUNT, 0.0) / total + DISCOUNT * kinds / total * p
+        return math.log(p)
 
     def low(self, end: str) -> float:
         """P(last character | the SHARED - 1 before)."""
@@ -111,7 +107,8 @@ class CharModel:
         return got
 
     def log(self, word: str) -> float:
-        return sum(map(self.gram, grams(word)))
+        kept = self.kept  # while the model is made
+        return sum([kept[g] if g in kept else kept.setdefault(g, self.gram(g)) for g in grams(word)])
 
 
 def grams(word: str) -> list[str]:
@@ -128,7 +125,7 @@ class Scorer:
     alone. The weight with which a pair backs off is shared by the classes, so that a rare pair is no evidence by itself.
     """
 
-    KEEP, CLIP = 100_000, 8.0
+    KEEP, GRAMS, CLIP = 200_000, 400_000, 8.0
 
     def __init__(self, words: pd.DataFrame, pairs: pd.DataFrame):
         log = lambda x: math.log(max(x, 1e-280))
@@ -160,34 +157,35 @@ class Scorer:
         self.pair_logs = np.array([r[1:] for r in rows], dtype=np.float32).reshape(-1, 2)
         # Scoring needs the long orders of the classes and the short ones of the shared model.
         for m in (self.toxic, self.ordinary):
-            m.kept.clear()
             for k in range(SHARED):
                 m.tables[k], m.context[k] = {}, {}
-        shared.kept.clear()
+        for m in (self.toxic, self.ordinary, shared):
+            m.kept.clear()
         for k in range(SHARED, ORDER):
             shared.tables[k], shared.context[k] = {}, {}
         self.forget()
 
     def forget(self) -> None:
-        self.grams: dict[str, tuple[float, float]] = {}
+        #: Toxic and ordinary log P as the two parts of one number, which are added at once.
+        self.grams: dict[str, complex] = {}
+        self.forget_words()
+
+    def forget_words(self) -> None:
         self.seen: dict[bytes, int] = {}
         self.logs = np.empty((1024, 2))
         self.digests = np.empty(1024, dtype=np.uint64)
-        for m in (self.toxic, self.ordinary):
-            m.kept.clear()
 
-    def gram(self, gram: str) -> tuple[float, float]:
-        got = self.grams.get(gram)
-        if got is None:
-            got = self.grams[gram] = self.toxic.gram(gram), self.ordinary.gram(gram)
+    def gram(self, gram: str) -> complex:
+        got = self.grams[gram] = complex(self.toxic.gram(gram), self.ordinary.gram(gram))
         return got
 
     def word(self, w: str) -> tuple[float, float]:
         """log P of a word by itself in both classes; of one seen in neither its characters decide."""
         got = self.known.get(w)
         if got is None:
-            each = [self.gram(g) for g in grams(w)]
-            got = self.back[0] + sum(x for x, _ in each), self.back[1] + sum(x for _, x in each)
+            get, miss = self.grams.get, self.gram
+            total = sum([get(g) or miss(g) for g in grams(w)])
+            got = self.back[0] + total.real, self.back[1] + total.imag
         return got
 
     def learn(self, raw: bytes) -> int:
@@ -200,8 +198,10 @@ class Scorer:
 
     def chain(self, text: str | None) -> np.ndarray:
         """log P of every word after the one before: a row for each, toxic and ordinary."""
-        if len(self.seen) >= self.KEEP or len(self.grams) >= 2 * self.KEEP:
-            self.forget()
+        if len(self.grams) >= self.GRAMS:
+            self.grams.clear()
+        if len(self.seen) >= self.KEEP:
+            self.forget_words()
         ws, get, learn = tokens_of(text), self.seen.get, self.learn
         at = np.array([i if (i := get(w)) is not None else learn(w) for w in ws], dtype=np.int64)
         out = self.logs[at]
@@ -322,12 +322,10 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS):
             values = own["v"].combine_chunks().flatten().to_numpy().reshape(-1, len(counts))
             return pd.DataFrame({c: own[c].to_pylist() for c in ("a", "b")[: len(names)]} | {c: values[:, i] for i, c in enumerate(counts)}).rename(columns=dict(zip("ab", names, strict=False)))
 
-        blob = pickle.dumps(Scorer(part(0, ["w"], ["nt", "no", "kt", "ko"]), part(1, ["a", "b"], ["ct", "co", "nt", "no", "k", "n"])))
-        for i in range(0, len(blob), 4 << 20):
-            yield pa.RecordBatch.from_arrays([pa.array([i]), pa.array([blob[i : i + (4 << 20)]], pa.binary())], ["at", "blob"])
+        yield from chunks(Scorer(part(0, ["w"], ["nt", "no", "kt", "ko"]), part(1, ["a", "b"], ["ct", "co", "nt", "no", "k", "n"])))
 
-    made = materialise(one_table.select("kind", "a", "b", "v").repartition(1).mapInArrow(build, "at long, blob binary"), "toxic-model")
-    shared = docs.sparkSession.sparkContext.broadcast(Packed(b"".join(bytes(r["blob"]) for r in made.orderBy("at").collect())))
+    made = one_table.select("kind", "a", "b", "v").repartition(1).mapInArrow(build, CHUNKS)
+    shared = docs.sparkSession.sparkContext.broadcast(Packed.collect(materialise(made, "toxic-model")))
 
     def measure(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -339,18 +337,6 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS):
     return shared, fit_logistic(got[:, 1:], got[:, 0])
 
 
-class Packed:
-    """A pickled model that each Python worker unpacks once."""
-
-    def __init__(self, blob: bytes):
-        self.blob, self.made = blob, None
-
-    def get(self) -> Scorer:
-        if self.made is None:
-            self.made, self.blob = pickle.loads(self.blob), b""
-        return self.made
-
-
 def score(docs: DataFrame, labels: DataFrame, per_class: int = MAX_PER_CLASS) -> DataFrame:
     """``docs`` with score, predicted, and the log-likelihoods a word of both classes added; one pass, no shuffle."""
     fitted = fit(docs, labels, per_class)
