@@ -25,6 +25,7 @@ ids, by ``decode`` decoded; where the caller has such a column ours is n_units_2
 from __future__ import annotations
 
 import math
+import pickle
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,7 +36,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StringType, StructField, StructType
 
-from .common import columns_of, fresh, gathered, materialise, slices, with_locator
+from .common import CHUNKS, Packed, chunks, columns_of, fresh, gathered, materialise, slices, with_locator
 
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE_MARK = "▁"
@@ -178,7 +179,7 @@ class Known:
         sizes = pc.list_value_length(ids).to_numpy()
         self.words, self.size = words, sizes.astype(np.int32)
         self.start = (np.cumsum(sizes, dtype=np.int64) - sizes).astype(np.int32)
-        self.ids = ids.flatten().to_numpy().astype(np.int32)
+        self.ids = ids.flatten().to_numpy().astype(np.uint16)  # ids are below NO_PIECE
 
     def find(self, words: pa.Array) -> np.ndarray:
         """The place of every word, or -1."""
@@ -274,8 +275,8 @@ def spelled(words: pa.Array, path: pa.Array, own: list[int]) -> pa.Array:
     return pa.array([[i for p in ids for i in ([p] if p >= 0 else [own[b] for b in text[-p - 1].encode()])] for ids, text in zip(lists, texts, strict=True)], path.type)
 
 
-def encode_words(words: DataFrame, vocabulary: Vocabulary) -> tuple[pa.Array, pa.Array]:
-    """(words, their ids) of a table of distinct words that fits the driver."""
+def encoded(words: DataFrame, vocabulary: Vocabulary) -> DataFrame:
+    """words(unit), distinct -> (units, path) of some thousand words a row."""
     pieces = vocabulary.undominated()
 
     def explode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -285,11 +286,7 @@ def encode_words(words: DataFrame, vocabulary: Vocabulary) -> tuple[pa.Array, pa
             one = pa.array([0, len(edges)], pa.int32())
             yield pa.RecordBatch.from_arrays([pa.ListArray.from_arrays(one, part.column(0)), pa.ListArray.from_arrays(one, edges)], ["units", "edges"])
 
-    got = words.select("unit").mapInArrow(explode, "units array<string>, edges array<array<array<long>>>").select("units", paths("edges").alias("path")).toArrow()
-    units, path = (pa.concat_arrays([c.flatten() for c in got.column(k).chunks]) if got.num_rows else None for k in range(2))
-    if units is None:
-        return pa.array([], pa.string()), pa.array([], pa.list_(pa.int32()))
-    return units.cast(pa.string()), spelled(units, path, vocabulary.bytes)
+    return words.select("unit").mapInArrow(explode, "units array<string>, edges array<array<array<long>>>").select("units", paths("edges").alias("path"))
 
 
 def frequent_words(docs: DataFrame, vocabulary: Vocabulary, text: str, most: int) -> DataFrame:
@@ -320,9 +317,20 @@ def frequent_words(docs: DataFrame, vocabulary: Vocabulary, text: str, most: int
     return counts.where(step >= least)
 
 
-def known_words(docs: DataFrame, vocabulary: Vocabulary, text: str, most: int) -> Known:
-    chosen = frequent_words(docs, vocabulary, text, most)
-    return Known(*encode_words(chosen, vocabulary))  # at most KNOWN_BYTES
+def known_words(docs: DataFrame, vocabulary: Vocabulary, text: str, most: int) -> Packed:
+    """The frequent words and their ids, put together in one task, as they are at most ``most`` bytes."""
+    own = vocabulary.bytes
+
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [(part.column(0).flatten().cast(pa.string()), part.column(1).flatten()) for part in batches if part.num_rows]
+        if not held:
+            return
+        words = pa.concat_arrays([w for w, _ in held])
+        yield from chunks(Known(words, spelled(words, pa.concat_arrays([p for _, p in held]), own)))
+
+    table = encoded(frequent_words(docs, vocabulary, text, most), vocabulary)
+    made = materialise(table.repartition(1).mapInArrow(gather, CHUNKS), "known")
+    return Packed.collect(made) if not made.isEmpty() else Packed(pickle.dumps(Known(pa.array([], pa.string()), pa.array([], pa.list_(pa.int32())))))
 
 
 def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", known_bytes: int = KNOWN_BYTES, check: bool = False) -> DataFrame:
@@ -335,7 +343,7 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
     pieces, own_bytes = vocabulary.undominated(), vocabulary.bytes
 
     def unknown(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, known, made = Cutter(pattern, by_space), shared.value, Lattice(pieces)
+        own, known, made = Cutter(pattern, by_space), shared.value.get(), Lattice(pieces)
         for part in gathered(batches):
             codes, offsets, tokens = own.tokens(part.column(1))
             if not len(tokens):
@@ -384,7 +392,7 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
     place, spelling = names.index(text), vocabulary.spelling() if check else []
 
     def assemble(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, known = Cutter(pattern, by_space), shared.value
+        own, known = Cutter(pattern, by_space), shared.value.get()
 
         def coded(held: list[pa.RecordBatch], more: list[pa.Array]) -> pa.RecordBatch:
             part = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
@@ -401,7 +409,7 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
                 got = np.fromiter((where[u] for u in distinct.take(pa.array(new)).to_pylist()), dtype=np.int64, count=len(new))
                 length = pc.list_value_length(spelt).to_numpy().astype(np.int64)
                 start[new], size[new] = (np.cumsum(length) - length + len(values))[got], length[got]
-                values = np.concatenate((values, spelt.flatten().to_numpy().astype(np.int32)))
+                values = np.concatenate((values, spelt.flatten().to_numpy().astype(np.uint16)))
             # Pieces of the distinct tokens first, then of the texts.
             length = size[word]
             pieces, until = runs(values, start[word], length), np.concatenate(([0], np.cumsum(length)))
@@ -409,7 +417,7 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
             begin, of_token = until[first], until[first + sizes] - until[first]
             total = np.concatenate(([0], np.cumsum(of_token[codes])))[offsets]
             units = np.concatenate(([0], np.cumsum(sizes[codes])))[offsets]
-            ids = pa.ListArray.from_arrays(pa.array(total, pa.int32()), pa.array(runs(pieces, begin[codes], of_token[codes]), pa.int32()))
+            ids = pa.ListArray.from_arrays(pa.array(total, pa.int32()), pa.array(runs(pieces, begin[codes], of_token[codes]).astype(np.int32), pa.int32()))
             if not check:
                 return pa.RecordBatch.from_arrays([*part.columns, pa.array(np.diff(units), pa.int64()), ids], [*part.schema.names, "n_units", "ids"])
             same = pc.equal(texts_of(ids, pa.array(spelling, pa.binary())), pc.fill_null(part.column(place), ""))
