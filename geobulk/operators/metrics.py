@@ -21,12 +21,22 @@ def sizes(assigned: DataFrame, partitions: int) -> DataFrame:
 
 def balance(assigned: DataFrame, partitions: int) -> DataFrame:
     """One row: parts (non-empty), empty, total, least and most, and the population stdev over the non-empty ones."""
-    got = sizes(assigned, partitions).agg(
-        F.sum((F.col("n") > 0).cast("long")).alias("parts"), F.sum((F.col("n") == 0).cast("long")).alias("empty_parts"), F.sum("n").alias("total"),
-        F.min(F.when(F.col("n") > 0, F.col("n"))).alias("least"), F.max("n").alias("most"), F.sum(F.col("n") * F.col("n")).alias("squares"),
+    return balance_by_r(assigned.groupBy(F.lit(partitions).alias("r"), "f").agg(F.count(F.lit(1)).alias("n")))
+
+
+def balance_by_r(parts: DataFrame) -> DataFrame:
+    """The balance row of every setting r, from the sizes (r, f, n) of its non-empty partitions."""
+    got = parts.groupBy("r").agg(
+        F.count(F.lit(1)).alias("parts"), F.sum("n").alias("total"), F.min("n").alias("least"), F.max("n").alias("most"), F.sum(F.col("n") * F.col("n")).alias("squares"),
     )
     spread = F.sqrt((F.col("squares") * F.col("parts") - F.col("total") * F.col("total")).cast("double")) / F.col("parts")
-    return got.select(F.lit(partitions).alias("r"), "parts", "empty_parts", "total", "least", "most", F.round(spread, 6).alias("stdev"), F.round(spread * F.col("parts") / F.col("total"), 6).alias("stdev_over_mean"))
+    return got.select("r", "parts", (F.col("r") - F.col("parts")).cast("long").alias("empty_parts"), "total", "least", "most", F.round(spread, 6).alias("stdev"), F.round(spread * F.col("parts") / F.col("total"), 6).alias("stdev_over_mean"))
+
+
+def area_overlap_by_r(boxes: DataFrame) -> DataFrame:
+    """r, area and overlap of the boxes (r, f, ...) of every setting."""
+    areas = boxes.groupBy("r").agg(F.sum(_area(F.col("xmax"), F.col("ymax"), F.col("xmin"), F.col("ymin")).cast("decimal(38,0)")).alias("area"))
+    return areas.join(overlap(boxes, by=("r",)), "r", "left").select("r", "area", F.coalesce("overlap", F.lit(0).cast("decimal(38,0)")).alias("overlap"))
 
 
 def part_boxes(assigned: DataFrame) -> DataFrame:

@@ -138,6 +138,22 @@ def fit_splitters(sample: DataFrame, partitions: int, stride: str = "proportiona
     return Partitioner(tuple(found[r] for r in wanted), partitions, curve_name)
 
 
+def fit_many(sample: DataFrame, partitions: tuple[int, ...], curve_name: str = "z") -> dict[int, Partitioner]:
+    """One f for each number of partitions, from one sort of sample(z, oid)."""
+    sample = sample.where(F.col("z").isNotNull())
+    if sample.select("z").limit(DRIVER_CODES + 1).count() > DRIVER_CODES:
+        return {r: fit_splitters(sample, r, mode="distributed", curve_name=curve_name) for r in partitions}
+    codes = np.sort(sample.select(F.col("z").cast("long")).toArrow().column(0).to_numpy())
+    return {r: Partitioner(tuple(int(codes[k - 1]) for k in ranks(len(codes), r)) if r > 1 else (), r, curve_name) for r in partitions}
+
+
+def boxes_by_r(coded: DataFrame, fs: dict[int, Partitioner]) -> DataFrame:
+    """(r, f, n, xmin, ymin, xmax, ymax) of all partitions of several settings, in one pass over points(x, y, z)."""
+    each = F.explode(F.array(*[F.struct(F.lit(r).alias("r"), f.column(F.col("z")).alias("f")) for r, f in fs.items()]))
+    placed = coded.where(F.col("z").isNotNull()).select("x", "y", each.alias("p"))
+    return placed.groupBy("p.r", "p.f").agg(F.count(F.lit(1)).alias("n"), F.min("x").alias("xmin"), F.min("y").alias("ymin"), F.max("x").alias("xmax"), F.max("y").alias("ymax"))
+
+
 def assign_hash(df: DataFrame, partitions: int) -> DataFrame:
     """No locality: the id modulo the number of partitions."""
     return df.withColumn("f", (F.pmod(F.col("oid"), F.lit(partitions)) + 1).cast("int"))

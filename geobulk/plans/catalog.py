@@ -164,9 +164,11 @@ def _(s, d):
 
 # Balance and top-level quality
 def _by_r(view: str, rs: tuple[int, ...], measure) -> Query:
+    """A measure of all settings of R: one sort of the sample, one pass over the points."""
+
     def run(s: SparkSession, d: str) -> DataFrame:
         points = coded(s, d, view)
-        return _union([measure(fitted(points, r).assign(points), r) for r in rs])
+        return measure(partitioner.boxes_by_r(points, partitioner.fit_many(sampling.sample_hash(points, RATE).select("z", "oid"), rs)))
 
     return run
 
@@ -176,11 +178,11 @@ def _top(a: DataFrame, r: int) -> DataFrame:
 
 
 R_A, R_B = (2, 4, 8, 16, 32, 64), (4, 8, 16, 32, 64)
-QUERIES["balance_lineitem_by_r"] = _by_r("lineitem", R_A, metrics.balance)
-QUERIES["balance_events_by_r"] = _by_r("events", R_B, metrics.balance)
-QUERIES["balance_empty_embeddings_r64"] = _by_r("embeddings", (64,), metrics.balance)
-QUERIES["area_overlap_lineitem_by_r"] = _by_r("lineitem", R_A, _top)
-QUERIES["area_overlap_events_by_r"] = _by_r("events", R_B, _top)
+QUERIES["balance_lineitem_by_r"] = _by_r("lineitem", R_A, metrics.balance_by_r)
+QUERIES["balance_events_by_r"] = _by_r("events", R_B, metrics.balance_by_r)
+QUERIES["balance_empty_embeddings_r64"] = _by_r("embeddings", (64,), metrics.balance_by_r)
+QUERIES["area_overlap_lineitem_by_r"] = _by_r("lineitem", R_A, metrics.area_overlap_by_r)
+QUERIES["area_overlap_events_by_r"] = _by_r("events", R_B, metrics.area_overlap_by_r)
 
 
 @query("balance_hash_vs_curve")
