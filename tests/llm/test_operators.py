@@ -377,6 +377,16 @@ def test_forward_recursion_is_exact():
     assert np.allclose(emits.sum(axis=0), np.bincount(np.concatenate(sequences), minlength=v))
 
 
+def test_frequent_threshold(spark):
+    rng = np.random.default_rng(12)
+    counts = [*rng.zipf(1.4, 400).clip(1, 10**6).tolist(), 5, 5, 5, 7, 7]
+    table = spark.createDataFrame([(f"w{k}".encode(), int(c)) for k, c in enumerate(counts)] + [(b"", 10**9)], "word binary, c long")
+    for most in (0, 1, 3, 10, 57, 120, 404, 405, 1000):
+        got = hmm.frequent_threshold(table, most)
+        fits = [c for c in sorted(set(counts)) if sum(x >= c for x in counts) <= most]
+        assert sum(x >= got for x in counts) == (sum(x >= fits[0] for x in counts) if fits else 0), most
+
+
 def test_language_model_base_and_gain(spark, sf_dir, edge):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     texts = {r["doc_id"]: (r["text"] or "").encode().lower().split() + [b""] for r in docs.collect()}
