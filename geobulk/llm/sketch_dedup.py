@@ -268,9 +268,10 @@ def shingle_counts(nodes: DataFrame, texts: DataFrame) -> np.ndarray:
             slot, n = np.unique(np.concatenate([s for *_, s in found]) >> np.uint64(64 - SLOT_BITS), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(slot.astype(np.int32)), pa.array(n.astype(np.int64))], ["slot", "c"])
 
-    got = shingled(some, texts, count, "slot int, c long").groupBy("slot").agg(F.sum("c").alias("c")).where(F.col("c") > NOISE).toPandas()
+    sums = shingled(some, texts, count, "slot int, c long").groupBy("slot").agg(F.sum("c").alias("c")).where(F.col("c") > NOISE)
+    got = sums.select("slot", F.least("c", F.lit(2**31 - 1)).cast("int").alias("c")).toArrow()  # at most 8 bytes a slot
     counts = np.zeros(1 << SLOT_BITS, dtype=np.int32)
-    counts[got["slot"].to_numpy(dtype=np.int64)] = got["c"].to_numpy(dtype=np.int64).clip(0, 2**31 - 1)
+    counts[got.column("slot").to_numpy()] = got.column("c").to_numpy()
     return counts
 
 
