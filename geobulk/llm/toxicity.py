@@ -125,7 +125,7 @@ class Scorer:
     alone. The weight with which a pair backs off is shared by the classes, so that a rare pair is no evidence by itself.
     """
 
-    KEEP, GRAMS, CLIP = 200_000, 400_000, 8.0
+    KEEP, GRAMS, CLIP = 120_000, 250_000, 8.0
 
     def __init__(self, words: pd.DataFrame, pairs: pd.DataFrame):
         log = lambda x: math.log(max(x, 1e-280))
