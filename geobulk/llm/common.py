@@ -163,7 +163,7 @@ def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.Re
             yield batch.slice(i, rows)
 
 
-def gathered(batches: Iterator[pa.RecordBatch], size: int = 12 << 20, rows: int = 512) -> Iterator[pa.RecordBatch]:
+def gathered(batches: Iterator[pa.RecordBatch], size: int = 18 << 20, rows: int = 512) -> Iterator[pa.RecordBatch]:
     """Rows in groups of about ``size`` bytes."""
     held, total = [], 0
     for part in slices(batches, rows):

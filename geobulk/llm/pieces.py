@@ -432,7 +432,7 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
                 bytes_ += sum(r.nbytes for r in rows)
                 if found.is_valid:
                     more.append(found.values)
-                if bytes_ >= 12 << 20:
+                if bytes_ >= 18 << 20:
                     yield coded(held, more)
                     held, more, bytes_ = [], [], 0
         if held:
