@@ -243,21 +243,33 @@ def features(e: tuple[float, float, float, int, float, float]) -> list[float]:
     return [1.0, best, mean, top, math.log1p(n) / 5.0]
 
 
-#: Weights before any row is seen; few rows move them little.
-PRIOR = (-6.0, 1.0, 1.0, 1.0, 0.0)
-
-
-def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, rounds: int = 60) -> np.ndarray:
-    prior = np.array(PRIOR)
-    w = prior.copy()
-    for _ in range(rounds):
-        p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        h = (x * (p * (1 - p))[:, None]).T @ x + ridge * np.eye(x.shape[1])
-        step = np.linalg.solve(h, x.T @ (y - p) - ridge * (w - prior))
-        w += np.clip(step, -3, 3)
-        if np.abs(step).max() < 1e-6:
-            break
-    return w
+#: Weights before any row is seen; few rows move them little. More evidence never lowers a score, and length alone never raises it.
+PRIOR = (-8.0, 0.0, 0.0, 2.0, 0.0)
+LEAST, MOST = np.array([-np.inf, 0, 0, 0, -np.inf]), np.array([np.inf, np.inf, np.inf, np.inf, 0])
+
+
+def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, rounds: int = 100) -> np.ndarray:
+    """Weights of the least penalised loss, by Newton steps that are halved until they lower it; a weight of the wrong sign is dropped."""
+    prior, free = np.array(PRIOR), np.ones(len(PRIOR), dtype=bool)
+    loss = lambda w: np.logaddexp(0, (1 - 2 * y) * (x @ w)).sum() + ridge / 2 * ((w - prior) ** 2).sum()
+    while True:
+        w = np.where(free, prior, 0.0)
+        for _ in range(rounds):
+            p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
+            h = (x * (p * (1 - p))[:, None]).T @ x + ridge * np.eye(x.shape[1])
+            down = x.T @ (y - p) - ridge * (w - prior)
+            step = np.zeros_like(w)
+            step[free] = np.linalg.solve(h[np.ix_(free, free)], down[free])
+            before, size = loss(w), 1.0
+            while size > 1e-6 and loss(w + size * step) > before - 1e-4 * size * (down @ step):
+                size /= 2
+            w += size * step
+            if np.abs(size * step).max() < 1e-6:
+                break
+        wrong = free & ((w < LEAST) | (w > MOST))
+        if not wrong.any():
+            return w
+        free &= ~wrong
 
 
 def held_out(doc_id: str = "doc_id") -> Column:

@@ -242,6 +242,17 @@ def test_toxicity_learns_and_leaves_edges(spark, edge, none):
     assert toxicity.score(none, marks).count() == 0
 
 
+def test_toxicity_ranks_held_out_rows_with_few_labels(spark, sf_dir):
+    """64 labelled rows to learn from, 9 of them toxic: toxic held-out rows still come first more often than not."""
+    toxic = spark.read.parquet(f"{sf_dir}/labels.parquet").where("toxic IS NOT NULL").groupBy("doc_id").agg(F.max("toxic").alias("y"))
+    got = toxicity.report(spark, sf_dir).where("held_out").join(toxic, "doc_id").select("y", "score").collect()
+    one, zero = ([r["score"] for r in got if r["y"] == v] for v in (1, 0))
+    assert sum((a > b) + (a == b) / 2 for a in one for b in zero) > 0.5 * len(one) * len(zero)
+    x, y = np.array([[1.0, e, e, e, 1 - e] for e in (0.9, 0.1, 0.8, 0.2)]), np.array([0.0, 1.0, 0.0, 1.0])
+    w = toxicity.fit_logistic(x, y)
+    assert (w[1:4] >= 0).all() and w[4] <= 0
+
+
 def test_toxicity_counts_whole_texts(spark, monkeypatch):
     rows = spark.createDataFrame([(1, "calm water " * 3000 + "idiot moron", 0), (1, "calm water", 1), (1, "not counted", 3), (0, None, 2)], "toxic int, text string, fold int")
     want = {(1, "^", "calm"): 2, (1, "calm", "water"): 3001, (1, "water", "calm"): 2999, (1, "water", "idiot"): 1, (1, "idiot", "moron"): 1}
