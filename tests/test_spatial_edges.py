@@ -70,6 +70,12 @@ def test_batch_neighbours_are_exact_anywhere(spark):
     assert search.knn_batch(q, p.limit(0), 3).count() == 0
 
 
+def test_sums_of_large_ids_in_boxes(spark):
+    boxes = spark.createDataFrame([(1, 0, 0, 9, 9)], "bid long, bx0 long, by0 long, bx1 long, by1 long")
+    points = spark.createDataFrame([((1 << 62) + k, k, k) for k in range(6)], "oid long, x long, y long")
+    assert [(r["n"], int(r["oids"])) for r in search.range_sums(boxes, points).collect()] == [(6, 6 * (1 << 62) + 15)]
+
+
 def test_overlap_of_many_boxes_needs_no_pairs(spark):
     rng = np.random.default_rng(9)
     boxes = [(k, int(x), int(y), int(x + w), int(y + h)) for k, (x, y, w, h) in enumerate(zip(*rng.integers(0, 60_000, (2, 60)), *rng.integers(0, 5000, (2, 60)), strict=True))]
