@@ -70,6 +70,14 @@ def test_batch_neighbours_are_exact_anywhere(spark):
     assert search.knn_batch(q, p.limit(0), 3).count() == 0
 
 
+def test_neighbours_grid_follows_the_points(spark):
+    crowd = spark.range(5000).select(F.col("id").alias("oid"), F.lit(7).cast("long").alias("x"), F.lit(9).cast("long").alias("y"))
+    few, _, cell = search.nearest_grid(crowd, 3)
+    assert sorted(r["oid"] for r in few.collect()) == [0, 1, 2] and cell == 1
+    even = spark.range(10_000).select(F.col("id").alias("oid"), (F.col("id") % 100 * 600).alias("x"), (F.floor(F.col("id") / 100) * 600).alias("y"))
+    assert even.groupBy(F.floor(F.col("x") / (c := search.nearest_grid(even, 3)[2])), F.floor(F.col("y") / c)).count().agg(F.max("count")).first()[0] <= 16
+
+
 def test_sums_of_large_ids_in_boxes(spark):
     boxes = spark.createDataFrame([(1, 0, 0, 9, 9)], "bid long, bx0 long, by0 long, bx1 long, by1 long")
     points = spark.createDataFrame([((1 << 62) + k, k, k) for k in range(6)], "oid long, x long, y long")
