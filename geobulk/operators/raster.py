@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -182,16 +183,27 @@ def files_per_reducer(files: DataFrame, reducers: int) -> DataFrame:
     return placed.groupBy("reducer").agg(F.count(F.lit(1)).alias("n_files"))
 
 
+#: Folders of a tile table: what a task writes is bounded by them, not by the number of files.
+FOLDERS = 32
+
+
 def write_tiles(quality: DataFrame, path: str) -> None:
-    """Tile rows by file, as the tasks that made them write them: no shuffle, and a file's bitmap is the rows of its folder by tile."""
+    """Tile rows in folders by a digest of the file, as the tasks that made them write them: no shuffle, and a file's bitmap is its rows by tile.
+
+    Rows lie by file and tile inside a folder's parts, so that reading one file skips the others' row groups.
+    """
     kinds = {"tile": "long", "n_pixels": "long", "n_bad": "long", "rle": RUNS}
-    quality.select("file", *[F.col(c).cast(k).alias(c) for c, k in kinds.items()]).sortWithinPartitions("file", "tile").write.partitionBy("file").mode("overwrite").parquet(path)
+    rows = quality.select("file", *[F.col(c).cast(k).alias(c) for c, k in kinds.items()], (F.crc32("file") % FOLDERS).cast("int").alias("file_folder"))
+    rows.sortWithinPartitions("file_folder", "file", "tile").write.partitionBy("file_folder").mode("overwrite").parquet(path)
 
 
 def file_view(spark, path: str, file: str | None = None) -> DataFrame:
     """The tile rows of all files, or of one, whose folder alone is then read."""
-    rows = spark.read.schema(f"tile long, n_pixels long, n_bad long, rle {RUNS}, file string").parquet(path)
-    return rows if file is None else rows.where(F.col("file") == file).orderBy("tile")
+    columns = ("tile", "n_pixels", "n_bad", "rle", "file")
+    rows = spark.read.schema(f"file string, tile long, n_pixels long, n_bad long, rle {RUNS}, file_folder int").parquet(path)
+    if file is not None:
+        rows = rows.where((F.col("file_folder") == zlib.crc32(file.encode()) % FOLDERS) & (F.col("file") == file)).orderBy("tile")
+    return rows.select(*columns)
 
 
 def blank_runs(quality: DataFrame, least: int = 2) -> DataFrame:

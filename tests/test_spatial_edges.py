@@ -151,6 +151,16 @@ def test_file_view_reads_one_folder(spark, sf_dir, tmp_path):
     assert "PartitionFilters: [isnotnull(file" in one._jdf.queryExecution().executedPlan().toString()
 
 
+def test_many_files_are_written_to_few_folders(spark, tmp_path):
+    names = [f"f{k}" for k in range(300)] + ["", "a/b", "é", None]
+    tiles = spark.createDataFrame([(n, t, 2, 1, [{"bit": 1, "len": 1}, {"bit": 0, "len": 1}]) for n in names for t in (2, 1)], f"file string, tile long, n_pixels int, n_bad int, rle {rle.RUNS}")
+    raster.write_tiles(tiles, str(tmp_path / "q"))
+    assert len(list((tmp_path / "q").glob("file*"))) <= raster.FOLDERS + 1  # rows of no file have one of their own
+    assert sorted((r["file"] or str(r["file"]), r["tile"]) for r in raster.file_view(spark, str(tmp_path / "q")).collect()) == sorted((n or str(n), t) for n in names for t in (1, 2))
+    for n in ("f7", "", "a/b", "é"):
+        assert [(r["file"], r["tile"]) for r in raster.file_view(spark, str(tmp_path / "q"), n).collect()] == [(n, 1), (n, 2)]
+
+
 def test_resample_takes_squares(spark):
     pixels = spark.createDataFrame([("a", 0, p, [10 * (p // 4) + p % 4] * 3) for p in range(16)], "file string, tile long, pos int, samples array<int>")
     got = [r["samples"][0] for r in raster.resample(pixels, 4).orderBy("pos").collect()]
