@@ -55,6 +55,18 @@ def test_insertion_trees_are_grown_once(spark, holes):
     index.release()
 
 
+@pytest.mark.parametrize("split", ["quadratic", "linear"])
+def test_objects_inserted_together_make_the_same_tree(split):
+    """Choices made for many coming objects are those that each would make alone; the bound is above the nine million orders."""
+    x, y = np.random.default_rng(4).integers(0, 500, (2, 3000))
+    one, many = insertion.InsertionTree(6, 2, split), insertion.InsertionTree(6, 2, split)
+    for a, b in zip(x, y, strict=True):
+        one.extend(np.array([a]), np.array([b]))
+    many.extend(x, y)
+    assert many.root.level > 4 and one.rows(1)[0] == many.rows(1)[0] and insertion.MOST_IN_TREE > 9_000_000
+    assert [v.tolist() for v in one.rows(1)[1]] == [v.tolist() for v in many.rows(1)[1]]
+
+
 def test_batch_neighbours_are_exact_anywhere(spark):
     rng = np.random.default_rng(8)
     points = [(0, 10, 10), (1, 200_000, 200_000), (2, -70_000, 5), (3, 10, 11)] + [(10 + k, int(x), int(y)) for k, (x, y) in enumerate(rng.integers(0, 65536, (60, 2)))]
