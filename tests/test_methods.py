@@ -173,10 +173,21 @@ def test_samples(spark, sf_dir):
 def test_published_gains(spark, sf_dir):
     from geobulk.plans import catalog
 
-    got = {(r["data"], r["r"]): r["gain"] for r in catalog.QUERIES["gain_per_doubling"](spark, sf_dir).collect()}
+    published = spark.createDataFrame(list(catalog.BUILD_TIMES), "data string, r int, total double")
+    got = {(r["data"], r["r"]): r["gain"] for r in metrics.gains(published).collect()}
     assert got["B", 8] == 50.3 and got["B", 16] == 62.1 and got["A", 2] is None
 
 
+def test_gains_come_from_the_tables(spark, sf_dir):
+    from geobulk.plans import catalog, oracles
+
+    from .oracle import duck, same
+
+    made = catalog.QUERIES["gain_per_doubling"](spark, sf_dir)
+    assert made.inputFiles() and made.count() == 11
+    same(made, duck(sf_dir).sql(oracles.ORACLES["gain_per_doubling"]))
+
+
 def test_code_ranges_cover(spark):
     for box in ((3, 5, 17, 29), (0, 0, 65535, 65535), (9, 9, 9, 9)):
         ranges = search.z_cover(box, max_ranges=8)
