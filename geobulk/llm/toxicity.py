@@ -163,6 +163,13 @@ class Scorer:
             m.kept.clear()
         for k in range(SHARED, ORDER):
             shared.tables[k], shared.context[k] = {}, {}
+        # Equal keys and counts of all tables become one object each, also in the workers, as pickling keeps what is shared.
+        same: dict = {}
+        one = lambda v: same.setdefault(v, v)
+        for m in (self.toxic, self.ordinary, shared):
+            m.tables = [{one(k): one(n) for k, n in t.items()} for t in m.tables]
+            m.context = [{one(k): one(v) for k, v in c.items()} for c in m.context]
+        self.known = {one(w): v for w, v in self.known.items()}
         self.forget()
 
     def forget(self) -> None:

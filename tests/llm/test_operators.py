@@ -1,5 +1,6 @@
 """Edge cases, brute-force versions and round trips of the training-data operators."""
 
+import pickle
 import re
 import zlib
 from collections import Counter
@@ -8,6 +9,7 @@ from math import log10
 
 import duckdb
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -253,6 +255,15 @@ def test_toxicity_ranks_held_out_rows_with_few_labels(spark, sf_dir):
     assert (w[1:4] >= 0).all() and w[4] <= 0
 
 
+def test_toxicity_tables_share_their_keys():
+    words = pd.DataFrame({"w": ["idiotic", "river"], "nt": [3, 2], "no": [1, 4], "kt": [1, 1], "ko": [1, 1]})
+    pairs = pd.DataFrame([], columns=["a", "b", "ct", "co", "nt", "no", "k", "n"])
+    made = pickle.loads(pickle.dumps(toxicity.Scorer(words, pairs), pickle.HIGHEST_PROTOCOL))
+    tables = [t for m in (made.toxic, made.ordinary) for t in (*m.tables, *m.context)]
+    keys = [k for t in tables for k in t]
+    assert keys and len({id(k) for k in keys}) == len(set(keys))
+
+
 def test_toxicity_counts_whole_texts(spark, monkeypatch):
     rows = spark.createDataFrame([(1, "calm water " * 3000 + "idiot moron", 0), (1, "calm water", 1), (1, "not counted", 3), (0, None, 2)], "toxic int, text string, fold int")
     want = {(1, "^", "calm"): 2, (1, "calm", "water"): 3001, (1, "water", "calm"): 2999, (1, "water", "idiot"): 1, (1, "idiot", "moron"): 1}
