@@ -83,12 +83,29 @@ def materialise(df: DataFrame, label: str, session: SparkSession | None = None)
     return back
 
 
+def together(*tables: DataFrame) -> DataFrame:
+    """The rows of scratch tables with the same columns, in one scan: each scan of a plan costs the driver a broadcast of its settings."""
+    return tables[0].sparkSession.read.schema(tables[0].schema).parquet(*[df.scratch for df in tables])
+
+
+def _folder(df: DataFrame):
+    """(file system, path) of a scratch table."""
+    context = df.sparkSession.sparkContext
+    path = context._jvm.org.apache.hadoop.fs.Path(df.scratch)
+    return path.getFileSystem(context._jsc.hadoopConfiguration()), path
+
+
+def scratch_bytes(df: DataFrame) -> int:
+    """The size of a scratch table's files, without a job."""
+    files, path = _folder(df)
+    return files.getContentSummary(path).getLength()
+
+
 def discard(*tables: DataFrame) -> None:
     """Delete scratch tables that nothing reads any more."""
     for df in tables:
-        jvm = df.sparkSession.sparkContext._jvm
-        path = jvm.org.apache.hadoop.fs.Path(df.scratch)
-        path.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        files, path = _folder(df)
+        files.delete(path, True)
 
 
 def with_locator(docs: DataFrame) -> tuple[DataFrame, str, str]:

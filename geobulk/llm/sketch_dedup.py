@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType
 
-from .common import discard, fresh, materialise, slices, with_locator
+from .common import discard, fresh, materialise, scratch_bytes, slices, together, with_locator
 from .components import components
 
 WIDTH = 5
@@ -51,6 +51,7 @@ PERCENT = 75
 CUT = 0.64
 #: Keys of 8 bytes that may be broadcast, 16 MB. Beyond it the rows are joined by a shuffle.
 BROADCAST_KEYS = 2_000_000
+KEY_BYTES = 8
 
 _rng = np.random.default_rng(20240229)
 _FACTORS = (_rng.integers(0, 2**31, REGISTERS, dtype=np.int64) * 2 + 1).astype(np.uint32)
@@ -166,9 +167,14 @@ def band_keys(regs: pd.Series) -> pd.Series:
     return pd.Series(list(_mixed(total).view(np.int64)))
 
 
-def few(keys: DataFrame) -> DataFrame:
-    """Scratch rows of some bytes each, broadcast where their number allows it."""
-    return F.broadcast(keys) if keys.count() <= BROADCAST_KEYS else keys
+def few(keys: DataFrame, part_of: DataFrame | None = None) -> DataFrame:
+    """Scratch rows of some bytes each (or some of a scratch table's), broadcast where their number allows it.
+
+    They are distinct digests of 64 bits, which no file holds in fewer bytes: a small file is proof enough and takes no job.
+    """
+    table = keys if part_of is None else part_of
+    small = hasattr(table, "scratch") and scratch_bytes(table) <= KEY_BYTES * BROADCAST_KEYS
+    return F.broadcast(keys) if small or keys.count() <= BROADCAST_KEYS else keys
 
 
 def stars(members: DataFrame, turn: int = 0) -> DataFrame:
@@ -216,7 +222,7 @@ def texts_of(nodes: DataFrame, docs: DataFrame) -> DataFrame:
 
 def confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     """The digests (a, b) of those pairs(x, y) of nodes whose full sets reach the threshold."""
-    wanted = materialise(pairs.select(F.col("x").alias("node")).unionByName(pairs.select(F.col("y").alias("node"))).distinct(), "ids")
+    wanted = materialise(pairs.select(F.explode(F.array("x", "y")).alias("node")).distinct(), "ids")
     some = texts.join(few(wanted), "node", "left_semi")
     side = lambda s, x: some.select(F.col("node").alias(x), F.col("digest").alias(s), F.col("text").alias(f"t{s}"))
     both = pairs.join(side("a", "x"), "x").join(side("b", "y"), "y").select("a", "b", "ta", "tb")
@@ -246,9 +252,9 @@ def confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return both.mapInArrow(run, "a binary, b binary")
 
 
-def shingled(nodes: DataFrame, texts: DataFrame, make, schema: str) -> DataFrame:
+def shingled(nodes: DataFrame, texts: DataFrame, make, schema: str, part_of: DataFrame | None = None) -> DataFrame:
     """``make(node, label, shingles)`` -> rows, for every node(node, label) and the full set of its text."""
-    both = texts.join(few(nodes.select("node", "label")), "node").select("node", "label", "text")
+    both = texts.join(few(nodes, part_of), "node").select("node", "label", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Shingler()
@@ -268,7 +274,7 @@ def shingle_counts(nodes: DataFrame, texts: DataFrame) -> np.ndarray:
             slot, n = np.unique(np.concatenate([s for *_, s in found]) >> np.uint64(64 - SLOT_BITS), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(slot.astype(np.int32)), pa.array(n.astype(np.int64))], ["slot", "c"])
 
-    sums = shingled(some, texts, count, "slot int, c long").groupBy("slot").agg(F.sum("c").alias("c")).where(F.col("c") > NOISE)
+    sums = shingled(some, texts, count, "slot int, c long", nodes).groupBy("slot").agg(F.sum("c").alias("c")).where(F.col("c") > NOISE)
     got = sums.select("slot", F.least("c", F.lit(2**31 - 1)).cast("int").alias("c")).toArrow()  # at most 8 bytes a slot
     counts = np.zeros(1 << SLOT_BITS, dtype=np.int32)
     counts[got.column("slot").to_numpy()] = got.column("c").to_numpy()
@@ -322,7 +328,7 @@ def resolve(docs: DataFrame) -> tuple[DataFrame, DataFrame, str]:
     # Sets of one shingle have no near copies but equal ones, which other words can have too (a word said six or seven times).
     single = classes.where("n = 1").select("single", "digest")
     least = single.groupBy("single").agg(F.min("digest").alias("a"))
-    links = single.join(least, "single").where("a <> digest").select("a", F.col("digest").alias("b"))
+    found = [materialise(single.join(least, "single").where("a <> digest").select("a", F.col("digest").alias("b")), "singles")]  # tables of links
     bands = classes.where("n > 1").select("node", F.explode(band_keys("regs")).alias("key"))
     often = materialise(bands.groupBy("key").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("key"), "often")
     members = materialise(bands.join(few(often), "key", "left_semi").select("key", "node"), "members")
@@ -331,21 +337,21 @@ def resolve(docs: DataFrame) -> tuple[DataFrame, DataFrame, str]:
     texts = materialise(texts_of(active.select("node", "digest", "rid"), docs), "texts")
     none = F.lit(0).cast("long")
     labelled = members.withColumns({"label": F.col("node"), "degree": none})
-    tried = roots = None
+    tried = []
     for k in range(STAR_ROUNDS + 1):
         pairs = stars(labelled, k)
-        if tried is not None:
-            pairs = pairs.join(tried, ["x", "y"], "left_anti")
+        if tried:
+            pairs = pairs.join(together(*tried), ["x", "y"], "left_anti")
         fresh_pairs = materialise(estimated(pairs, active), "untried")
         more = materialise(confirmed(fresh_pairs, texts), "more")
         if k > 1 and more.isEmpty():
             break
-        tried = fresh_pairs if tried is None else tried.unionByName(fresh_pairs)
-        links = links.unionByName(more)
-        roots = materialise(components(links), "roots")
-        ends = links.select(F.col("a").alias("e")).unionByName(links.select(F.col("b").alias("e")))
-        degrees = ends.groupBy("e").agg(F.count(F.lit(1)).alias("degree"))
-        known = roots.join(degrees, roots["node"] == degrees["e"]).select(F.xxhash64("node").alias("node"), F.xxhash64("root").alias("label"), "degree")
+        tried.append(fresh_pairs)
+        found.append(more)
+        links = together(*found)
+        roots = components(links)
+        degrees = links.select(F.explode(F.array("a", "b")).alias("e")).groupBy("e").agg(F.count(F.lit(1)).alias("degree"))
+        known = materialise(roots.join(degrees, roots["node"] == degrees["e"]).select(F.xxhash64("node").alias("node"), F.xxhash64("root").alias("label"), "degree"), "known")
         marked = members.join(known, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label"), F.coalesce("degree", none).alias("degree"))
         # The members of buckets that still hold different components.
         mixed = marked.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("k")).where("lo <> hi").select("key", "k")
@@ -353,10 +359,11 @@ def resolve(docs: DataFrame) -> tuple[DataFrame, DataFrame, str]:
     # What is still apart is compared without a limit: the two members of a bucket with each other, those of larger ones by their shingles.
     two = labelled.where("k = 2").groupBy("key").agg(F.min("node").alias("x"), F.max("node").alias("y")).select("x", "y").distinct()
     apart = materialise(labelled.where("k > 2").select("node", "label").distinct(), "apart")
-    rest = crossing(apart, texts).join(tried, ["x", "y"], "left_anti").unionByName(estimated(two.join(tried, ["x", "y"], "left_anti"), active))
+    before = together(*tried)
+    rest = crossing(apart, texts).join(before, ["x", "y"], "left_anti").unionByName(estimated(two.join(before, ["x", "y"], "left_anti"), active))
     fresh_pairs = materialise(rest.distinct(), "crossing")
-    links = links.unionByName(materialise(confirmed(fresh_pairs, texts), "rest"))
-    roots = materialise(components(links), "roots")
+    found.append(materialise(confirmed(fresh_pairs, texts), "rest"))
+    roots = components(together(*found))
     of_class = classes.join(roots, classes["digest"] == roots["node"], "left").select("digest", "first_id", "rid", F.coalesce("root", "digest").alias("root"))
     of_root = of_class.groupBy("root").agg(F.min("first_id").alias("component_id"), F.min("rid").alias("least"))
     named = materialise(of_class.join(of_root, "root").select("digest", "component_id", "least"), "named")

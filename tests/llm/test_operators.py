@@ -409,6 +409,28 @@ def test_frequent_threshold(spark):
         assert sum(x >= got for x in counts) == (sum(x >= fits[0] for x in counts) if fits else 0), most
 
 
+def test_links_of_all_rounds_are_one_scan(spark, monkeypatch):
+    real, leaves = sketch_dedup.components, []
+
+    def noted(links, *args):
+        leaves.append(links._jdf.queryExecution().optimizedPlan().collectLeaves().size())
+        return real(links, *args)
+
+    monkeypatch.setattr(sketch_dedup, "components", noted)
+    words = [f"word{i}" for i in range(60)]
+    docs = spark.createDataFrame([(i, " ".join([*words[: 59 - i], "odd", *words[60 - i :]]) if i < 3 else f"text {i} of its own words {i * 7}") for i in range(9)], "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in sketch_dedup.report(docs).collect()}
+    assert got == {0: 0, 1: 0, 2: 0} | {i: i for i in range(3, 9)}
+    assert len(leaves) > 2 and set(leaves) == {1}
+    # A small scratch table is broadcast without a job that counts it; of a large one the rows are counted.
+    keys = sketch_dedup.materialise(spark.range(5).select(F.xxhash64("id").alias("key")), "keys")
+    monkeypatch.setattr(type(keys), "count", lambda self: pytest.fail("a job"))
+    assert "ResolvedHint" in sketch_dedup.few(keys)._jdf.queryExecution().analyzed().toString()
+    monkeypatch.undo()
+    monkeypatch.setattr(sketch_dedup, "BROADCAST_KEYS", 4)
+    assert "ResolvedHint" not in sketch_dedup.few(keys)._jdf.queryExecution().analyzed().toString()
+
+
 def test_language_model_base_and_gain(spark, sf_dir, edge):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     texts = {r["doc_id"]: (r["text"] or "").encode().lower().split() + [b""] for r in docs.collect()}
