@@ -5,8 +5,9 @@ counts) have symbols of their own; all other words share one symbol a state and
 frequency, which does not depend on the state. So the model that every task holds has a fixed bound, and the
 vocabulary, which has none, is only ever joined.
 
-Baum-Welch: a first guess comes from a bounded pilot, then every round runs the scaled forward and backward recursions over
-all training rows, each task sums its expected counts, and a grouped sum adds them up over the partitions. Scoring runs the
+Baum-Welch: the first guess is the chain that fits the neighbouring tokens of all training rows best, counted by classes of
+symbols, so that its table has a fixed bound too. Then every round runs the scaled forward and backward recursions over all
+training rows, each task sums its expected counts, and a grouped sum adds them up over the partitions. Scoring runs the
 scaled forward recursion over every whole text: the logarithms of its scales add up to the exact likelihood.
 
 Defined results: a null or empty text is the end token alone; rows with the same id and text score alike; without training
@@ -28,8 +29,11 @@ from .common import materialise
 STATES = 6
 #: Words with a symbol of their own, at most.
 FREQUENT = 100_000
-#: Rows of the pilot that gives the first guess, the length up to which a row takes part in it, and its rounds.
-PILOT_ROWS, PILOT_LENGTH, PILOT_ROUNDS = 600, 200_000, 12
+#: Classes of symbols in the first guess: rare words, the end, words with a class of their own, and ranges of the others.
+OWN, RANGES = 382, 128
+CLASSES = 2 + OWN + RANGES
+#: The first guess is settled when a round gains less than this a token (natural logarithm), or after so many rounds.
+SETTLED, GUESS_ROUNDS = 1e-5, 300
 ROUNDS = 2
 SMOOTH = 0.1
 #: Share of the emission that is kept for the word's overall frequency.
@@ -154,22 +158,42 @@ class Model:
         k, v = STATES, len(self.share)
         return np.zeros(k), np.zeros((k, k)), np.zeros((k, v))
 
-    def pilot(self, texts: list[str], rounds: int) -> None:
-        """A first guess from a few texts: random shares of the words, told apart by the texts' own mixtures."""
-        rng = np.random.default_rng(7)
-        sequences = [self.sequence(tokens_of(t)) for t in texts]
-        if not sequences:
+    def classes(self) -> np.ndarray:
+        """The class of every symbol: the most frequent words have their own, the others share those of ranges of about equal weight."""
+        out, words = np.arange(len(self.share)), self.share[2:]
+        most = np.argsort(-words, kind="stable")[:OWN]
+        out[2 + most] = 2 + np.arange(len(most))
+        rest = np.setdiff1d(np.arange(len(words)), most)
+        if len(rest):
+            before = np.cumsum(words[rest]) - words[rest]
+            out[2 + rest] = 2 + OWN + np.minimum((before / words[rest].sum() * RANGES).astype(int), RANGES - 1)
+        return out
+
+    def guess(self, pairs: np.ndarray, firsts: np.ndarray) -> None:
+        """A first guess from the numbers of neighbouring classes and of the classes that texts begin with."""
+        if not firsts.sum():
             return
-        noise = np.exp(rng.normal(0, 1.0, (STATES, len(self.share))))
-        emit = self.share * noise
-        stay = np.full((STATES, STATES), 0.1 / (STATES - 1))
-        np.fill_diagonal(stay, 0.9)
-        self.set(np.full(STATES, 1 / STATES), stay, emit / emit.sum(axis=1, keepdims=True))
-        for _ in range(rounds):
-            sums = self.empty()
-            for _, batch in batches_of((None, s) for s in sequences):
-                batch.expected(self.first, self.step, self.emit, *sums)
-            self.update(*sums)
+        kind = self.classes()
+        weight = np.bincount(kind, weights=self.share, minlength=CLASSES)
+        rng, norm = np.random.default_rng(7), lambda x: x / x.sum(axis=-1, keepdims=True)
+        emit = norm(weight * np.exp(rng.normal(0, 1.0, (STATES, CLASSES))))
+        both = np.full((STATES, STATES), 0.1 / (STATES - 1))  # shares of the states of two neighbours
+        np.fill_diagonal(both, 0.9)
+        both /= both.sum()
+        first, before = np.full(STATES, 1 / STATES), -np.inf
+        for _ in range(GUESS_ROUNDS):
+            likely, start = emit.T @ both @ emit, first @ emit
+            fit = (pairs[pairs > 0] * np.log(likely[pairs > 0])).sum() + (firsts[firsts > 0] * np.log(start[firsts > 0])).sum()
+            if fit - before < SETTLED * (pairs.sum() + firsts.sum()):
+                break
+            before = fit
+            left = np.divide(pairs, likely, out=np.zeros_like(likely), where=pairs > 0)
+            begun = np.divide(firsts, start, out=np.zeros_like(start), where=firsts > 0)
+            moves, starts = both * (emit @ left @ emit.T), first * (emit @ begun)
+            emits = emit * (both @ emit @ left.T + both.T @ emit @ left + first[:, None] * begun)
+            first, emit = norm(starts + 1.0), norm(emits + 0.5 * weight)
+            both = (moves + 1.0) / (moves + 1.0).sum()
+        self.set(first, norm(both), emit[:, kind] * np.divide(self.share, weight[kind]))
 
 
 def training(col: str = "doc_id"):
@@ -213,6 +237,33 @@ def frequent_threshold(counts: DataFrame, most: int) -> int:
     return int(least)
 
 
+def neighbours(docs: DataFrame, model: Model) -> tuple[np.ndarray, np.ndarray]:
+    """How often a class follows another, and how often one begins a text, over all training rows."""
+    shared = docs.sparkSession.sparkContext.broadcast((model, model.classes()))
+
+    def count(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        m, kind = shared.value
+        sums, held, size = np.zeros((CLASSES + 1) * CLASSES, dtype=np.int64), [], 0
+        for part in parts:
+            for text in part["text"]:
+                own = kind[m.sequence(tokens_of(text))]
+                held.append(np.concatenate(([CLASSES], own[:-1])) * CLASSES + own)  # before the first token stands a class more
+                size += len(own)
+                if size >= AT_ONCE:
+                    sums += np.bincount(np.concatenate(held), minlength=len(sums))
+                    held, size = [], 0
+        if held:
+            sums += np.bincount(np.concatenate(held), minlength=len(sums))
+        used = np.flatnonzero(sums)
+        yield pd.DataFrame({"id": used, "n": sums[used]})
+
+    found = docs.where(training()).select("text").mapInPandas(count, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).toPandas()  # at most CLASSES * (CLASSES + 1) rows
+    table = np.zeros((CLASSES + 1) * CLASSES)
+    table[found["id"].to_numpy(dtype=int)] = found["n"].to_numpy()
+    shared.unpersist()
+    return table[: CLASSES * CLASSES].reshape(CLASSES, CLASSES), table[CLASSES * CLASSES :]
+
+
 def baum_welch(docs: DataFrame, model: Model, rounds: int = ROUNDS) -> Model:
     """Rounds over all training rows; expected counts are summed in each task and then over the partitions."""
     spark, schema = docs.sparkSession, "id int, v array<double>"
@@ -254,12 +305,7 @@ def fit(docs: DataFrame) -> tuple[Model, DataFrame]:
     least = frequent_threshold(counts, FREQUENT)
     top = counts.where((F.col("c") >= least) & (F.length("word") > 0)).toPandas()
     model = Model(sorted(zip(map(bytes, top["word"]), map(int, top["c"]), strict=True)), int(total or 0), int(kinds), int(ends or 0))
-    order = F.md5(F.concat(F.lit("p"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
-    # The pilot's rows are chosen by their ids alone; the few ids are then sent to the texts.
-    ids = docs.where(training() & F.col("doc_id").isNotNull()).select("doc_id", order.alias("o")).orderBy("o", "doc_id").limit(PILOT_ROWS).select("doc_id")
-    short = F.length("text") <= PILOT_LENGTH
-    texts = docs.where(short).join(F.broadcast(ids), "doc_id", "left_semi").orderBy("doc_id", "text").select("text").limit(PILOT_ROWS)
-    model.pilot([r["text"] for r in texts.collect()], PILOT_ROUNDS)
+    model.guess(*neighbours(docs, model))
     return baum_welch(docs, model), counts
 
 

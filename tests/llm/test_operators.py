@@ -431,6 +431,34 @@ def test_links_of_all_rounds_are_one_scan(spark, monkeypatch):
     assert "ResolvedHint" not in sketch_dedup.few(keys)._jdf.queryExecution().analyzed().toString()
 
 
+def test_first_guess_takes_all_training_rows(spark, monkeypatch):
+    monkeypatch.setattr(hmm, "baum_welch", lambda docs, model: model)
+    short = [(i, f"x{i % 7} y z") for i in range(1500)]
+    odd = next(i for i in range(2000, 3000) if zlib.crc32(str(i).encode()) % 10)
+    fitted = []
+    for text in ("ab cd " * 40_000, "ab " * 40_000 + "cd " * 40_000):  # the same counts, in one long text
+        docs = spark.createDataFrame([*short, (odd, text)], "doc_id long, text string")
+        fitted.append(hmm.fit(docs)[0])
+    one, two = fitted
+    a, b = one.symbol[b"ab"], one.symbol[b"cd"]
+    follows = lambda m: (m.emit[a] / m.emit[a].sum()) @ m.step @ m.emit[b]
+    assert one.symbol == two.symbol and np.array_equal(one.share, two.share)
+    assert follows(one) > 3 * follows(two)
+    pairs, firsts = hmm.neighbours(docs, two)
+    rows = [t.encode().split() + [b""] for i, t in [*short, (odd, text)] if zlib.crc32(str(i).encode()) % 10]
+    kind = two.classes()
+    names = {w: kind[k] for w, k in two.symbol.items()} | {b"": kind[hmm.END]}
+    wanted = Counter((names[v], names[w]) for ws in rows for v, w in zip(ws, ws[1:], strict=False))
+    assert {(i, j): pairs[i, j] for i, j in zip(*np.nonzero(pairs), strict=True)} == wanted and firsts.sum() == len(rows)
+
+
+def test_classes_of_symbols():
+    counts = [(f"w{k:04}".encode(), 1 + 5000 // (k + 1)) for k in range(3000)]
+    kind = hmm.Model(counts, sum(c for _, c in counts) + 50, len(counts) + 1, 50).classes()
+    assert list(kind[:2]) == [hmm.RARE, hmm.END] and len(set(kind[2 : 2 + hmm.OWN])) == hmm.OWN
+    assert kind.max() == hmm.CLASSES - 1 and np.bincount(kind, minlength=hmm.CLASSES)[hmm.OWN + 2 :].min() > 0
+
+
 def test_language_model_base_and_gain(spark, sf_dir, edge):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     texts = {r["doc_id"]: (r["text"] or "").encode().lower().split() + [b""] for r in docs.collect()}
