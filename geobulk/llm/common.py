@@ -180,18 +180,26 @@ def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.Re
             yield batch.slice(i, rows)
 
 
+def one_batch(held: list[pa.RecordBatch]) -> pa.RecordBatch:
+    """The rows of ``held`` as one batch; the list is emptied."""
+    made = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+    held.clear()
+    return made
+
+
 def gathered(batches: Iterator[pa.RecordBatch], size: int = 18 << 20, rows: int = 512) -> Iterator[pa.RecordBatch]:
-    """Rows in groups of about ``size`` bytes."""
+    """Rows in groups of about ``size`` bytes; what a group was made of is let go before it is handed on."""
     held, total = [], 0
     for part in slices(batches, rows):
         held.append(part)
         total += part.nbytes
+        del part
         if total >= size:
-            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-            held, total = [], 0
+            yield one_batch(held)
+            total = 0
             pa.default_memory_pool().release_unused()
     if held:
-        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+        yield one_batch(held)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -36,7 +36,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StringType, StructField, StructType
 
-from .common import CHUNKS, Packed, chunks, columns_of, fresh, gathered, materialise, slices, with_locator
+from .common import CHUNKS, Packed, chunks, columns_of, fresh, gathered, materialise, one_batch, slices, with_locator
 
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE_MARK = "▁"
@@ -44,6 +44,8 @@ SPACE_MARK = "▁"
 KNOWN_BYTES, ENTRY = 32 << 20, 24
 #: Rows of a file that are a slice.
 SLICE = 64
+#: Encoded rows that a task hands on at once: the executor holds as many outside its heap.
+ROWS_OUT = 2048
 #: Bits of a packed edge: shortness and id of the piece, below its cost.
 COST_BITS, LENGTH_BITS, ID_BITS = 15, 5, 16
 TOTAL_AT = ID_BITS + LENGTH_BITS
@@ -188,8 +190,11 @@ class Known:
 
 def runs(values: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     """The runs of ``values`` that begin at ``starts``, one after the other."""
-    before = np.cumsum(sizes) - sizes
-    return values[np.repeat(starts - before, sizes) + np.arange(int(sizes.sum()))]
+    before, total = np.cumsum(sizes) - sizes, int(sizes.sum())
+    # Places of 4 bytes where they fit, counted up in place: there is one for every piece of some megabytes of text.
+    places = np.repeat((starts - before).astype(np.int32 if max(len(values), total) < 1 << 31 else np.int64), sizes)
+    places += np.arange(total, dtype=places.dtype)
+    return values[places]
 
 
 class Lattice:
@@ -201,7 +206,7 @@ class Lattice:
 
     KIND = pa.list_(pa.list_(pa.int64()))
 
-    AT_ONCE, PLAIN = 20_000, 64
+    AT_ONCE, PLAIN = 8_000, 64
 
     def __init__(self, pieces: list[tuple[str, int, int]]):
         self.longest = max(len(p) for p, _, _ in pieces)
@@ -271,8 +276,13 @@ def spelled(words: pa.Array, path: pa.Array, own: list[int]) -> pa.Array:
     bad = pc.less(path.flatten(), 0)
     if not pc.any(bad).as_py():
         return path
-    lists, texts = path.to_pylist(), words.to_pylist()
-    return pa.array([[i for p in ids for i in ([p] if p >= 0 else [own[b] for b in text[-p - 1].encode()])] for ids, text in zip(lists, texts, strict=True)], path.type)
+    # Only the words with such a character become Python lists.
+    which = np.unique(pc.list_parent_indices(path).filter(bad).to_numpy())
+    lists, texts = (x.take(pa.array(which)).to_pylist() for x in (path, words))
+    mended = pa.array([[i for p in ids for i in ([p] if p >= 0 else [own[b] for b in text[-p - 1].encode()])] for ids, text in zip(lists, texts, strict=True)], path.type)
+    order = np.arange(len(path))
+    order[which] = len(path) + np.arange(len(which))
+    return pa.concat_arrays([path, mended]).take(pa.array(order))
 
 
 def encoded(words: DataFrame, vocabulary: Vocabulary) -> DataFrame:
@@ -395,7 +405,7 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
         own, known = Cutter(pattern, by_space), shared.value.get()
 
         def coded(held: list[pa.RecordBatch], more: list[pa.Array]) -> pa.RecordBatch:
-            part = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            part = one_batch(held)
             codes, offsets, tokens = own.tokens(part.column(place))
             sizes, word, distinct = own.words(tokens)
             at = known.find(distinct)
@@ -405,8 +415,7 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
             if len(new):
                 extra = pa.concat_arrays(more)
                 spelt = spelled(extra.field("units"), extra.field("ids"), own_bytes)
-                where = {u: k for k, u in enumerate(extra.field("units").to_pylist())}
-                got = np.fromiter((where[u] for u in distinct.take(pa.array(new)).to_pylist()), dtype=np.int64, count=len(new))
+                got = pc.index_in(distinct.take(pa.array(new)), value_set=extra.field("units")).to_numpy().astype(np.int64)  # all are there
                 length = pc.list_value_length(spelt).to_numpy().astype(np.int64)
                 start[new], size[new] = (np.cumsum(length) - length + len(values))[got], length[got]
                 values = np.concatenate((values, spelt.flatten().to_numpy().astype(np.uint16)))
@@ -433,10 +442,10 @@ def encode(docs: DataFrame, model: str = DEFAULT_MODEL, text: str = "text", know
                 if found.is_valid:
                     more.append(found.values)
                 if bytes_ >= 18 << 20:
-                    yield coded(held, more)
+                    yield from slices([coded(held, more)], ROWS_OUT)
                     held, more, bytes_ = [], [], 0
         if held:
-            yield coded(held, more)
+            yield from slices([coded(held, more)], ROWS_OUT)
 
     kept = [(f"c{i}", f) for i, f in enumerate(docs.schema.fields) if not check or i != place]
     added = [StructField("n_units", LongType()), StructField("ids", ArrayType(IntegerType()))] + [StructField("round_trip", BooleanType())] * check
